@@ -7,8 +7,21 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, sharding
-from .common import load
+from . import mixing, pieces, quality, sharding
+from .common import load, materialize
+
+
+def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    scored = materialize(quality.with_signals(docs).select("doc_id", "signals"), "quality-signals")
+    judged = quality.judge(scored, quality.fit(scored))
+    return judged.select("doc_id", *[f"signals.{c}" for c in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")], "base_failed", "kept", "posterior")
+
+
+def op8_piece_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from refmonitor import _tokenizer_assets
+
+    return pieces.count_pieces(load(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
 def op5_pivotal_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,6 +36,8 @@ def op10_stratified_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_quality_rules": op1_quality_rules,
+        "op8_piece_counts": op8_piece_counts,
         "op5_pivotal_mixing": op5_pivotal_mixing,
         "op10_stratified_shards": op10_stratified_shards,
     }
