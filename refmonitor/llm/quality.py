@@ -16,11 +16,12 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import BLANKS, words
+from .common import BLANKS, UPPER, words
 
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
-RULES = ("length", "word_length", "symbols", "dup_lines", "repeats", "stops", "digits")
-SIGNALS = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_stops", "n_digits")
+RULES = ("length", "word_length", "symbols", "dup_lines", "repeats", "sentences", "letters", "digits", "shouting")
+SIGNALS = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_ends", "n_digits", "n_marks", "n_capitals")
+MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 
 
 def _let(value: Column, body) -> Column:
@@ -67,7 +68,9 @@ def with_signals(docs: DataFrame, text: str = "text") -> DataFrame:
         F.struct(
             F.col("_w.n_words"), F.length(F.translate(t, BLANKS, "")).cast("long").alias("word_chars"),
             _removed(t, "#*$%&|<>").cast("long").alias("n_symbols"), F.col("_l.n_lines"), F.col("_l.n_dup_lines"), F.col("_w.n_repeat_words"),
-            _removed(t, ".!?").cast("long").alias("n_stops"), _removed(t, "0123456789").cast("long").alias("n_digits"),
+            # a sentence end: a stop mark right before a blank or the end of the text
+            F.regexp_count(t, F.lit(r"\p{L}[.!?](?=[\x20\x09-\x0D]|$)")).cast("long").alias("n_ends"),
+            _removed(t, "0123456789").cast("long").alias("n_digits"), _removed(t, MARKS).cast("long").alias("n_marks"), _removed(t, UPPER).cast("long").alias("n_capitals"),
         ),
     ).drop("_w", "_l")
 
@@ -80,14 +83,18 @@ def votes(s: str = "signals") -> Column:
     """Array of votes in the order of RULES."""
     c = {name: F.col(f"{s}.{name}") for name in SIGNALS}
     n = c["n_words"]
+    letters = c["word_chars"] - c["n_marks"] - c["n_digits"]
+    never = F.lit(False)
     return F.array(
-        _vote(n >= 80, n < MIN_WORDS),
-        _vote(c["word_chars"].between(3 * n, 12 * n), (c["word_chars"] < 2 * n) | (c["word_chars"] > 16 * n) | (n == 0)),
+        _vote(n >= 200, n < MIN_WORDS),
+        _vote(c["word_chars"].between(3 * n, 10 * n), (c["word_chars"] < 2 * n) | (c["word_chars"] > 16 * n) | (n == 0)),
         _vote(c["n_symbols"] * 100 <= n, c["n_symbols"] * 10 > n),
-        _vote((c["n_dup_lines"] == 0) & (c["n_lines"] >= 2), c["n_dup_lines"] * 100 > 30 * c["n_lines"]),
-        _vote(c["n_repeat_words"] * 100 <= 5 * n, c["n_repeat_words"] * 100 > 20 * n),
-        _vote(c["n_stops"] * 60 >= n, c["n_stops"] * 300 < n),
-        _vote(c["n_digits"] * 20 <= c["word_chars"], c["n_digits"] * 4 > c["word_chars"]),
+        _vote(never, c["n_dup_lines"] * 100 > 30 * c["n_lines"]),
+        _vote(never, c["n_repeat_words"] * 100 > 20 * n),
+        _vote(c["n_ends"] * 30 >= n, c["n_ends"] * 100 < n),
+        _vote(letters * 100 >= 92 * c["word_chars"], letters * 100 < 84 * c["word_chars"]),
+        _vote(never, c["n_digits"] * 5 > c["word_chars"]),
+        _vote(never, c["n_capitals"] * 2 > letters),
     )
 
 
@@ -98,34 +105,49 @@ def base_failed(s: str = "signals") -> Column:
 
 @dataclass(frozen=True)
 class LabelModel:
+    """prior: P(good). rates[j]: for the votes -1, 0, +1 of rule j, (P(vote | good), P(vote | bad))."""
+
     prior: float
-    accuracy: tuple[float, ...]
+    rates: tuple[tuple[tuple[float, float], ...], ...]
+
+    def weight(self, j: int, vote: int) -> float:
+        """Evidence of a vote in log odds; a rule never counts against its own vote, and abstaining says nothing."""
+        good, bad = self.rates[j][vote + 1]
+        w = math.log(good / bad)
+        return max(0.0, min(6.0, w)) if vote > 0 else min(0.0, max(-6.0, w)) if vote < 0 else 0.0
+
+    def weights(self) -> list[list[float]]:
+        return [[self.weight(j, v) for v in (-1, 0, 1)] for j in range(len(self.rates))]
 
     def posterior(self, ballot: Column) -> Column:
         logit = F.lit(math.log(self.prior / (1 - self.prior)))
-        for j, a in enumerate(self.accuracy):
-            logit = logit + F.get(ballot, F.lit(j)) * F.lit(math.log(a / (1 - a)))
+        for j, (bad, none, good) in enumerate(self.weights()):
+            v = F.get(ballot, F.lit(j))
+            logit = logit + F.when(v > 0, F.lit(good)).when(v < 0, F.lit(bad)).otherwise(F.lit(none))
         return 1 / (1 + F.exp(-logit))
 
 
-def fit_counts(patterns: list[tuple[tuple[int, ...], int]], rounds: int = 50, prior: float = 0.8, accuracy: float = 0.7) -> LabelModel:
-    """EM over pattern counts. Accuracies stay in [0.55, 0.99], so a rule never turns against its meaning."""
-    k = len(RULES)
-    acc, patterns = [accuracy] * k, sorted(patterns)
+def fit_counts(patterns: list[tuple[tuple[int, ...], int]], rounds: int = 50, prior: float = 0.85) -> LabelModel:
+    """EM over pattern counts. The start takes each rule to be right; smoothing keeps every rate above zero."""
+    k, patterns = len(RULES), sorted(patterns)
     total = sum(n for _, n in patterns)
+    start = ((0.03, 0.4), (0.4, 0.4), (0.57, 0.2))
+    model = LabelModel(prior, (start,) * k)
     for _ in range(rounds if total else 0):
-        weights = [math.log(a / (1 - a)) for a in acc]
-        right, cast, good = [0.0] * k, [0.0] * k, 0.0
+        weights, base = model.weights(), math.log(model.prior / (1 - model.prior))
+        seen = [[[0.0, 0.0] for _ in range(3)] for _ in range(k)]
+        good = 0.0
         for ballot, n in patterns:
-            p = 1 / (1 + math.exp(-math.log(prior / (1 - prior)) - sum(v * w for v, w in zip(ballot, weights, strict=True))))
+            p = 1 / (1 + math.exp(-base - sum(w[v + 1] for v, w in zip(ballot, weights, strict=True))))
             good += n * p
             for j, v in enumerate(ballot):
-                if v:
-                    cast[j] += n
-                    right[j] += n * (p if v > 0 else 1 - p)
-        prior = min(0.98, max(0.02, (good + 1) / (total + 2)))
-        acc = [min(0.99, max(0.55, (r + accuracy) / (c + 1))) for r, c in zip(right, cast, strict=True)]
-    return LabelModel(prior, tuple(acc))
+                seen[j][v + 1][0] += n * p
+                seen[j][v + 1][1] += n * (1 - p)
+        rates = tuple(
+            tuple(((s[0] + 5 * g) / (good + 5), (s[1] + 5 * b) / (total - good + 5)) for s, (g, b) in zip(seen[j], start, strict=True)) for j in range(k)
+        )
+        model = LabelModel(min(0.98, max(0.5, (good + 1) / (total + 2))), rates)
+    return model
 
 
 def fit(scored: DataFrame) -> LabelModel:
