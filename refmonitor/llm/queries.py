@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, pieces, quality, sharding
+from . import mixing, pieces, quality, sharding, tokenfile
 from .common import load, materialize
 
 
@@ -24,6 +24,12 @@ def op8_piece_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pieces.count_pieces(load(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op2_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from refmonitor import _tokenizer_assets
+
+    return tokenfile.round_trip(load(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), end_id=2)
+
+
 def op5_pivotal_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.mix(load(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", F.col("taken").cast("long").alias("taken"), "copies")
@@ -37,6 +43,7 @@ def op10_stratified_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality_rules": op1_quality_rules,
+        "op2_token_file": op2_token_file,
         "op8_piece_counts": op8_piece_counts,
         "op5_pivotal_mixing": op5_pivotal_mixing,
         "op10_stratified_shards": op10_stratified_shards,
