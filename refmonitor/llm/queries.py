@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, pieces, quality, sharding, tokenfile
+from . import minhash, mixing, pieces, quality, sharding, tokenfile
 from .common import load, materialize
 
 
@@ -35,6 +35,10 @@ def op5_pivotal_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", F.col("taken").cast("long").alias("taken"), "copies")
 
 
+def op6_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(load(spark, sf_dir, "documents"), k=4, percent=80)
+
+
 def op10_stratified_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     placed = sharding.interleave(load(spark, sf_dir, "documents"), shards=40)
     return placed.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
@@ -46,6 +50,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_token_file": op2_token_file,
         "op8_piece_counts": op8_piece_counts,
         "op5_pivotal_mixing": op5_pivotal_mixing,
+        "op6_minhash_dedup": op6_minhash_dedup,
         "op10_stratified_shards": op10_stratified_shards,
     }
 
