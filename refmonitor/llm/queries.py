@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import minhash, mixing, pieces, quality, sharding, tokenfile
+from . import minhash, mixing, pieces, quality, sharding, spans, tokenfile
 from .common import load, materialize
 
 
@@ -30,6 +30,11 @@ def op2_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenfile.round_trip(load(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), end_id=2)
 
 
+def op4_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cut = spans.dedup(load(spark, sf_dir, "documents").select("doc_id", "text"))
+    return cut.select("doc_id", "n_units", "removed_units", "removed_words", "text")
+
+
 def op5_pivotal_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.mix(load(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", F.col("taken").cast("long").alias("taken"), "copies")
@@ -49,6 +54,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_quality_rules": op1_quality_rules,
         "op2_token_file": op2_token_file,
         "op8_piece_counts": op8_piece_counts,
+        "op4_sentence_spans": op4_sentence_spans,
         "op5_pivotal_mixing": op5_pivotal_mixing,
         "op6_minhash_dedup": op6_minhash_dedup,
         "op10_stratified_shards": op10_stratified_shards,
