@@ -113,3 +113,21 @@ def mix(docs: DataFrame, seed: int = 29, cap: int = CAP) -> DataFrame:
     up = F.expr("array_contains(fold.up, cast(at as bigint)) or (coalesce(_won, false) and fold.p is not null and fold.k = at)")
     opened = opened.select(F.col("doc.doc_id").alias("doc_id"), "source", F.col("doc.size").alias("size"), "source_size", "target", "rate", (F.col("whole") + up.cast("int")).alias("copies"))
     return settled.unionByName(opened).withColumn("taken", F.col("size") * F.col("copies"))
+
+
+def resample(docs: DataFrame, seed: int = 29, cap: int = CAP) -> DataFrame:
+    """The documents, each as many times as the mix takes it, under their own columns.
+
+    Copies are joined on (doc_id, source, size), so rows that agree in all three share one total number of copies,
+    which is dealt among them.
+    """
+    key = F.struct(F.col("doc_id").cast("long").alias("d"), F.col("source").cast("string").alias("s"), count_words(F.col("text")).alias("n"))
+    copies = mix(docs, seed, cap).groupBy(F.struct(F.col("doc_id").alias("d"), F.col("source").alias("s"), F.col("size").alias("n")).alias("_mixed"))
+    copies = copies.agg(F.sum("copies").alias("_copies"), F.count(F.lit(1)).alias("_rows"))
+    boxed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), key.alias("_key"))
+    joined = boxed.join(copies, F.col("_key").eqNullSafe(F.col("_mixed")))
+    # equal rows share their copies: the first of them take one more while the total does not divide
+    single = joined.where("_rows = 1").select("row", "_copies")
+    many = joined.where("_rows > 1").withColumn("_at", F.row_number().over(W.partitionBy("_key").orderBy(F.xxhash64("row"))))
+    many = many.select("row", F.expr("_copies div _rows + if(_at <= _copies % _rows, 1, 0)").alias("_copies"))
+    return single.unionByName(many).where("_copies > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select("row.*")

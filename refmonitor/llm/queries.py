@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import minhash, mixing, pieces, quality, sharding, spans, tokenfile
+from . import minhash, mixing, packing, pieces, quality, sharding, spans, tokenfile
 from .common import load, materialize
 
 
@@ -44,6 +44,16 @@ def op6_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(load(spark, sf_dir, "documents"), k=4, percent=80)
 
 
+def op9_bestfit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(load(spark, sf_dir, "documents"))
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def op10_stratified_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     placed = sharding.interleave(load(spark, sf_dir, "documents"), shards=40)
     return placed.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
@@ -57,7 +67,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_sentence_spans": op4_sentence_spans,
         "op5_pivotal_mixing": op5_pivotal_mixing,
         "op6_minhash_dedup": op6_minhash_dedup,
+        "op9_bestfit_packing": op9_bestfit_packing,
         "op10_stratified_shards": op10_stratified_shards,
+        "pipeline": pipeline,
     }
 
 
