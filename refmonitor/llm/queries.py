@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import minhash, mixing, packing, pieces, quality, sharding, spans, tokenfile
+from . import minhash, mixing, mixlm, packing, pieces, quality, sharding, spans, tokenfile
 from .common import load, materialize
 
 
@@ -44,6 +44,10 @@ def op6_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(load(spark, sf_dir, "documents"), k=4, percent=80)
 
 
+def op7_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixlm.score(load(spark, sf_dir, "documents"), fold=5, held=1)
+
+
 def op9_bestfit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load(spark, sf_dir, "documents"))
 
@@ -67,6 +71,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_sentence_spans": op4_sentence_spans,
         "op5_pivotal_mixing": op5_pivotal_mixing,
         "op6_minhash_dedup": op6_minhash_dedup,
+        "op7_context_mixing": op7_context_mixing,
         "op9_bestfit_packing": op9_bestfit_packing,
         "op10_stratified_shards": op10_stratified_shards,
         "pipeline": pipeline,
