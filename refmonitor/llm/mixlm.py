@@ -1,10 +1,12 @@
 """A byte-level language model by logistic context mixing, at the scale of a corpus.
 
 A token is a word's lower-cased bytes and a closing blank (the end of a document is the empty word). Every bit of it is
-predicted in several contexts (the last 1, 2, 3 and 5 bytes of the word), each a counter pair in a hashed table. The
+predicted in several contexts (the last 2, 3, 4 and 6 bytes of the word), each a counter pair in a hashed table. The
 predictions are mixed in the logistic domain under weights chosen by a gate (bit number and place in the word), and the
 mix is refined by an adaptive probability map. The bits give a word's probability; the mass that the training tokens
-leave to unseen words, n1 / N, goes to it, and the rest to the word's own frequency.
+leave to unseen words, n1 / N, goes to it, and the rest to the word's own frequency. Frequencies are kept for each class
+of training documents (their language); a text is scored under all classes at once, and its own words move the weight
+from class to class as it is read: the text's probability is the prior-weighted sum over classes of the products.
 
 Nothing is computed twice for a repeated word: words are counted per input split, counts meet on the word, a word is
 predicted once, and its split gets the answer back as part of a small vocabulary that travels ahead of its texts. The
@@ -32,7 +34,8 @@ from pyspark.sql import functions as F
 
 from .common import materialize
 
-ORDERS = (1, 2, 3, 5)
+ORDERS = (2, 3, 4, 6)
+CLASSES = 8
 BITS_MIN, BITS_MAX = 14, 20
 PLACES = 4
 GATES = 8 * PLACES
@@ -152,31 +155,49 @@ def _stream(words: pa.ChunkedArray | pa.Array, at: np.ndarray | None = None) ->
 
 
 def count_words(docs: DataFrame) -> DataFrame:
-    """(split, word, n): the training count of every word of every split, 0 for words of held-out texts alone."""
+    """(split, cls, word, n): training counts of the words of every split, 0 for words of held-out texts alone."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        split, seen = None, Counter()
+        split, held_words = None, set()
+        seen: dict[int, Counter] = {}
 
         def flush() -> Iterator[pa.RecordBatch]:
-            if seen:
-                yield pa.RecordBatch.from_arrays([pa.array([split] * len(seen), pa.int64()), pa.array(list(seen.keys()), pa.binary()), pa.array(list(seen.values()), pa.int64())], names=["split", "word", "n"])
+            new = held_words.difference(*seen.values())
+            for cls, words in [*seen.items(), (-1, dict.fromkeys(new, 0))]:
+                if words:
+                    kinds = (([split], pa.int64()), ([cls], pa.int32()))
+                    columns = [pa.array(x * len(words), t) for x, t in kinds]
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array(list(words.keys()), pa.binary()), pa.array(list(words.values()), pa.int64())], names=["split", "cls", "word", "n"])
 
         for b in batches:
-            for s, held, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
-                if s != split or len(seen) > FLUSH_WORDS:
+            for s, cls, held, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3), strict=True):
+                if s != split or len(held_words) + sum(map(len, seen.values())) > FLUSH_WORDS:
                     yield from flush()
-                    split, seen = s, Counter()
+                    split, seen, held_words = s, {}, set()
                 words = text.as_buffer().to_pybytes().lower().split() if text.is_valid else []
                 words.append(b"")
                 if held:
-                    for w in words:
-                        if w not in seen:
-                            seen[w] = 0
+                    held_words.update(words)
                 else:
-                    seen.update(words)
+                    seen.setdefault(cls, Counter()).update(words)
         yield from flush()
 
-    return docs.select("split", "held_out", "text").mapInArrow(run, "split long, word binary, n long")
+    return docs.select("split", "cls", "held_out", "text").mapInArrow(run, "split long, cls int, word binary, n long")
+
+
+def _class_column(docs: DataFrame, column: str | None) -> tuple[Column, list[float]]:
+    """The class of a training row, and the classes' prior: the CLASSES - 1 most common values, and the rest."""
+    if column is None or column not in docs.columns:
+        return F.lit(0), [1.0]
+    value = F.coalesce(F.col(column).cast("string"), F.lit(""))
+    counts = docs.groupBy(value.alias("v")).count().orderBy(F.desc("count"), "v").limit(CLASSES - 1).collect()
+    rows = max(1, docs.count())
+    names = [r["v"] for r in counts]
+    prior = [(r["count"] + 1) / (rows + len(names) + 1) for r in counts]
+    number = F.lit(len(names))
+    for k, name in enumerate(names):
+        number = F.when(value == name, F.lit(k)).otherwise(number)
+    return number, [*prior, max(1e-9, 1 - sum(prior))]
 
 
 def _count_tables(words: DataFrame, bits: int, trainers: int) -> list[np.ndarray]:
@@ -273,22 +294,30 @@ def _split_column() -> Column:
     return F.when(name == "", F.pmod(F.xxhash64("doc_id", "text"), F.lit(64))).otherwise(F.xxhash64(name, start))
 
 
-def score(docs: DataFrame, fold: int = 5, held: int = 1) -> DataFrame:
+def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | None = "lang") -> DataFrame:
     """One row per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte.
 
-    Scores are log10 probabilities of the tokens; the base model is the add-half unigram over the training tokens.
+    Scores are log10 probabilities of the tokens; the base model is the add-half unigram over the training tokens. The
+    class column is read for training rows only.
     """
     spark = docs.sparkSession
-    cut = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    cut = cut.withColumn("split", _split_column())
-    cut = cut.withColumn("held_out", F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % fold == held, F.lit(False)))
+    held_out = F.coalesce(F.crc32(F.col("doc_id").cast("long").cast("string").cast("binary")) % fold == held, F.lit(False))
+    number, prior = _class_column(docs.where(~held_out), class_column)
+    classes = len(prior)
+    cut = docs.select(F.col("doc_id").cast("long").alias("doc_id"), number.cast("int").alias("cls"), F.col("text").cast("string").alias("text"))
+    cut = cut.withColumn("split", _split_column()).withColumn("held_out", held_out)
 
     by_word = W.partitionBy("word")
-    counted = count_words(cut).select("split", "word", F.sum("n").over(by_word).alias("c"), (F.row_number().over(by_word.orderBy("split")) == 1).alias("head"))
+    by_class = [F.sum(F.when(F.col("cls") == k, F.col("n")).otherwise(0)).over(by_word).alias(f"c{k}") for k in range(classes)]
+    counted = count_words(cut).select("split", "word", F.sum("n").over(by_word).alias("c"), *by_class, (F.row_number().over(by_word.orderBy("split", "cls")) == 1).alias("head"))
     counted = materialize(counted, "lm-words")
     heads = counted.where("head and c > 0")
-    n, v, once = heads.agg(F.sum("c"), F.count(F.lit(1)), F.count_if(F.col("c") == 1)).first()
-    n, v, once = n or 0, v or 0, once or 0
+    sums = heads.agg(F.sum("c"), F.count(F.lit(1)), *[F.sum(f"c{k}") for k in range(classes)], *[F.count_if(F.col(f"c{k}") == 1) for k in range(classes)]).first()
+    n, v = sums[0] or 0, sums[1] or 0
+    size = np.array([x or 0 for x in sums[2 : 2 + classes]], np.float64)
+    novel = np.clip((np.array([x or 0 for x in sums[2 + classes :]]) + 1) / (size + 1), 1e-4, 1.0)
+    seen = (1 - novel) / np.maximum(size, 1)
+    weight = np.log(np.array(prior))
 
     bits = min(BITS_MAX, max(BITS_MIN, math.ceil(math.log2(4 * v + 1))))
     trainers = max(1, math.ceil(v / WORDS_PER_TRAINER))
@@ -296,7 +325,6 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1) -> DataFrame:
     model = Model(bits, _count_tables(words, bits, trainers))
     _train_mixer(spark, words, model, max(2, trainers))
     shared = spark.sparkContext.broadcast(model)
-    novel = min(1.0, max(1e-4, (once + 1) / (n + 1)))
     per_token = math.log10(n + 0.5 * (v + 1))
 
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -306,48 +334,59 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1) -> DataFrame:
             if not len(tag):
                 continue
             run = np.concatenate(([True], np.diff(tag) != 0))
-            logs = m.word_logs(_stream(b.column(1), np.flatnonzero(run)))[np.cumsum(run) - 1]
-            value = np.log10((1 - novel) * c / max(n, 1) + novel * np.exp(logs)).astype("<f4")
+            logs = m.word_logs(_stream(b.column(1), np.flatnonzero(run)))[np.cumsum(run) - 1].astype("<f4")
+            each = np.stack([b.column(4 + k).to_numpy() for k in range(classes)], axis=1)
             order = np.argsort(split, kind="stable")
             words = b.column(1).to_pylist()
             edges = np.concatenate(([0], np.flatnonzero(np.diff(split[order])) + 1, [len(order)]))
-            out: list[list] = [[], [], [], []]
+            out: list[list] = [[], [], [], [], []]
             for s, e in zip(edges[:-1], edges[1:], strict=True):
                 at = order[s:e]
-                for column, x in zip(out, (split[at[0]], b"\n".join([words[i] for i in at.tolist()]), c[at].astype("<i8").tobytes(), value[at].tobytes()), strict=True):
+                # class counts are sparse: (place, class, count) of those above zero
+                place, cls = np.nonzero(each[at])
+                sparse = np.stack((place, cls, each[at][place, cls])).astype("<i8")
+                row = (split[at[0]], b"\n".join([words[i] for i in at.tolist()]), c[at].astype("<i8").tobytes(), logs[at].tobytes(), sparse.tobytes())
+                for column, x in zip(out, row, strict=True):
                     column.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), *[pa.array(x, pa.binary()) for x in out[1:]]], names=["split", "words", "counts", "logs"])
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), *[pa.array(x, pa.binary()) for x in out[1:]]], names=["split", "words", "counts", "logs", "sparse"])
 
-    vocabulary = counted.select("split", "word", F.xxhash64("word").alias("tag"), "c").mapInArrow(predict, "split long, words binary, counts binary, logs binary")
+    vocabulary = counted.select("split", "word", F.xxhash64("word").alias("tag"), "c", *[f"c{k}" for k in range(classes)])
+    vocabulary = vocabulary.mapInArrow(predict, "split long, words binary, counts binary, logs binary, sparse binary")
     texts = cut.select("split", F.lit(1).alias("kind"), "doc_id", "held_out", "text")
-    rows = texts.unionByName(vocabulary.withColumn("kind", F.lit(0)), allowMissingColumns=True).select("split", "kind", "doc_id", "held_out", "text", "words", "counts", "logs")
+    rows = texts.unionByName(vocabulary.withColumn("kind", F.lit(0)), allowMissingColumns=True).select("split", "kind", "doc_id", "held_out", "text", "words", "counts", "logs", "sparse")
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        current, index, entries, counts, logs, base = None, {}, 0, [], [], None
         names = ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "n_bytes"]
+        kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64()]
+        current, index, entries, held_rows = None, {}, 0, []
+        base = known = logs = None
         for b in batches:
             out: list[list] = [[] for _ in names]
             for i, (split, kind) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)):
                 if split != current:
-                    current, index, entries, counts, logs, base = split, {}, 0, [], [], None
+                    current, index, entries, held_rows, base = split, {}, 0, [], None
                 if kind == 0:
                     new = b.column(5)[i].as_py().split(b"\n")
-                    index.update(zip(new, range(entries, entries + len(new))))
+                    index.update(zip(new, range(entries, entries + len(new)), strict=True))
+                    held_rows.append((entries, *[b.column(j)[i].as_py() for j in (6, 7, 8)]))
                     entries += len(new)
-                    counts.append(b.column(6)[i].as_py())
-                    logs.append(b.column(7)[i].as_py())
                     continue
                 if base is None:
-                    c, lp = np.frombuffer(b"".join(counts), "<i8"), np.frombuffer(b"".join(logs), "<f4").astype(np.float64)
-                    base = np.log10(c + 0.5) - per_token
+                    c = np.concatenate([np.frombuffer(r[1], "<i8") for r in held_rows])
+                    p = np.exp(np.concatenate([np.frombuffer(r[2], "<f4") for r in held_rows]).astype(np.float64))[:, None] * novel
+                    for first, _, _, sparse in held_rows:
+                        place, cls, count = np.frombuffer(sparse, "<i8").reshape(3, -1)
+                        p[first + place, cls] += seen[cls] * count
+                    base, known, logs, held_rows = np.log10(c + 0.5) - per_token, c > 0, np.log(p), []
                 text = b.column(4)[i]
                 raw = text.as_buffer().to_pybytes() if text.is_valid else b""
                 tokens = raw.lower().split()
                 tokens.append(b"")
                 at = np.fromiter(map(index.__getitem__, tokens), np.int64, len(tokens))
-                for column, x in zip(out, (b.column(2)[i].as_py(), b.column(3)[i].as_py(), len(tokens), int((c[at] > 0).sum()), float(base[at].sum()), float(lp[at].sum()), len(raw)), strict=True):
+                under = weight + logs[at].sum(axis=0)
+                total = (under.max() + np.log(np.exp(under - under.max()).sum())) / math.log(10)
+                for column, x in zip(out, (b.column(2)[i].as_py(), b.column(3)[i].as_py(), len(tokens), int(known[at].sum()), float(base[at].sum()), float(total), len(raw)), strict=True):
                     column.append(x)
-            kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64()]
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, kinds, strict=True)], names=names)
 
     scored = rows.repartition("split").sortWithinPartitions("split", "kind").mapInArrow(read, "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, n_bytes long")
