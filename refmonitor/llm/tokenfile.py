@@ -19,10 +19,11 @@ import re
 import uuid
 import zlib
 from array import array
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import chain
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
@@ -32,13 +33,15 @@ from pyspark.sql import functions as F
 from .common import shared_dir
 
 BLOCK_TOKENS = 1 << 20
-MEMO = 300_000
-TEXTS_AT_ONCE = 64
+MEMO = 2_000_000
 #: Fixed value: the public pre-token pattern of the byte-level vocabularies, for letters and digits of USUAL characters.
 PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+"
 #: Characters on which all regular-expression engines agree; texts with others go to the tokenizer whole.
 USUAL = r"\t\n\r\x20-\x7e\xa1-\xa9\xab\xac\xae-\xb1\xb4\xb6-\xb8\xbb\xbf-ɏΑ-ΡΣ-ώА-я‐-‧‰-⁞"
 
+_BYTES = np.arange(256)
+_RARE = ((_BYTES < 32) & ~np.isin(_BYTES, (9, 10, 13))) | (_BYTES == 127) | (_BYTES == 0xC2) | (_BYTES > 0xC9)
+
 #: MASK[c] tells which of 4 x 4 little-endian bytes are stored for the control byte c.
 _CODES = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6])) & 3
 MASK = (np.arange(4)[None, None, :] <= _CODES[:, :, None]).reshape(256, 16)
@@ -60,31 +63,43 @@ def decode_ranks(control: bytes, data: bytes, n: int) -> np.ndarray:
     return out.reshape(-1).view("<u4")[:n]
 
 
-class _Memo:
-    """Two generations of solved strings; the older is dropped when the younger is full."""
+_U = np.uint64
+_BASES = (_U(0x9E3779B97F4A7C15), _U(0xD6E8FEB86659FD93))
+_powers = [np.ones(1, np.uint64) for _ in _BASES]
+
+
+def _power(which: int, n: int) -> np.ndarray:
+    if len(_powers[which]) < n:
+        grown = np.full(max(n, 2 * len(_powers[which])), _BASES[which], np.uint64)
+        grown[0] = 1
+        _powers[which] = np.cumprod(grown)
+    return _powers[which]
 
-    def __init__(self, limit: int) -> None:
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-        self.limit = limit
 
-    def unsolved(self, keys: set[str]) -> list[str]:
-        if len(self.young) + len(keys) > self.limit:
-            self.young, self.old = {}, self.young
-        lost = []
-        for k in keys.difference(self.young):
-            if (v := self.old.get(k)) is None:
-                lost.append(k)
-            else:
-                self.young[k] = v
-        return lost
+def _digests(data: np.ndarray, starts: np.ndarray, end: int, step: int = 1 << 20) -> np.ndarray:
+    """128-bit digests of the units that begin at starts and reach to the next start; about step bytes at a time."""
+    out = np.empty((len(starts), 2), np.uint64)
+    edges = np.append(starts, end)
+    i = 0
+    while i < len(starts):
+        j = max(i + 1, int(np.searchsorted(edges, edges[i] + step)) - 1)
+        first = edges[i:j] - edges[i]
+        sizes = np.diff(edges[i : j + 1])
+        place = np.arange(edges[j] - edges[i], dtype=np.int32) - np.repeat(first.astype(np.int32), sizes)
+        letters = data[edges[i] : edges[j]].astype(np.uint64) + _U(1)
+        for w in (0, 1):
+            h = np.add.reduceat(letters * _power(w, int(sizes.max()))[place], first) + sizes.astype(np.uint64)
+            out[i:j, w] = (h ^ (h >> _U(29))) * _U(0xBF58476D1CE4E5B9) ^ (h >> _U(32))
+        i = j
+    return out
 
 
 class TextEncoder:
-    """The tokenizers library behind bounded memos; ids as little-endian bytes of 4.
+    """The tokenizers library behind a bounded memo of units; whole batches of UTF-8 are cut and joined as arrays.
 
     A text is cut before single blanks, where a pre-token always starts (runs of white space with a blank inside are
-    the exception, and are cut by the pre-token pattern instead); equal units and equal pre-tokens are encoded once.
+    the exception: such texts go to the tokenizer whole). Only units whose digest is new are encoded, each distinct
+    pre-token of them once.
     """
 
     def __init__(self, path: str, memo: int = MEMO) -> None:
@@ -93,40 +108,117 @@ class TextEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.whole = re.compile("|".join([f"[^{USUAL}]", *map(re.escape, added)])).search
+        self.whole = re.compile("|".join([f"[^{USUAL}]", r"\s (?:\s|\Z)", r" \Z", *map(re.escape, added)])).search
+        self.added = [a.encode() for a in added]
         self.split = re.compile(PRE_TOKEN).findall
-        self.units, self.parts = _Memo(memo), _Memo(memo)
-
-    def _solve_parts(self, parts: set[str]) -> dict[str, bytes]:
-        new = self.parts.unsolved(parts)
-        for p, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            self.parts.young[p] = array("I", e.ids).tobytes()
-        return self.parts.young
-
-    def texts(self, texts: list[str | None]) -> list[bytes]:
-        out: list[bytes] = [b""] * len(texts)
-        cut: list[tuple[int, list[str]]] = []
-        for i, t in enumerate(texts):
-            if not t:
-                continue
-            if self.whole(t):
-                out[i] = array("I", self.tokenizer.encode(t, add_special_tokens=False).ids).tobytes()
-            elif t[-1] == " " or "  " in t or "\n " in t or "\t " in t or "\r " in t:
-                parts = self.split(t)
-                out[i] = b"".join(map(self._solve_parts(set(parts)).__getitem__, parts))
-            else:
-                units = t.split(" ")
-                units[0] = "\0" + units[0]  # the first has no blank before it
-                cut.append((i, units))
-        new = self.units.unsolved(set(chain.from_iterable(u for _, u in cut)))
-        split = [self.split(u[1:] if u[:1] == "\0" else " " + u) for u in new]
-        solved = self._solve_parts(set(chain.from_iterable(split)))
-        for u, parts in zip(new, split, strict=True):
-            self.units.young[u] = b"".join(map(solved.__getitem__, parts))
-        get = self.units.young.__getitem__
-        for i, units in cut:
-            out[i] = b"".join(map(get, units))
-        return out
+        self.limit = memo
+        self.parts: dict[str, bytes] = {}
+        self._forget()
+
+    def _forget(self) -> None:
+        self.known = np.zeros(0, np.uint64)  # sorted first halves of digests
+        self.check = np.zeros(0, np.uint64)  # their second halves
+        self.slot = np.zeros(0, np.int64)
+        self.offset = np.zeros(1, np.int64)  # of each slot in the pool
+        self.pool = np.zeros(0, "<u4")
+
+    def _solve(self, units: list[str]) -> list[bytes]:
+        split = [self.split(u) for u in units]
+        if len(self.parts) > self.limit * 2 // 5:
+            self.parts.clear()
+        new = list(set(chain.from_iterable(split)).difference(self.parts))
+        for at in range(0, len(new), 4096):
+            some = new[at : at + 4096]
+            for p, e in zip(some, self.tokenizer.encode_batch_fast(some, add_special_tokens=False), strict=True):
+                self.parts[p] = array("I", e.ids).tobytes()
+        get = self.parts.__getitem__
+        return [get(p[0]) if len(p) == 1 else b"".join(map(get, p)) for p in split]
+
+    def _slots(self, digests: np.ndarray, read: Callable[[np.ndarray], list[str]]) -> np.ndarray:
+        """The pool slot of every digest, after encoding the new ones; read gives the units at some places."""
+        codes, distinct = pd.factorize(digests[:, 0])
+        order = np.argsort(distinct)
+        place = np.empty(len(distinct), np.int64)
+        first = np.empty(len(distinct), np.int64)
+        first[codes[::-1]] = np.arange(len(codes))[::-1]
+        if (digests[first[codes], 1] != digests[:, 1]).any():
+            raise ValueError("two units share half a digest")
+        if len(self.known) + len(distinct) > self.limit:
+            self._forget()
+        ordered, at = distinct[order], np.searchsorted(self.known, distinct[order])
+        hit = np.zeros(len(order), bool)
+        inside = at < len(self.known)
+        hit[inside] = self.known[at[inside]] == ordered[inside]
+        place[order[hit]] = self.slot[at[hit]]
+        if (self.check[at[hit]] != digests[first[order[hit]], 1]).any():
+            raise ValueError("two units share half a digest")
+        lost = order[~hit]
+        if len(lost):
+            solved = self._solve(read(first[lost]))
+            place[lost] = np.arange(len(lost)) + len(self.offset) - 1
+            self.offset = np.concatenate((self.offset, self.offset[-1] + np.cumsum([len(x) // 4 for x in solved])))
+            self.pool = np.concatenate((self.pool, np.frombuffer(b"".join(solved), "<u4")))
+            self.known = np.insert(self.known, at[~hit], ordered[~hit])
+            self.check = np.insert(self.check, at[~hit], digests[first[lost], 1])
+            self.slot = np.insert(self.slot, at[~hit], place[lost])
+        return place[codes]
+
+    def _odd(self, texts: pa.Array, data: np.ndarray, raw: bytes, offsets: np.ndarray) -> np.ndarray:
+        """Texts that must be encoded whole. Bytes that could make a text so are found at once, the pattern decides."""
+        edge = np.flatnonzero(data == 32)
+        after = np.append(data, 32)[edge + 1]
+        before = np.insert(data[:-1], 0, 0)[edge]
+        last = np.zeros(len(data) + 1, bool)
+        last[offsets[1:]] = True
+        blank_after = (after == 32) | ((after >= 9) & (after <= 13)) | last[edge + 1]
+        doubtful = edge[blank_after & ((before == 32) | ((before >= 9) & (before <= 13)) | last[edge + 1])]
+        # below the blank, the delete sign, and all leads but those of U+00C0..U+024F
+        rare = np.flatnonzero(_RARE[data])
+        hit = np.unique(np.searchsorted(offsets, np.concatenate((doubtful, rare)), side="right") - 1)
+        if any(a in raw for a in self.added):
+            hit = np.arange(len(texts))
+        odd = np.zeros(len(texts), bool)
+        for i in hit.tolist():
+            odd[i] = self.whole(texts[i].as_py() or "") is not None
+        return odd
+
+    def column(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts end to end, ids in each text)."""
+        offsets = np.frombuffer(texts.buffers()[1], np.int32)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+        data = np.frombuffer(texts.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]]
+        offsets = offsets - offsets[0]
+        lengths = np.zeros(len(texts), np.int64)
+        filled = np.flatnonzero(np.diff(offsets))
+        if not len(filled):
+            return np.zeros(0, "<u4"), lengths
+        raw = data.tobytes()
+        odd = self._odd(texts, data, raw, offsets)
+        mark = data == 32
+        mark[offsets[filled]] = True
+        starts = np.flatnonzero(mark)
+        owner = np.searchsorted(offsets[filled], starts, side="right") - 1
+        plain = ~odd[filled][owner]
+        digests = _digests(data, starts, len(data))
+        ends = np.append(starts[1:], len(data))
+        chosen = np.flatnonzero(plain)
+        s, e = starts[chosen], ends[chosen]
+        slots = self._slots(digests[chosen], lambda at: [raw[x:y].decode() for x, y in zip(s[at].tolist(), e[at].tolist(), strict=True)]) if len(chosen) else np.zeros(0, np.int64)
+        size = self.offset[slots + 1] - self.offset[slots]
+        total = int(size.sum())
+        ids = self.pool[np.repeat(self.offset[slots] - (np.cumsum(size) - size), size) + np.arange(total)]
+        lengths[filled] = np.bincount(owner[chosen], weights=size, minlength=len(filled)).astype(np.int64)
+        if odd.any():
+            pieces, at = [], 0
+            for i in range(len(texts)):
+                if odd[i]:
+                    own = np.array(self.tokenizer.encode(texts[i].as_py(), add_special_tokens=False).ids, "<u4")
+                    lengths[i] = len(own)
+                    pieces.append(own)
+                else:
+                    pieces.append(ids[at : at + lengths[i]])
+                    at += lengths[i]
+            ids = np.concatenate(pieces)
+        return ids, lengths
 
 
 _encoders: dict[str, TextEncoder] = {}
@@ -142,14 +234,13 @@ _BLOCK = "part int, block int, n_tokens long, doc_ids array<bigint>, lengths arr
 _SCHEMA = pa.schema([("part", pa.int32()), ("block", pa.int32()), ("n_tokens", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("lengths", pa.list_(pa.int64())), ("dictionary", pa.binary()), ("control", pa.binary()), ("data", pa.binary())])
 
 
-def pack_block(part: int, block: int, doc_ids: list[int | None], texts: list[bytes]) -> pa.RecordBatch:
-    ids = np.frombuffer(b"".join(texts), "<u4")
+def pack_block(part: int, block: int, doc_ids: list[int | None], lengths: np.ndarray, ids: np.ndarray) -> pa.RecordBatch:
     counts = np.bincount(ids)
     by_rank = np.lexsort((np.arange(len(counts)), -counts))[: np.count_nonzero(counts)]
     rank = np.zeros(len(counts), "<u4")
     rank[by_rank] = np.arange(len(by_rank), dtype="<u4")
     control, data = encode_ranks(rank[ids])
-    row = [part, block, len(ids), doc_ids, [len(t) // 4 for t in texts], by_rank.astype("<u4").tobytes(), control, data]
+    row = [part, block, len(ids), doc_ids, lengths, by_rank.astype("<u4").tobytes(), control, data]
     return pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip(row, _SCHEMA, strict=True)], schema=_SCHEMA)
 
 
@@ -158,21 +249,17 @@ def write(docs: DataFrame, path: str, tokenizer: str, end_id: int, block_tokens:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, part, block = encoder(tokenizer), TaskContext.get().partitionId(), 0
-        end = np.array([end_id], "<u4").tobytes()
-        doc_ids: list[int | None] = []
-        texts: list[bytes] = []
-        held = 0
         for b in batches:
-            coded = chain.from_iterable(enc.texts(b.column(1).slice(i, TEXTS_AT_ONCE).to_pylist()) for i in range(0, b.num_rows, TEXTS_AT_ONCE))
-            for doc_id, text in zip(b.column(0).to_pylist(), coded, strict=True):
-                texts.append(text + end)
-                doc_ids.append(doc_id)
-                held += len(texts[-1]) // 4
-                if held >= block_tokens:
-                    yield pack_block(part, block, doc_ids, texts)
-                    doc_ids, texts, held, block = [], [], 0, block + 1
-        if doc_ids:
-            yield pack_block(part, block, doc_ids, texts)
+            ids, lengths = enc.column(b.column(1))
+            ends = np.cumsum(lengths)
+            ids = np.insert(ids, ends, np.array(end_id, "<u4"))
+            ends = ends + np.arange(1, len(ends) + 1)
+            doc_ids, i = b.column(0).to_pylist(), 0
+            while i < len(doc_ids):
+                before = int(ends[i - 1]) if i else 0
+                j = max(i + 1, int(np.searchsorted(ends, before + block_tokens, side="right")))
+                yield pack_block(part, block, doc_ids[i:j], lengths[i:j] + 1, ids[before : int(ends[j - 1])])
+                i, block = j, block + 1
 
     thin = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     ordered = thin.repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.col("text").asc_nulls_first())
