@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import minhash, mixing, mixlm, packing, pieces, quality, sharding, spans, tokenfile
+from . import minhash, mixing, mixlm, packing, pieces, quality, sharding, spans, tokenfile, vectors
 from .common import load, materialize
 
 
@@ -30,6 +30,10 @@ def op2_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenfile.round_trip(load(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), end_id=2)
 
 
+def op3_embedding_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vectors.near_vectors(load(spark, sf_dir, "embeddings"), cosine=0.93)
+
+
 def op4_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     cut = spans.dedup(load(spark, sf_dir, "documents").select("doc_id", "text"))
     return cut.select("doc_id", "n_units", "removed_units", "removed_words", "text")
@@ -68,6 +72,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_quality_rules": op1_quality_rules,
         "op2_token_file": op2_token_file,
         "op8_piece_counts": op8_piece_counts,
+        "op3_embedding_links": op3_embedding_links,
         "op4_sentence_spans": op4_sentence_spans,
         "op5_pivotal_mixing": op5_pivotal_mixing,
         "op6_minhash_dedup": op6_minhash_dedup,
