@@ -1,9 +1,10 @@
 """Near duplicates by MinHash bands, odd sketches and exact confirmation.
 
 A document's set holds the hashes of its distinct k-word shingles (fewer words: the whole sequence is one shingle).
-Equal sets are folded first, so copies cost nothing below. The representatives' MinHash values give band keys, and fold
-into an odd sketch: a parity bitmap whose XOR has a population count that estimates high similarities. Only pairs that
-share a band and whose sketches agree are confirmed, on their full sets.
+Equal sets are folded first, so copies cost nothing below. The representatives' MinHash values give band keys. The
+minima of the set in BINS bins of one hash are MinHash samples too (for a set smaller than that, nearly the whole set);
+they fold into an odd sketch, a parity bitmap whose XOR has a population count that tells how many samples differ. Only
+pairs that share a band and whose sketches agree are confirmed, on their full sets.
 
 Groups are never expanded into pairs. First every member of a band bucket is tried against the bucket's smallest
 member. Rounds follow that only look at pairs of a bucket which are still in different components: each round tries the
@@ -28,10 +29,11 @@ from .components import components
 
 SHINGLE, PERCENT = 4, 80
 BANDS, ROWS = 32, 4
-SKETCH_WORDS = 8  # of 64 bits
-#: A pair is confirmed if its sketches put it at this similarity or above: six deviations below 0.8 for 128 values.
-FLOOR = 0.55
-ROUNDS = 4
+BINS = 2048
+SKETCH_WORDS = 16  # of 64 bits
+#: A pair is confirmed unless its sketches put it so many deviations below the threshold.
+DEVIATIONS = 3.5
+ROUNDS = 2
 #: Rows of a bucket that are compared at once; larger buckets are compared tile by tile.
 TILE = 1024
 
@@ -108,28 +110,35 @@ def band_keys(sig: np.ndarray) -> np.ndarray:
     return keys * _U(BANDS) + np.arange(BANDS, dtype=np.uint64)
 
 
-def odd_sketch(sig: np.ndarray) -> np.ndarray:
-    """Parity bitmaps of the numbered MinHash values, as 64-bit words."""
+def odd_sketch(values: np.ndarray, owner: np.ndarray, sets: int) -> tuple[np.ndarray, np.ndarray]:
+    """Parity bitmaps of the binned minima of each set, as 64-bit words, and the number of samples in each."""
+    h = _mix(values + _U(0xA24BAED4963EE407))
+    cell = owner * BINS + (h >> _U(53)).astype(np.int64)
+    order = np.lexsort((h, cell))
+    first = order[np.flatnonzero(np.diff(cell[order], prepend=-1))]
     bits = 64 * SKETCH_WORDS
-    numbered = _mix(sig ^ _mix(np.arange(sig.shape[1], dtype=np.uint64) + _U(77)))
-    at = (numbered % _U(bits)).astype(np.int64)
-    out = np.zeros((len(sig), bits), np.uint8)
-    flat = np.bincount((at + np.arange(len(sig))[:, None] * bits).ravel(), minlength=out.size)
-    out = (flat & 1).astype(np.uint8).reshape(out.shape)
-    return np.packbits(out, axis=1, bitorder="little").view("<u8")
+    at = owner[first] * bits + (_mix(h[first]) % _U(bits)).astype(np.int64)
+    odd = (np.bincount(at, minlength=sets * bits) & 1).astype(np.uint8).reshape(sets, bits)
+    return np.packbits(odd, axis=1, bitorder="little").view("<u8"), np.bincount(owner[first], minlength=sets)
 
 
-def sketch_similarity(odd_bits: np.ndarray) -> np.ndarray:
-    """Similarity from the population count of the XOR of two odd sketches."""
-    n, k = 64 * SKETCH_WORDS, BANDS * ROWS
-    return 1 + n / (4 * k) * np.log(np.maximum(1 - 2 * odd_bits / n, 1e-9))
+def most_odd_bits(n_a, n_b, s_a, s_b, similarity: float, exp=np.exp, sqrt=np.sqrt, largest=np.maximum):
+    """The largest XOR count at which sets of n_a and n_b values with s_a and s_b samples may have the similarity.
 
-
-#: The largest XOR count that still estimates FLOOR or more.
-MAX_ODD = int(np.flatnonzero(sketch_similarity(np.arange(64 * SKETCH_WORDS)) >= FLOOR).max())
+    At the threshold the union has (n_a + n_b) / (1 + similarity) values, which fill some bins; that share of the bins
+    agree, give or take the deviation of a sample without replacement; the samples left over differ, and the parity of
+    that many throws into the bitmap has a known mean and deviation. Works on arrays and on columns alike.
+    """
+    n = 64.0 * SKETCH_WORDS
+    union = (n_a + n_b) / (1 + similarity)
+    filled = BINS * (1 - exp(-union / BINS))
+    spread = 4 * similarity * (1 - similarity) * filled * (1 - filled / union) + 1
+    differ = largest(s_a + s_b - 2 * similarity * filled, 0.0 * union) + DEVIATIONS * sqrt(spread)
+    p = (1 - exp(-2 * differ / n)) / 2
+    return n * p + DEVIATIONS * sqrt(largest(n * p * (1 - p) - differ * (1 - 2 * p) * (1 - 2 * p), 1 + 0.0 * p))
 
 
-_SETS = "doc_id long, n_shingles long, set_a long, set_b long, keys array<bigint>, sketch array<bigint>"
+_SETS = "doc_id long, n_shingles long, set_a long, set_b long, keys array<bigint>, sketch array<bigint>, n_samples long"
 
 
 def describe(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
@@ -139,6 +148,7 @@ def describe(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
         sizes = np.array([len(s) for s in sets], np.int64)
         some = np.flatnonzero(sizes)
         a, b = np.zeros(len(sets), np.uint64), np.zeros(len(sets), np.uint64)
+        samples = np.zeros(len(sets), np.int64)
         keys: list = [[]] * len(sets)
         sketch: list = [[]] * len(sets)
         if len(some):
@@ -146,12 +156,14 @@ def describe(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
             starts = np.concatenate(([0], np.cumsum(sizes[some])[:-1]))
             a[some] = np.add.reduceat(_mix(values + _U(1)), starts)
             b[some] = np.add.reduceat(_mix(values ^ _U(0x5DEECE66D)), starts)
-            sig = signature(values, starts)
-            for i, x, y in zip(some, band_keys(sig).view(np.int64), odd_sketch(sig).view(np.int64), strict=True):
-                keys[i], sketch[i] = x, y
+            for i, x in zip(some, band_keys(signature(values, starts)).view(np.int64), strict=True):
+                keys[i] = x
+            odd, samples[some] = odd_sketch(values, np.repeat(np.arange(len(some)), sizes[some]), len(some))
+            for i, x in zip(some, odd.view(np.int64), strict=True):
+                sketch[i] = x
         kind = pa.list_(pa.int64())
-        columns = [pa.array(ids, pa.int64()), pa.array(sizes), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(keys, kind), pa.array(sketch, kind)]
-        return pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "set_a", "set_b", "keys", "sketch"])
+        columns = [pa.array(ids, pa.int64()), pa.array(sizes), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(keys, kind), pa.array(sketch, kind), pa.array(samples)]
+        return pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "set_a", "set_b", "keys", "sketch", "n_samples"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -198,60 +210,69 @@ def _confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", (100 * F.col("shared") >= percent * (F.size("x") + F.size("y") - F.col("shared"))).alias("linked"))
 
 
-def _bucket_pairs(rows: DataFrame, per_row: int | None) -> DataFrame:
-    """rows: (key, doc_id, component, sketch), of buckets with two components or more -> pairs (a, b) worth a test.
+def _bucket_pairs(rows: DataFrame, every: bool, similarity: float) -> DataFrame:
+    """rows: (key, doc_id, component, n_shingles, n_samples, sketch, keys), of buckets with two components or more -> pairs (a, b) worth a test.
 
-    Buckets lie end to end in sorted partitions and are read as they stream past. per_row is how many partners each
-    row may name, each of another component and the most similar there; None names all.
+    Buckets lie end to end in sorted partitions and are read as they stream past. A row names its most similar partner
+    of another component, so a bucket of n rows names n pairs at most; with every, all partners that could be linked, each
+    pair in the first of the bands that it shares.
     """
 
-    def solve(ids: np.ndarray, comp: np.ndarray, sketch: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    def solve(ids: np.ndarray, comp: np.ndarray, size: np.ndarray, samples: np.ndarray, sketch: np.ndarray, keys: np.ndarray, key: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         order = np.argsort(comp, kind="stable")
-        ids, comp, sketch = ids[order], comp[order], sketch[order]
+        ids, comp, size, samples, sketch = ids[order], comp[order], size[order].astype(np.float64), samples[order].astype(np.float64), sketch[order]
+        keys, band = keys[order], int(_U(key % (1 << 64)) % _U(BANDS))
+        # how far below the bound the XOR count of the best partner is
+        least, partner = np.zeros(len(ids)), np.zeros(len(ids), np.int64)
         for i in range(0, len(ids), TILE):
             for j in range(i, len(ids), TILE):
                 a, b = slice(i, i + TILE), slice(j, j + TILE)
                 if comp[a][0] == comp[b][-1]:
                     continue
-                odd = np.zeros((len(ids[a]), len(ids[b])), np.int32)
+                over = np.zeros((len(ids[a]), len(ids[b])))
                 for w in range(SKETCH_WORDS):
-                    odd += np.bitwise_count(sketch[a, None, w] ^ sketch[None, b, w])
-                odd[comp[a][:, None] == comp[b][None, :]] = MAX_ODD + 1
-                if i == j:
-                    odd[np.tril_indices(len(odd))] = MAX_ODD + 1
-                if per_row is None:
-                    x, y = np.nonzero(odd <= MAX_ODD)
-                else:
-                    near = np.argsort(odd, axis=1, kind="stable")[:, :per_row]
-                    x, y = np.repeat(np.arange(len(odd)), near.shape[1]), near.ravel()
-                    back = np.argsort(odd, axis=0, kind="stable")[:per_row]
-                    x, y = np.concatenate((x, back.ravel())), np.concatenate((y, np.tile(np.arange(odd.shape[1]), back.shape[0])))
-                    keep = odd[x, y] <= MAX_ODD
-                    x, y = x[keep], y[keep]
-                if len(x):
-                    yield ids[a][x], ids[b][y]
+                    over += np.bitwise_count(sketch[a, None, w] ^ sketch[None, b, w])
+                over -= most_odd_bits(size[a, None], size[None, b], samples[a, None], samples[None, b], similarity)
+                over[comp[a][:, None] == comp[b][None, :]] = 1
+                if every:
+                    if i == j:
+                        over[np.tril_indices(len(over))] = 1
+                    x, y = np.nonzero(over <= 0)
+                    new = (keys[a][x] == keys[b][y]).argmax(axis=1) == band
+                    x, y = x[new], y[new]
+                    if len(x):
+                        yield ids[a][x], ids[b][y]
+                    continue
+                for mine, theirs, axis in ((a, b, 1), (b, a, 0)):
+                    best = over.min(axis=axis)
+                    better = np.flatnonzero(best < least[mine]) + mine.start
+                    least[better] = best[better - mine.start]
+                    partner[better] = ids[theirs][over.argmin(axis=axis)][better - mine.start]
+        if not every and (some := np.flatnonzero(least < 0)).size:
+            yield ids[some], partner[some]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
 
         def flush() -> Iterator[pa.RecordBatch]:
             if held:
-                _, ids, comp, sketch = (np.concatenate(x) for x in zip(*held, strict=True))
-                for a, b in solve(ids, comp, sketch):
+                key, *columns = (np.concatenate(x) for x in zip(*held, strict=True))
+                for a, b in solve(*columns, int(key[0])):
                     yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
 
         for batch in batches:
-            key, ids, comp = (batch.column(i).to_numpy() for i in range(3))
-            sketch = batch.column(3).flatten().to_numpy().view(np.uint64).reshape(-1, SKETCH_WORDS)
+            key, *flat = (batch.column(i).to_numpy() for i in range(5))
+            sketch = batch.column(5).flatten().to_numpy().view(np.uint64).reshape(-1, SKETCH_WORDS)
+            keys = batch.column(6).flatten().to_numpy().reshape(-1, BANDS)
             cuts = np.concatenate(([0], np.flatnonzero(np.diff(key)) + 1, [len(key)]))
             for s, e in zip(cuts[:-1], cuts[1:], strict=True):
                 if held and held[0][0][0] != key[s]:
                     yield from flush()
                     held = []
-                held.append((key[s:e], ids[s:e], comp[s:e], sketch[s:e]))
+                held.append((key[s:e], *[x[s:e] for x in flat], sketch[s:e], keys[s:e]))
         yield from flush()
 
-    sorted_rows = rows.select("key", "doc_id", "component", "sketch").repartition("key").sortWithinPartitions("key", "doc_id")
+    sorted_rows = rows.select("key", "doc_id", "component", "n_shingles", "n_samples", "sketch", "keys").repartition("key").sortWithinPartitions("key", "doc_id")
     return sorted_rows.mapInArrow(run, "a long, b long").distinct()
 
 
@@ -268,11 +289,13 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     shared = banded.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("pivot")).where("n > 1").select("key", "pivot")
     bucket = materialize(banded.join(shared, "key"), "minhash-buckets")
     involved = bucket.select("doc_id").distinct()
-    sketches = materialize(reps.join(involved, "doc_id", "left_semi").select("doc_id", "sketch"), "minhash-sketches")
+    sketches = materialize(reps.join(involved, "doc_id", "left_semi").select("doc_id", "n_shingles", "n_samples", "sketch", "keys"), "minhash-sketches")
 
     stars = bucket.where("doc_id <> pivot").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()
-    left, right = sketches.select(F.col("doc_id").alias("a"), F.col("sketch").alias("x")), sketches.select(F.col("doc_id").alias("b"), F.col("sketch").alias("y"))
-    likely = stars.join(left, "a").join(right, "b").where(_odd_bits(F.col("x"), F.col("y")) <= MAX_ODD).select("a", "b")
+    left, right = (sketches.select(F.col("doc_id").alias(x), F.struct("n_shingles", "n_samples", "sketch").alias(f"_{x}")) for x in ("a", "b"))
+    n_a, n_b, s_a, s_b = (F.col(f"_{x}.{c}").cast("double") for c in ("n_shingles", "n_samples") for x in ("a", "b"))
+    bound = most_odd_bits(n_a, n_b, s_a, s_b, percent / 100, F.exp, F.sqrt, F.greatest)
+    likely = stars.join(left, "a").join(right, "b").where(_odd_bits(F.col("_a.sketch"), F.col("_b.sketch")) <= bound).select("a", "b")
     sets = materialize(_full_sets(docs, involved, k), "minhash-sets")
     tried = materialize(_confirm(likely, sets, percent), "minhash-tried")
 
@@ -280,14 +303,21 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
         comp = components(tried.where("linked").select("a", "b"))
         placed = bucket.select("key", "doc_id").join(comp.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
         mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-        open_rows = placed.join(mixed, "key", "left_semi").join(sketches, "doc_id")
-        named = _bucket_pairs(open_rows, None if step == ROUNDS - 1 else 2)
-        fresh = materialize(_confirm(named.join(tried.select("a", "b"), ["a", "b"], "left_anti"), sets, percent), "minhash-tried")
-        if fresh.isEmpty():
+        open_rows = materialize(placed.join(mixed, "key", "left_semi").join(sketches, "doc_id"), "minhash-open")
+        last = step == ROUNDS - 1
+        for every in (False, True):
+            if every or not last:
+                named = _bucket_pairs(open_rows, every, percent / 100)
+                fresh = materialize(_confirm(named.join(tried.select("a", "b"), ["a", "b"], "left_anti"), sets, percent), "minhash-tried")
+                found = not fresh.isEmpty()
+                if found:
+                    tried = tried.unionByName(fresh)
+                    break
+        # all that could be linked has been tried: what is left is to gather the links
+        if every:
+            if found:
+                comp = components(tried.where("linked").select("a", "b"))
             break
-        tried = tried.unionByName(fresh)
-        if step == ROUNDS - 1:
-            comp = components(tried.where("linked").select("a", "b"))
 
     final = member.join(comp.select(F.col("node").alias("rep"), "component"), "rep", "left").select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id"))
     alone = described.where("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
