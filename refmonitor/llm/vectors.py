@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from .common import materialize
 from .components import components
 
-COSINE, SAMPLE, ROWS_PER_LIST, LISTS_MAX, SUBSPACES, CODES, TILE = 0.93, 20_000, 1_000, 256, 8, 256, 2_048
+COSINE, SAMPLE, ROWS_PER_LIST, LISTS_MAX, SUBSPACES, CODES, TILE = 0.93, 20_000, 2_000, 256, 8, 256, 2_048
 
 
 def _nearest(x: np.ndarray, centres: np.ndarray) -> np.ndarray:
@@ -126,9 +126,10 @@ def near_vectors(table: DataFrame, cosine: float = COSINE) -> DataFrame:
     found = None
     for d in sorted(shapes):
         part = folds.where(F.size("embedding") == d)
-        size = part.count()
+        # lists are held per label, so their number follows the rows of an average label
+        size, labels = part.agg(F.count(F.lit(1)), F.count_distinct("label")).first()
         sample = part.orderBy(F.xxhash64("rep", "label")).limit(SAMPLE).select("embedding").collect()
-        index = Index(_unit(np.array([r["embedding"] for r in sample])), max(1, min(LISTS_MAX, size // ROWS_PER_LIST)))
+        index = Index(_unit(np.array([r["embedding"] for r in sample])), max(1, min(LISTS_MAX, size // (labels * ROWS_PER_LIST))))
         shared = spark.sparkContext.broadcast(index)
         tiles = _tiles(part, shared, cosine)
         found = tiles if found is None else found.unionByName(tiles)
