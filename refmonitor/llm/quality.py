@@ -63,16 +63,17 @@ def with_signals(docs: DataFrame, text: str = "text") -> DataFrame:
     lines = F.filter(F.split(t, "\n"), lambda x: F.btrim(x, F.lit(BLANKS)) != "")
     word_part = _let(words(t), lambda w: F.struct(F.size(w).cast("long").alias("n_words"), _repeat_words(w).cast("long").alias("n_repeat_words")))
     line_part = _let(lines, lambda x: F.struct(F.size(x).cast("long").alias("n_lines"), (F.size(x) - F.size(F.array_distinct(x))).cast("long").alias("n_dup_lines")))
-    return docs.withColumn("_w", word_part).withColumn("_l", line_part).withColumn(
-        "signals",
-        F.struct(
-            F.col("_w.n_words"), F.length(F.translate(t, BLANKS, "")).cast("long").alias("word_chars"),
-            _removed(t, "#*$%&|<>").cast("long").alias("n_symbols"), F.col("_l.n_lines"), F.col("_l.n_dup_lines"), F.col("_w.n_repeat_words"),
-            # a sentence end: a stop mark right before a blank or the end of the text
-            F.regexp_count(t, F.lit(r"\p{L}[.!?](?=[\x20\x09-\x0D]|$)")).cast("long").alias("n_ends"),
-            _removed(t, "0123456789").cast("long").alias("n_digits"), _removed(t, MARKS).cast("long").alias("n_marks"), _removed(t, UPPER).cast("long").alias("n_capitals"),
-        ),
-    ).drop("_w", "_l")
+    counted = F.struct(
+        word_part.alias("w"), line_part.alias("l"), F.length(F.translate(t, BLANKS, "")).cast("long").alias("word_chars"),
+        _removed(t, "#*$%&|<>").cast("long").alias("n_symbols"),
+        # a sentence end: a stop mark right before a blank or the end of the text
+        F.regexp_count(t, F.lit(r"\p{L}[.!?](?=[\x20\x09-\x0D]|$)")).cast("long").alias("n_ends"),
+        _removed(t, "0123456789").cast("long").alias("n_digits"), _removed(t, MARKS).cast("long").alias("n_marks"), _removed(t, UPPER).cast("long").alias("n_capitals"),
+    )
+    # exploding one element keeps the optimizer from copying these costly expressions into every reader and filter
+    once = docs.withColumn("_s", F.explode(F.array(counted)))
+    flat = {"n_words": "w.n_words", "n_lines": "l.n_lines", "n_dup_lines": "l.n_dup_lines", "n_repeat_words": "w.n_repeat_words"}
+    return once.withColumn("signals", F.struct(*[F.col(f"_s.{flat.get(c, c)}").alias(c) for c in SIGNALS])).drop("_s")
 
 
 def _vote(good: Column, bad: Column) -> Column:
