@@ -38,7 +38,7 @@ def order_tests(ctx, tests: list[tuple[Inclusion, str]]) -> list[tuple[Inclusion
 
     def cost(test: tuple[Inclusion, str]) -> int:
         other = test[0].source if test[1] == "LOSS" else test[0].target
-        return int(ctx.state[other]._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+        return int(str(ctx.state[other]._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
     return sorted(tests, key=cost) if len(tests) > 1 else tests
 
