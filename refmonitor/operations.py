@@ -106,10 +106,12 @@ class InsertRows:
 
     rel: str
     rows: DataFrame | list[tuple]
+    positional: bool = False  # match the columns of a DataFrame by place
 
     def frame(self, spark: SparkSession, scheme: RelationScheme) -> DataFrame:
         if isinstance(self.rows, DataFrame):
-            return self.rows.select(*[F.col(f.name).cast(f.dataType).alias(f.name) for f in scheme.schema])
+            rows = self.rows.toDF(*scheme.schema.names) if self.positional else self.rows
+            return rows.select(*[F.col(f.name).cast(f.dataType).alias(f.name) for f in scheme.schema])
         return spark.createDataFrame(self.rows, scheme.schema)
 
 

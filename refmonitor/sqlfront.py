@@ -46,7 +46,7 @@ def parse_statement(spark: SparkSession, sql: str) -> Operation:
         query = query.removeprefix("TABLE ").strip()
         df = spark.sql(query if query.upper().startswith(("SELECT", "VALUES", "WITH")) else f"VALUES {query.split('VALUES', 1)[-1]}")
         columns = _children(plan.userSpecifiedCols())
-        return InsertRows(rel, df.toDF(*columns) if columns else df)
+        return InsertRows(rel, df.toDF(*columns)) if columns else InsertRows(rel, df, positional=True)
     raise OperationError(f"{kind} is not an operation of the monitor")
 
 
