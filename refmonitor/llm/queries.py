@@ -83,5 +83,29 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     }
 
 
+_REACH = """reach(n, c) as (select id, id from nodes union select e.b, r.c from reach r join edges e on r.n = e.a),
+comp as (select n, min(c) as c from reach group by n)"""
+
+#: Brute force over all pairs of a label.
+_OP3 = f"""with recursive v as (select vec_id as id, label, cast(embedding as double[]) as e from embeddings where label is not null
+and embedding is not null and len(embedding) > 0 and list_dot_product(cast(embedding as double[]), cast(embedding as double[])) > 0),
+edges as (select x.id as a, y.id as b from v x join v y on x.label = y.label and x.id <> y.id and len(x.e) = len(y.e)
+where list_dot_product(x.e, y.e) / sqrt(list_dot_product(x.e, x.e)) / sqrt(list_dot_product(y.e, y.e)) >= 0.93),
+nodes as (select vec_id as id from embeddings), {_REACH}
+select vec_id, (select count(*) from edges where a = vec_id) as n_links, c as component_id, vec_id = c as kept from embeddings join comp on n = vec_id"""
+
+#: Word lists, distinct shingles of four words, shared shingles of pairs that share one, links, reachability.
+_OP6 = f"""with recursive w as (select doc_id as id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ',
+'abcdefghijklmnopqrstuvwxyz'), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') as w from documents),
+sets as (select id, unnest(case when len(w) = 0 then [] when len(w) < 4 then [array_to_string(w, ' ')]
+else list_distinct(list_transform(range(1, len(w) - 2), lambda i: array_to_string(w[i:i + 3], ' '))) end) as s from w),
+size as (select id, count(*) as n from sets group by id),
+shared as (select x.id as a, y.id as b, count(*) as n from sets x join sets y on x.s = y.s and x.id <> y.id group by x.id, y.id),
+edges as (select a, b from shared join size p on p.id = a join size q on q.id = b where 100 * shared.n >= 80 * (p.n + q.n - shared.n)),
+nodes as (select doc_id as id from documents), {_REACH}
+select doc_id, coalesce(size.n, 0) as n_shingles, c as component_id, doc_id = c as kept from documents join comp on comp.n = doc_id left join size on size.id = doc_id"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """The rest is not SQL: learned models, file formats, random rounding, 32-bit checksums. See the tests."""
+    return {"op3_embedding_links": _OP3, "op6_minhash_dedup": _OP6}
