@@ -68,6 +68,7 @@ class StreamingMonitor:
 
     def session(self, batch: DataFrame, batch_id: int) -> None:
         """Fold, narrow, settle and commit one batch; the version is the batch, so a rerun replaces itself."""
+        self.version = batch_id  # the state before this batch, also when it is run again
         present = F.when(F.col("event_type") == "signup", True).when(F.col("event_type") == "error", False)
         ops = batch.select("event_id", "user_id", "ts", present.alias("present"))
         before = self.accounts().withColumn("was", F.lit(True))

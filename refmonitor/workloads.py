@@ -116,16 +116,17 @@ def child_then_parent(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _parent_child(spark, sf_dir, True)
 
 
-_OVERRIDE = [Delete("customer", "c_custkey = 1"), Update("orders", {"o_custkey": "cast(null as bigint)"}, "o_custkey = 1"), Delete("customer", "c_custkey = 2")]
+def _override() -> list:
+    return [Delete("customer", "c_custkey = 1"), Update("orders", {"o_custkey": "cast(null as bigint)"}, "o_custkey = 1"), Delete("customer", "c_custkey = 2")]
 
 
 def user_nullify_overrides(spark: SparkSession, sf_dir: str) -> DataFrame:
-    state, _ = _go(spark, sf_dir, [constraint("OC", C)], _OVERRIDE)
+    state, _ = _go(spark, sf_dir, [constraint("OC", C)], _override())
     return state["orders"].select("o_orderkey", "o_custkey")
 
 
 def immediate_differs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    state, _ = _go(spark, sf_dir, [constraint("OC", C)], _OVERRIDE, Options(timing="immediate"))
+    state, _ = _go(spark, sf_dir, [constraint("OC", C)], _override(), Options(timing="immediate"))
     return state["orders"].select("o_orderkey", "o_custkey")
 
 
@@ -339,7 +340,7 @@ def fast_reject_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def ledger_prune(spark: SparkSession, sf_dir: str) -> DataFrame:
-    session = _open(spark, sf_dir, [constraint("OC", C)], _OVERRIDE)
+    session = _open(spark, sf_dir, [constraint("OC", C)], _override())
     key = ("LOST", "customer", ("c_custkey",))
     return session.ledger.prune(*key, session.state["orders"], ("o_custkey",)).lookup(*key)
 
@@ -471,7 +472,7 @@ def narrowed_triggers(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def single_operation_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     catalog, state = setup(spark, sf_dir, [constraint("OC", C)])
-    out = baselines.single_operation_sessions(Monitor(catalog, state), _OVERRIDE)
+    out = baselines.single_operation_sessions(Monitor(catalog, state), _override())
     return out["orders"].select("o_orderkey", "o_custkey")
 
 
