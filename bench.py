@@ -19,7 +19,8 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     queries = workloads.queries()
-    queries["ref_block_delete"](spark, SF_DIR).write.format("noop").mode("overwrite").save()  # compile and warm up
+    for base in workloads.BENCHED:  # compile and warm up
+        queries[base](spark, SF_DIR).write.format("noop").mode("overwrite").save()
     took = {}
     for base in workloads.BENCHED:
         for name in (base, *[f"{base}__{v}" for v in workloads.SAME_STATE]):

@@ -41,6 +41,7 @@ class Options:
     max_rounds: int = 64
     cut_every: int = 8  # operations after which long plans are cut
     check_keys: bool = False
+    count_rows: bool = False  # count narrowed rows and cancelled corrective operations, at the price of jobs
     providers: dict[str, ValueProvider] = field(default_factory=dict)
     modify: dict[tuple[str, str], Callable] = field(default_factory=dict)
     user_policies: dict[tuple[str, str], tuple[OnLoss, OnGain]] = field(default_factory=dict)
@@ -111,7 +112,10 @@ class Session:
                 self.operations += 1
                 return self
         else:
+            asked = self._rows(change) if self.options.count_rows else 0
             change = narrow(self, change, where)
+            if self.options.count_rows:
+                self.metrics.narrowed[f"{self.operations}:{op.rel}"] = asked - self._rows(change)
         if returned:
             self.named[returned.into] = change.hits().select(*returned.columns).distinct()
         self.apply(change, where)
@@ -141,6 +145,10 @@ class Session:
         self.history.append(self.state)
         self.touched = True
 
+    @staticmethod
+    def _rows(change: Change) -> int:
+        return (change.rows if change.kind == "insert" else change.hits()).count()
+
     def _check_keys(self, change: Change, key: tuple[str, ...]) -> None:
         both = change.before.select(*key).unionByName(change.rows.select(*key)).join(change.rows.select(*key).distinct(), list(key), "left_semi")
         if not both.groupBy(*key).count().where("count > 1").isEmpty():

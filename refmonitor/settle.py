@@ -31,8 +31,16 @@ def settle(ctx, only: list[Inclusion] | None = None) -> None:
     """
     cs = list(only if only is not None else ctx.catalog.constraints)
     phases = (_supply, _propagate) if ctx.options.order == "insertions_first" else (_propagate, _supply)
+    waiting = _losses(ctx, cs) if ctx.options.count_rows else set()
     for phase in phases:
         phase(ctx, cs)
+        if waiting and phase is _supply:
+            ctx.metrics.cancelled += len(waiting - _losses(ctx, cs))
+
+
+def _losses(ctx, cs: list[Inclusion]) -> set[str]:
+    """Propagating constraints whose lost-set holds something."""
+    return {c.name for c in cs if c.on_loss in (OnLoss.CASCADE, OnLoss.NULLIFY) and not lost_values(ctx, c).isEmpty()}
 
 
 def _refuse(ctx, why: str) -> None:

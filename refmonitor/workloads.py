@@ -501,12 +501,15 @@ SAME_STATE = ("no_ledger", "referenced_collection", "self_antijoin", "always_tes
 
 
 def session_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The counters of one session under every alternative that ends in the same state."""
+    """The counters of a blocking and of a propagating session under every alternative that ends in the same state."""
+    order = _new_orders(spark.range(1).select(F.lit(10_000_000).cast("long").alias("o_orderkey"), F.lit(9_000_000).cast("long").alias("o_custkey")))
+    blocked = [InsertRows("customer", _customer_row(9_000_000)), InsertRows("orders", order), Delete("customer", D2)]
+    sessions = {"blocking": ([constraint("OC")], blocked), "propagating": ([constraint("SC", C, S)], [Delete("customer", D4), _new_suppliers(spark)])}
     rows = []
     for variant in ("default", *SAME_STATE, "two_statements"):
-        o = baselines.options_of(variant, _keyed())
-        _, session = _go(spark, sf_dir, [constraint("SC", C, S)], [Delete("customer", D4), _new_suppliers(spark)], o)
-        rows.append(session.metrics.frame(spark).drop("seconds").select(F.lit(variant).alias("variant"), "*"))
+        for name, (cs, ops) in sessions.items():
+            _, session = _go(spark, sf_dir, cs, ops, baselines.options_of(variant, _keyed()))
+            rows.append(session.metrics.frame(spark).drop("seconds").select(F.lit(name).alias("session"), F.lit(variant).alias("variant"), "*"))
     return reduce(DataFrame.unionByName, rows)
 
 

@@ -290,3 +290,11 @@ def test_cut_plans_keep_the_state(spark):
     state = session.commit()
     assert state["R"].count() == 8 and rows(state["S"]) == [(11, 2), (12, 2)]
     assert rows(audit(state, session.catalog)) == [("c", 0)]
+
+
+def test_counted_rows(spark):
+    provider = {"c": ValueProvider.constants(b=0)}
+    _, session = run_session(world(spark, B, GB, count_rows=True), [Delete("R", "a >= 2"), InsertRows("S", [(20, 9), (21, 1)])])
+    assert session.metrics.narrowed == {"0:R": 1, "1:S": 1}
+    _, session = run_session(world(spark, C, GS, count_rows=True, providers=provider), [Delete("R", "a = 3"), InsertRows("S", [(20, 3)])])
+    assert session.metrics.cancelled == 1 and session.metrics.frame(spark).first()["cancelled"] == 1
