@@ -64,20 +64,21 @@ def decode_ranks(control: bytes, data: bytes, n: int) -> np.ndarray:
 
 
 _U = np.uint64
-_BASES = (_U(0x9E3779B97F4A7C15), _U(0xD6E8FEB86659FD93))
-_powers = [np.ones(1, np.uint64) for _ in _BASES]
+_BASE = _U(0x9E3779B97F4A7C15)
+_powers = np.ones(1, np.uint64)
 
 
-def _power(which: int, n: int) -> np.ndarray:
-    if len(_powers[which]) < n:
-        grown = np.full(max(n, 2 * len(_powers[which])), _BASES[which], np.uint64)
+def _power(n: int) -> np.ndarray:
+    global _powers
+    if len(_powers) < n:
+        grown = np.full(max(n, 2 * len(_powers)), _BASE, np.uint64)
         grown[0] = 1
-        _powers[which] = np.cumprod(grown)
-    return _powers[which]
+        _powers = np.cumprod(grown)
+    return _powers
 
 
 def _digests(data: np.ndarray, starts: np.ndarray, end: int, step: int = 1 << 20) -> np.ndarray:
-    """128-bit digests of the units that begin at starts and reach to the next start; about step bytes at a time."""
+    """Digests of the units that begin at starts and reach to the next start: a 64-bit hash, and bytes and their sum to check it."""
     out = np.empty((len(starts), 2), np.uint64)
     edges = np.append(starts, end)
     i = 0
@@ -87,9 +88,9 @@ def _digests(data: np.ndarray, starts: np.ndarray, end: int, step: int = 1 << 20
         sizes = np.diff(edges[i : j + 1])
         place = np.arange(edges[j] - edges[i], dtype=np.int32) - np.repeat(first.astype(np.int32), sizes)
         letters = data[edges[i] : edges[j]].astype(np.uint64) + _U(1)
-        for w in (0, 1):
-            h = np.add.reduceat(letters * _power(w, int(sizes.max()))[place], first) + sizes.astype(np.uint64)
-            out[i:j, w] = (h ^ (h >> _U(29))) * _U(0xBF58476D1CE4E5B9) ^ (h >> _U(32))
+        h = np.add.reduceat(letters * _power(int(sizes.max()))[place], first) + sizes.astype(np.uint64)
+        out[i:j, 0] = (h ^ (h >> _U(29))) * _U(0xBF58476D1CE4E5B9) ^ (h >> _U(32))
+        out[i:j, 1] = np.add.reduceat(letters, first) << _U(32) | sizes.astype(np.uint64)
         i = j
     return out
 
@@ -123,8 +124,8 @@ class TextEncoder:
         self.pool = np.zeros(0, "<u4")
 
     def _solve(self, units: list[str]) -> list[bytes]:
-        split = [self.split(u) for u in units]
-        if len(self.parts) > self.limit * 2 // 5:
+        split = [self._parts(u) for u in units]
+        if len(self.parts) > self.limit * 3 // 10:
             self.parts.clear()
         new = list(set(chain.from_iterable(split)).difference(self.parts))
         for at in range(0, len(new), 4096):
@@ -134,6 +135,15 @@ class TextEncoder:
         get = self.parts.__getitem__
         return [get(p[0]) if len(p) == 1 else b"".join(map(get, p)) for p in split]
 
+    def _parts(self, u: str) -> list[str]:
+        """The pre-tokens of a unit; a blank and letters, with or without one stop mark, need no pattern."""
+        if u[:1] == " ":
+            if u[1:].isalpha():
+                return [u]
+            if u[-1] in ".,!?;:" and u[1:-1].isalpha():
+                return [u[:-1], u[-1]]
+        return self.split(u)
+
     def _slots(self, digests: np.ndarray, read: Callable[[np.ndarray], list[str]]) -> np.ndarray:
         """The pool slot of every digest, after encoding the new ones; read gives the units at some places."""
         codes, distinct = pd.factorize(digests[:, 0])
@@ -244,12 +254,20 @@ def pack_block(part: int, block: int, doc_ids: list[int | None], lengths: np.nda
     return pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip(row, _SCHEMA, strict=True)], schema=_SCHEMA)
 
 
+def _small(batches: Iterator[pa.RecordBatch], size: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """Slices of about so many bytes: the arrays over a slice's units and tokens are many times its text."""
+    for b in batches:
+        step = max(1, int(b.num_rows * size / max(b.nbytes, 1)))
+        for at in range(0, b.num_rows, step):
+            yield b.slice(at, step)
+
+
 def write(docs: DataFrame, path: str, tokenizer: str, end_id: int, block_tokens: int = BLOCK_TOKENS) -> None:
     """Encode every whole text, append end_id, and write blocks in ascending doc_id order below path."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, part, block = encoder(tokenizer), TaskContext.get().partitionId(), 0
-        for b in batches:
+        for b in _small(batches):
             ids, lengths = enc.column(b.column(1))
             ends = np.cumsum(lengths)
             ids = np.insert(ids, ends, np.array(end_id, "<u4"))
@@ -263,7 +281,7 @@ def write(docs: DataFrame, path: str, tokenizer: str, end_id: int, block_tokens:
 
     thin = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     ordered = thin.repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.col("text").asc_nulls_first())
-    ordered.mapInArrow(run, _BLOCK).write.option("compression", "zstd").parquet(path)
+    ordered.mapInArrow(run, _BLOCK).write.option("compression", "snappy").parquet(path)
 
 
 def block_ids(row: dict) -> np.ndarray:
