@@ -3,10 +3,10 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .catalog import Catalog, Inclusion, OnGain, OnLoss, Reference, RelationScheme
+from .providers import surrogate_keys
 
 KEYS = {
     "region": ("r_regionkey",), "nation": ("n_nationkey",), "customer": ("c_custkey",), "supplier": ("s_suppkey",), "part": ("p_partkey",),
@@ -48,7 +48,7 @@ def relation(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         return relation(spark, sf_dir, "lineitem").select(F.col("l_partkey").alias("ps_partkey"), F.col("l_suppkey").alias("ps_suppkey")).distinct()
     if name == "line_keyed":
         lines = relation(spark, sf_dir, "lineitem")
-        return lines.select(F.row_number().over(W.orderBy(*lines.columns)).cast("long").alias("line_id"), *lines.columns)
+        return surrogate_keys(lines, "line_id", *lines.columns).select("line_id", *lines.columns)
     if name == "conversation_tree":
         turns = relation(spark, sf_dir, "conversations")
         later = F.col("turn") > 0
