@@ -92,7 +92,8 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     # half digests that occur more than once, then the few runs that carry them, told apart by whole digests
     twice = materialize(_run_rows(docs).groupBy("hi").count().where("count > 1").select("hi"), "spans-twice")
     again = materialize(_run_rows(docs).join(twice, "hi", "left_semi"), "spans-again")
-    heads = again.groupBy("hi", "lo").agg(F.min(F.struct("doc_id", "span")).alias("head"))
+    # written first: a join of two plain tables is one whose hot keys adaptive execution splits
+    heads = materialize(again.groupBy("hi", "lo").agg(F.min(F.struct("doc_id", "span")).alias("head")), "spans-heads")
     later = again.join(heads, ["hi", "lo"]).where(F.struct("doc_id", F.shiftright("span", 32)) > F.struct("head.doc_id", F.shiftright("head.span", 32)))
     return later.groupBy("doc_id").agg(F.collect_set("span").alias("spans"))
 
