@@ -1,7 +1,7 @@
 """A byte-level language model by logistic context mixing, at the scale of a corpus.
 
 A token is a word's lower-cased bytes and a closing blank (the end of a document is the empty word). Every bit of it is
-predicted in several contexts (the last 2, 3, 4 and 6 bytes of the word), each a counter pair in a hashed table. The
+predicted in several contexts (the last 2, 3, 4 and 6 bytes of the word), each with exact counts of what followed it. The
 predictions are mixed in the logistic domain under weights chosen by a gate (bit number and place in the word), and the
 mix is refined by an adaptive probability map. The bits give a word's probability; the mass that the training tokens
 leave to unseen words, n1 / N, goes to it, and the rest to the word's own frequency. Frequencies are kept for each class
@@ -10,8 +10,9 @@ from class to class as it is read: the text's probability is the prior-weighted
 
 Nothing is computed twice for a repeated word: words are counted per input split, counts meet on the word, a word is
 predicted once, and its split gets the answer back as part of a small vocabulary that travels ahead of its texts. The
-counts cover all training tokens. The tables have a fixed number of slots, the mixer and the map are small; these are
-what is broadcast.
+counts cover all training tokens. The counts after contexts grow with the distinct words: words are dealt into blocks, a
+block asks for the contexts of its own words and is sent their counts over the corpus. Only the mixer's weights and the
+map, of fixed size, are broadcast.
 
 Defined cases: null text is empty (one end token); null ids count as training; repeated rows are rows of their own;
 without training tokens every counter is empty and all words are scored by the untrained mix; an empty table gives an
@@ -24,9 +25,9 @@ import math
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import chain
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
@@ -36,12 +37,10 @@ from .common import materialize
 
 ORDERS = (2, 3, 4, 6)
 CLASSES = 8
-BITS_MIN, BITS_MAX = 14, 20
 PLACES = 4
 GATES = 8 * PLACES
 BUCKETS, REACH = 33, 8.0
-CHUNK = 1 << 14
-WORDS_PER_TRAINER = 1_000_000
+BLOCK_WORDS = 100_000
 FLUSH_WORDS = 600_000
 _J = np.arange(8, dtype=np.uint32)
 
@@ -60,15 +59,15 @@ class Stream:
         self.place = (np.arange(n) - np.repeat(self.first, self.sizes)).astype(np.int32)
 
     def contexts(self, at: np.ndarray | None = None) -> list[np.ndarray]:
-        """A 32-bit hash for each order, of all bytes or of those at some places."""
+        """A 64-bit hash for each order, of all bytes or of those at some places."""
         where = np.arange(len(self.byte)) if at is None else at
-        place, out, h = self.place[where], [], np.zeros(len(where), np.uint32)
+        place, out, h = self.place[where], [], np.zeros(len(where), np.uint64)
         for k in range(1, ORDERS[-1] + 1):
-            prev = np.where(place >= k, self.byte[where - k].astype(np.uint32) + np.uint32(1), np.uint32(0))
-            h = (h ^ prev) * np.uint32(0x01000193) + np.uint32(0x9E3779B1)
-            h ^= h >> np.uint32(13)
+            prev = np.where(place >= k, self.byte[np.maximum(where - k, 0)].astype(np.uint64) + np.uint64(1), np.uint64(0))
+            h = (h ^ prev) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(0xD6E8FEB86659FD93)
+            h ^= h >> np.uint64(29)
             if k in ORDERS:
-                out.append(h)
+                out.append(h.view(np.int64))
         return out
 
     def nodes(self, at: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -81,11 +80,6 @@ class Stream:
         return np.minimum(place, PLACES - 1)[:, None] * 8 + _J.astype(np.int32)
 
 
-def slots(context: np.ndarray, node: np.ndarray, bits: int) -> np.ndarray:
-    h = (context[:, None] + node * np.uint32(0x9E3779B1)) * np.uint32(0x85EBCA6B)
-    return ((h ^ (h >> np.uint32(15))) * np.uint32(0xC2B2AE35)) >> np.uint32(32 - bits)
-
-
 def _stretch(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
     return np.clip(np.log((ones + np.float32(0.25)) / (zeros + np.float32(0.25))), -REACH, REACH)
 
@@ -100,48 +94,51 @@ def _bucket(z: np.ndarray) -> np.ndarray:
 
 @dataclass
 class Model:
-    bits: int
-    tables: list[np.ndarray]  # per order: counts of zeros and ones, interleaved
     weights: np.ndarray = field(default_factory=lambda: np.full((len(ORDERS), GATES), 0.4, np.float32))
     refine: np.ndarray | None = None  # probability of a one by node and bucket of the mix
 
-    def prepare(self) -> Model:
-        self.stretched = [_stretch(t[0::2], t[1::2]) for t in self.tables]
-        return self
-
-    def word_logs(self, s: Stream, step: int = 1 << 15) -> np.ndarray:
+    def word_logs(self, s: Stream, counters: Counters) -> np.ndarray:
         """Natural log of every word's probability under the bits."""
-        out = np.empty(len(s.byte), np.float64)
-        for lo in range(0, len(s.byte), step):
-            at = np.arange(lo, min(lo + step, len(s.byte)))
-            node, bit = s.nodes(at)
-            gate = s.gates(at)
-            z = np.zeros(node.shape, np.float32)
-            for k, context in enumerate(s.contexts(at)):
-                z += self.weights[k][gate] * self.stretched[k][slots(context, node, self.bits)]
-            p = _squash(z)
-            if self.refine is not None:
-                p = np.float32(0.5) * (p + self.refine[node.astype(np.int32), _bucket(z)])
-            p = np.clip(p, 1e-6, 1 - 1e-6)
-            out[at] = np.log(np.where(bit == 1, p, 1 - p)).sum(axis=1)
-        return np.add.reduceat(out, s.first)
-
-
-def _buffered(batches: Iterator[pa.RecordBatch], rows: int = 40_000) -> Iterator[tuple[Stream, np.ndarray]]:
-    """(words, counts) of batches of (word binary, c long), some tens of thousands of words at a time."""
-
-    def made(held: list[pa.RecordBatch]) -> tuple[Stream, np.ndarray]:
-        t = pa.Table.from_batches(held).combine_chunks()
-        return _stream(t.column(0)), t.column(1).to_numpy()
-
-    held: list[pa.RecordBatch] = []
-    for b in batches:
-        held.append(b)
-        if sum(x.num_rows for x in held) >= rows:
-            yield made(held)
-            held = []
-    if sum(x.num_rows for x in held):
-        yield made(held)
+        node, bit = s.nodes()
+        gate = s.gates()
+        z = np.zeros(node.shape, np.float32)
+        for k, context in enumerate(s.contexts()):
+            pair, zeros, ones = counters.pairs(context, s.byte)
+            z += self.weights[k][gate] * _stretch(zeros, ones)[pair]
+        p = _squash(z)
+        if self.refine is not None:
+            p = np.float32(0.5) * (p + self.refine[node.astype(np.int32), _bucket(z)])
+        p = np.clip(p, 1e-6, 1 - 1e-6)
+        return np.add.reduceat(np.log(np.where(bit == 1, p, 1 - p)).sum(axis=1).astype(np.float64), s.first)
+
+
+class Counters:
+    """Exact counts of the next byte after every context of a block of words, by context and byte."""
+
+    def __init__(self, context: np.ndarray, byte: np.ndarray, n: np.ndarray) -> None:
+        self.known, at = np.unique(context, return_inverse=True)
+        key = at * 256 + byte
+        order = np.argsort(key, kind="stable")
+        self.key, self.below = key[order], np.concatenate(([0], np.cumsum(n[order])))
+
+    def pairs(self, context: np.ndarray, byte: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(number of its distinct pair for every byte; per pair zeros and ones at the eight bits)."""
+        at = np.searchsorted(self.known, context)
+        if len(self.known):
+            at = np.where(self.known[np.minimum(at, len(self.known) - 1)] == context, at, -1)
+        else:
+            at = np.full(len(context), -1)
+        pair, number = np.unique(at * 256 + byte, return_inverse=True)
+        halves = np.empty((2, len(pair), 8), np.float32)
+        low = pair & ~np.int64(255)
+        first, last = (self.below[np.searchsorted(self.key, low + x)] for x in (0, 256))
+        for j in range(8):
+            half = 1 << (7 - j)
+            middle = self.below[np.searchsorted(self.key, low + half)]
+            halves[0, :, j], halves[1, :, j] = middle - first, last - middle
+            upper = (pair & half) > 0
+            low, first, last = low + half * upper, np.where(upper, middle, first), np.where(upper, last, middle)
+        return number, halves[0], halves[1]
 
 
 def _stream(words: pa.ChunkedArray | pa.Array, at: np.ndarray | None = None) -> Stream:
@@ -200,32 +197,103 @@ def _class_column(docs: DataFrame, column: str | None) -> tuple[Column, list[flo
     return number, [*prior, max(1e-9, 1 - sum(prior))]
 
 
-def _count_tables(words: DataFrame, bits: int, trainers: int) -> list[np.ndarray]:
-    """Counter pairs of every order over all training words; what comes back has a fixed size."""
-    size = 2 << bits
+def _blocks(words: DataFrame) -> DataFrame:
+    """One row for each block of words: its words and counts, and the corpus-wide counts after all their contexts."""
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for block, rows in _by_block(batches):
+            s = _stream(rows["word"])
+            n = np.repeat(_mass(rows["c"].to_numpy()), s.sizes)
+            for context in s.contexts():
+                order = np.lexsort((s.byte, context))
+                x, y = context[order], s.byte[order]
+                new = np.flatnonzero(np.concatenate(([True], (np.diff(x) != 0) | (np.diff(y) != 0))))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(new), block)), pa.array(x[new]), pa.array(y[new].astype(np.int16)), pa.array(np.add.reduceat(n[order], new))], names=["block", "context", "byte", "n"])
+
+    def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [np.zeros(0, np.int64)] * 4
+        for b in chain(_large(batches), [None]):
+            context, block, byte, n = held if b is None else (np.concatenate((x, b.column(i).to_numpy())) for i, x in enumerate(held))
+            cut = len(context) if b is None or not len(context) else int(np.searchsorted(context, context[-1]))
+            held = [x[cut:] for x in (context, block, byte, n)]
+            if not cut:
+                continue
+            context, block, byte, n = (x[:cut] for x in (context, block, byte, n))
+            order = np.lexsort((byte, context))
+            x, y = context[order], byte[order]
+            new = np.flatnonzero(np.concatenate(([True], (np.diff(x) != 0) | (np.diff(y) != 0))))
+            total = np.add.reduceat(n[order], new)
+            x, y, total = (z[total > 0] for z in (x[new], y[new], total))
+            order = np.lexsort((block, context))
+            context, block = context[order], block[order]
+            new = np.concatenate(([True], (np.diff(context) != 0) | (np.diff(block) != 0)))
+            context, block = context[new], block[new]
+            first = np.searchsorted(x, context)
+            size = np.searchsorted(x, context, side="right") - first
+            at = np.repeat(first - (np.cumsum(size) - size), size) + np.arange(size.sum())
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(block, size)), pa.array(x[at]), pa.array(y[at].astype(np.int16)), pa.array(total[at])], names=["block", "context", "byte", "n"])
+
+    asked = words.repartition("block").sortWithinPartitions("block").mapInArrow(ask, "block long, context long, byte short, n long")
+    asked = asked.select("context", "block", "byte", "n").repartition("context").sortWithinPartitions("context")
+    answers = asked.mapInArrow(answer, "block long, context long, byte short, n long")
+    feed = answers.select("block", F.lit(0).alias("kind"), "context", "byte", "n", F.lit(None).cast("binary").alias("word"))
+    feed = feed.unionByName(words.select("block", F.lit(1).alias("kind"), F.lit(None).cast("long").alias("context"), F.lit(None).cast("short").alias("byte"), F.col("c").alias("n"), "word"))
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for block, rows in _by_block(batches):
+            kind = rows["kind"].to_numpy()
+            told, own = rows.filter(pa.array(kind == 0)), rows.filter(pa.array(kind == 1))
+            blobs = [told["context"].to_numpy().astype("<i8").tobytes(), told["byte"].to_numpy().astype(np.uint8).tobytes(), told["n"].to_numpy().astype("<i8").tobytes()]
+            blobs += [b"\n".join(own["word"].to_pylist()), own["n"].to_numpy().astype("<i8").tobytes()]
+            yield pa.RecordBatch.from_arrays([pa.array([block]), *[pa.array([x], pa.binary()) for x in blobs]], names=["block", "contexts", "bytes", "totals", "words", "counts"])
+
+    packed = feed.repartition("block").sortWithinPartitions("block", "kind").mapInArrow(pack, "block long, contexts binary, bytes binary, totals binary, words binary, counts binary")
+    return materialize(packed, "lm-blocks")
+
+
+def _mass(c: np.ndarray) -> np.ndarray:
+    """What a word adds to the counters after each of its contexts."""
+    return np.minimum(c, 1)
+
+
+def _large(batches: Iterator[pa.RecordBatch], rows: int = 500_000) -> Iterator[pa.RecordBatch]:
+    """The same rows in fewer batches."""
+    held: list[pa.RecordBatch] = []
+    for b in batches:
+        held.append(b)
+        if sum(x.num_rows for x in held) >= rows:
+            yield pa.concat_batches(held)
+            held = []
+    if held:
+        yield pa.concat_batches(held)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tables = np.zeros((len(ORDERS), size))
-        for s, c in _buffered(batches):
-            node, bit = s.nodes()
-            for k, context in enumerate(s.contexts()):
-                tables[k] += np.bincount((slots(context, node, bits).astype(np.int64) * 2 + bit).ravel(), minlength=size)
-        for k in range(len(ORDERS)):
-            for lo in range(0, size, CHUNK):
-                part = tables[k, lo : lo + CHUNK]
-                if part.any():
-                    yield pa.RecordBatch.from_arrays([pa.array([k * size + lo], pa.int64()), pa.array([part.astype("<f4").tobytes()], pa.binary())], names=["chunk", "counts"])
-
-    def total(rows: pd.DataFrame) -> pd.DataFrame:
-        added = sum(np.frombuffer(x, "<f4").astype(np.float64) for x in rows["counts"])
-        return pd.DataFrame({"chunk": [rows["chunk"].iloc[0]], "counts": [added.astype("<f4").tobytes()]})
-
-    parts = words.coalesce(trainers).mapInArrow(run, "chunk long, counts binary").groupBy("chunk").applyInPandas(total, "chunk long, counts binary")
-    flat = np.zeros(len(ORDERS) * size, np.float32)
-    for row in parts.collect():
-        got = np.frombuffer(row["counts"], "<f4")
-        flat[row["chunk"] : row["chunk"] + len(got)] = got
-    return list(flat.reshape(len(ORDERS), size))
+
+def _by_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.Table]]:
+    """The rows of every block in sorted batches whose first column is the block."""
+    current, parts = None, []
+    for b in batches:
+        block = b.column(0).to_numpy()
+        edges = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), len(block)] if len(block) else [0]
+        for s, e in zip(edges[:-1], edges[1:], strict=True):
+            if parts and block[s] != current:
+                yield current, pa.Table.from_batches(parts).combine_chunks()
+                parts = []
+            current = int(block[s])
+            parts.append(b.slice(s, e - s))
+    if parts:
+        yield current, pa.Table.from_batches(parts).combine_chunks()
+
+
+def _unpacked(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[tuple[Counters, pa.Array, Stream, np.ndarray]]:
+    """(counters, words, their bytes, counts), some thousands of words of a block at a time."""
+    for b in batches:
+        for i in range(b.num_rows):
+            context, byte, n, words, c = (b.column(j)[i].as_py() for j in range(1, 6))
+            counters = Counters(np.frombuffer(context, "<i8"), np.frombuffer(byte, np.uint8), np.frombuffer(n, "<i8"))
+            held, c = pa.array(words.split(b"\n"), pa.binary()), np.frombuffer(c, "<i8")
+            for lo in range(0, len(c), rows):
+                part = held.slice(lo, rows)
+                yield counters, part, _stream(part), c[lo : lo + rows]
 
 
 def _one_byte(s: Stream) -> np.ndarray:
@@ -234,29 +302,36 @@ def _one_byte(s: Stream) -> np.ndarray:
     return s.first + pick % s.sizes
 
 
-def _loo(model: Model, s: Stream, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Stretched predictions of the bits at some places without the occurrence itself; node, bit and gate."""
+def _loo(s: Stream, counters: Counters, mass: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Stretched predictions of the bits at some places without the word itself; node, bit and gate."""
     node, bit = s.nodes(at)
     one = bit.astype(np.float32)
-    x = []
-    for k, context in enumerate(s.contexts(at)):
-        slot = slots(context, node, model.bits).astype(np.int64)
-        x.append(_stretch(np.maximum(model.tables[k][2 * slot] - (1 - one), 0), np.maximum(model.tables[k][2 * slot + 1] - one, 0)))
+    own, x = mass[:, None].astype(np.float32), []
+    for context in s.contexts(at):
+        pair, zeros, ones = counters.pairs(context, s.byte[at])
+        x.append(_stretch(np.maximum(zeros[pair] - own * (1 - one), 0), np.maximum(ones[pair] - own * one, 0)))
     return np.stack(x), node.astype(np.int32), one, s.gates(at)
 
 
-def _train_mixer(spark, words: DataFrame, model: Model, trainers: int) -> None:
-    """Weights by online gradient steps over all training words, averaged over trainers; then the refining map."""
+def _examples(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[tuple[np.ndarray, ...]]:
+    """_loo of the training words' bytes and each byte's weight."""
+    for counters, words, _, c in _unpacked(batches, rows):
+        kept = np.flatnonzero(c > 0)
+        if len(kept):
+            s = _stream(words, kept)
+            at = _one_byte(s)
+            yield *_loo(s, counters, _mass(c[kept]), at), np.ones((len(at), 1))
+
+
+def _train_mixer(spark, blocks: DataFrame, model: Model) -> None:
+    """Weights by online gradient steps over the training words, averaged over tasks; then the refining map."""
     shared = spark.sparkContext.broadcast(model)
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         w, steps, seen = m.weights.astype(np.float64).copy(), 0, 0.0
-        for s, c in _buffered(batches, 4_096):
-            at = _one_byte(s)
-            x, _, one, gate = _loo(m, s, at)
+        for x, _, one, gate, weight in _examples(batches, 4_096):
             z = sum(w[k][gate] * x[k] for k in range(len(ORDERS)))
-            weight = np.ones((len(c), 1))
             pull = (one - _squash(z)) * weight
             mass = np.bincount(gate.ravel(), weights=np.broadcast_to(weight, gate.shape).ravel(), minlength=GATES) + 1
             steps += 1
@@ -269,20 +344,19 @@ def _train_mixer(spark, words: DataFrame, model: Model, trainers: int) -> None:
     def refine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = tuned.value
         hits = np.zeros((2, 256 * BUCKETS))
-        for s, c in _buffered(batches):
-            x, node, one, gate = _loo(m, s, _one_byte(s))
+        for x, node, one, gate, weight in _examples(batches, 20_000):
             cell = (node * BUCKETS + _bucket(sum(m.weights[k][gate] * x[k] for k in range(len(ORDERS))))).ravel()
-            weight = np.broadcast_to(np.ones((len(c), 1)), gate.shape).ravel()
+            weight = np.broadcast_to(weight, gate.shape).ravel()
             hits[0] += np.bincount(cell, weights=weight, minlength=hits.shape[1])
             hits[1] += np.bincount(cell, weights=weight * one.ravel(), minlength=hits.shape[1])
         yield pa.RecordBatch.from_arrays([pa.array([hits[0].tolist()], pa.list_(pa.float64())), pa.array([hits[1].tolist()], pa.list_(pa.float64()))], names=["n", "ones"])
 
-    # one small row from each trainer
-    found = sorted((r["seen"], r["w"]) for r in words.coalesce(trainers).mapInArrow(learn, "seen double, w array<double>").collect())
+    # one small row from each task
+    found = sorted((r["seen"], r["w"]) for r in blocks.mapInArrow(learn, "seen double, w array<double>").collect())
     if found:
         model.weights = (sum(n * np.array(w) for n, w in found) / sum(n for n, _ in found)).reshape(len(ORDERS), GATES).astype(np.float32)
     tuned = spark.sparkContext.broadcast(model)
-    rows = words.coalesce(trainers).mapInArrow(refine, "n array<double>, ones array<double>").collect()
+    rows = blocks.mapInArrow(refine, "n array<double>, ones array<double>").collect()
     n, ones = (sum((np.array(r[c]) for r in rows), np.zeros(256 * BUCKETS)).reshape(256, BUCKETS) for c in ("n", "ones"))
     start = _squash((np.arange(BUCKETS) / (BUCKETS - 1) * 2 - 1) * REACH)
     model.refine = ((ones + 4 * start) / (n + 4)).astype(np.float32)
@@ -319,22 +393,26 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
     seen = (1 - novel) / np.maximum(size, 1)
     weight = np.log(np.array(prior))
 
-    bits = min(BITS_MAX, max(BITS_MIN, math.ceil(math.log2(4 * v + 1))))
-    trainers = max(1, math.ceil(v / WORDS_PER_TRAINER))
-    words = heads.select("word", "c")
-    model = Model(bits, _count_tables(words, bits, trainers))
-    _train_mixer(spark, words, model, max(2, trainers))
+    distinct = counted.where("head")
+    block = F.pmod(F.xxhash64("word"), F.lit(max(1, math.ceil(distinct.count() / BLOCK_WORDS))))
+    blocks = _blocks(distinct.select(block.alias("block"), "word", "c"))
+    model = Model()
+    _train_mixer(spark, blocks, model)
     shared = spark.sparkContext.broadcast(model)
-    per_token = math.log10(n + 0.5 * (v + 1))
 
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = shared.value.prepare()
+        for counters, words, s, _ in _unpacked(batches, 4_096):
+            yield pa.RecordBatch.from_arrays([words, pa.array(shared.value.word_logs(s, counters).astype(np.float32))], names=["word", "log"])
+
+    logs = blocks.mapInArrow(predict, "word binary, log float")
+    per_token = math.log10(n + 0.5 * (v + 1))
+
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            split, tag, c = (b.column(i).to_numpy() for i in (0, 2, 3))
-            if not len(tag):
+            split, c = (b.column(i).to_numpy() for i in (0, 2))
+            if not len(split):
                 continue
-            run = np.concatenate(([True], np.diff(tag) != 0))
-            logs = m.word_logs(_stream(b.column(1), np.flatnonzero(run)))[np.cumsum(run) - 1].astype("<f4")
+            logs = b.column(3).to_numpy().astype("<f4")
             each = np.stack([b.column(4 + k).to_numpy() for k in range(classes)], axis=1)
             order = np.argsort(split, kind="stable")
             words = b.column(1).to_pylist()
@@ -350,8 +428,8 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
                     column.append(x)
             yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), *[pa.array(x, pa.binary()) for x in out[1:]]], names=["split", "words", "counts", "logs", "sparse"])
 
-    vocabulary = counted.select("split", "word", F.xxhash64("word").alias("tag"), "c", *[f"c{k}" for k in range(classes)])
-    vocabulary = vocabulary.mapInArrow(predict, "split long, words binary, counts binary, logs binary, sparse binary")
+    vocabulary = counted.join(logs, "word").select("split", "word", "c", "log", *[f"c{k}" for k in range(classes)])
+    vocabulary = vocabulary.mapInArrow(gather, "split long, words binary, counts binary, logs binary, sparse binary")
     texts = cut.select("split", F.lit(1).alias("kind"), "doc_id", "held_out", "text")
     rows = texts.unionByName(vocabulary.withColumn("kind", F.lit(0)), allowMissingColumns=True).select("split", "kind", "doc_id", "held_out", "text", "words", "counts", "logs", "sparse")
 

@@ -12,7 +12,7 @@ from refmonitor import _tokenizer_assets
 import pyarrow as pa
 from pyspark.sql import functions as F
 
-from refmonitor.llm import minhash, mixing, packing, pieces, quality, queries, spans, tokenfile
+from refmonitor.llm import minhash, mixing, mixlm, packing, pieces, quality, queries, spans, tokenfile
 from refmonitor.llm.components import components
 
 BLANK = re.compile(r"[^\x20\x09-\x0D]+")
@@ -285,3 +285,27 @@ def test_no_python_in_native_operators():
     for name in ("quality", "mixing", "sharding"):
         text = (folder / f"{name}.py").read_text()
         assert not re.search(r"pandas|mapInArrow|mapInPandas|\budf\b|\.rdd\b", text.replace("Python UDF", ""))
+
+
+def test_context_counts_are_exact_over_blocks(spark, monkeypatch):
+    """Blocks see the corpus-wide counts after their contexts, however many contexts there are."""
+    monkeypatch.setattr(mixlm, "BLOCK_WORDS", 40)
+    rng = random.Random(8)
+    words = sorted({"".join(rng.choices("abcd", k=rng.randint(1, 9))).encode() for _ in range(600)})
+    table = spark.createDataFrame([(i % 7, w, i % 3) for i, w in enumerate(words)], "block long, word binary, c long")
+    want = Counter()
+    for i, w in enumerate(words):
+        s = mixlm._stream(pa.array([w], pa.binary()))
+        for context in s.contexts():
+            for x, y in zip(context.tolist(), s.byte.tolist()):
+                want[x, y] += int(mixlm._mass(np.array([i % 3]))[0])
+    seen = 0
+    for row in mixlm._blocks(table).collect():
+        told = zip(*(np.frombuffer(row[c], k).tolist() for c, k in (("contexts", "<i8"), ("bytes", "u1"), ("totals", "<i8"))))
+        told = {(x, y): n for x, y, n in told}
+        own = row["words"].split(b"\n")
+        seen += len(own)
+        s = mixlm._stream(pa.array(own, pa.binary()))
+        asked = {x for context in s.contexts() for x in context.tolist()}
+        assert told == {k: n for k, n in want.items() if n and k[0] in asked}
+    assert seen == len(words)
