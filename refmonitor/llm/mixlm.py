@@ -252,7 +252,7 @@ def _blocks(words: DataFrame) -> DataFrame:
 
 
 def _mass(c: np.ndarray) -> np.ndarray:
-    """What a word adds to the counters after each of its contexts."""
+    """What a word adds to the counters after each of its contexts: the bits stand for unseen words, so each counts once."""
     return np.minimum(c, 1)
 
 
@@ -296,59 +296,51 @@ def _unpacked(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[tuple[Co
                 yield counters, part, _stream(part), c[lo : lo + rows]
 
 
-def _one_byte(s: Stream) -> np.ndarray:
-    """A byte of every word, chosen by the word itself."""
-    pick = np.add.reduceat(s.byte.astype(np.int64) * (s.place + 7) ** 2, s.first) * 2654435761 >> 7
-    return s.first + pick % s.sizes
-
-
-def _loo(s: Stream, counters: Counters, mass: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Stretched predictions of the bits at some places without the word itself; node, bit and gate."""
-    node, bit = s.nodes(at)
+def _loo(s: Stream, counters: Counters, mass: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Stretched predictions of all bits without the word's own occurrences; node, bit and gate."""
+    node, bit = s.nodes()
     one = bit.astype(np.float32)
     own, x = mass[:, None].astype(np.float32), []
-    for context in s.contexts(at):
-        pair, zeros, ones = counters.pairs(context, s.byte[at])
+    for context in s.contexts():
+        pair, zeros, ones = counters.pairs(context, s.byte)
         x.append(_stretch(np.maximum(zeros[pair] - own * (1 - one), 0), np.maximum(ones[pair] - own * one, 0)))
-    return np.stack(x), node.astype(np.int32), one, s.gates(at)
+    return np.stack(x), node.astype(np.int32), one, s.gates()
 
 
 def _examples(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[tuple[np.ndarray, ...]]:
-    """_loo of the training words' bytes and each byte's weight."""
+    """_loo of every byte of the training words."""
     for counters, words, _, c in _unpacked(batches, rows):
         kept = np.flatnonzero(c > 0)
         if len(kept):
             s = _stream(words, kept)
-            at = _one_byte(s)
-            yield *_loo(s, counters, _mass(c[kept]), at), np.ones((len(at), 1))
+            yield _loo(s, counters, np.repeat(_mass(c[kept]), s.sizes))
 
 
 def _train_mixer(spark, blocks: DataFrame, model: Model) -> None:
-    """Weights by online gradient steps over the training words, averaged over tasks; then the refining map."""
+    """Weights by online gradient steps over all bytes of the distinct training words, averaged over tasks; then the refining map."""
     shared = spark.sparkContext.broadcast(model)
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         w, steps, seen = m.weights.astype(np.float64).copy(), 0, 0.0
-        for x, _, one, gate, weight in _examples(batches, 4_096):
+        for x, _, one, gate in _examples(batches, 4_096):
             z = sum(w[k][gate] * x[k] for k in range(len(ORDERS)))
-            pull = (one - _squash(z)) * weight
-            mass = np.bincount(gate.ravel(), weights=np.broadcast_to(weight, gate.shape).ravel(), minlength=GATES) + 1
+            pull = one - _squash(z)
+            mass = np.bincount(gate.ravel(), minlength=GATES) + 1
             steps += 1
             for k in range(len(ORDERS)):
                 w[k] += 0.3 / math.sqrt(steps) * np.bincount(gate.ravel(), weights=(pull * x[k]).ravel(), minlength=GATES) / mass
-            seen += float(weight.sum())
+            seen += float(len(one))
         if seen:
             yield pa.RecordBatch.from_arrays([pa.array([seen]), pa.array([w.ravel().tolist()], pa.list_(pa.float64()))], names=["seen", "w"])
 
     def refine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = tuned.value
         hits = np.zeros((2, 256 * BUCKETS))
-        for x, node, one, gate, weight in _examples(batches, 20_000):
+        for x, node, one, gate in _examples(batches, 4_096):
             cell = (node * BUCKETS + _bucket(sum(m.weights[k][gate] * x[k] for k in range(len(ORDERS))))).ravel()
-            weight = np.broadcast_to(weight, gate.shape).ravel()
-            hits[0] += np.bincount(cell, weights=weight, minlength=hits.shape[1])
-            hits[1] += np.bincount(cell, weights=weight * one.ravel(), minlength=hits.shape[1])
+            hits[0] += np.bincount(cell, minlength=hits.shape[1])
+            hits[1] += np.bincount(cell, weights=one.ravel(), minlength=hits.shape[1])
         yield pa.RecordBatch.from_arrays([pa.array([hits[0].tolist()], pa.list_(pa.float64())), pa.array([hits[1].tolist()], pa.list_(pa.float64()))], names=["n", "ones"])
 
     # one small row from each task

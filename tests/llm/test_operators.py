@@ -309,3 +309,10 @@ def test_context_counts_are_exact_over_blocks(spark, monkeypatch):
         asked = {x for context in s.contexts() for x in context.tolist()}
         assert told == {k: n for k, n in want.items() if n and k[0] in asked}
     assert seen == len(words)
+
+
+def test_mixer_sees_every_byte(spark):
+    words = [b"", b"a", b"mixing", b"contexts", b"held"]
+    table = spark.createDataFrame([(0, w, int(w != b"held")) for w in words], "block long, word binary, c long")
+    rows = pa.RecordBatch.from_pandas(mixlm._blocks(table).toPandas(), preserve_index=False)
+    assert sum(x[2].shape[0] for x in mixlm._examples(iter([rows]), 2)) == sum(len(w) + 1 for w in words[:-1])
