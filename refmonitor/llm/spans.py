@@ -1,7 +1,7 @@
 """Substring dedup by sliding sentence spans.
 
-A text is cut into sentence units (stop marks, line ends; a unit longer than UNIT_WORDS words is cut every UNIT_WORDS
-words from its start). For every unit the shortest run that starts there, and the shortest that ends there, with at
+A text is cut into sentence units (stop marks, line ends; one longer than UNIT_WORDS words is cut before each word
+pair whose hash is the least within REACH words, so that cuts go with the words and not with where the sentence began). For every unit the shortest run that starts there, and the shortest that ends there, with at
 least RUN_UNITS units and RUN_WORDS words is hashed to 128 bits over its lower-cased words. The first occurrence of a
 run in the corpus, by (doc_id, unit), stays; every unit covered by another occurrence is removed.
 
@@ -17,6 +17,7 @@ gives an empty result; extra columns are carried.
 from __future__ import annotations
 
 import re
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,10 +27,24 @@ from pyspark.sql import functions as F
 
 from .common import materialize
 
-UNIT_WORDS, RUN_UNITS, RUN_WORDS = 12, 3, 20
+UNIT_WORDS, RUN_UNITS, RUN_WORDS, REACH = 12, 2, 20, 2
 #: A sentence: up to stop marks before a blank, or up to a line end, with the blanks that follow.
 _SENTENCE = re.compile(r"[^.!?\n]*(?:[.!?]+(?![\s.!?])[^.!?\n]*)*(?:[.!?]+[ \t\r]*|\n|\Z)\n*").findall
-_WORD_RUN = re.compile(r"\s*(?:\S+\s*){1,%d}" % UNIT_WORDS).findall
+_WORD = re.compile(r"\S+").finditer
+
+
+def _pieces(sentence: str) -> list[str]:
+    """A long sentence cut by its words alone; joined the pieces are the sentence."""
+    words = [(m.start(), zlib.crc32(m.group().lower().encode("utf-8", "surrogatepass"))) for m in _WORD(sentence)]
+    code = np.array([h for _, h in words], np.uint64)
+    pair = np.full(len(code) + 2 * REACH, 1 << 63, np.uint64)
+    # the pair of a word and the one before it; the first has none, and is no cut
+    pair[REACH + 1 : REACH + len(code)] = (code[1:] * np.uint64(0x9E3779B1) + code[:-1] * np.uint64(0x85EBCA6B)) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(2)
+    here, least = pair[REACH : REACH + len(code)], np.ones(len(code), bool)
+    for k in range(1, REACH + 1):
+        least &= (here < pair[REACH - k : REACH - k + len(code)]) & (here <= pair[REACH + k : REACH + k + len(code)])
+    cuts = [0, *(words[i][0] for i in np.flatnonzero(least).tolist()), len(sentence)]
+    return [sentence[a:b] for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
 
 
 def units(text: str) -> list[str]:
@@ -37,8 +52,8 @@ def units(text: str) -> list[str]:
     out = []
     for s in _SENTENCE(text):
         if s:
-            if s.count(" ") >= UNIT_WORDS:
-                out += _WORD_RUN(s) or [s]
+            if len(s.split()) > UNIT_WORDS:
+                out += _pieces(s)
             else:
                 out.append(s)
     return out

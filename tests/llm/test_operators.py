@@ -316,3 +316,20 @@ def test_mixer_sees_every_byte(spark):
     table = spark.createDataFrame([(0, w, int(w != b"held")) for w in words], "block long, word binary, c long")
     rows = pa.RecordBatch.from_pandas(mixlm._blocks(table).toPandas(), preserve_index=False)
     assert sum(x[2].shape[0] for x in mixlm._examples(iter([rows]), 2)) == sum(len(w) + 1 for w in words[:-1])
+
+
+def test_passage_in_mid_sentence_is_found():
+    """60 words without stop marks, at any offset in two longer sentences, by blanks or tabs."""
+    rng = random.Random(9)
+    found = 0
+    for case in range(200):
+        passage = [f"p{rng.randint(0, 10**6)}" for _ in range(60)]
+        digests = []
+        for _ in range(2):
+            around = [[f"x{rng.randint(0, 10**6)}" for _ in range(rng.randint(1, 40))] for _ in range(2)]
+            text = " \t"[case % 2].join([*around[0], *passage, *around[1]])
+            u = spans.units(text)
+            assert "".join(u) == text
+            digests.append({h for _, _, h in spans.runs(u)})
+        found += bool(digests[0] & digests[1])
+    assert found == 200
