@@ -6,8 +6,12 @@ d' / size, in a random direction whose odds keep both expectations, until one of
 words stays at the target exactly while anything is left to exchange. Rounding runs in leaves of bounded length;
 each leaf leaves one unresolved document at most, and these meet in a reduction tree of bounded fan-in.
 
-Defined cases: null text has size 0 and takes nothing; null source is a source (last by code point); repeated
-rows are rows of their own; an empty table gives an empty result; extra columns are ignored.
+Every group draws from a hash of its own source and number, so what one leaf does tells nothing of another.
+
+Defined cases: null text has size 0 and takes no words; null source is a source (last by code point); rows alike in
+doc_id, source and size are rounded as one document and share its copies evenly; null ids are ids; very long texts
+count as any other; an empty table gives an empty result; extra columns are ignored. The running sums over sources are
+the one window that a single task does; it has a row for each source.
 """
 
 from __future__ import annotations
@@ -25,7 +29,7 @@ CAP = 3
 #: One rounding step. a: the carried document (k, p, s; p null at the start) and the keys rounded up. x: the next one.
 _GAIN = "least((1 - a.p) * a.s, x.p * x.s)"
 _LOSS = "least(a.p * a.s, (1 - x.p) * x.s)"
-_LUCK = "(shiftrightunsigned(xxhash64({seed}, a.k, x.k, x.s), 11) + 0.5D) / 9007199254740992D"
+_LUCK = "(shiftrightunsigned(xxhash64({seed}, a.k, a.s, x.k, x.s), 11) + 0.5D) / 9007199254740992D"
 _MOVED = f"(case when {_LUCK} * ({_GAIN} + {_LOSS}) < {_LOSS} then {_GAIN} else -({_LOSS}) end)"
 _STEP = (
     "aggregate(array(struct({moved} as d)), a, (z, m) -> aggregate(array(struct(a.p + m.d / a.s as p, x.p - m.d / x.s as q)), a, (y, r) -> "
@@ -39,8 +43,11 @@ _START = "named_struct('k', cast(null as bigint), 'p', cast(null as double), 's'
 _FIRST = "named_struct('k', x.k, 'p', x.p, 's', x.s, 'up', a.up)"
 
 
-def _round(items: str, seed: int) -> str:
-    """SQL that folds an array of (s, k, p), largest first, into the carried document and the keys rounded up."""
+def _round(items: str, seed: str) -> str:
+    """SQL that folds an array of (s, k, p), largest first, into the carried document and the keys rounded up.
+
+    seed is SQL too: it names the group, so that groups of equal documents draw apart.
+    """
     step = _STEP.format(moved=_MOVED.format(seed=seed))
     return f"aggregate({items}, {_START}, (a, x) -> case when a.p is null then {_FIRST} else {step} end)"
 
@@ -67,26 +74,28 @@ def source_targets(sizes: DataFrame, cap: float = CAP) -> DataFrame:
 def mix(docs: DataFrame, seed: int = 29, cap: int = CAP) -> DataFrame:
     """One row per document: doc_id, source, size, source_size, target, rate, copies, taken."""
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), count_words(F.col("text")).alias("size"))
-    base = materialize(base, "mix-sizes")
-    sizes = base.groupBy("source").agg(F.sum("size").alias("source_size"), F.count(F.lit(1)).alias("rows"))
+    # rows alike in all three are one document that is there `times` times, so that no leaf grows with repeated rows
+    base = materialize(base.groupBy("doc_id", "source", "size").agg(F.count(F.lit(1)).alias("times")), "mix-sizes")
+    sizes = base.groupBy("source").agg(F.sum(F.col("size") * F.col("times")).alias("source_size"), F.count(F.lit(1)).alias("rows"))
     plan = materialize(source_targets(sizes, cap).withColumn("rate", F.coalesce(F.try_divide(F.col("target"), F.col("source_size")), F.lit(0.0))), "mix-plan")
     most = plan.agg(F.max("rows")).first()[0] or 0
 
     left, right = base.alias("b"), plan.alias("t")
+    wanted = F.col("t.rate") * F.col("b.times")
     rows = left.join(right, F.col("b.source").eqNullSafe(F.col("t.source"))).select(
-        "b.doc_id", "b.source", "b.size", "t.source_size", "t.target", "t.rate",
-        F.floor("t.rate").cast("int").alias("whole"), (F.col("t.rate") - F.floor("t.rate")).alias("part"),
+        "b.doc_id", "b.source", "b.size", "b.times", "t.source_size", "t.target", "t.rate",
+        F.floor(wanted).cast("long").alias("whole"), (wanted - F.floor(wanted)).alias("part"),
         F.pmod(F.xxhash64(F.lit(seed), "b.doc_id", "b.size"), F.ceil(F.col("t.rows") / FAN_IN)).cast("long").alias("leaf"),
     )
     open_row = (F.col("size") > 0) & (F.col("part") > 1e-9) & (F.col("part") < 1 - 1e-9)
-    settled = rows.where(~open_row).select("doc_id", "source", "size", "source_size", "target", "rate", (F.col("whole") + (F.col("part") >= 1 - 1e-9).cast("int")).alias("copies"))
+    settled = rows.where(~open_row).select("doc_id", "source", "size", "times", "source_size", "target", "rate", (F.col("whole") + (F.col("part") >= 1 - 1e-9).cast("int")).alias("copies"))
 
-    constant = ["source", "source_size", "target", "rate", "whole", "part"]
+    constant = ["source_size", "target", "rate"]
     leaves = rows.where(open_row).groupBy("source", "leaf").agg(
-        F.sort_array(F.collect_list(F.struct("size", "doc_id")), asc=False).alias("docs"), *[F.first(c).alias(c) for c in constant[1:]]
+        F.sort_array(F.collect_list(F.struct("size", "doc_id", "times", "whole", "part")), asc=False).alias("docs"), *[F.first(c).alias(c) for c in constant]
     )
-    items = "transform(docs, (d, i) -> named_struct('k', cast(i as bigint), 'p', part, 's', cast(d.size as double)))"
-    leaves = materialize(leaves.withColumn("fold", F.expr(_round(items, seed))), "mix-leaves")
+    items = "transform(docs, (d, i) -> named_struct('k', cast(i as bigint), 'p', d.part, 's', cast(d.size as double)))"
+    leaves = materialize(leaves.withColumn("draws", F.xxhash64(F.lit(seed), F.col("source").isNull(), "source", "leaf")).withColumn("fold", F.expr(_round(items, "draws"))), "mix-leaves")
 
     carried = leaves.where("fold.p is not null").select("source", "leaf", F.col("leaf").alias("node"), F.col("fold.p").alias("p"), F.col("fold.s").alias("s"))
     won, width, level = [], math.ceil(most / FAN_IN), 0
@@ -96,7 +105,7 @@ def mix(docs: DataFrame, seed: int = 29, cap: int = CAP) -> DataFrame:
         carried = carried.withColumn("node", F.expr(f"node div {FAN_IN}"))
         # a leaf's hash already mixes its rows; the tree below only needs leaf numbers as keys
         folded = carried.groupBy("source", "node").agg(F.sort_array(F.collect_list(F.struct("s", F.col("leaf").alias("k"), "p")), asc=False).alias("items"))
-        folded = folded.withColumn("fold", F.expr(_round("items", seed + level)))
+        folded = folded.withColumn("draws", F.xxhash64(F.lit(seed + level), F.col("source").isNull(), "source", "node")).withColumn("fold", F.expr(_round("items", "draws")))
         if width > 1:
             folded = materialize(folded.select("source", "node", "fold"), "mix-tree")
         won.append(folded.select("source", F.explode("fold.up").alias("leaf")))
@@ -109,10 +118,13 @@ def mix(docs: DataFrame, seed: int = 29, cap: int = CAP) -> DataFrame:
         winners = winners.unionAll(w)
     winners = winners.select(F.col("source").alias("_source"), F.col("leaf").alias("_leaf"), F.lit(True).alias("_won"))
     decided = leaves.join(winners, F.col("source").eqNullSafe(F.col("_source")) & (F.col("leaf") == F.col("_leaf")), "left")
-    opened = decided.select("source", "source_size", "target", "rate", "whole", "fold", "_won", F.posexplode("docs").alias("at", "doc"))
+    opened = decided.select("source", "source_size", "target", "rate", "fold", "_won", F.posexplode("docs").alias("at", "doc"))
     up = F.expr("array_contains(fold.up, cast(at as bigint)) or (coalesce(_won, false) and fold.p is not null and fold.k = at)")
-    opened = opened.select(F.col("doc.doc_id").alias("doc_id"), "source", F.col("doc.size").alias("size"), "source_size", "target", "rate", (F.col("whole") + up.cast("int")).alias("copies"))
-    return settled.unionByName(opened).withColumn("taken", F.col("size") * F.col("copies"))
+    opened = opened.select(F.col("doc.doc_id").alias("doc_id"), "source", F.col("doc.size").alias("size"), F.col("doc.times").alias("times"), "source_size", "target", "rate", (F.col("doc.whole") + up.cast("int")).alias("copies"))
+    # the copies of rows alike are dealt evenly, so none of them gets more than its rate rounded up
+    dealt = settled.unionByName(opened).withColumn("_at", F.explode(F.sequence(F.lit(1), F.col("times"))))
+    dealt = dealt.withColumn("copies", F.expr("cast(copies div times + if(_at <= copies % times, 1, 0) as int)"))
+    return dealt.drop("_at", "times").withColumn("taken", F.col("size") * F.col("copies"))
 
 
 def resample(docs: DataFrame, seed: int = 29, cap: int = CAP) -> DataFrame:
