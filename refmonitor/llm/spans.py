@@ -1,17 +1,19 @@
 """Substring dedup by sliding sentence spans.
 
 A text is cut into sentence units (stop marks, line ends; one longer than UNIT_WORDS words is cut before each word
-pair whose hash is the least within REACH words, so that cuts go with the words and not with where the sentence began). For every unit the shortest run that starts there, and the shortest that ends there, with at
-least RUN_UNITS units and RUN_WORDS words is hashed to 128 bits over its lower-cased words. The first occurrence of a
-run in the corpus, by (doc_id, unit), stays; every unit covered by another occurrence is removed.
+pair whose hash is the least within REACH words, so that cuts go with the words and not with where the sentence began).
+A run is a sequence of units with at least RUN_UNITS units and RUN_WORDS words; its first occurrence in the corpus, by
+(doc_id, text hash, unit), stays, and every unit that another occurrence covers is removed. Only the shortest runs from
+and to each unit are hashed (128 bits over lower-cased words): a longer run that repeats is made of shortest runs that
+repeat with it, so the units covered are the same.
 
 Runs are counted with map-side combination, so a run that a third of all documents share is one row per task; the
-repeated runs are joined back on their hash, where adaptive execution splits hot keys. The texts are read twice and
-moved once, and only if they lose something.
+repeated runs are joined back on their hash, where adaptive execution splits hot keys.
 
-Defined cases: null text stays null; texts without a run are returned as they are; a text that loses all its units
-becomes empty; rows that share a doc_id count as one document; rows with a null doc_id pass unchanged; an empty table
-gives an empty result; extra columns are carried.
+Defined cases: null text stays null; texts without a run are returned as they are, however long; a text that loses all
+its units becomes empty; rows alike in doc_id and text are one document given several times, and are cut alike, while
+another text under the same doc_id is a document of its own; rows with a null doc_id pass unchanged; an empty table
+gives an empty result; extra columns are carried, and one named like a result column gives way to it.
 """
 
 from __future__ import annotations
@@ -24,6 +26,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import materialize
 
@@ -78,47 +81,59 @@ def runs(parts: list[str]) -> list[tuple[int, int, bytes]]:
 
 
 def _run_rows(docs: DataFrame) -> DataFrame:
-    """(hi, lo, doc_id, span): every run of every whole text; span is first unit * 2**32 + unit after the last."""
+    """(hi, lo, doc_id, code, span): every run of every whole text; span is first unit * 2**32 + unit after the last."""
 
-    def made(digests: list[bytes], ids: list[int], where: list[int]) -> pa.RecordBatch:
+    def made(digests: list[bytes], ids: list[int], codes: list[int], where: list[int]) -> pa.RecordBatch:
         pairs = np.frombuffer(b"".join(digests), "<i8").reshape(-1, 2)
-        return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1]), pa.array(ids, pa.int64()), pa.array(where, pa.int64())], names=["hi", "lo", "doc_id", "span"])
+        return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1]), *[pa.array(x, pa.int64()) for x in (ids, codes, where)]], names=["hi", "lo", "doc_id", "code", "span"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            digests, ids, where = [], [], []
-            for doc_id, text in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+            digests, ids, codes, where = [], [], [], []
+            for doc_id, code, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
                 for s, e, d in runs(units(text.as_py() or "")):
                     digests.append(d)
                     ids.append(doc_id)
+                    codes.append(code)
                     where.append(s << 32 | e)
                 if len(ids) > 50_000:
-                    yield made(digests, ids, where)
-                    digests, ids, where = [], [], []
+                    yield made(digests, ids, codes, where)
+                    digests, ids, codes, where = [], [], [], []
             if ids:
-                yield made(digests, ids, where)
+                yield made(digests, ids, codes, where)
 
-    thin = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return thin.mapInArrow(run, "hi long, lo long, doc_id long, span long")
+    text = F.col("text").cast("string")
+    thin = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("code"), text.alias("text"))
+    return thin.mapInArrow(run, "hi long, lo long, doc_id long, code long, span long")
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
-    """(doc_id, spans): per document the unit ranges [first, last) that repeat an earlier occurrence."""
+    """(doc_id, code, spans): per document the unit ranges [first, last) that repeat an earlier occurrence."""
     # half digests that occur more than once, then the few runs that carry them, told apart by whole digests
     twice = materialize(_run_rows(docs).groupBy("hi").count().where("count > 1").select("hi"), "spans-twice")
     again = materialize(_run_rows(docs).join(twice, "hi", "left_semi"), "spans-again")
     # written first: a join of two plain tables is one whose hot keys adaptive execution splits
-    heads = materialize(again.groupBy("hi", "lo").agg(F.min(F.struct("doc_id", "span")).alias("head")), "spans-heads")
-    later = again.join(heads, ["hi", "lo"]).where(F.struct("doc_id", F.shiftright("span", 32)) > F.struct("head.doc_id", F.shiftright("head.span", 32)))
-    return later.groupBy("doc_id").agg(F.collect_set("span").alias("spans"))
+    heads = materialize(again.groupBy("hi", "lo").agg(F.min(F.struct("doc_id", "code", "span")).alias("head")), "spans-heads")
+    later = again.join(heads, ["hi", "lo"]).where(F.struct("doc_id", "code", F.shiftright("span", 32)) > F.struct("head.doc_id", "head.code", F.shiftright("head.span", 32)))
+    return later.groupBy("doc_id", "code").agg(F.collect_set("span").alias("spans"))
+
+
+ADDED = ("n_units", "removed_units", "removed_words")
 
 
 def dedup(docs: DataFrame) -> DataFrame:
     """The documents with `text` cut, and n_units, removed_units, removed_words added."""
+    kept = [F.col("text") if c == "text" else F.col(f"row.`{c}`").alias(c) for c in docs.columns if c not in ADDED]
+    return cut_rows(docs).select(*kept, *ADDED)
+
+
+def cut_rows(docs: DataFrame) -> DataFrame:
+    """(row, text, n_units, removed_units, removed_words): the cut text beside the struct of all other columns."""
     columns = [c for c in docs.columns if c != "text"]
-    spans = repeated_spans(docs).select(F.col("doc_id").alias("_doc"), "spans")
-    boxed = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), F.col("doc_id").cast("long").alias("_key"), F.col("text").cast("string").alias("text"))
-    joined = boxed.join(spans, F.col("_key") == F.col("_doc"), "left").select("row", "text", "spans")
+    spans = repeated_spans(docs).select(F.col("doc_id").alias("_doc"), F.col("code").alias("_code"), "spans")
+    text = F.col("text").cast("string")
+    boxed = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), F.col("doc_id").cast("long").alias("_key"), F.xxhash64(text).alias("_hash"), text.alias("text"))
+    joined = boxed.join(spans, (F.col("_key") == F.col("_doc")) & (F.col("_hash") == F.col("_code")), "left").select("row", "text", "spans")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -135,6 +150,5 @@ def dedup(docs: DataFrame) -> DataFrame:
                 texts.append("".join(p for p, m in zip(parts, marks, strict=True) if not m) if marks.any() else t)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(texts, pa.string()), pa.array(totals, pa.int64()), pa.array(gone, pa.int64()), pa.array(gone_words, pa.int64())], names=["row", "text", "n_units", "removed_units", "removed_words"])
 
-    row_type = joined.schema["row"].dataType.simpleString()
-    cut = joined.mapInArrow(run, f"row {row_type}, text string, n_units long, removed_units long, removed_words long")
-    return cut.select(*[F.col(f"row.`{c}`").alias(c) if c != "text" else F.col("text") for c in docs.columns], "n_units", "removed_units", "removed_words")
+    long = T.LongType()
+    return joined.mapInArrow(run, T.StructType([joined.schema["row"], joined.schema["text"], *[T.StructField(c, long) for c in ADDED]]))
