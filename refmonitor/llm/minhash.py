@@ -9,10 +9,12 @@ pairs that share a band and whose sketches agree are confirmed, on their full se
 Groups are never expanded into pairs. First every member of a band bucket is tried against the bucket's smallest
 member. Rounds follow that only look at pairs of a bucket which are still in different components: each round tries the
 best untried partners, until none is left or the last round tries all that remain. A pair whose link could change no
-component is not tried.
+component is not tried. A bucket of more than TILE rows is dealt into tiles, and every pair of tiles is a task's group
+of its own. Copies of one set meet their smallest id through SALTS parts of the group, so no key holds them all.
 
 Defined cases: null, empty or blank text has no set and links with nothing; rows with a null id are returned alone;
-rows that share an id count as one document if equal and are folded by their sets otherwise; extra columns are ignored.
+rows that share an id and differ in their sets are compared each by its own set, and rows alike are links of one
+document; very long texts are one row like any other; extra columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -34,8 +36,9 @@ SKETCH_WORDS = 16  # of 64 bits
 #: A pair is confirmed unless its sketches put it so many deviations below the threshold.
 DEVIATIONS = 3.5
 ROUNDS = 2
-#: Rows of a bucket that are compared at once; larger buckets are compared tile by tile.
+#: Rows of a bucket that are compared at once; larger buckets are dealt into tiles, compared pair by pair.
 TILE = 1024
+SALTS = 64
 
 _U = np.uint64
 _BASE = _U(0x9E3779B97F4A7C15 | 1)
@@ -138,13 +141,13 @@ def most_odd_bits(n_a, n_b, s_a, s_b, similarity: float, exp=np.exp, sqrt=np.sqr
     return n * p + DEVIATIONS * sqrt(largest(n * p * (1 - p) - differ * (1 - 2 * p) * (1 - 2 * p), 1 + 0.0 * p))
 
 
-_SETS = "doc_id long, n_shingles long, set_a long, set_b long, keys array<bigint>, sketch array<bigint>, n_samples long"
+_SETS = "doc_id long, code long, n_shingles long, set_a long, set_b long, keys array<bigint>, sketch array<bigint>, n_samples long"
 
 
 def describe(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
-    """doc_id, n_shingles, a 128-bit digest of the set, band keys and odd sketch of every whole text."""
+    """doc_id, a hash of the text, n_shingles, a 128-bit digest of the set, band keys and odd sketch of every whole text."""
 
-    def chunk(ids: list, sets: list[np.ndarray]) -> pa.RecordBatch:
+    def chunk(ids: list, codes: list, sets: list[np.ndarray]) -> pa.RecordBatch:
         sizes = np.array([len(s) for s in sets], np.int64)
         some = np.flatnonzero(sizes)
         a, b = np.zeros(len(sets), np.uint64), np.zeros(len(sets), np.uint64)
@@ -162,37 +165,39 @@ def describe(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
             for i, x in zip(some, odd.view(np.int64), strict=True):
                 sketch[i] = x
         kind = pa.list_(pa.int64())
-        columns = [pa.array(ids, pa.int64()), pa.array(sizes), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(keys, kind), pa.array(sketch, kind), pa.array(samples)]
-        return pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "set_a", "set_b", "keys", "sketch", "n_samples"])
+        columns = [pa.array(ids, pa.int64()), pa.array(codes, pa.int64()), pa.array(sizes), pa.array(a.view(np.int64)), pa.array(b.view(np.int64)), pa.array(keys, kind), pa.array(sketch, kind), pa.array(samples)]
+        return pa.RecordBatch.from_arrays(columns, names=["doc_id", "code", "n_shingles", "set_a", "set_b", "keys", "sketch", "n_samples"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            ids, sets, held = [], [], 0
-            for doc_id, text in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+            ids, codes, sets, held = [], [], [], 0
+            for doc_id, code, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
                 s = shingle_set(word_hashes(text.as_buffer().to_pybytes() if text.is_valid else b""), k)
                 ids.append(doc_id)
+                codes.append(code)
                 sets.append(s)
                 held += len(s)
                 if held > 200_000:
-                    yield chunk(ids, sets)
-                    ids, sets, held = [], [], 0
+                    yield chunk(ids, codes, sets)
+                    ids, codes, sets, held = [], [], [], 0
             if ids:
-                yield chunk(ids, sets)
+                yield chunk(ids, codes, sets)
 
-    thin = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return thin.mapInArrow(run, _SETS)
+    text = F.col("text").cast("string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("code"), text.alias("text")).mapInArrow(run, _SETS)
 
 
 def _full_sets(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
-    """(doc_id, shingles) of the wanted documents."""
+    """(node, shingles) of the wanted nodes; wanted: (rep, node, code), where code is the hash of a text that has the node's set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             sets = [shingle_set(word_hashes(t.as_buffer().to_pybytes() if t.is_valid else b""), k).view(np.int64) for t in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int64()))], names=["doc_id", "shingles"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int64()))], names=["node", "shingles"])
 
-    thin = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return thin.join(wanted, "doc_id", "left_semi").mapInArrow(run, "doc_id long, shingles array<bigint>").dropDuplicates(["doc_id"])
+    text = F.col("text").cast("string")
+    thin = docs.select(F.col("doc_id").cast("long").alias("rep"), F.xxhash64(text).alias("code"), text.alias("text"))
+    return thin.join(wanted, ["rep", "code"]).select("node", "text").mapInArrow(run, "node long, shingles array<bigint>").dropDuplicates(["node"])
 
 
 def _odd_bits(a: Column, b: Column) -> Column:
@@ -204,24 +209,26 @@ def _odd_bits(a: Column, b: Column) -> Column:
 
 def _confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Exact test on full sets: (a, b, linked)."""
-    left = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x"))
-    right = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y"))
+    left = sets.select(F.col("node").alias("a"), F.col("shingles").alias("x"))
+    right = sets.select(F.col("node").alias("b"), F.col("shingles").alias("y"))
     both = pairs.join(left, "a").join(right, "b").withColumn("shared", F.size(F.array_intersect("x", "y")).cast("long"))
     return both.select("a", "b", (100 * F.col("shared") >= percent * (F.size("x") + F.size("y") - F.col("shared"))).alias("linked"))
 
 
 def _bucket_pairs(rows: DataFrame, every: bool, similarity: float) -> DataFrame:
-    """rows: (key, doc_id, component, n_shingles, n_samples, sketch, keys), of buckets with two components or more -> pairs (a, b) worth a test.
+    """rows: (key, tiles, node, component, n_shingles, n_samples, sketch, keys), of buckets with two components or more -> pairs (a, b) worth a test.
 
-    Buckets lie end to end in sorted partitions and are read as they stream past. A row names its most similar partner
-    of another component, so a bucket of n rows names n pairs at most; with every, all partners that could be linked, each
-    pair in the first of the bands that it shares.
+    A bucket is dealt into as many tiles as it needs, and each pair of tiles is a group: a row goes to the groups of its
+    tile with every other. Groups lie end to end in sorted partitions and are read as they stream past. A row names its
+    most similar partner of another component in the group; with every, all partners that could be linked, each pair in
+    the first of the bands that it shares.
     """
 
-    def solve(ids: np.ndarray, comp: np.ndarray, size: np.ndarray, samples: np.ndarray, sketch: np.ndarray, keys: np.ndarray, key: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    def solve(side: np.ndarray, ids: np.ndarray, comp: np.ndarray, size: np.ndarray, samples: np.ndarray, sketch: np.ndarray, keys: np.ndarray, key: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         order = np.argsort(comp, kind="stable")
         ids, comp, size, samples, sketch = ids[order], comp[order], size[order].astype(np.float64), samples[order].astype(np.float64), sketch[order]
-        keys, band = keys[order], int(_U(key % (1 << 64)) % _U(BANDS))
+        side, keys, band = side[order], keys[order], int(_U(key % (1 << 64)) % _U(BANDS))
+        two = bool((side == 0).any() and (side == 1).any())
         # how far below the bound the XOR count of the best partner is
         least, partner = np.zeros(len(ids)), np.zeros(len(ids), np.int64)
         for i in range(0, len(ids), TILE):
@@ -234,6 +241,8 @@ def _bucket_pairs(rows: DataFrame, every: bool, similarity: float) -> DataFrame:
                     over += np.bitwise_count(sketch[a, None, w] ^ sketch[None, b, w])
                 over -= most_odd_bits(size[a, None], size[None, b], samples[a, None], samples[None, b], similarity)
                 over[comp[a][:, None] == comp[b][None, :]] = 1
+                if two:
+                    over[side[a][:, None] == side[b][None, :]] = 1
                 if every:
                     if i == j:
                         over[np.tril_indices(len(over))] = 1
@@ -253,6 +262,7 @@ def _bucket_pairs(rows: DataFrame, every: bool, similarity: float) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
+        current = None
 
         def flush() -> Iterator[pa.RecordBatch]:
             if held:
@@ -261,49 +271,66 @@ def _bucket_pairs(rows: DataFrame, every: bool, similarity: float) -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
 
         for batch in batches:
-            key, *flat = (batch.column(i).to_numpy() for i in range(5))
-            sketch = batch.column(5).flatten().to_numpy().view(np.uint64).reshape(-1, SKETCH_WORDS)
-            keys = batch.column(6).flatten().to_numpy().reshape(-1, BANDS)
-            cuts = np.concatenate(([0], np.flatnonzero(np.diff(key)) + 1, [len(key)]))
+            key, low, high, *flat = (batch.column(i).to_numpy() for i in range(8))
+            sketch = batch.column(8).flatten().to_numpy().view(np.uint64).reshape(-1, SKETCH_WORDS)
+            keys = batch.column(9).flatten().to_numpy().reshape(-1, BANDS)
+            cuts = np.concatenate(([0], np.flatnonzero((np.diff(key) != 0) | (np.diff(low) != 0) | (np.diff(high) != 0)) + 1, [len(key)])) if len(key) else [0]
             for s, e in zip(cuts[:-1], cuts[1:], strict=True):
-                if held and held[0][0][0] != key[s]:
+                group = (key[s], low[s], high[s])
+                if held and current != group:
                     yield from flush()
                     held = []
+                current = group
                 held.append((key[s:e], *[x[s:e] for x in flat], sketch[s:e], keys[s:e]))
         yield from flush()
 
-    sorted_rows = rows.select("key", "doc_id", "component", "n_shingles", "n_samples", "sketch", "keys").repartition("key").sortWithinPartitions("key", "doc_id")
-    return sorted_rows.mapInArrow(run, "a long, b long").distinct()
+    tile = F.pmod(F.xxhash64("node"), F.col("tiles"))
+    other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1))
+    dealt = rows.withColumn("tile", tile).withColumn("other", other)
+    # side 0: the lower tile of a pair; a tile with itself is one side
+    side = F.when(F.col("tile") <= F.col("other"), F.lit(0)).otherwise(F.lit(1)).cast("long")
+    groups = dealt.select("key", F.least("tile", "other").alias("low"), F.greatest("tile", "other").alias("high"), side.alias("side"), "node", "component", "n_shingles", "n_samples", "sketch", "keys")
+    return groups.repartition("key", "low", "high").sortWithinPartitions("key", "low", "high", "node").mapInArrow(run, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (smallest id reachable by links), kept."""
     described = materialize(describe(docs, k), "minhash")
     filled = described.where("n_shingles > 0 and doc_id is not null")
-    # equal sets fold into the smallest id; the digest is 128 bits and the size
-    folds = filled.groupBy("set_a", "set_b", "n_shingles").agg(F.min("doc_id").alias("rep"))
-    member = materialize(filled.select("doc_id", "set_a", "set_b", "n_shingles").join(folds, ["set_a", "set_b", "n_shingles"]).select("doc_id", "n_shingles", "rep"), "minhash-folds")
-    reps = filled.join(member.where("doc_id = rep").select("doc_id", "n_shingles"), ["doc_id", "n_shingles"], "left_semi").dropDuplicates(["doc_id"])
-
-    banded = reps.select("doc_id", F.explode("keys").alias("key"))
-    shared = banded.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("pivot")).where("n > 1").select("key", "pivot")
+    # equal sets fold into the smallest id; the digest is 128 bits and the size. A part of a group per salt meets its fold
+    whole = ["set_a", "set_b", "n_shingles"]
+    thin = filled.select("doc_id", "code", *whole, F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).alias("salt"))
+    parts = thin.groupBy(*whole, "salt").agg(F.min(F.struct("doc_id", "code")).alias("first"))
+    folds = parts.groupBy(*whole).agg(F.min("first").alias("first"), F.collect_list("salt").alias("salts"))
+    folds = folds.select(*whole, F.col("first.doc_id").alias("rep"), F.col("first.code").alias("code"), "salts")
+    # sets that share their smallest id: one goes under the id, the others under a negative number of their own
+    under = folds.groupBy("rep").agg(F.min(F.struct(*whole)).alias("own"))
+    stray = -F.pmod(F.xxhash64(*whole), F.lit(1 << 61)) - F.lit(1 << 61)
+    folds = folds.join(under, "rep").withColumn("node", F.when(F.struct(*whole) == F.col("own"), F.col("rep")).otherwise(stray)).drop("own")
+    folds = materialize(folds, "minhash-folds")
+    member = thin.select("doc_id", *whole, "salt").join(folds.select(*whole, "node", F.explode("salts").alias("salt")), [*whole, "salt"]).select("doc_id", "n_shingles", "node")
+    member = materialize(member, "minhash-members")
+    reps = filled.join(folds.select(F.col("rep").alias("doc_id"), "code", "node"), ["doc_id", "code"]).dropDuplicates(["node"])
+
+    banded = reps.select("node", F.explode("keys").alias("key"))
+    shared = banded.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("pivot")).where("n > 1").select("key", "pivot")
     bucket = materialize(banded.join(shared, "key"), "minhash-buckets")
-    involved = bucket.select("doc_id").distinct()
-    sketches = materialize(reps.join(involved, "doc_id", "left_semi").select("doc_id", "n_shingles", "n_samples", "sketch", "keys"), "minhash-sketches")
+    involved = bucket.select("node").distinct()
+    sketches = materialize(reps.select("node", "n_shingles", "n_samples", "sketch", "keys").join(involved, "node", "left_semi"), "minhash-sketches")
 
-    stars = bucket.where("doc_id <> pivot").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()
-    left, right = (sketches.select(F.col("doc_id").alias(x), F.struct("n_shingles", "n_samples", "sketch").alias(f"_{x}")) for x in ("a", "b"))
+    stars = bucket.where("node <> pivot").select(F.col("pivot").alias("a"), F.col("node").alias("b")).distinct()
+    left, right = (sketches.select(F.col("node").alias(x), F.struct("n_shingles", "n_samples", "sketch").alias(f"_{x}")) for x in ("a", "b"))
     n_a, n_b, s_a, s_b = (F.col(f"_{x}.{c}").cast("double") for c in ("n_shingles", "n_samples") for x in ("a", "b"))
     bound = most_odd_bits(n_a, n_b, s_a, s_b, percent / 100, F.exp, F.sqrt, F.greatest)
     likely = stars.join(left, "a").join(right, "b").where(_odd_bits(F.col("_a.sketch"), F.col("_b.sketch")) <= bound).select("a", "b")
-    sets = materialize(_full_sets(docs, involved, k), "minhash-sets")
+    sets = materialize(_full_sets(docs, folds.select("rep", "code", "node").join(involved, "node", "left_semi"), k), "minhash-sets")
     tried = materialize(_confirm(likely, sets, percent), "minhash-tried")
 
     for step in range(ROUNDS):
         comp = components(tried.where("linked").select("a", "b"))
-        placed = bucket.select("key", "doc_id").join(comp.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-        mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-        open_rows = materialize(placed.join(mixed, "key", "left_semi").join(sketches, "doc_id"), "minhash-open")
+        placed = bucket.select("key", "node").join(comp, "node", "left").withColumn("component", F.coalesce("component", "node"))
+        mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.ceil(F.count(F.lit(1)) / TILE).cast("long").alias("tiles")).where("lo < hi").select("key", "tiles")
+        open_rows = materialize(placed.join(mixed, "key").join(sketches, "node"), "minhash-open")
         last = step == ROUNDS - 1
         for every in (False, True):
             if every or not last:
@@ -319,12 +346,17 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
                 comp = components(tried.where("linked").select("a", "b"))
             break
 
-    final = member.join(comp.select(F.col("node").alias("rep"), "component"), "rep", "left").select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id"))
-    alone = described.where("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-    return final.unionByName(alone).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
+    # a component is called by the smallest id in it, which a stray set may have under its number
+    named = comp.join(folds.select("node", "rep"), "node")
+    named = named.join(named.groupBy("component").agg(F.min("rep").alias("component_id")), "component").select("node", "component_id")
+    alone = folds.select("node", F.col("rep").alias("own"))
+    final = member.join(alone, "node").join(named, "node", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "own").alias("component_id"))
+    rest = described.where("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
+    return final.unionByName(rest).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def keep_first(docs: DataFrame, k: int = 5, percent: int = PERCENT) -> DataFrame:
     """The documents without those that have a smaller id in their component, under their own columns."""
     gone = near_duplicates(docs, k, percent).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
+    boxed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("doc_id").cast("long").alias("_key"))
+    return boxed.join(gone, F.col("_key") == F.col("_gone"), "left_anti").select("row.*")
