@@ -16,7 +16,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import BLANKS, UPPER, words
+from .common import BLANKS, UPPER, materialize, words
 
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
 RULES = ("length", "word_length", "symbols", "dup_lines", "repeats", "sentences", "letters", "digits", "shouting")
@@ -112,10 +112,9 @@ class LabelModel:
     rates: tuple[tuple[tuple[float, float], ...], ...]
 
     def weight(self, j: int, vote: int) -> float:
-        """Evidence of a vote in log odds; a rule never counts against its own vote, and abstaining says nothing."""
+        """Evidence of a vote, or of abstaining, in log odds."""
         good, bad = self.rates[j][vote + 1]
-        w = math.log(good / bad)
-        return max(0.0, min(6.0, w)) if vote > 0 else min(0.0, max(-6.0, w)) if vote < 0 else 0.0
+        return math.log(good / bad)
 
     def weights(self) -> list[list[float]]:
         return [[self.weight(j, v) for v in (-1, 0, 1)] for j in range(len(self.rates))]
@@ -147,7 +146,7 @@ def fit_counts(patterns: list[tuple[tuple[int, ...], int]], rounds: int = 50, pr
         rates = tuple(
             tuple(((s[0] + 5 * g) / (good + 5), (s[1] + 5 * b) / (total - good + 5)) for s, (g, b) in zip(seen[j], start, strict=True)) for j in range(k)
         )
-        model = LabelModel(min(0.98, max(0.5, (good + 1) / (total + 2))), rates)
+        model = LabelModel((good + 1) / (total + 2), rates)
     return model
 
 
@@ -167,7 +166,7 @@ def judge(scored: DataFrame, model: LabelModel) -> DataFrame:
 
 
 def keep_good(docs: DataFrame) -> DataFrame:
-    """The documents whose posterior quality is at least one half, under their own columns."""
-    model = fit(with_signals(docs.select("text")).select("signals"))
-    inner = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("text").alias("text"))
-    return judge(with_signals(inner), model).where("kept").select("row.*")
+    """The documents whose posterior quality is at least one half, under their own columns; signals are counted once and written beside the rows."""
+    inner = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("text").cast("string").alias("text"))
+    scored = materialize(with_signals(inner).select("row", "signals"), "quality-signals")
+    return judge(scored, fit(scored)).where("kept").select("row.*")
