@@ -95,6 +95,10 @@ def _digests(data: np.ndarray, starts: np.ndarray, end: int, step: int = 1 << 20
     return out
 
 
+class _Clash(Exception):
+    """Two units share half a digest: the texts at hand are encoded whole."""
+
+
 class TextEncoder:
     """The tokenizers library behind a bounded memo of units; whole batches of UTF-8 are cut and joined as arrays.
 
@@ -152,7 +156,7 @@ class TextEncoder:
         first = np.empty(len(distinct), np.int64)
         first[codes[::-1]] = np.arange(len(codes))[::-1]
         if (digests[first[codes], 1] != digests[:, 1]).any():
-            raise ValueError("two units share half a digest")
+            raise _Clash
         if len(self.known) + len(distinct) > self.limit:
             self._forget()
         ordered, at = distinct[order], np.searchsorted(self.known, distinct[order])
@@ -161,7 +165,7 @@ class TextEncoder:
         hit[inside] = self.known[at[inside]] == ordered[inside]
         place[order[hit]] = self.slot[at[hit]]
         if (self.check[at[hit]] != digests[first[order[hit]], 1]).any():
-            raise ValueError("two units share half a digest")
+            raise _Clash
         lost = order[~hit]
         if len(lost):
             solved = self._solve(read(first[lost]))
@@ -212,7 +216,10 @@ class TextEncoder:
         ends = np.append(starts[1:], len(data))
         chosen = np.flatnonzero(plain)
         s, e = starts[chosen], ends[chosen]
-        slots = self._slots(digests[chosen], lambda at: [raw[x:y].decode() for x, y in zip(s[at].tolist(), e[at].tolist(), strict=True)]) if len(chosen) else np.zeros(0, np.int64)
+        try:
+            slots = self._slots(digests[chosen], lambda at: [raw[x:y].decode() for x, y in zip(s[at].tolist(), e[at].tolist(), strict=True)]) if len(chosen) else np.zeros(0, np.int64)
+        except _Clash:
+            odd[:], chosen, slots = True, chosen[:0], np.zeros(0, np.int64)
         size = self.offset[slots + 1] - self.offset[slots]
         total = int(size.sum())
         ids = self.pool[np.repeat(self.offset[slots] - (np.cumsum(size) - size), size) + np.arange(total)]
