@@ -99,15 +99,17 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, source_limit: int = SOURCE_L
         F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"),
         (count_words(text) + 1).alias("n"), F.xxhash64(lower_ascii(text)).alias("cluster"),
     )
-    base = materialize(base, "pack-sizes")
+    # rows alike are one row with a number, so that they are dealt apart
+    base = materialize(base.groupBy("doc_id", "source", "n", "cluster").agg(F.count(F.lit(1)).alias("times")), "pack-sizes")
     # pieces by the capacity: documents' own counts say how many groups keep each within its rows
-    pieces = base.agg(F.sum(F.ceil(F.col("n") / capacity))).first()[0] or 0
+    pieces = base.agg(F.sum(F.ceil(F.col("n") / capacity) * F.col("times"))).first()[0] or 0
     groups = max(1, math.ceil(pieces / group_rows))
+    base = base.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("times"))))
     parts = base.select("*", F.explode(F.sequence(F.lit(0), F.expr(f"(n - 1) div {capacity}"))).alias("piece"))
     parts = parts.select(
         "doc_id", F.col("piece").cast("long").alias("piece"), (F.col("piece") * capacity).cast("long").alias("start"),
         F.least(F.lit(capacity), F.col("n") - F.col("piece") * capacity).cast("long").alias("size"), "source", "cluster",
-        F.pmod(F.xxhash64("doc_id", "cluster", "piece", F.lit(3)), F.lit(groups)).cast("long").alias("group"),
+        F.pmod(F.xxhash64("doc_id", "cluster", "piece", "copy", F.lit(3)), F.lit(groups)).cast("long").alias("group"),
     )
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
