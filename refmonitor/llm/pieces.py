@@ -5,12 +5,13 @@ the piece count of every prefix. Ties fall as in the public unigram tokenizers:
 first and only a strictly better score replaces. A character without a piece of its own costs the unknown score and as
 many pieces as it has UTF-8 bytes (byte fallback).
 
-Scores are whole numbers here, so sums are exact in doubles and a text may be cut where no piece can cross: before a
+Scores must be whole numbers, else ValueError, so sums are exact in doubles and a text may be cut where no piece can cross: before a
 run of word marks, and around characters that occur in no piece. Equal units are solved once per worker while they fit
 a bounded memo; forgetting changes the time only.
 
 Defined cases: null text counts as empty; empty text has no pieces; very long texts and very long units are solved
-whole; repeated rows and null ids are rows like any other; an empty table gives an empty result.
+whole; repeated rows and null ids are rows like any other; extra columns are ignored; an empty table gives an empty
+result.
 """
 
 from __future__ import annotations
@@ -30,6 +31,8 @@ class PieceCounter:
     def __init__(self, pieces: list[tuple[str, float]], memo: int = MEMO) -> None:
         import ahocorasick
 
+        if any(s != int(s) for _, s in pieces):
+            raise ValueError("scores must be whole numbers: sums are exact then, and equal scores are ties")
         self.scores = dict(pieces)
         self.unknown = min(s for _, s in pieces) - 10.0
         self.automaton = ahocorasick.Automaton()
