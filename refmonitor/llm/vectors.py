@@ -15,6 +15,7 @@ linked rows, never its pairs.
 
 Defined cases: a vector that is null, empty, zero or has null or non-finite components, and a row without label, links
 with nothing and is its own component; vectors of different lengths are not compared; null ids are dropped from links;
+rows that share an id are vectors of their own under one id; long vectors make the sample smaller (SAMPLE_COMPONENTS);
 an empty table gives an empty result; extra columns are ignored.
 """
 
@@ -31,6 +32,8 @@ from .common import materialize
 from .components import components
 
 COSINE, SAMPLE, ROWS_PER_LIST, LISTS_MAX, SUBSPACES, CODES, TILE = 0.93, 20_000, 2_000, 256, 8, 256, 2_048
+#: The sample holds at most so many components, whatever the vectors' length.
+SAMPLE_COMPONENTS, SALTS = 1 << 23, 64
 
 
 def _nearest(x: np.ndarray, centres: np.ndarray) -> np.ndarray:
@@ -61,8 +64,8 @@ class Index:
         residual = sample - self.coarse[_nearest(sample, self.coarse)]
         self.cuts = np.linspace(0, sample.shape[1], min(SUBSPACES, sample.shape[1]) + 1).astype(int)
         self.books = [_centres(residual[:, a:b], CODES) for a, b in zip(self.cuts[:-1], self.cuts[1:], strict=True)]
-        gap = self.coarse[:, None, :] - self.coarse[None, :, :]
-        self.gap = np.sqrt(np.einsum("ijk,ijk->ij", gap, gap))
+        square = np.einsum("ij,ij->i", self.coarse, self.coarse)
+        self.gap = np.sqrt(np.maximum(square[:, None] + square - 2 * self.coarse @ self.coarse.T, 0))
 
     def encode(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """List, codes and coding error of unit vectors."""
@@ -76,7 +79,7 @@ class Index:
         """The lists that can hold a vector within reach."""
         far = np.einsum("ij,ij->i", self.coarse, self.coarse) - 2 * x @ self.coarse.T  # squared, less |x|^2
         over = (far - far[np.arange(len(x)), at][:, None]) / 2
-        return [np.flatnonzero(o <= reach * self.gap[a] + 1e-9) for o, a in zip(over, at, strict=True)]
+        return [np.flatnonzero(o <= reach * self.gap[a] + 1e-7) for o, a in zip(over, at, strict=True)]
 
     def lookup(self, x: np.ndarray, which: int, codes: np.ndarray) -> np.ndarray:
         """Squared distances of queries to the decoded members of a list, by table lookup."""
@@ -119,17 +122,21 @@ def near_vectors(table: DataFrame, cosine: float = COSINE) -> DataFrame:
     thin = table.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("label"), v.alias("embedding"))
     fine = F.coalesce((F.size("embedding") > 0) & F.forall("embedding", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("embedding", lambda x: x != 0), F.lit(False))
     usable = thin.where(fine & F.col("label").isNotNull() & F.col("vec_id").isNotNull())
-    folds = materialize(usable.groupBy("label", "embedding").agg(F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("n")), "vectors")
+    # copies meet their fold through parts of the group, so that no key holds all copies of one vector
+    usable = usable.withColumn("salt", F.pmod(F.xxhash64("vec_id"), F.lit(SALTS)))
+    parts = usable.groupBy("label", "embedding", "salt").agg(F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("n"))
+    folds = materialize(parts.groupBy("label", "embedding").agg(F.min("rep").alias("rep"), F.sum("n").alias("n"), F.collect_list("salt").alias("salts")), "vectors")
     spark = table.sparkSession
     shapes = [r["d"] for r in folds.select(F.size("embedding").alias("d")).distinct().collect()]
 
     found = None
     for d in sorted(shapes):
         part = folds.where(F.size("embedding") == d)
-        # lists are held per label, so their number follows the rows of an average label
-        size, labels = part.agg(F.count(F.lit(1)), F.count_distinct("label")).first()
-        sample = part.orderBy(F.xxhash64("rep", "label")).limit(SAMPLE).select("embedding").collect()
-        index = Index(_unit(np.array([r["embedding"] for r in sample])), max(1, min(LISTS_MAX, size // (labels * ROWS_PER_LIST))))
+        # lists are held per label, so their number follows the rows of the largest label
+        size = part.groupBy("label").count().agg(F.max("count")).first()[0]
+        sample = part.orderBy(F.xxhash64("rep", "label")).limit(max(CODES, min(SAMPLE, SAMPLE_COMPONENTS // d))).select("embedding").toArrow()
+        flat = sample.column(0).combine_chunks().flatten().to_numpy()
+        index = Index(_unit(flat.reshape(-1, d)), max(1, min(LISTS_MAX, size // ROWS_PER_LIST)))
         shared = spark.sparkContext.broadcast(index)
         tiles = _tiles(part, shared, cosine)
         found = tiles if found is None else found.unionByName(tiles)
@@ -139,8 +146,8 @@ def near_vectors(table: DataFrame, cosine: float = COSINE) -> DataFrame:
     comp = components(found.select(F.col("rep").alias("a"), F.col("node").alias("b")))
     links = found.groupBy("rep").agg(F.sum("links").alias("links"))
     known = folds.join(links, "rep", "left").join(comp.withColumnRenamed("node", "rep"), "rep", "left")
-    known = known.select("label", "embedding", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
-    linked = usable.join(known, ["label", "embedding"]).select("vec_id", "n_links", "component_id")
+    known = known.select("label", "embedding", F.explode("salts").alias("salt"), (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
+    linked = usable.join(known, ["label", "embedding", "salt"]).select("vec_id", "n_links", "component_id")
     alone = thin.where(~(fine & F.col("label").isNotNull() & F.col("vec_id").isNotNull())).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return linked.unionByName(alone).withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
 
