@@ -33,9 +33,11 @@ def lower_ascii(text: Column) -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where that is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where that is unset and all run in one process."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         where = "/tmp/checkpoints"
         if spark.sparkContext.getCheckpointDir() is None:
             spark.sparkContext.setCheckpointDir(where)
@@ -48,13 +50,3 @@ def materialize(df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", codec).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
-
-
-def unit_interval(*keys: Column) -> Column:
-    """Deterministic uniform in (0, 1) from a 64-bit hash of the keys."""
-    return (F.shiftrightunsigned(F.xxhash64(*keys), 11).cast("double") + 0.5) / F.lit(float(1 << 53))
-
-
-def strict_columns(df: DataFrame, needed: dict[str, str]) -> DataFrame:
-    """Project to the needed columns under their declared types, so that extra columns can never clash."""
-    return df.select(*[F.col(f"`{name}`").cast(kind).alias(name) for name, kind in needed.items()])
