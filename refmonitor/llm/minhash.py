@@ -35,7 +35,7 @@ BINS = 2048
 SKETCH_WORDS = 16  # of 64 bits
 #: A pair is confirmed unless its sketches put it so many deviations below the threshold.
 DEVIATIONS = 3.5
-ROUNDS = 2
+ROUNDS = 3
 #: Rows of a bucket that are compared at once; larger buckets are dealt into tiles, compared pair by pair.
 TILE = 1024
 SALTS = 64
@@ -218,10 +218,10 @@ def _confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 def _bucket_pairs(rows: DataFrame, every: bool, similarity: float) -> DataFrame:
     """rows: (key, tiles, node, component, n_shingles, n_samples, sketch, keys), of buckets with two components or more -> pairs (a, b) worth a test.
 
-    A bucket is dealt into as many tiles as it needs, and each pair of tiles is a group: a row goes to the groups of its
-    tile with every other. Groups lie end to end in sorted partitions and are read as they stream past. A row names its
-    most similar partner of another component in the group; with every, all partners that could be linked, each pair in
-    the first of the bands that it shares.
+    A bucket is dealt into as many tiles as it needs, and pairs of tiles are groups. Groups lie end to end in sorted
+    partitions and are read as they stream past. A row meets its own tile and the next one and names its most similar
+    partner of another component there, so a bucket of n rows names 3 n pairs at most; with every, it meets all tiles and
+    names all partners that could be linked, each pair in the first of the bands that it shares.
     """
 
     def solve(side: np.ndarray, ids: np.ndarray, comp: np.ndarray, size: np.ndarray, samples: np.ndarray, sketch: np.ndarray, keys: np.ndarray, key: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -285,7 +285,8 @@ def _bucket_pairs(rows: DataFrame, every: bool, similarity: float) -> DataFrame:
         yield from flush()
 
     tile = F.pmod(F.xxhash64("node"), F.col("tiles"))
-    other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1))
+    around = F.array_distinct(F.array(*[F.pmod(F.col("tile") + step, F.col("tiles")) for step in (-1, 0, 1)]))
+    other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1) if every else around)
     dealt = rows.withColumn("tile", tile).withColumn("other", other)
     # side 0: the lower tile of a pair; a tile with itself is one side
     side = F.when(F.col("tile") <= F.col("other"), F.lit(0)).otherwise(F.lit(1)).cast("long")
@@ -308,8 +309,6 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     stray = -F.pmod(F.xxhash64(*whole), F.lit(1 << 61)) - F.lit(1 << 61)
     folds = folds.join(under, "rep").withColumn("node", F.when(F.struct(*whole) == F.col("own"), F.col("rep")).otherwise(stray)).drop("own")
     folds = materialize(folds, "minhash-folds")
-    member = thin.select("doc_id", *whole, "salt").join(folds.select(*whole, "node", F.explode("salts").alias("salt")), [*whole, "salt"]).select("doc_id", "n_shingles", "node")
-    member = materialize(member, "minhash-members")
     reps = filled.join(folds.select(F.col("rep").alias("doc_id"), "code", "node"), ["doc_id", "code"]).dropDuplicates(["node"])
 
     banded = reps.select("node", F.explode("keys").alias("key"))
@@ -349,8 +348,8 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     # a component is called by the smallest id in it, which a stray set may have under its number
     named = comp.join(folds.select("node", "rep"), "node")
     named = named.join(named.groupBy("component").agg(F.min("rep").alias("component_id")), "component").select("node", "component_id")
-    alone = folds.select("node", F.col("rep").alias("own"))
-    final = member.join(alone, "node").join(named, "node", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "own").alias("component_id"))
+    called = folds.join(named, "node", "left").select(*whole, F.coalesce("component_id", "rep").alias("component_id"), F.explode("salts").alias("salt"))
+    final = thin.select("doc_id", *whole, "salt").join(called, [*whole, "salt"]).select("doc_id", "n_shingles", "component_id")
     rest = described.where("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
     return final.unionByName(rest).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
