@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 
 from .catalog import Inclusion
 from .dml import Change
-from .frames import anti, distinct_values
+from .frames import anti, distinct_values, size_estimate
 from .narrow import blocking, dangling_images, exempt, unsupported
 
 
@@ -19,10 +19,10 @@ class Verdict:
     offender: tuple = ()
 
 
-def offenders(ctx, change: Change, c: Inclusion, side: str, where=None) -> DataFrame:
+def offenders(ctx, change: Change, c: Inclusion, side: str) -> DataFrame:
     """Values for which the change would break a blocking constraint."""
     if side == "LOSS":
-        return unsupported(ctx, change, c, where)
+        return unsupported(ctx, change, c)
     if change.kind == "update":
         return dangling_images(ctx, change, c)
     rows = change.rows.where(~exempt(c)) if c.is_reference else change.rows
@@ -37,24 +37,20 @@ def order_tests(ctx, tests: list[tuple[Inclusion, str]]) -> list[tuple[Inclusion
     """Cheapest first: by the optimizer's size estimate of the relation that has to be looked at."""
 
     def cost(test: tuple[Inclusion, str]) -> int:
-        other = test[0].source if test[1] == "LOSS" else test[0].target
-        return int(str(ctx.state[other]._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+        return size_estimate(ctx.state[test[0].source if test[1] == "LOSS" else test[0].target])
 
     return sorted(tests, key=cost) if len(tests) > 1 else tests
 
 
-def accept(ctx, change: Change, where=None) -> Verdict:
+def accept(ctx, change: Change) -> Verdict:
     """Test all blocking constraints, stop at the first offending value."""
+    for rule in ctx.catalog.rules:
+        broken = rule.offenders(ctx, change)
+        if broken is not None and (found := broken.limit(1).collect()):
+            return Verdict(False, rule.name, tuple(found[0]))
     gain, loss = blocking(ctx.catalog, change)
     for c, side in order_tests(ctx, [(c, "GAIN") for c in gain] + [(c, "LOSS") for c in loss]):
-        found = offenders(ctx, change, c, side, where).limit(1).collect()
+        found = offenders(ctx, change, c, side).limit(1).collect()
         if found:
             return Verdict(False, c.name, tuple(found[0]))
     return Verdict(True)
-
-
-def violates(ctx, change: Change, where=None) -> Verdict:
-    """The same test on a user operation, for the variant that rejects an operation as a whole."""
-    return accept(ctx, change, where)
-
-

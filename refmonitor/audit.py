@@ -18,8 +18,9 @@ def violations(state: dict[str, DataFrame], c: Inclusion) -> DataFrame:
 
 
 def audit(state: dict[str, DataFrame], catalog: Catalog) -> DataFrame:
-    """(constraint, violations): one anti-join for each constraint."""
-    parts = [violations(state, c).agg(F.count(F.lit(1)).alias("violations")).select(F.lit(c.name).alias("constraint"), "violations") for c in catalog.constraints]
+    """(constraint, violations): one anti-join for each constraint; rules of other classes count their rows."""
+    broken = [(c.name, violations(state, c)) for c in catalog.constraints] + [(r.name, r.violations(state)) for r in catalog.rules]
+    parts = [df.agg(F.count(F.lit(1)).alias("violations")).select(F.lit(name).alias("constraint"), "violations") for name, df in broken]
     return reduce(DataFrame.unionByName, parts)
 
 
@@ -28,7 +29,18 @@ def is_consistent(state: dict[str, DataFrame], catalog: Catalog) -> bool:
 
 
 def key_duplicates(df: DataFrame, key: tuple[str, ...]) -> DataFrame:
-    return df.groupBy(*key).count().where("count > 1")
+    """Key values that occur more than once, with their number of rows."""
+    return df.groupBy(*key).agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+
+
+def key_audit(state: dict[str, DataFrame], catalog: Catalog) -> DataFrame:
+    """(relation, duplicates, sample): key values that occur more than once, and one of them as JSON."""
+    parts = []
+    for scheme in catalog.relations:
+        twice = key_duplicates(state[scheme.name], scheme.primary_key)
+        found = twice.agg(F.count(F.lit(1)).alias("duplicates"), F.min(F.to_json(F.struct(*scheme.primary_key))).alias("sample"))
+        parts.append(found.select(F.lit(scheme.name).alias("relation"), "duplicates", "sample"))
+    return reduce(DataFrame.unionByName, parts)
 
 
 def lemma_report(session, c: Inclusion) -> DataFrame:

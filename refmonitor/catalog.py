@@ -133,14 +133,18 @@ def required_entries(c: Inclusion, known: bool = False) -> dict[EntryKey, str]:
 class Catalog:
     relations: tuple[RelationScheme, ...]
     constraints: tuple[Inclusion, ...]
+    rules: tuple = ()  # constraints of other classes, see rules.py
     by_name: dict[str, RelationScheme] = field(init=False, compare=False, repr=False)
 
     def __post_init__(self) -> None:
         object.__setattr__(self, "relations", tuple(self.relations))
         object.__setattr__(self, "constraints", tuple(self.constraints))
         object.__setattr__(self, "by_name", {r.name: r for r in self.relations})
+        object.__setattr__(self, "rules", tuple(self.rules))
         for c in self.constraints:
             self._check(c)
+        for rule in self.rules:
+            rule.check(self)
         ConstraintGraph(self).check_overlaps()
 
     def __getitem__(self, name: str) -> RelationScheme:

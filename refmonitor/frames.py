@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: A value set of at most so many values becomes literals of an IN list, which prunes Parquet row groups.
+#: A value set of at most so many values is held as rows of the plan.
 LITERALS_MAX = 1_000
 
 
@@ -40,34 +40,56 @@ def empty_values(spark: SparkSession, df: DataFrame, attrs: tuple[str, ...]) ->
     return spark.createDataFrame([], df.select(*attrs).schema)
 
 
+def checkpoint_folder(spark: SparkSession) -> str:
+    """spark.checkpoint.dir; a folder of one machine only where all runs in one process."""
+    where = spark.conf.get("spark.checkpoint.dir", None)
+    if not where:
+        master = spark.sparkContext.master
+        if not master.startswith("local") or master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        where = "/tmp/checkpoints"
+    return where.rstrip("/")
+
+
 def cut(df: DataFrame, eager: bool = True) -> DataFrame:
     """A reliable checkpoint in the shared folder: the plan behind it is gone and a lost executor costs nothing."""
     spark = df.sparkSession
     if spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+        spark.sparkContext.setCheckpointDir(checkpoint_folder(spark))
     return df.checkpoint(eager)
 
 
+def size_estimate(df: DataFrame) -> int:
+    """The optimizer's estimate of a plan's bytes."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
 class ValueSet:
-    """A settled set of values: literals if few, else a checkpointed frame that Spark broadcasts or shuffles by size."""
+    """A settled set of values, cut from its plan and measured.
+
+    Up to LITERALS_MAX values are rows of the plan itself, which every join with them broadcasts. A larger set stays a
+    checkpointed frame; it is marked for broadcast if its measured bytes are below the session's own threshold, since
+    Spark would go by the estimate of the plan that made it. Beyond that, joins shuffle.
+    """
 
     def __init__(self, df: DataFrame, attrs: tuple[str, ...]) -> None:
         self.attrs = attrs
-        self.df = cut(df.select(*attrs))
-        head = self.df.limit(LITERALS_MAX + 1).collect()
-        self.literals = [tuple(r) for r in head] if len(head) <= LITERALS_MAX else None
+        spark, named = df.sparkSession, df.select(*attrs)
+        settled = cut(named)
+        head = settled.limit(LITERALS_MAX + 1).collect()
+        self.few = len(head) <= LITERALS_MAX
+        if self.few:
+            self.size = len(head)
+            self.df = spark.createDataFrame([tuple(r) for r in head], named.schema)
+        else:
+            width = sum((F.coalesce(F.octet_length(F.col(a).cast("string")), F.lit(0)) + 16 for a in attrs), F.lit(16))
+            self.size, n_bytes = settled.agg(F.count(F.lit(1)), F.sum(width.cast("long"))).first()
+            limit = spark._jsparkSession.sessionState().conf().autoBroadcastJoinThreshold()
+            self.df = F.broadcast(settled) if n_bytes <= limit else settled
 
     @property
     def empty(self) -> bool:
-        return self.literals == []
+        return self.size == 0
 
     def __len__(self) -> int:
-        return self.df.count() if self.literals is None else len(self.literals)
-
-    def keep(self, df: DataFrame, attrs: tuple[str, ...], inside: bool) -> DataFrame:
-        """The rows whose attributes are in the set, or those whose are not. Nulls are in no set of single values."""
-        single = self.literals is not None and len(attrs) == 1 and all(v[0] is not None for v in self.literals)
-        if single and self.literals:
-            listed = F.coalesce(F.col(attrs[0]).isin([v[0] for v in self.literals]), F.lit(False))
-            return df.where(listed if inside else ~listed)
-        return semi(df, attrs, self.df, self.attrs) if inside else anti(df, attrs, self.df, self.attrs)
+        return self.size

@@ -23,10 +23,10 @@ class LedgerEntry:
     def replace(self, values: DataFrame) -> LedgerEntry:
         return LedgerEntry(self.kind, self.rel, self.attrs, values)
 
-    def apply(self, change: Change, precision: str = "exact", uniform: bool = False, support: str = "aggregate", collect_with: DataFrame | None = None, collect_attrs: tuple[str, ...] = ()) -> LedgerEntry:
+    def apply(self, change: Change, precision: str = "exact", uniform: bool = False, support: str = "aggregate", holders: list[tuple[DataFrame, tuple[str, ...]]] | None = None) -> LedgerEntry:
         """The entry after a narrowed operation on its relation.
 
-        collect_with restricts newly lost values to those that a source holds.
+        holders, if given, restricts newly lost values to those that one of these sources holds.
         """
         if change.rel != self.rel or not change.touches(self.attrs):
             return self
@@ -37,8 +37,8 @@ class LedgerEntry:
             return self.replace(self.values.union(distinct_values(change.rows.where(some), self.attrs)).distinct())
         vanish, appear = presence_diff(change, self.attrs, uniform, support)
         if self.kind == LOST:
-            if collect_with is not None:
-                vanish = semi(vanish, self.attrs, collect_with, collect_attrs)
+            if holders is not None:
+                vanish = semi(vanish, self.attrs, held_values(holders, self.attrs))
             lost = self.values.union(vanish).distinct()
             return self.replace(lost if change.kind == "delete" else anti(lost, self.attrs, change.images(), self.attrs, null_safe=True))
         if self.kind == KNOWN:
@@ -52,6 +52,14 @@ class LedgerEntry:
         return self.replace(kept if change.kind == "delete" else kept.union(appear).distinct())
 
 
+def held_values(holders: list[tuple[DataFrame, tuple[str, ...]]], names: tuple[str, ...]) -> DataFrame:
+    """The values that any of some sources holds, under the target's names."""
+    first, *rest = [df.select(*[F.col(y).alias(x) for y, x in zip(attrs, names, strict=True)]) for df, attrs in holders]
+    for df in rest:
+        first = first.union(df)
+    return first
+
+
 class Ledger:
     """Entries keyed by (kind, relation, attributes); constraints that share a side share the entry."""
 
@@ -72,10 +80,10 @@ class Ledger:
     def with_entry(self, entry: LedgerEntry) -> Ledger:
         return Ledger({**self.entries, (entry.kind, entry.rel, entry.attrs): entry})
 
-    def prune(self, kind: str, rel: str, attrs: tuple[str, ...], source: DataFrame, source_attrs: tuple[str, ...]) -> Ledger:
+    def prune(self, rel: str, attrs: tuple[str, ...], holders: list[tuple[DataFrame, tuple[str, ...]]]) -> Ledger:
         """Drop the lost values that no source row holds any more."""
-        entry = self.entries[(kind, rel, attrs)]
-        return self.with_entry(entry.replace(semi(entry.values, attrs, source, source_attrs)))
+        entry = self.entries[(LOST, rel, attrs)]
+        return self.with_entry(entry.replace(semi(entry.values, attrs, held_values(holders, attrs))))
 
 
 def replay_lost(states: list[DataFrame], attrs: tuple[str, ...]) -> DataFrame:

@@ -19,6 +19,7 @@ class SessionMetrics:
     cancelled: int = 0
     rollback_at: int = -1  # C6: number of operations done when the session was given up
     rounds: int = 0
+    cuts: int = 0  # plans cut
     narrowed: dict[str, int] = field(default_factory=dict)  # C7: by constraint, where counting is asked for
     propagated: list[tuple[int, str, int]] = field(default_factory=list)  # C8: (level, relation, rows)
     seconds: float = 0.0  # C12

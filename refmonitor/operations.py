@@ -50,32 +50,33 @@ class Qualification:
         cond = self._condition(df)
         return cond is None or cond.deterministic()
 
-    def as_value_list(self, df: DataFrame, attr: str) -> list | None:
-        """The constants c1, c2, ... if it says attr = c1 or attr = c2 or ...; else None."""
+    def as_value_list(self, df: DataFrame, attr: str) -> list[str] | None:
+        """SQL texts of the constants c1, c2, ... if it says attr = c1 or attr = c2 or ...; else None.
+
+        The attribute must stand bare: under a cast, several of its values may equal one constant. A constant is any
+        foldable expression, kept as Catalyst's own text of it, so dates, decimals and casts keep their meaning.
+        """
         cond = self._condition(df)
 
         def kind(e) -> str:
             return e.getClass().getSimpleName()
 
-        def bare(e):
-            while kind(e) == "Cast":
-                e = e.child()
-            return e
+        def ours(e) -> bool:
+            return kind(e) == "AttributeReference" and e.name() == attr
 
-        def constant(e):
-            e = bare(e)
-            if kind(e) != "Literal":
+        def constant(e) -> str:
+            if not e.foldable() or not e.deterministic():
                 raise LookupError
-            return e.value()
+            return e.sql()
 
-        def walk(e) -> list:
+        def walk(e) -> list[str]:
             if kind(e) == "Or":
                 return walk(e.left()) + walk(e.right())
             if kind(e) == "EqualTo":
                 for a, b in ((e.left(), e.right()), (e.right(), e.left())):
-                    if kind(bare(a)) == "AttributeReference" and bare(a).name() == attr:
+                    if ours(a):
                         return [constant(b)]
-            if kind(e) == "In" and kind(bare(e.value())) == "AttributeReference" and bare(e.value()).name() == attr:
+            if kind(e) == "In" and ours(e.value()):
                 values, each = [], e.list().iterator()
                 while each.hasNext():
                     values.append(constant(each.next()))
@@ -87,6 +88,14 @@ class Qualification:
         except LookupError:
             return None
 
+    def value_rows(self, df: DataFrame, attr: str) -> DataFrame | None:
+        """The listed constants as distinct rows of one column named and typed like the attribute; None if it is no list."""
+        listed = self.as_value_list(df, attr)
+        if listed is None:
+            return None
+        values = F.array(*[F.expr(v).cast(df.schema[attr].dataType) for v in listed])
+        return df.sparkSession.range(1).select(F.explode(values).alias(attr)).where(F.col(attr).isNotNull()).distinct()
+
 
 @dataclass(frozen=True)
 class Member:

@@ -6,7 +6,7 @@ from .accept import accept
 from .catalog import ConstraintGraph, Inclusion, OnGain, OnLoss
 from .correct import cascade_delete, cascade_nullify, lost_values, missing_targets, supply_targets
 from .dml import Change, bind
-from .frames import ValueSet, anti, cut, semi
+from .frames import ValueSet, anti, cut
 from .narrow import narrow
 from .providers import ProviderRefused
 
@@ -64,7 +64,7 @@ def _supply(ctx, cs: list[Inclusion]) -> None:
             if not anti(missing.df, c.target_attrs, rows).isEmpty():
                 _refuse(ctx, f"{c.name}: the provider left values without a row")
             change = Change(op.rel, "insert", ctx.state[op.rel], rows=rows)
-            _run(ctx, change, None, c)
+            _run(ctx, change, c)
             worked = True
         if not worked:
             return
@@ -85,27 +85,26 @@ def _propagate(ctx, cs: list[Inclusion]) -> None:
             if fresh.empty:
                 ctx.metrics.vacuous += 1
                 continue
-            done[c.name] = fresh.df if c.name not in done else done[c.name].union(fresh.df)
+            done[c.name] = fresh.df if c.name not in done else ValueSet(done[c.name].union(fresh.df), c.target_attrs).df
             op = cascade_delete(c, fresh.df) if c.on_loss is OnLoss.CASCADE else cascade_nullify(c, fresh.df, graph)
             change = bind(op, ctx.state[c.source])
-            hits = semi(ctx.state[c.source], c.source_attrs, fresh.df, c.target_attrs).count()
+            hits = change.hits().count()
             if not hits:
                 ctx.metrics.vacuous += 1
                 continue
-            _run(ctx, change, None, c)
+            _run(ctx, change, c)
             ctx.metrics.propagated.append((level, c.source, hits))
             worked = True
         if not worked:
             return
 
 
-def _run(ctx, change: Change, where, c: Inclusion) -> None:
+def _run(ctx, change: Change, c: Inclusion) -> None:
     ctx.metrics.fired += 1
     if ctx.options.narrow_triggers:
-        change = narrow(ctx, change, where)  # unsound: kept for comparison
+        change = narrow(ctx, change)  # unsound: kept for comparison
     else:
-        verdict = accept(ctx, change, where)
+        verdict = accept(ctx, change)
         if not verdict.accepted:
             _refuse(ctx, f"{c.name}: blocked by {verdict.constraint} at {verdict.offender}")
-    ctx.apply(change, where)
-
+    ctx.apply(change)

@@ -11,6 +11,7 @@ from . import baselines
 from .audit import audit, lemma_report
 from .catalog import Catalog, Inclusion, OnGain, OnLoss, Reference, RelationScheme, group_uniform, needs_support_test
 from .correct import missing_as_printed
+from .frames import semi
 from .ledger import fold_session
 from .operations import Delete, DeleteReturning, InsertRows, Qualification, Update
 from .providers import ValueProvider
@@ -334,15 +335,14 @@ def fast_reject_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
 def fast_reject_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Listed target values of a delete that the gained-set alone protects."""
     session = _open(spark, sf_dir, [constraint("SC", B, S)], [_new_suppliers(spark)])
-    listed = Qualification("c_nationkey in (25, 26, 3)").as_value_list(session.state["customer"], "c_nationkey")
-    gained = session.ledger.lookup(*_GAINED)
-    return gained.where(F.col("s_nationkey").isin(listed)).select(F.col("s_nationkey").alias("c_nationkey"))
+    listed = Qualification("c_nationkey in (25, 26, 3)").value_rows(session.state["customer"], "c_nationkey")
+    return semi(listed, ("c_nationkey",), session.ledger.lookup(*_GAINED), ("s_nationkey",))
 
 
 def ledger_prune(spark: SparkSession, sf_dir: str) -> DataFrame:
     session = _open(spark, sf_dir, [constraint("OC", C)], _override())
     key = ("LOST", "customer", ("c_custkey",))
-    return session.ledger.prune(*key, session.state["orders"], ("o_custkey",)).lookup(*key)
+    return session.ledger.prune(*key[1:], [(session.state["orders"], ("o_custkey",))]).lookup(*key)
 
 
 def fold_session_values(spark: SparkSession, sf_dir: str) -> DataFrame:

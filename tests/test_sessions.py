@@ -254,7 +254,7 @@ def test_dependencies_decide_the_support_test(spark):
 
 def test_qualifications(spark):
     df = frame(spark, [(1, 1), (2, None)])
-    assert Qualification("a = 1 or a in (2, 3)").as_value_list(df, "a") == [1, 2, 3]
+    assert Qualification("a = 1 or a in (2, 3)").as_value_list(df, "a") == ["1", "2", "3"]
     assert Qualification("a = 1 and b = 2").as_value_list(df, "a") is None
     assert Qualification("a > b").references(df) == {"a", "b"}
     df.createOrReplaceTempView("some_rows")
@@ -295,6 +295,6 @@ def test_cut_plans_keep_the_state(spark):
 def test_counted_rows(spark):
     provider = {"c": ValueProvider.constants(b=0)}
     _, session = run_session(world(spark, B, GB, count_rows=True), [Delete("R", "a >= 2"), InsertRows("S", [(20, 9), (21, 1)])])
-    assert session.metrics.narrowed == {"0:R": 1, "1:S": 1}
+    assert session.metrics.narrowed == {"0:c": 1, "1:c": 1}
     _, session = run_session(world(spark, C, GS, count_rows=True, providers=provider), [Delete("R", "a = 3"), InsertRows("S", [(20, 3)])])
     assert session.metrics.cancelled == 1 and session.metrics.frame(spark).first()["cancelled"] == 1
