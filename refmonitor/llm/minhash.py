@@ -28,6 +28,7 @@ from pyspark.sql import functions as F
 
 from .common import materialize
 from .components import components
+from .wordarrays import BASE, mix64, power_table
 
 SHINGLE, PERCENT = 4, 80
 BANDS, ROWS = 32, 4
@@ -41,28 +42,9 @@ TILE = 1024
 SALTS = 64
 
 _U = np.uint64
-_BASE = _U(0x9E3779B97F4A7C15 | 1)
-
-
-def _mix(h: np.ndarray) -> np.ndarray:
-    h = (h ^ (h >> _U(30))) * _U(0xBF58476D1CE4E5B9)
-    h = (h ^ (h >> _U(27))) * _U(0x94D049BB133111EB)
-    return h ^ (h >> _U(31))
-
-
 _rng = np.random.Generator(np.random.PCG64(20240607))
 _MULTIPLY = _rng.integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64) * _U(2) + _U(1)
 _ADD = _rng.integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64)
-_powers = np.ones(1, np.uint64)
-
-
-def _power_table(n: int) -> np.ndarray:
-    global _powers
-    if len(_powers) < n:
-        grown = np.full(max(n, 2 * len(_powers)), _BASE, np.uint64)
-        grown[0] = 1
-        _powers = np.cumprod(grown)
-    return _powers
 
 
 def word_hashes(text: bytes) -> np.ndarray:
@@ -78,7 +60,7 @@ def word_hashes(text: bytes) -> np.ndarray:
     letters = low[~blank].astype(np.uint64) + _U(1)
     first = np.concatenate(([0], np.cumsum(sizes)[:-1]))
     place = np.arange(len(letters)) - np.repeat(first, sizes)
-    return _mix(np.add.reduceat(letters * _power_table(int(sizes.max()))[place], first) + sizes.astype(np.uint64))
+    return mix64(np.add.reduceat(letters * power_table(int(sizes.max()))[place], first) + sizes.astype(np.uint64))
 
 
 def shingle_set(words: np.ndarray, k: int = SHINGLE) -> np.ndarray:
@@ -90,12 +72,12 @@ def shingle_set(words: np.ndarray, k: int = SHINGLE) -> np.ndarray:
         h = _U(n)
         with np.errstate(over="ignore"):
             for w in words:
-                h = h * _BASE + w
-        return _mix(np.array([h], np.uint64))
+                h = h * BASE + w
+        return mix64(np.array([h], np.uint64))
     h = np.full(n - k + 1, _U(k))
     for i in range(k):
-        h = h * _BASE + words[i : n - k + 1 + i]
-    return np.unique(_mix(h))
+        h = h * BASE + words[i : n - k + 1 + i]
+    return np.unique(mix64(h))
 
 
 def signature(values: np.ndarray, starts: np.ndarray) -> np.ndarray:
@@ -109,18 +91,18 @@ def signature(values: np.ndarray, starts: np.ndarray) -> np.ndarray:
 def band_keys(sig: np.ndarray) -> np.ndarray:
     keys = np.zeros((len(sig), BANDS), np.uint64)
     for r in range(ROWS):
-        keys = _mix(keys * _BASE + _mix(sig[:, r::ROWS]))
+        keys = mix64(keys * BASE + mix64(sig[:, r::ROWS]))
     return keys * _U(BANDS) + np.arange(BANDS, dtype=np.uint64)
 
 
 def odd_sketch(values: np.ndarray, owner: np.ndarray, sets: int) -> tuple[np.ndarray, np.ndarray]:
     """Parity bitmaps of the binned minima of each set, as 64-bit words, and the number of samples in each."""
-    h = _mix(values + _U(0xA24BAED4963EE407))
+    h = mix64(values + _U(0xA24BAED4963EE407))
     cell = owner * BINS + (h >> _U(53)).astype(np.int64)
     order = np.lexsort((h, cell))
     first = order[np.flatnonzero(np.diff(cell[order], prepend=-1))]
     bits = 64 * SKETCH_WORDS
-    at = owner[first] * bits + (_mix(h[first]) % _U(bits)).astype(np.int64)
+    at = owner[first] * bits + (mix64(h[first]) % _U(bits)).astype(np.int64)
     odd = (np.bincount(at, minlength=sets * bits) & 1).astype(np.uint8).reshape(sets, bits)
     return np.packbits(odd, axis=1, bitorder="little").view("<u8"), np.bincount(owner[first], minlength=sets)
 
@@ -157,8 +139,8 @@ def describe(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
         if len(some):
             values = np.concatenate([sets[i] for i in some])
             starts = np.concatenate(([0], np.cumsum(sizes[some])[:-1]))
-            a[some] = np.add.reduceat(_mix(values + _U(1)), starts)
-            b[some] = np.add.reduceat(_mix(values ^ _U(0x5DEECE66D)), starts)
+            a[some] = np.add.reduceat(mix64(values + _U(1)), starts)
+            b[some] = np.add.reduceat(mix64(values ^ _U(0x5DEECE66D)), starts)
             for i, x in zip(some, band_keys(signature(values, starts)).view(np.int64), strict=True):
                 keys[i] = x
             odd, samples[some] = odd_sketch(values, np.repeat(np.arange(len(some)), sizes[some]), len(some))

@@ -126,20 +126,67 @@ def test_piece_counts_are_the_library():
         assert counter.text(text) == len(lib.encode("▁" + text.replace(" ", "▁")).ids), text
 
 
+def _spans_by_hand(rows, cut, every=False):
+    """rows: (doc_id, text) in order of ids; cut gives a text's units. Texts after all runs of 2 units and 20 words are looked at."""
+    first, found = {}, {}
+    for doc_id, text in rows:
+        parts = cut(text)
+        words = [re.findall(r"[^\x20\x09-\x0D]+", p.translate(LOWER)) for p in parts]
+        runs = set()
+        n = len(parts)
+        for s in range(n):
+            for e in range(s + 2, n + 1):
+                if sum(map(len, words[s:e])) >= 20:
+                    runs.add((s, e))
+                    if not every:
+                        break
+        for e in range(2, n + 1) if not every else ():
+            for s in range(e - 2, -1, -1):
+                if sum(map(len, words[s:e])) >= 20:
+                    runs.add((s, e))
+                    break
+        keyed = [(s, e, tuple(w for part in words[s:e] for w in part)) for s, e in sorted(runs)]
+        for s, e, key in keyed:
+            first.setdefault(key, (doc_id, s))
+        found[doc_id] = (parts, keyed)
+    out = {}
+    for doc_id, (parts, keyed) in found.items():
+        gone = {k for s, e, key in keyed if first[key] < (doc_id, s) for k in range(s, e)}
+        out[doc_id] = "".join(p for k, p in enumerate(parts) if k not in gone)
+    return out
+
+
 def test_spans(spark):
     d = "/root/testdata/sf0.01"
     got = queries.op4_sentence_spans(spark, d).toPandas().set_index("doc_id")
     docs = docs_of(spark, d).sort_values("doc_id")
-    first, found = {}, {}
+    want = _spans_by_hand(docs[["doc_id", "text"]].itertuples(index=False), spans.units)
     for doc_id, text in docs[["doc_id", "text"]].itertuples(index=False):
-        u = spans.units(text)
-        assert "".join(u) == text
-        found[doc_id] = (u, spans.runs(u))
-        for s, _, h in sorted(found[doc_id][1]):
-            first.setdefault(h, (doc_id, s))
-    for doc_id, (u, runs) in found.items():
-        gone = {k for s, e, h in runs if first[h] < (doc_id, s) for k in range(s, e)}
-        assert got.text[doc_id] == "".join(p for k, p in enumerate(u) if k not in gone)
+        assert "".join(spans.units(text)) == text
+        assert got.text[doc_id] == want[doc_id]
+
+
+def test_spans_equal_every_run_of_short_sentences(spark):
+    """Sentences of at most twelve words: units by a pattern of their own, and every run, not the shortest alone."""
+    rng = random.Random(12)
+    pool = [" ".join(f"w{rng.randint(0, 400)}" for _ in range(rng.randint(3, 12))) + rng.choice(".!?") for _ in range(60)]
+    rows = []
+    for i in range(80):
+        text = "".join(rng.choice(pool) + rng.choice([" ", "  ", "\n", "\t"]) for _ in range(rng.randint(1, 14)))
+        at = rng.randint(0, 50)
+        rows.append((i, text + "".join(p + " " for p in pool[at : at + rng.randint(0, 5)]) + ("\n" if i % 3 else "tail")))
+    cut = lambda text: re.findall(r"[^\x20\x09-\x0D][^.!?\n]*[.!?]*[\x20\x09-\x0D]*", text)
+    got = {r["doc_id"]: r["text"] for r in spans.dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == _spans_by_hand(rows, cut, every=True)
+    assert sum(got[i] != t for i, t in rows) > 30
+
+
+def test_texts_under_one_id_are_documents_of_their_own(spark):
+    repeated = " ".join(f"Line {i} of a passage that several documents share." for i in range(6))
+    own = " ".join(f"Sentence {i} that nobody else has written at all." for i in range(6))
+    rows = [(1, repeated), (2, repeated), (2, own), (2, own)]
+    got = sorted(r["text"] for r in spans.dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == sorted([repeated, "", own, own])
 
 
 def test_planted_passage_is_removed(spark):
@@ -330,6 +377,8 @@ def test_passage_in_mid_sentence_is_found():
             text = " \t"[case % 2].join([*around[0], *passage, *around[1]])
             u = spans.units(text)
             assert "".join(u) == text
-            digests.append({h for _, _, h in spans.runs(u)})
+            raw = text.encode()
+            _, _, high, low = spans.Layout(np.frombuffer(raw, np.uint8), np.array([0, len(raw)])).runs()
+            digests.append(set(zip(high.tolist(), low.tolist(), strict=True)))
         found += bool(digests[0] & digests[1])
     assert found == 200
