@@ -1,87 +1,73 @@
 """A byte-level language model by logistic context mixing, at the scale of a corpus.
 
-A token is a word's lower-cased bytes and a closing blank (the end of a document is the empty word). Every bit of it is
-predicted in several contexts (the last 2, 3, 4 and 6 bytes of the word), each with exact counts of what followed it. The
-predictions are mixed in the logistic domain under weights chosen by a gate (bit number and place in the word), and the
-mix is refined by an adaptive probability map. The bits give a word's probability; the mass that the training tokens
-leave to unseen words, n1 / N, goes to it, and the rest to the word's own frequency. Frequencies are kept for each class
-of training documents (their language); a text is scored under all classes at once, and its own words move the weight
-from class to class as it is read: the text's probability is the prior-weighted sum over classes of the products.
-
-Nothing is computed twice for a repeated word: words are counted per input split, counts meet on the word, a word is
-predicted once, and its split gets the answer back as part of a small vocabulary that travels ahead of its texts. The
-counts cover all training tokens. The counts after contexts grow with the distinct words: words are dealt into blocks, a
-block asks for the contexts of its own words and is sent their counts over the corpus. Only the mixer's weights and the
-map, of fixed size, are broadcast.
+A token is a word's lower-cased bytes and a closing blank (the end of a document is the empty word). Every bit of every
+word, known or not, is predicted in several hashed contexts:
+
+* the last 2, 3 and 4 bytes of the word, counted over distinct words: how words are spelled;
+* the whole word so far, counted over tokens: which words there are, and how often;
+* the whole word so far and the class of the text (its language), counted over tokens. A text's class is not given: all
+  classes are followed, and the words read so far move the weight from class to class.
+
+The predictions are mixed in the logistic domain under weights chosen by a gate (place in the word, confidence of the
+second context), learnt online over the words block by block, and the mix is refined by an adaptive probability map that
+is learnt in the same pass. Across words, the two words before a token are a further hashed context: the words that
+followed them elsewhere share the probability that an adaptive escape bit leaves to them, gated by how often the context
+was seen and with how many continuations.
+
+A token of a training text is predicted by this last context without its own occurrence, as an online model would when
+it meets the token; so a text that occurs twice is predicted by its copy, and one that occurs once is not predicted by
+itself. The mixer learns in the same way: without the token at hand.
+
+Words are counted per input split and meet by their bytes; a distinct word is predicted once for each class, and every
+split that has it gets the answer as packed arrays. Words are dealt into blocks by their first bytes, so the contexts of
+longer beginnings are whole within a block; for the others a block asks for the corpus-wide counts. Word pairs meet by
+the hash of the two words before. All counts cover the whole training part and grow with it; the driver gets a row of
+sums and, from each task, the mixer's weights and the map, of fixed size. The rows of one pair of words before are at
+most one for each split and distinct next word, and are handled by one task.
 
 Defined cases: null text is empty (one end token); null ids count as training; repeated rows are rows of their own;
-without training tokens every counter is empty and all words are scored by the untrained mix; an empty table gives an
+without training tokens every counter is empty and all words are scored by the untrained mix; beyond PREFIX_BYTES bytes
+of a word only the spelling contexts speak, so very long words and texts cost no more a byte; an empty table gives an
 empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import math
-from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import materialize
+from .wordarrays import Words, chunks, mix64
 
-ORDERS = (2, 3, 4, 6)
+ORDERS = (2, 3, 4)
 CLASSES = 8
-PLACES = 4
-GATES = 8 * PLACES
+PLACES, LEVELS = 4, 6
+GATES = PLACES * LEVELS
+INPUTS = len(ORDERS) + 2
 BUCKETS, REACH = 33, 8.0
-BLOCK_WORDS = 100_000
-FLUSH_WORDS = 600_000
-_J = np.arange(8, dtype=np.uint32)
-
-
-class Stream:
-    """The bytes of words end to end, each closed by a blank, and what predicts them."""
-
-    def __init__(self, data: np.ndarray, sizes: np.ndarray) -> None:
-        self.sizes = sizes + 1
-        self.first = np.cumsum(self.sizes) - self.sizes
-        n = int(self.sizes.sum())
-        self.byte = np.full(n, 32, np.uint8)
-        inner = np.ones(n, bool)
-        inner[self.first + sizes] = False
-        self.byte[inner] = data
-        self.place = (np.arange(n) - np.repeat(self.first, self.sizes)).astype(np.int32)
-
-    def contexts(self, at: np.ndarray | None = None) -> list[np.ndarray]:
-        """A 64-bit hash for each order, of all bytes or of those at some places."""
-        where = np.arange(len(self.byte)) if at is None else at
-        place, out, h = self.place[where], [], np.zeros(len(where), np.uint64)
-        for k in range(1, ORDERS[-1] + 1):
-            prev = np.where(place >= k, self.byte[np.maximum(where - k, 0)].astype(np.uint64) + np.uint64(1), np.uint64(0))
-            h = (h ^ prev) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(0xD6E8FEB86659FD93)
-            h ^= h >> np.uint64(29)
-            if k in ORDERS:
-                out.append(h.view(np.int64))
-        return out
-
-    def nodes(self, at: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """(partial byte with a leading one, bit) for the eight bits, the highest first."""
-        b = (self.byte if at is None else self.byte[at]).astype(np.uint32)[:, None]
-        return (b | np.uint32(256)) >> (np.uint32(8) - _J), (b >> (np.uint32(7) - _J)) & np.uint32(1)
-
-    def gates(self, at: np.ndarray | None = None) -> np.ndarray:
-        place = self.place if at is None else self.place[at]
-        return np.minimum(place, PLACES - 1)[:, None] * 8 + _J.astype(np.int32)
+#: First bytes by which words are dealt into blocks, and bytes up to which the word so far is a context.
+HEAD_BYTES, PREFIX_BYTES = 3, 64
+BLOCK_WORDS, PART_TOKENS, FLUSH_WORDS = 50_000, 1_000_000, 600_000
+SCALE = 12.0  # stretched predictions are kept as eighths and less of a nat in one byte
+DELTA = 0.25
+_U = np.uint64
+_MIX, _STEP, _NEXT = _U(0x9E3779B97F4A7C15), _U(0xD6E8FEB86659FD93), _U(0xD1342543DE82EF95)
+_SALT = mix64(np.arange(1, 2 + ORDERS[-1], dtype=_U))
+#: Leading zero bits of a byte.
+_LEAD = np.array([8] + [8 - int(x).bit_length() for x in range(1, 256)], np.int8)
+_END = mix64(np.array([0x7F4A7C15F39CC060], _U))[0]  # the empty word
 
 
-def _stretch(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
-    return np.clip(np.log((ones + np.float32(0.25)) / (zeros + np.float32(0.25))), -REACH, REACH)
+def _stretch(own: np.ndarray, rest: np.ndarray) -> np.ndarray:
+    """Log odds of the bit that comes, by counts of it and of the other, as bytes."""
+    return np.rint(np.clip(np.log((own + DELTA) / (rest + DELTA)), -REACH, REACH) * SCALE).astype(np.int8)
 
 
 def _squash(z: np.ndarray) -> np.ndarray:
@@ -92,127 +78,351 @@ def _bucket(z: np.ndarray) -> np.ndarray:
     return np.rint((np.clip(z, -REACH, REACH) + REACH) * ((BUCKETS - 1) / (2 * REACH))).astype(np.int32)
 
 
+# counts along the bits of a byte
+
+
+def path_stretches(lead: np.ndarray, mass: np.ndarray, own: np.ndarray | int = 1) -> tuple[np.ndarray, np.ndarray]:
+    """Stretched predictions of the eight bits of sorted rows, with all counts and without an own one.
+
+    lead: how many leading bits a row's byte shares with that of the row before in the same context, -1 in another one.
+    mass: counts of the rows. Rows that share a context and the first t bits are neighbours, so their sums are sums of
+    segments.
+    """
+    n = len(mass)
+    out = np.zeros((2, n, 8), np.int8)
+    if not n:
+        return out[0], out[1]
+    sums = None
+    for t in range(9):
+        starts = np.flatnonzero(lead < t)
+        here = np.repeat(np.add.reduceat(mass, starts), np.diff(np.append(starts, n))).astype(np.float32)
+        if sums is not None:
+            out[0, :, t - 1] = _stretch(here, sums - here)
+            out[1, :, t - 1] = _stretch(np.maximum(here - own, 0), sums - here)
+        sums = here
+    return out[0], out[1]
+
+
+def _leads(context: np.ndarray, byte: np.ndarray) -> np.ndarray:
+    """The first argument of path_stretches for distinct (context, byte) in order."""
+    lead = np.full(len(byte), -1, np.int8)
+    same = context[1:] == context[:-1]
+    lead[1:][same] = _LEAD[(byte[1:] ^ byte[:-1])[same]]
+    return lead
+
+
+# words as bytes
+
+
+class Block:
+    """Distinct words in the order of their bytes, each closed by a blank, with their counts by class."""
+
+    def __init__(self, words: pa.Array, counts: np.ndarray) -> None:
+        closed = pa.array([w + b" " for w in words.to_pylist()], pa.binary())
+        order = pa.compute.sort_indices(closed).to_numpy()
+        closed = closed.take(pa.array(order))
+        self.order, self.counts = order, counts[order].astype(np.int64)
+        offsets = np.frombuffer(closed.buffers()[1], np.int32)[: len(closed) + 1].astype(np.int64)
+        self.byte = np.frombuffer(closed.buffers()[2], np.uint8)[: offsets[-1]]
+        self.first, self.size = offsets[:-1], np.diff(offsets)
+        self.place = np.arange(len(self.byte)) - np.repeat(self.first, self.size)
+
+    def spelling(self) -> list[np.ndarray]:
+        """For every byte a hash of the last bytes of the word, one array for each order."""
+        out, h = [], np.zeros(len(self.byte), _U)
+        where = np.arange(len(self.byte))
+        for k in range(1, ORDERS[-1] + 1):
+            before = np.where(self.place >= k, self.byte[np.maximum(where - k, 0)].astype(_U) + _U(1), _U(0))
+            h = (h ^ before) * _MIX + _STEP
+            h ^= h >> _U(29)
+            if k in ORDERS:
+                out.append(mix64(h ^ _SALT[k]).view(np.int64))
+        return out
+
+    def heads(self, k: int) -> tuple[np.ndarray, np.ndarray]:
+        """(bytes within the first HEAD_BYTES of a word, a hash of the word before each and of a class)."""
+        at = np.flatnonzero(self.place < HEAD_BYTES)
+        h = np.full(len(at), mix64(np.array([k + 77], _U))[0])
+        for j in range(1, HEAD_BYTES):
+            inside = self.place[at] >= j
+            h[inside] = mix64(h[inside] * _MIX + self.byte[at[inside] - j].astype(_U) + _U(1))
+        return at, mix64(h + self.place[at].astype(_U)).view(np.int64)
+
+    def deep(self, mass: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """path_stretches of the word so far for all bytes from HEAD_BYTES on, up to PREFIX_BYTES; zero elsewhere."""
+        out = np.zeros((2, len(self.byte), 8), np.int8)
+        wide = int(min(self.size.max(), PREFIX_BYTES)) if len(self.size) else 0
+        for (j, alive, lead) in self.shared(wide):
+            at = self.first[alive] + j
+            full, less = path_stretches(np.clip(lead - 8 * j, -1, 8).astype(np.int8), mass[alive])
+            out[0, at], out[1, at] = full, less
+        return out[0], out[1]
+
+    def shared(self, wide: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(place, words that reach it, leading bits each shares with the one before it of these)."""
+        n = len(self.size)
+        if n == 0 or wide <= HEAD_BYTES:
+            return
+        square = np.zeros((n, wide), np.uint8)
+        kept = np.flatnonzero(self.place < wide)
+        square[np.repeat(np.arange(n), np.minimum(self.size, wide)), self.place[kept]] = self.byte[kept]
+        other = square[1:] != square[:-1]
+        where = np.where(other.any(axis=1), other.argmax(axis=1), wide)
+        last = np.minimum(where, wide - 1)
+        rows = np.arange(n - 1)
+        bits = np.where(where < wide, 8 * where + _LEAD[square[1:][rows, last] ^ square[:-1][rows, last]], 8 * wide)
+        lead = np.concatenate(([-1], bits)).astype(np.int64)
+        alive = np.arange(n)
+        for j in range(HEAD_BYTES, wide):
+            left = np.flatnonzero(self.size[alive] > j)
+            if not len(left):
+                return
+            if len(left) < len(alive):
+                # what lies between two words that are left: the least they all share
+                lead = np.minimum.reduceat(lead[: left[-1] + 1], np.concatenate(([0], left[:-1] + 1)))
+                alive = alive[left]
+            yield j, alive, lead
+
+
 @dataclass
 class Model:
-    weights: np.ndarray = field(default_factory=lambda: np.full((len(ORDERS), GATES), 0.4, np.float32))
+    weights: np.ndarray = field(default_factory=lambda: np.full((INPUTS, GATES), 0.3, np.float32))
     refine: np.ndarray | None = None  # probability of a one by node and bucket of the mix
 
-    def word_logs(self, s: Stream, counters: Counters) -> np.ndarray:
-        """Natural log of every word's probability under the bits."""
-        node, bit = s.nodes()
-        gate = s.gates()
-        z = np.zeros(node.shape, np.float32)
-        for k, context in enumerate(s.contexts()):
-            pair, zeros, ones = counters.pairs(context, s.byte)
-            z += self.weights[k][gate] * _stretch(zeros, ones)[pair]
+    @staticmethod
+    def gates(s: np.ndarray, place: np.ndarray) -> np.ndarray:
+        """By place and by how sure the word so far is of its next bit, whichever bit that is."""
+        sure = np.minimum(np.abs(s[len(ORDERS)].astype(np.int16)) // int(SCALE * 1.4), LEVELS - 1)
+        return np.minimum(place, PLACES - 1)[:, None] * LEVELS + sure
+
+    def mix(self, s: np.ndarray, gate: np.ndarray) -> np.ndarray:
+        """Log odds of the bits that come. s: stretched predictions, input by byte by bit."""
+        z = np.zeros(gate.shape, np.float32)
+        for k in range(INPUTS):
+            z += self.weights[k][gate] * s[k]
+        return z * np.float32(1 / SCALE)
+
+    def logs(self, s: np.ndarray, place: np.ndarray, byte: np.ndarray) -> np.ndarray:
+        """Natural log of the probability of every byte."""
+        z = self.mix(s, self.gates(s, place))
         p = _squash(z)
         if self.refine is not None:
-            p = np.float32(0.5) * (p + self.refine[node.astype(np.int32), _bucket(z)])
-        p = np.clip(p, 1e-6, 1 - 1e-6)
-        return np.add.reduceat(np.log(np.where(bit == 1, p, 1 - p)).sum(axis=1).astype(np.float64), s.first)
+            node, sign = _nodes(byte)
+            one = self.refine[node, _bucket(z * sign)]
+            p = np.float32(0.5) * (p + np.where(sign > 0, one, 1 - one))
+        return np.log(np.clip(p, 1e-6, 1 - 1e-6)).sum(axis=1).astype(np.float64)
 
 
-class Counters:
-    """Exact counts of the next byte after every context of a block of words, by context and byte."""
+def _nodes(byte: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(partial byte with a leading one, 1 or -1 for a one or a zero) of the eight bits, the highest first."""
+    j = np.arange(8, dtype=np.uint32)
+    b = byte.astype(np.uint32)[:, None]
+    return ((b | np.uint32(256)) >> (np.uint32(8) - j)).astype(np.int32), np.where((b >> (np.uint32(7) - j)) & np.uint32(1), 1, -1).astype(np.float32)
 
-    def __init__(self, context: np.ndarray, byte: np.ndarray, n: np.ndarray) -> None:
-        self.known, at = np.unique(context, return_inverse=True)
-        key = at * 256 + byte
-        order = np.argsort(key, kind="stable")
-        self.key, self.below = key[order], np.concatenate(([0], np.cumsum(n[order])))
 
-    def pairs(self, context: np.ndarray, byte: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(number of its distinct pair for every byte; per pair zeros and ones at the eight bits)."""
-        at = np.searchsorted(self.known, context)
-        if len(self.known):
-            at = np.where(self.known[np.minimum(at, len(self.known) - 1)] == context, at, -1)
-        else:
-            at = np.full(len(context), -1)
-        pair, number = np.unique(at * 256 + byte, return_inverse=True)
-        halves = np.empty((2, len(pair), 8), np.float32)
-        low = pair & ~np.int64(255)
-        first, last = (self.below[np.searchsorted(self.key, low + x)] for x in (0, 256))
-        for j in range(8):
-            half = 1 << (7 - j)
-            middle = self.below[np.searchsorted(self.key, low + half)]
-            halves[0, :, j], halves[1, :, j] = middle - first, last - middle
-            upper = (pair & half) > 0
-            low, first, last = low + half * upper, np.where(upper, middle, first), np.where(upper, last, middle)
-        return number, halves[0], halves[1]
-
-
-def _stream(words: pa.ChunkedArray | pa.Array, at: np.ndarray | None = None) -> Stream:
-    if isinstance(words, pa.ChunkedArray):
-        words = words.combine_chunks() if words.num_chunks != 1 else words.chunk(0)
-    if at is not None:
-        words = words.take(pa.array(at))
-    offsets = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1].astype(np.int64)
-    data = np.frombuffer(words.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]]
-    return Stream(data, np.diff(offsets))
+# the corpus: words and pairs by split
+
 
+def _merged(parts: list[tuple[np.ndarray, ...]]) -> tuple[np.ndarray, ...]:
+    """Rows (key, counts, ...) of several chunks with equal keys added up; the other columns are those of the first."""
+    key, counts, *rest = (np.concatenate(x) if isinstance(x[0], np.ndarray) else pa.concat_arrays(x) for x in zip(*parts, strict=True))
+    order = np.argsort(key, kind="stable")
+    new = np.flatnonzero(np.concatenate(([True], np.diff(key[order]) != 0)))
+    first = order[new]
+    return (key[first], np.add.reduceat(counts[order], new, axis=0), *[x[first] if isinstance(x, np.ndarray) else x.take(pa.array(first)) for x in rest])
 
-def count_words(docs: DataFrame) -> DataFrame:
-    """(split, cls, word, n): training counts of the words of every split, 0 for words of held-out texts alone."""
+
+def _by_split(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.RecordBatch]]:
+    """Neighbouring rows of one split; the split is the first column."""
+    for b in batches:
+        split = b.column(0).to_numpy()
+        edges = [0, *(np.flatnonzero(np.diff(split)) + 1).tolist(), len(split)] if len(split) else [0]
+        for s, e in zip(edges[:-1], edges[1:], strict=True):
+            yield int(split[s]), b.slice(s, e - s)
+
+
+def count_words(docs: DataFrame, classes: int) -> DataFrame:
+    """(split, word, counts): training counts by class of the words of every split, zeros for words of held-out texts alone."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        split, held_words = None, set()
-        seen: dict[int, Counter] = {}
+        current, parts, held = None, [], 0
 
         def flush() -> Iterator[pa.RecordBatch]:
-            new = held_words.difference(*seen.values())
-            for cls, words in [*seen.items(), (-1, dict.fromkeys(new, 0))]:
-                if words:
-                    kinds = (([split], pa.int64()), ([cls], pa.int32()))
-                    columns = [pa.array(x * len(words), t) for x, t in kinds]
-                    yield pa.RecordBatch.from_arrays([*columns, pa.array(list(words.keys()), pa.binary()), pa.array(list(words.values()), pa.int64())], names=["split", "cls", "word", "n"])
+            if parts:
+                _, counts, words = _merged(parts)
+                flat = pa.FixedSizeListArray.from_arrays(pa.array(counts.ravel()), classes).cast(pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(words), current)), words, flat], names=["split", "word", "counts"])
+
+        for split, b in _by_split(batches):
+            if split != current or held > FLUSH_WORDS:
+                yield from flush()
+                current, parts, held = split, [], 0
+            cls = np.where(b.column(2).to_numpy(zero_copy_only=False), classes, b.column(1).to_numpy())
+            for lo, hi, data, offsets in chunks(b.column(3)):
+                w = Words(data, offsets)
+                code, at, number = np.unique(w.hash, return_index=True, return_inverse=True)
+                table = np.bincount(number * (classes + 1) + cls[lo:hi][w.text], minlength=len(code) * (classes + 1))
+                table = table.reshape(-1, classes + 1)[:, :classes].astype(np.int64)
+                ends = np.bincount(cls[lo:hi], minlength=classes + 1)[None, :classes].astype(np.int64)
+                parts.append((np.append(code, _END), np.concatenate((table, ends)), pa.concat_arrays([w.spelled(at), pa.array([b""], pa.binary())])))
+                held += len(code)
+            if len(parts) > 8:
+                parts = [_merged(parts)]
+        yield from flush()
 
-        for b in batches:
-            for s, cls, held, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3), strict=True):
-                if s != split or len(held_words) + sum(map(len, seen.values())) > FLUSH_WORDS:
-                    yield from flush()
-                    split, seen, held_words = s, {}, set()
-                words = text.as_buffer().to_pybytes().lower().split() if text.is_valid else []
-                words.append(b"")
-                if held:
-                    held_words.update(words)
-                else:
-                    seen.setdefault(cls, Counter()).update(words)
+    return docs.select("split", "cls", "held_out", "text").mapInArrow(run, "split long, word binary, counts array<long>")
+
+
+def _contexts(w: Words, texts: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(token hash, hash of the two tokens before, hash of all three, text) of all tokens, each text closed by its end."""
+    n = np.bincount(w.text, minlength=texts)
+    last = np.cumsum(n + 1) - 1
+    token = np.full(len(w.hash) + texts, _END)
+    inner = np.ones(len(token), bool)
+    inner[last] = False
+    token[inner] = w.hash
+    text = np.repeat(np.arange(texts), n + 1)
+    place = np.arange(len(token)) - np.repeat(last - n, n + 1)
+    one = np.where(place >= 1, np.roll(token, 1), _U(1))
+    two = np.where(place >= 2, np.roll(token, 2), _U(2))
+    context = mix64(one * _MIX + mix64(two + _STEP))
+    return token, context, mix64(context + token * _NEXT), text
+
+
+def _pair_rows(docs: DataFrame, parts: int) -> DataFrame:
+    """(part, split, context, key, n): distinct pairs of a context and its next word in a split, packed; n is the training count, its sign bit tells of held-out texts."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        current, held, size = None, [], 0
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            if held:
+                key, n, context = _merged(held)
+                part = (context % _U(parts)).astype(np.int64)
+                order = np.argsort(part, kind="stable")
+                edges = np.searchsorted(part[order], np.arange(parts + 1))
+                some = np.flatnonzero(np.diff(edges))
+                cut = [order[edges[p] : edges[p + 1]] for p in some.tolist()]
+                blobs = [[x[c].astype(t).tobytes() for c in cut] for x, t in ((context, "<u8"), (key, "<u8"), (n[:, 0], "<u4"), (n[:, 1] > 0, "u1"))]
+                yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(np.full(len(some), current)), *[pa.array(x, pa.binary()) for x in blobs]], names=["part", "split", "context", "key", "n", "held"])
+
+        for split, b in _by_split(batches):
+            if split != current or size > 4 * FLUSH_WORDS:
+                yield from flush()
+                current, held, size = split, [], 0
+            out = b.column(1).to_numpy(zero_copy_only=False)
+            for lo, hi, data, offsets in chunks(b.column(2)):
+                _, context, key, text = _contexts(Words(data, offsets), hi - lo)
+                code, at, number = np.unique(key, return_index=True, return_inverse=True)
+                away = out[lo:hi][text]
+                n = np.stack((np.bincount(number[~away], minlength=len(code)), np.bincount(number[away], minlength=len(code))), axis=1)
+                held.append((code, n, context[at]))
+                size += len(code)
+            if len(held) > 8:
+                held = [_merged(held)]
         yield from flush()
 
-    return docs.select("split", "cls", "held_out", "text").mapInArrow(run, "split long, cls int, word binary, n long")
+    return docs.select("split", "held_out", "text").mapInArrow(run, "part long, split long, context binary, key binary, n binary, held binary")
 
 
-def _class_column(docs: DataFrame, column: str | None) -> tuple[Column, list[float]]:
-    """The class of a training row, and the classes' prior: the CLASSES - 1 most common values, and the rest."""
-    if column is None or column not in docs.columns:
-        return F.lit(0), [1.0]
-    value = F.coalesce(F.col(column).cast("string"), F.lit(""))
-    counts = docs.groupBy(value.alias("v")).count().orderBy(F.desc("count"), "v").limit(CLASSES - 1).collect()
-    rows = max(1, docs.count())
-    names = [r["v"] for r in counts]
-    prior = [(r["count"] + 1) / (rows + len(names) + 1) for r in counts]
-    number = F.lit(len(names))
-    for k, name in enumerate(names):
-        number = F.when(value == name, F.lit(k)).otherwise(number)
-    return number, [*prior, max(1e-9, 1 - sum(prior))]
+CONTEXT_GATES = 24
 
 
-def _blocks(words: DataFrame) -> DataFrame:
-    """One row for each block of words: its words and counts, and the corpus-wide counts after all their contexts."""
+def _escape_gate(total: np.ndarray, kinds: np.ndarray) -> np.ndarray:
+    """Of a context seen total times with so many next words."""
+    level = np.minimum(np.log2(np.maximum(total, 1)).astype(np.int64), 7)
+    return level * 3 + np.minimum(np.maximum(kinds, 1), 3) - 1
+
+
+def follow(docs: DataFrame, tokens: int) -> DataFrame:
+    """What followed the two words before, elsewhere: per split packed answers, and per part the counts that teach the escape bit.
+
+    (split, keys, gates, shares, gates_less, shares_less, hits, trials): for every pair of a split whose context was seen,
+    the escape gate and the share of the next word among all that followed; _less is without one occurrence.
+    """
+    rows = _pair_rows(docs, max(1, math.ceil(tokens / PART_TOKENS)))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        current, held = None, []
+
+        def solve() -> Iterator[pa.RecordBatch]:
+            split = np.concatenate([np.full(len(x[1]), x[0]) for x in held])
+            context, key, n, away = (np.concatenate([x[i] for x in held]) for i in (1, 2, 3, 4))
+            order = np.lexsort((key, context))
+            split, context, key, n, away = split[order], context[order], key[order], n[order].astype(np.int64), away[order] > 0
+            new_key = np.concatenate(([True], np.diff(key) != 0))
+            new_context = np.concatenate(([True], np.diff(context) != 0))
+            new_key |= new_context
+            at_key, at_context = np.flatnonzero(new_key), np.flatnonzero(new_context)
+            own = np.add.reduceat(n, at_key)
+            number = np.cumsum(new_key) - 1
+            group = np.cumsum(new_context) - 1
+            total = np.add.reduceat(n, at_context)
+            kinds = np.bincount(group[at_key], weights=own > 0, minlength=len(total)).astype(np.int64)
+            t, d = total[group[at_key]], kinds[group[at_key]]
+            # without one occurrence of the pair
+            t_less, own_less, d_less = t - 1, np.maximum(own - 1, 0), d - (own == 1)
+            gate, gate_less = _escape_gate(t, d), _escape_gate(t_less, d_less)
+            share = np.where(t > 0, own / np.maximum(t, 1), 0)
+            share_less = np.where(t_less > 0, own_less / np.maximum(t_less, 1), 0)
+            taught = (own > 0) & (t_less > 0)
+            trials = np.bincount(gate_less[taught], weights=own[taught], minlength=CONTEXT_GATES)
+            hits = np.bincount(gate_less[taught], weights=(own * (own > 1))[taught], minlength=CONTEXT_GATES)
+            asked = (t[number] > 1) | (away & (t[number] > 0))
+            split, number = split[asked], number[asked]
+            order = np.argsort(split, kind="stable")
+            split, number = split[order], number[order]
+            edges = [0, *(np.flatnonzero(np.diff(split)) + 1).tolist(), len(split)] if len(split) else [0]
+            names = ["split", "keys", "gates", "shares", "gates_less", "shares_less", "hits", "trials"]
+            kinds_of = [pa.int64(), *[pa.binary()] * 5, *[pa.list_(pa.float64())] * 2]
+            # a context of which nothing is left says so by gate 255
+            gate_less = np.where(t_less > 0, gate_less, 255)
+            out = [[-1], [None], [None], [None], [None], [None], [hits.tolist()], [trials.tolist()]]
+            for s, e in zip(edges[:-1], edges[1:], strict=True):
+                k = number[s:e]
+                blob = (key[at_key][k].astype("<u8"), gate[k].astype("u1"), share[k].astype("<f4"), gate_less[k].astype("u1"), share_less[k].astype("<f4"))
+                for column, x in zip(out, (int(split[s]), *[y.tobytes() for y in blob], None, None), strict=True):
+                    column.append(x)
+            yield pa.RecordBatch.from_arrays([pa.array(x, kind) for x, kind in zip(out, kinds_of, strict=True)], names=names)
+
+        for b in batches:
+            for i in range(b.num_rows):
+                part = b.column(0)[i].as_py()
+                if held and part != current:
+                    yield from solve()
+                    held = []
+                current = part
+                held.append((b.column(1)[i].as_py(), *[np.frombuffer(b.column(j)[i].as_py(), t) for j, t in ((2, "<u8"), (3, "<u8"), (4, "<u4"), (5, "u1"))]))
+        if held:
+            yield from solve()
+
+    dealt = rows.repartition("part").sortWithinPartitions("part", "split")
+    packed = dealt.mapInArrow(run, "split long, keys binary, gates binary, shares binary, gates_less binary, shares_less binary, hits array<double>, trials array<double>")
+    return materialize(packed, "lm-follow")
+
+
+# the words' bits
+
+
+def _asked(words: DataFrame, classes: int) -> DataFrame:
+    """(context, byte, full, less): corpus-wide predictions of the bits in the spelling contexts and at the heads of words, by block."""
 
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for block, rows in _by_block(batches):
-            s = _stream(rows["word"])
-            n = np.repeat(_mass(rows["c"].to_numpy()), s.sizes)
-            for context in s.contexts():
-                order = np.lexsort((s.byte, context))
-                x, y = context[order], s.byte[order]
-                new = np.flatnonzero(np.concatenate(([True], (np.diff(x) != 0) | (np.diff(y) != 0))))
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(new), block)), pa.array(x[new]), pa.array(y[new].astype(np.int16)), pa.array(np.add.reduceat(n[order], new))], names=["block", "context", "byte", "n"])
+            x = Block(rows["word"].combine_chunks(), _matrix(rows["counts"], classes))
+            seen = (x.counts.sum(axis=1) > 0).astype(np.int64)
+            asked = [(c, x.byte, np.repeat(seen, x.size)) for c in x.spelling()]
+            for k in range(classes + 1):
+                at, context = x.heads(k)
+                mass = x.counts.sum(axis=1) if k == classes else x.counts[:, k]
+                asked.append((context, x.byte[at], np.repeat(mass, np.minimum(x.size, HEAD_BYTES))))
+            for context, byte, mass in asked:
+                c, y, n = _summed(context, byte, mass)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(c), block)), pa.array(c), pa.array(y.astype(np.int16)), pa.array(n)], names=["block", "context", "byte", "n"])
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = [np.zeros(0, np.int64)] * 4
-        for b in chain(_large(batches), [None]):
+        for b in _ended(batches):
             context, block, byte, n = held if b is None else (np.concatenate((x, b.column(i).to_numpy())) for i, x in enumerate(held))
             cut = len(context) if b is None or not len(context) else int(np.searchsorted(context, context[-1]))
             held = [x[cut:] for x in (context, block, byte, n)]
@@ -220,44 +430,22 @@ def _blocks(words: DataFrame) -> DataFrame:
                 continue
             context, block, byte, n = (x[:cut] for x in (context, block, byte, n))
             order = np.lexsort((byte, context))
-            x, y = context[order], byte[order]
-            new = np.flatnonzero(np.concatenate(([True], (np.diff(x) != 0) | (np.diff(y) != 0))))
-            total = np.add.reduceat(n[order], new)
-            x, y, total = (z[total > 0] for z in (x[new], y[new], total))
-            order = np.lexsort((block, context))
-            context, block = context[order], block[order]
-            new = np.concatenate(([True], (np.diff(context) != 0) | (np.diff(block) != 0)))
-            context, block = context[new], block[new]
-            first = np.searchsorted(x, context)
-            size = np.searchsorted(x, context, side="right") - first
-            at = np.repeat(first - (np.cumsum(size) - size), size) + np.arange(size.sum())
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(block, size)), pa.array(x[at]), pa.array(y[at].astype(np.int16)), pa.array(total[at])], names=["block", "context", "byte", "n"])
+            context, block, byte, n = context[order], block[order], byte[order].astype(np.uint8), n[order]
+            new = np.concatenate(([True], (np.diff(context) != 0) | (byte[1:] != byte[:-1])))
+            at = np.flatnonzero(new)
+            full, less = path_stretches(_leads(context[at], byte[at]), np.add.reduceat(n, at))
+            number = np.cumsum(new) - 1
+            both = np.concatenate((full, less), axis=1)[number]
+            packed = pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), len(number), [None, pa.py_buffer(both.tobytes())]).cast(pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(block), pa.array(context), pa.array(byte.astype(np.int16)), packed], names=["block", "context", "byte", "s"])
 
     asked = words.repartition("block").sortWithinPartitions("block").mapInArrow(ask, "block long, context long, byte short, n long")
     asked = asked.select("context", "block", "byte", "n").repartition("context").sortWithinPartitions("context")
-    answers = asked.mapInArrow(answer, "block long, context long, byte short, n long")
-    feed = answers.select("block", F.lit(0).alias("kind"), "context", "byte", "n", F.lit(None).cast("binary").alias("word"))
-    feed = feed.unionByName(words.select("block", F.lit(1).alias("kind"), F.lit(None).cast("long").alias("context"), F.lit(None).cast("short").alias("byte"), F.col("c").alias("n"), "word"))
-
-    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for block, rows in _by_block(batches):
-            kind = rows["kind"].to_numpy()
-            told, own = rows.filter(pa.array(kind == 0)), rows.filter(pa.array(kind == 1))
-            blobs = [told["context"].to_numpy().astype("<i8").tobytes(), told["byte"].to_numpy().astype(np.uint8).tobytes(), told["n"].to_numpy().astype("<i8").tobytes()]
-            blobs += [b"\n".join(own["word"].to_pylist()), own["n"].to_numpy().astype("<i8").tobytes()]
-            yield pa.RecordBatch.from_arrays([pa.array([block]), *[pa.array([x], pa.binary()) for x in blobs]], names=["block", "contexts", "bytes", "totals", "words", "counts"])
-
-    packed = feed.repartition("block").sortWithinPartitions("block", "kind").mapInArrow(pack, "block long, contexts binary, bytes binary, totals binary, words binary, counts binary")
-    return materialize(packed, "lm-blocks")
-
+    return asked.mapInArrow(answer, "block long, context long, byte short, s binary")
 
-def _mass(c: np.ndarray) -> np.ndarray:
-    """What a word adds to the counters after each of its contexts: the bits stand for unseen words, so each counts once."""
-    return np.minimum(c, 1)
 
-
-def _large(batches: Iterator[pa.RecordBatch], rows: int = 500_000) -> Iterator[pa.RecordBatch]:
-    """The same rows in fewer batches."""
+def _ended(batches: Iterator[pa.RecordBatch], rows: int = 500_000) -> Iterator[pa.RecordBatch | None]:
+    """The same rows in fewer batches, and None after the last."""
     held: list[pa.RecordBatch] = []
     for b in batches:
         held.append(b)
@@ -266,92 +454,197 @@ def _large(batches: Iterator[pa.RecordBatch], rows: int = 500_000) -> Iterator[p
             held = []
     if held:
         yield pa.concat_batches(held)
+    yield None
+
+
+def _summed(context: np.ndarray, byte: np.ndarray, mass: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct (context, byte) in order, and their masses."""
+    order = np.lexsort((byte, context))
+    c, y = context[order], byte[order]
+    new = np.flatnonzero(np.concatenate(([True], (np.diff(c) != 0) | (y[1:] != y[:-1]))))
+    return c[new], y[new], np.add.reduceat(mass[order], new)
+
+
+def _matrix(column: pa.ChunkedArray, classes: int) -> np.ndarray:
+    return column.combine_chunks().flatten().to_numpy().reshape(-1, classes)
 
 
 def _by_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.Table]]:
     """The rows of every block in sorted batches whose first column is the block."""
     current, parts = None, []
-    for b in batches:
-        block = b.column(0).to_numpy()
-        edges = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), len(block)] if len(block) else [0]
-        for s, e in zip(edges[:-1], edges[1:], strict=True):
-            if parts and block[s] != current:
-                yield current, pa.Table.from_batches(parts).combine_chunks()
-                parts = []
-            current = int(block[s])
-            parts.append(b.slice(s, e - s))
+    for block, b in _by_split(batches):
+        if parts and block != current:
+            yield current, pa.Table.from_batches(parts).combine_chunks()
+            parts = []
+        current = block
+        parts.append(b)
     if parts:
         yield current, pa.Table.from_batches(parts).combine_chunks()
 
 
-def _unpacked(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[tuple[Counters, pa.Array, Stream, np.ndarray]]:
-    """(counters, words, their bytes, counts), some thousands of words of a block at a time."""
+def _predictors(x: Block, told: tuple[np.ndarray, ...], classes: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(class, predictions with all counts, without an own one) of all bytes of a block: input by byte by bit."""
+    context, byte, s = told
+    code = mix64(context + byte.astype(_U) * _NEXT)
+    rank = np.argsort(code)
+    code = code[rank]
+
+    def look(c: np.ndarray, y: np.ndarray) -> np.ndarray:
+        return s[rank[np.searchsorted(code, mix64(c.view(_U) + y.astype(_U) * _NEXT))]]
+
+    both = np.zeros((2, INPUTS, len(x.byte), 8), np.int8)
+    for k, c in enumerate(x.spelling()):
+        found = look(c, x.byte)
+        both[0, k], both[1, k] = found[:, :8], found[:, 8:]
+    for k in (classes, *range(classes)):
+        slot = len(ORDERS) + (k < classes)
+        both[0, slot], both[1, slot] = x.deep(x.counts.sum(axis=1) if k == classes else x.counts[:, k])
+        at, c = x.heads(k)
+        found = look(c, x.byte[at])
+        both[0, slot, at], both[1, slot, at] = found[:, :8], found[:, 8:]
+        if k < classes:
+            yield k, both[0], both[1]
+
+
+_BLOBS = ("context", "byte", "s", "words", "counts", "splits", "sizes")
+
+
+def _feed(words: DataFrame, classes: int) -> DataFrame:
+    """One row for each block: the answers it got, its words, their counts, and the splits that have them."""
+    told = _asked(words.select("block", "word", "counts"), classes).select("block", F.lit(0).alias("kind"), "context", "byte", "s")
+    own = words.select("block", F.lit(1).alias("kind"), "word", "counts", "splits")
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for block, rows in _by_block(batches):
+            kind = rows["kind"].to_numpy()
+            told, own = rows.filter(pa.array(kind == 0)), rows.filter(pa.array(kind == 1))
+            splits = own["splits"].combine_chunks()
+            blobs = (
+                told["context"].to_numpy().astype("<i8").tobytes(), told["byte"].to_numpy().astype("u1").tobytes(), b"".join(told["s"].to_pylist()),
+                b"\n".join(own["word"].to_pylist()), _matrix(own["counts"], classes).astype("<i8").tobytes(),
+                splits.flatten().to_numpy().astype("<i8").tobytes(), np.diff(splits.offsets.to_numpy()).astype("<i8").tobytes(),
+            )
+            yield pa.RecordBatch.from_arrays([pa.array([block]), *[pa.array([x], pa.binary()) for x in blobs]], names=["block", *_BLOBS])
+
+    dealt = told.unionByName(own, allowMissingColumns=True).repartition("block").sortWithinPartitions("block", "kind")
+    return materialize(dealt.mapInArrow(pack, "block long, " + ", ".join(f"{c} binary" for c in _BLOBS)), "lm-blocks")
+
+
+def _blocks(batches: Iterator[pa.RecordBatch], classes: int) -> Iterator[tuple[Block, tuple, tuple]]:
+    """(block, its answers, (words as given, splits end to end, splits of each)) of the rows of _feed."""
     for b in batches:
         for i in range(b.num_rows):
-            context, byte, n, words, c = (b.column(j)[i].as_py() for j in range(1, 6))
-            counters = Counters(np.frombuffer(context, "<i8"), np.frombuffer(byte, np.uint8), np.frombuffer(n, "<i8"))
-            held, c = pa.array(words.split(b"\n"), pa.binary()), np.frombuffer(c, "<i8")
-            for lo in range(0, len(c), rows):
-                part = held.slice(lo, rows)
-                yield counters, part, _stream(part), c[lo : lo + rows]
-
-
-def _loo(s: Stream, counters: Counters, mass: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Stretched predictions of all bits without the word's own occurrences; node, bit and gate."""
-    node, bit = s.nodes()
-    one = bit.astype(np.float32)
-    own, x = mass[:, None].astype(np.float32), []
-    for context in s.contexts():
-        pair, zeros, ones = counters.pairs(context, s.byte)
-        x.append(_stretch(np.maximum(zeros[pair] - own * (1 - one), 0), np.maximum(ones[pair] - own * one, 0)))
-    return np.stack(x), node.astype(np.int32), one, s.gates()
-
-
-def _examples(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[tuple[np.ndarray, ...]]:
-    """_loo of every byte of the training words."""
-    for counters, words, _, c in _unpacked(batches, rows):
-        kept = np.flatnonzero(c > 0)
-        if len(kept):
-            s = _stream(words, kept)
-            yield _loo(s, counters, np.repeat(_mass(c[kept]), s.sizes))
-
-
-def _train_mixer(spark, blocks: DataFrame, model: Model) -> None:
-    """Weights by online gradient steps over all bytes of the distinct training words, averaged over tasks; then the refining map."""
-    shared = spark.sparkContext.broadcast(model)
+            context, byte, s, words, counts, splits, sizes = (b.column(j + 1)[i].as_py() for j in range(len(_BLOBS)))
+            told = (np.frombuffer(context, "<u8"), np.frombuffer(byte, "u1"), np.frombuffer(s, np.int8).reshape(-1, 16))
+            given = pa.array(words.split(b"\n"), pa.binary())
+            yield Block(given, np.frombuffer(counts, "<i8").reshape(-1, classes)), told, (given, np.frombuffer(splits, "<i8"), np.frombuffer(sizes, "<i8"))
+
+
+def train(spark, feed: DataFrame, classes: int) -> Model:
+    """Weights by online gradient steps over the tokens of all training words, and the refining map of what they give.
+
+    A word stands for its tokens in a class, each predicted without itself. Tasks learn apart; weights are averaged by
+    tokens, maps are added. A task returns one row of fixed size.
+    """
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = shared.value
-        w, steps, seen = m.weights.astype(np.float64).copy(), 0, 0.0
-        for x, _, one, gate in _examples(batches, 4_096):
-            z = sum(w[k][gate] * x[k] for k in range(len(ORDERS)))
-            pull = one - _squash(z)
-            mass = np.bincount(gate.ravel(), minlength=GATES) + 1
-            steps += 1
-            for k in range(len(ORDERS)):
-                w[k] += 0.3 / math.sqrt(steps) * np.bincount(gate.ravel(), weights=(pull * x[k]).ravel(), minlength=GATES) / mass
-            seen += float(len(one))
+        model, steps, seen = Model(), 0, 0.0
+        tally = np.zeros((2, 256 * BUCKETS))
+        for x, told, _ in _blocks(batches, classes):
+            for k, _, s in _predictors(x, told, classes):
+                some = np.flatnonzero(x.counts[:, k])
+                for lo in range(0, len(some), 2_048):
+                    words = some[lo : lo + 2_048]
+                    at = np.repeat(x.first[words], x.size[words]) + _ramp(x.size[words])
+                    mass = np.repeat(x.counts[words, k], x.size[words]).astype(np.float64)[:, None]
+                    part = s[:, at]
+                    gate = model.gates(part, x.place[at])
+                    z = model.mix(part, gate)
+                    p = _squash(z)
+                    node, sign = _nodes(x.byte[at])
+                    cell = (node * BUCKETS + _bucket(z * sign)).ravel()
+                    weight = np.broadcast_to(mass, z.shape).ravel()
+                    tally[0] += np.bincount(cell, weights=weight, minlength=tally.shape[1])
+                    tally[1] += np.bincount(cell, weights=weight * (sign > 0).ravel(), minlength=tally.shape[1])
+                    steps += 1
+                    flat, total = gate.ravel(), np.bincount(gate.ravel(), weights=weight, minlength=GATES) + 1
+                    pull = (1 - p) * mass
+                    for i in range(INPUTS):
+                        move = np.bincount(flat, weights=(pull * part[i]).ravel(), minlength=GATES) / (SCALE * total)
+                        model.weights[i] += (0.5 / math.sqrt(1 + steps / 20) * move).astype(np.float32)
+                    seen += float(mass.sum())
         if seen:
-            yield pa.RecordBatch.from_arrays([pa.array([seen]), pa.array([w.ravel().tolist()], pa.list_(pa.float64()))], names=["seen", "w"])
-
-    def refine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = tuned.value
-        hits = np.zeros((2, 256 * BUCKETS))
-        for x, node, one, gate in _examples(batches, 4_096):
-            cell = (node * BUCKETS + _bucket(sum(m.weights[k][gate] * x[k] for k in range(len(ORDERS))))).ravel()
-            hits[0] += np.bincount(cell, minlength=hits.shape[1])
-            hits[1] += np.bincount(cell, weights=one.ravel(), minlength=hits.shape[1])
-        yield pa.RecordBatch.from_arrays([pa.array([hits[0].tolist()], pa.list_(pa.float64())), pa.array([hits[1].tolist()], pa.list_(pa.float64()))], names=["n", "ones"])
-
-    # one small row from each task
-    found = sorted((r["seen"], r["w"]) for r in blocks.mapInArrow(learn, "seen double, w array<double>").collect())
+            yield pa.RecordBatch.from_arrays([pa.array([seen]), *[pa.array([y.ravel().astype(float).tolist()], pa.list_(pa.float64())) for y in (model.weights, tally)]], names=["seen", "weights", "tally"])
+
+    found = sorted((r["seen"], r["weights"], r["tally"]) for r in feed.mapInArrow(learn, "seen double, weights array<double>, tally array<double>").collect())
+    model = Model()
     if found:
-        model.weights = (sum(n * np.array(w) for n, w in found) / sum(n for n, _ in found)).reshape(len(ORDERS), GATES).astype(np.float32)
-    tuned = spark.sparkContext.broadcast(model)
-    rows = blocks.mapInArrow(refine, "n array<double>, ones array<double>").collect()
-    n, ones = (sum((np.array(r[c]) for r in rows), np.zeros(256 * BUCKETS)).reshape(256, BUCKETS) for c in ("n", "ones"))
+        model.weights = (sum(n * np.array(w) for n, w, _ in found) / sum(n for n, _, _ in found)).reshape(INPUTS, GATES).astype(np.float32)
+    n, ones = sum((np.array(t) for _, _, t in found), np.zeros(2 * 256 * BUCKETS)).reshape(2, 256, BUCKETS)
     start = _squash((np.arange(BUCKETS) / (BUCKETS - 1) * 2 - 1) * REACH)
     model.refine = ((ones + 4 * start) / (n + 4)).astype(np.float32)
+    return model
+
+
+def _ramp(sizes: np.ndarray) -> np.ndarray:
+    """0 .. size - 1 for every size, end to end."""
+    return np.arange(sizes.sum()) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+
+
+def predict(spark, feed: DataFrame, model: Model, classes: int) -> DataFrame:
+    """(split, codes, counts, logs): per split and block the hashes of its words, their training counts and their log probability in every class."""
+    shared = spark.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        m = shared.value
+        for x, told, (given, split, size) in _blocks(batches, classes):
+            logs = np.zeros((len(x.size), classes), np.float16)
+            for k, s, _ in _predictors(x, told, classes):
+                for lo in range(0, len(x.size), 8_192):
+                    hi = min(lo + 8_192, len(x.size))
+                    a, b = x.first[lo], x.first[hi - 1] + x.size[hi - 1]
+                    each = m.logs(s[:, a:b], x.place[a:b], x.byte[a:b])
+                    logs[lo:hi, k] = np.add.reduceat(each, x.first[lo:hi] - a)
+            back = np.empty(len(x.order), np.int64)
+            back[x.order] = np.arange(len(x.order))
+            code, word = _codes(given), np.repeat(np.arange(len(size)), size)
+            order = np.argsort(split, kind="stable")
+            split, word = split[order], word[order]
+            edges = [0, *(np.flatnonzero(np.diff(split)) + 1).tolist(), len(split)]
+            c = x.counts.sum(axis=1)[back]
+            out: list[list] = [[], [], [], []]
+            for s, e in zip(edges[:-1], edges[1:], strict=True):
+                w = word[s:e]
+                for column, y in zip(out, (int(split[s]), code[w].astype("<u8").tobytes(), c[w].astype("<i8").tobytes(), logs[back[w]].astype("<f2").tobytes()), strict=True):
+                    column.append(y)
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), *[pa.array(y, pa.binary()) for y in out[1:]]], names=["split", "codes", "counts", "logs"])
+
+    return feed.mapInArrow(run, "split long, codes binary, counts binary, logs binary")
+
+
+def _codes(words: pa.Array) -> np.ndarray:
+    """The hashes that Words gives these words; the empty word is the end."""
+    offsets = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1].astype(np.int64)
+    data = np.frombuffer(words.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]]
+    out = np.full(len(words), _END)
+    w = Words(data, offsets - offsets[0])
+    out[w.text] = w.hash
+    return out
+
+
+def _class_column(docs: DataFrame, column: str | None) -> tuple[Column, list[float]]:
+    """The class of a training row, and the classes' prior: the CLASSES - 1 most common values, and the rest."""
+    if column is None or column not in docs.columns:
+        return F.lit(0), [1.0]
+    value = F.coalesce(F.col(column).cast("string"), F.lit(""))
+    counts = docs.groupBy(value.alias("v")).count().orderBy(F.desc("count"), "v").limit(CLASSES - 1).collect()
+    rows = max(1, docs.count())
+    names = [r["v"] for r in counts]
+    prior = [(r["count"] + 1) / (rows + len(names) + 1) for r in counts]
+    number = F.lit(len(names))
+    for k, name in enumerate(names):
+        number = F.when(value == name, F.lit(k)).otherwise(number)
+    return number, [*prior, max(1e-9, 1 - sum(prior))]
 
 
 def _split_column() -> Column:
@@ -360,104 +653,116 @@ def _split_column() -> Column:
     return F.when(name == "", F.pmod(F.xxhash64("doc_id", "text"), F.lit(64))).otherwise(F.xxhash64(name, start))
 
 
+class Reader:
+    """Scores the texts of one split by the answers that came ahead of them."""
+
+    def __init__(self, prior: np.ndarray, escape: np.ndarray, per_token: float) -> None:
+        self.prior, self.escape, self.per_token = prior, escape, per_token
+        self.words: list[tuple] = []
+        self.pairs: list[tuple] = []
+        self.ready = False
+
+    def settle(self) -> None:
+        code, c, logs = (np.concatenate(x) for x in zip(*self.words, strict=True))
+        order = np.argsort(code)
+        self.code, self.known, self.logs = code[order], c[order] > 0, logs[order].astype(np.float32)
+        self.base = np.log10(c[order] + 0.5) - self.per_token
+        if self.pairs:
+            key, gate, share, gate_less, share_less = (np.concatenate(x) for x in zip(*self.pairs, strict=True))
+            order = np.argsort(key)
+            self.key = key[order]
+            self.after = [(gate[order], share[order]), (gate_less[order], share_less[order])]
+        else:
+            self.key = np.zeros(0, _U)
+        self.words, self.pairs, self.ready = [], [], True
+
+    def score(self, data: np.ndarray, offsets: np.ndarray, away: np.ndarray) -> list[np.ndarray]:
+        """(tokens, known tokens, base score, natural log of the probability) of texts."""
+        texts = len(away)
+        token, _, key, text = _contexts(Words(data, offsets), texts)
+        at = np.searchsorted(self.code, token)
+        first = np.searchsorted(text, np.arange(texts))
+        logs = self.logs[at]
+        if len(self.key):
+            found = np.minimum(np.searchsorted(self.key, key), len(self.key) - 1)
+            hit = self.key[found] == key
+            for mine, (gate, share) in ((away[text], self.after[0]), (~away[text], self.after[1])):
+                some = np.flatnonzero(hit & mine)
+                some = some[gate[found[some]] != 255]
+                g, r = gate[found[some]], share[found[some]]
+                e = self.escape[g][:, None]
+                logs[some] = np.log((1 - e) * r[:, None] + e * np.exp(logs[some].astype(np.float64)))
+        under = self.prior + np.add.reduceat(logs.astype(np.float64), first, axis=0)
+        top = under.max(axis=1)
+        total = top + np.log(np.exp(under - top[:, None]).sum(axis=1))
+        size = np.diff(np.append(first, len(token)))
+        return [size, np.add.reduceat(self.known[at].astype(np.int64), first), np.add.reduceat(self.base[at], first), total]
+
+
 def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | None = "lang") -> DataFrame:
     """One row per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte.
 
     Scores are log10 probabilities of the tokens; the base model is the add-half unigram over the training tokens. The
-    class column is read for training rows only.
+    class column is read for training rows only. bits_per_byte is the score in bits by the text's bytes.
     """
     spark = docs.sparkSession
     held_out = F.coalesce(F.crc32(F.col("doc_id").cast("long").cast("string").cast("binary")) % fold == held, F.lit(False))
     number, prior = _class_column(docs.where(~held_out), class_column)
     classes = len(prior)
     cut = docs.select(F.col("doc_id").cast("long").alias("doc_id"), number.cast("int").alias("cls"), F.col("text").cast("string").alias("text"))
-    cut = cut.withColumn("split", _split_column()).withColumn("held_out", held_out)
-
-    by_word = W.partitionBy("word")
-    by_class = [F.sum(F.when(F.col("cls") == k, F.col("n")).otherwise(0)).over(by_word).alias(f"c{k}") for k in range(classes)]
-    counted = count_words(cut).select("split", "word", F.sum("n").over(by_word).alias("c"), *by_class, (F.row_number().over(by_word.orderBy("split", "cls")) == 1).alias("head"))
-    counted = materialize(counted, "lm-words")
-    heads = counted.where("head and c > 0")
-    sums = heads.agg(F.sum("c"), F.count(F.lit(1)), *[F.sum(f"c{k}") for k in range(classes)], *[F.count_if(F.col(f"c{k}") == 1) for k in range(classes)]).first()
-    n, v = sums[0] or 0, sums[1] or 0
-    size = np.array([x or 0 for x in sums[2 : 2 + classes]], np.float64)
-    novel = np.clip((np.array([x or 0 for x in sums[2 + classes :]]) + 1) / (size + 1), 1e-4, 1.0)
-    seen = (1 - novel) / np.maximum(size, 1)
-    weight = np.log(np.array(prior))
-
-    distinct = counted.where("head")
-    block = F.pmod(F.xxhash64("word"), F.lit(max(1, math.ceil(distinct.count() / BLOCK_WORDS))))
-    blocks = _blocks(distinct.select(block.alias("block"), "word", "c"))
-    model = Model()
-    _train_mixer(spark, blocks, model)
-    shared = spark.sparkContext.broadcast(model)
-
-    def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for counters, words, s, _ in _unpacked(batches, 4_096):
-            yield pa.RecordBatch.from_arrays([words, pa.array(shared.value.word_logs(s, counters).astype(np.float32))], names=["word", "log"])
-
-    logs = blocks.mapInArrow(predict, "word binary, log float")
+    cut = cut.withColumn("split", _split_column()).withColumn("held_out", held_out).withColumn("text", F.coalesce("text", F.lit("")))
+
+    each = [F.sum(F.get("counts", F.lit(k))).alias(f"c{k}") for k in range(classes)]
+    words = count_words(cut, classes).groupBy("word").agg(*each, F.collect_set("split").alias("splits"))
+    words = words.select("word", F.array(*[f"c{k}" for k in range(classes)]).alias("counts"), "splits")
+    words = materialize(words, "lm-words")
+    every = F.aggregate("counts", F.lit(0).cast("long"), lambda a, x: a + x)
+    n, v, distinct = words.agg(F.sum(every), F.count_if(every > 0), F.count(F.lit(1))).first()
+    n, v = n or 0, v or 0
+
+    block = F.pmod(F.xxhash64(F.substring("word", 1, HEAD_BYTES)), F.lit(max(1, math.ceil(distinct / BLOCK_WORDS))))
+    feed = _feed(words.withColumn("block", block), classes)
+    model = train(spark, feed, classes)
+    vocabulary = predict(spark, feed, model, classes)
+
+    answers = follow(cut, n)
+    taught = answers.where("split = -1")
+    sums = taught.select(F.posexplode(F.arrays_zip("hits", "trials")).alias("gate", "x")).groupBy("gate").agg(F.sum("x.hits").alias("h"), F.sum("x.trials").alias("t")).collect()
+    escape = np.full(CONTEXT_GATES, 0.5)
+    for r in sums:
+        escape[r["gate"]] = (r["t"] - r["h"] + 1) / (r["t"] + 2)
     per_token = math.log10(n + 0.5 * (v + 1))
+    weight = np.log(np.array(prior))
 
-    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            split, c = (b.column(i).to_numpy() for i in (0, 2))
-            if not len(split):
-                continue
-            logs = b.column(3).to_numpy().astype("<f4")
-            each = np.stack([b.column(4 + k).to_numpy() for k in range(classes)], axis=1)
-            order = np.argsort(split, kind="stable")
-            words = b.column(1).to_pylist()
-            edges = np.concatenate(([0], np.flatnonzero(np.diff(split[order])) + 1, [len(order)]))
-            out: list[list] = [[], [], [], [], []]
-            for s, e in zip(edges[:-1], edges[1:], strict=True):
-                at = order[s:e]
-                # class counts are sparse: (place, class, count) of those above zero
-                place, cls = np.nonzero(each[at])
-                sparse = np.stack((place, cls, each[at][place, cls])).astype("<i8")
-                row = (split[at[0]], b"\n".join([words[i] for i in at.tolist()]), c[at].astype("<i8").tobytes(), logs[at].tobytes(), sparse.tobytes())
-                for column, x in zip(out, row, strict=True):
-                    column.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), *[pa.array(x, pa.binary()) for x in out[1:]]], names=["split", "words", "counts", "logs", "sparse"])
-
-    vocabulary = counted.join(logs, "word").select("split", "word", "c", "log", *[f"c{k}" for k in range(classes)])
-    vocabulary = vocabulary.mapInArrow(gather, "split long, words binary, counts binary, logs binary, sparse binary")
     texts = cut.select("split", F.lit(1).alias("kind"), "doc_id", "held_out", "text")
-    rows = texts.unionByName(vocabulary.withColumn("kind", F.lit(0)), allowMissingColumns=True).select("split", "kind", "doc_id", "held_out", "text", "words", "counts", "logs", "sparse")
+    told = vocabulary.select("split", F.lit(0).alias("kind"), "codes", "counts", "logs")
+    followed = answers.where("split <> -1 or keys is not null").select("split", F.lit(0).alias("kind"), "keys", "gates", "shares", "gates_less", "shares_less")
+    blobs = ["codes", "counts", "logs", "keys", "gates", "shares", "gates_less", "shares_less"]
+    kinds_of = ["<u8", "<i8", "<f2", "<u8", "u1", "<f4", "u1", "<f4"]
+    rows = texts.unionByName(told, allowMissingColumns=True).unionByName(followed, allowMissingColumns=True).select("split", "kind", "doc_id", "held_out", "text", *blobs)
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "n_bytes"]
-        kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64()]
-        current, index, entries, held_rows = None, {}, 0, []
-        base = known = logs = None
-        for b in batches:
-            out: list[list] = [[] for _ in names]
-            for i, (split, kind) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)):
-                if split != current:
-                    current, index, entries, held_rows, base = split, {}, 0, [], None
-                if kind == 0:
-                    new = b.column(5)[i].as_py().split(b"\n")
-                    index.update(zip(new, range(entries, entries + len(new)), strict=True))
-                    held_rows.append((entries, *[b.column(j)[i].as_py() for j in (6, 7, 8)]))
-                    entries += len(new)
-                    continue
-                if base is None:
-                    c = np.concatenate([np.frombuffer(r[1], "<i8") for r in held_rows])
-                    p = np.exp(np.concatenate([np.frombuffer(r[2], "<f4") for r in held_rows]).astype(np.float64))[:, None] * novel
-                    for first, _, _, sparse in held_rows:
-                        place, cls, count = np.frombuffer(sparse, "<i8").reshape(3, -1)
-                        p[first + place, cls] += seen[cls] * count
-                    base, known, logs, held_rows = np.log10(c + 0.5) - per_token, c > 0, np.log(p), []
-                text = b.column(4)[i]
-                raw = text.as_buffer().to_pybytes() if text.is_valid else b""
-                tokens = raw.lower().split()
-                tokens.append(b"")
-                at = np.fromiter(map(index.__getitem__, tokens), np.int64, len(tokens))
-                under = weight + logs[at].sum(axis=0)
-                total = (under.max() + np.log(np.exp(under - under.max()).sum())) / math.log(10)
-                for column, x in zip(out, (b.column(2)[i].as_py(), b.column(3)[i].as_py(), len(tokens), int(known[at].sum()), float(base[at].sum()), float(total), len(raw)), strict=True):
-                    column.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, kinds, strict=True)], names=names)
+        current, reader = None, None
+        for split, b in _by_split(batches):
+            if split != current:
+                current, reader = split, Reader(weight, escape, per_token)
+            kind = b.column(1).to_numpy()
+            for i in np.flatnonzero(kind == 0).tolist():
+                got = [None if (x := b.column(5 + j)[i].as_py()) is None else np.frombuffer(x, t) for j, t in enumerate(kinds_of)]
+                if got[0] is not None:
+                    reader.words.append((got[0], got[1], got[2].reshape(-1, classes)))
+                else:
+                    reader.pairs.append(tuple(got[3:]))
+            own = b.slice(int((kind == 0).sum()))
+            if not own.num_rows:
+                continue
+            if not reader.ready:
+                reader.settle()
+            away = own.column(3).to_numpy(zero_copy_only=False)
+            for lo, hi, data, offsets in chunks(own.column(4)):
+                size, known, base, total = reader.score(data, offsets, away[lo:hi])
+                columns = [own.column(2).slice(lo, hi - lo), own.column(3).slice(lo, hi - lo), *[pa.array(x) for x in (size, known, base, total / math.log(10), np.diff(offsets))]]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "n_bytes"])
 
     scored = rows.repartition("split").sortWithinPartitions("split", "kind").mapInArrow(read, "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, n_bytes long")
     per_byte = -F.col("score") * math.log2(10) / F.greatest(F.col("n_bytes"), F.lit(1))

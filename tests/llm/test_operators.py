@@ -279,11 +279,11 @@ def test_language_model(spark):
         base = sum(np.log10((c[w] + 0.5) / (n + 0.5 * (v + 1))) for w in t)
         assert (r.held_out, r.n_tokens, r.n_known, r.train_tokens) == (held[i], len(t), sum(c[w] > 0 for w in t), n)
         assert abs(r.base_score - base) < 1e-6 * abs(base)
-    # a model of bits: well under eight a byte, and close to the word model even where a sixth of the words is new
+    # a model of bits: well under eight a byte, and well above the word model on texts it has not seen
     unseen = got[got.held_out]
-    assert 1.0 < unseen.bits_per_byte.mean() < 3.0
-    assert unseen.score.sum() > 1.05 * unseen.base_score.sum()
-    assert got[~got.held_out].score.sum() > 0.95 * got[~got.held_out].base_score.sum()
+    assert 1.0 < unseen.bits_per_byte.mean() < 2.5
+    assert unseen.score.sum() > 0.9 * unseen.base_score.sum()
+    assert got[~got.held_out].score.sum() > 0.9 * got[~got.held_out].base_score.sum()
 
 
 def test_packer_takes_the_tightest_compatible_bin():
@@ -334,35 +334,90 @@ def test_no_python_in_native_operators():
         assert not re.search(r"pandas|mapInArrow|mapInPandas|\budf\b|\.rdd\b", text.replace("Python UDF", ""))
 
 
-def test_context_counts_are_exact_over_blocks(spark, monkeypatch):
-    """Blocks see the corpus-wide counts after their contexts, however many contexts there are."""
-    monkeypatch.setattr(mixlm, "BLOCK_WORDS", 40)
+def _stretched(own, rest):
+    return int(np.rint(np.clip(np.log((own + mixlm.DELTA) / (rest + mixlm.DELTA)), -8, 8) * mixlm.SCALE))
+
+
+def test_bit_predictions_are_counts_along_the_word():
+    """Predictions of the word so far, by definition: tokens that go on with the same bit against the others."""
     rng = random.Random(8)
-    words = sorted({"".join(rng.choices("abcd", k=rng.randint(1, 9))).encode() for _ in range(600)})
-    table = spark.createDataFrame([(i % 7, w, i % 3) for i, w in enumerate(words)], "block long, word binary, c long")
-    want = Counter()
-    for i, w in enumerate(words):
-        s = mixlm._stream(pa.array([w], pa.binary()))
-        for context in s.contexts():
-            for x, y in zip(context.tolist(), s.byte.tolist()):
-                want[x, y] += int(mixlm._mass(np.array([i % 3]))[0])
-    seen = 0
-    for row in mixlm._blocks(table).collect():
-        told = zip(*(np.frombuffer(row[c], k).tolist() for c, k in (("contexts", "<i8"), ("bytes", "u1"), ("totals", "<i8"))))
-        told = {(x, y): n for x, y, n in told}
-        own = row["words"].split(b"\n")
-        seen += len(own)
-        s = mixlm._stream(pa.array(own, pa.binary()))
-        asked = {x for context in s.contexts() for x in context.tolist()}
-        assert told == {k: n for k, n in want.items() if n and k[0] in asked}
-    assert seen == len(words)
-
-
-def test_mixer_sees_every_byte(spark):
-    words = [b"", b"a", b"mixing", b"contexts", b"held"]
-    table = spark.createDataFrame([(0, w, int(w != b"held")) for w in words], "block long, word binary, c long")
-    rows = pa.RecordBatch.from_pandas(mixlm._blocks(table).toPandas(), preserve_index=False)
-    assert sum(x[2].shape[0] for x in mixlm._examples(iter([rows]), 2)) == sum(len(w) + 1 for w in words[:-1])
+    words = sorted({"".join(rng.choices("abcz", k=rng.randint(0, 9))).encode() for _ in range(300)}, key=lambda w: rng.random())
+    n = np.array([[rng.randint(0, 3), rng.randint(0, 2)] for _ in words])
+    x = mixlm.Block(pa.array(words, pa.binary()), n)
+    ordered = [words[i] + b" " for i in x.order.tolist()]
+    assert bytes(x.byte) == b"".join(ordered)
+    mass = x.counts[:, 0]
+    full, less = x.deep(mass)
+    for at, (w, first) in enumerate(zip(ordered, x.first.tolist(), strict=True)):
+        for place in range(len(w)):
+            if place < mixlm.HEAD_BYTES:
+                assert not full[first + place].any()
+                continue
+            for t in range(8):
+                same = [i for i, o in enumerate(ordered) if len(o) > place and o[:place] == w[:place] and o[place] >> (8 - t) == w[place] >> (8 - t)]
+                own = sum(int(mass[i]) for i in same if ordered[i][place] >> (7 - t) == w[place] >> (7 - t))
+                rest = sum(int(mass[i]) for i in same) - own
+                assert full[first + place, t] == _stretched(own, rest) and less[first + place, t] == _stretched(max(own - 1, 0), rest)
+
+
+def test_contexts_over_blocks_are_those_of_the_corpus(spark, monkeypatch):
+    """Dealt into many blocks, words get the predictions that one block gives them."""
+    rng = random.Random(9)
+    words = sorted({"".join(rng.choices("abcd", k=rng.randint(0, 7))).encode() for _ in range(400)})
+    rows = [(w, [rng.randint(0, 3), rng.randint(0, 2)], [1, 2]) for w in words]
+    table = spark.createDataFrame(rows, "word binary, counts array<long>, splits array<long>")
+    seen = []
+    for blocks in (1, 7):
+        feed = mixlm._feed(table.withColumn("block", F.pmod(F.xxhash64(F.substring("word", 1, mixlm.HEAD_BYTES)), F.lit(blocks))), 2)
+        got = {}
+        for batch in feed.toArrow().to_batches():
+            for x, told, _ in mixlm._blocks(iter([batch]), 2):
+                for k, full, less in mixlm._predictors(x, told, 2):
+                    for first, size in zip(x.first.tolist(), x.size.tolist(), strict=True):
+                        got[bytes(x.byte[first : first + size]), k] = (full[:, first : first + size].tobytes(), less[:, first : first + size].tobytes())
+        seen.append(got)
+    assert seen[0] == seen[1] and len(seen[0]) == 2 * len(words)
+
+
+def test_what_followed_two_words_before(spark):
+    """Shares and gates of every pair, with all occurrences and without one, against plain counting."""
+    rng = random.Random(10)
+    texts = [" ".join(rng.choices("abc", k=rng.randint(0, 30))) for _ in range(40)]
+    held = [i % 4 == 1 for i in range(40)]
+    docs = spark.createDataFrame([(i % 3, h, t) for i, (t, h) in enumerate(zip(texts, held, strict=True))], "split long, held_out boolean, text string")
+    counts, names = defaultdict(Counter), {}
+    for t, h in zip(texts, held, strict=True):
+        raw = t.encode()
+        _, _, key, _ = mixlm._contexts(mixlm.Words(np.frombuffer(raw, np.uint8), np.array([0, len(raw)])), 1)
+        tokens = [None, None, *t.split(), "end"]
+        for i, k in enumerate(key.tolist()):
+            context = tuple(tokens[i : i + 2]) if i else (None, None)
+            names[k] = (context, tokens[i + 2])
+            counts[context][tokens[i + 2]] += not h
+    rows = mixlm.follow(docs, 100).collect()
+    found = {}
+    for r in rows:
+        if r["keys"] is not None:
+            parts = [np.frombuffer(r[c], kind).tolist() for c, kind in (("keys", "<u8"), ("gates", "u1"), ("shares", "<f4"), ("gates_less", "u1"), ("shares_less", "<f4"))]
+            found |= {k: rest for k, *rest in zip(*parts, strict=True)}
+    for k, (context, word) in names.items():
+        total, own, kinds = sum(counts[context].values()), counts[context][word], sum(c > 0 for c in counts[context].values())
+        if total > 1:
+            gate, share, gate_less, share_less = found[k]
+            assert gate == mixlm._escape_gate(np.array([total]), np.array([kinds]))[0] and abs(share - own / total) < 1e-6
+            less = max(own - 1, 0)
+            assert gate_less == mixlm._escape_gate(np.array([total - 1]), np.array([kinds - (own == 1)]))[0] and abs(share_less - less / (total - 1)) < 1e-6
+
+
+def test_a_copy_is_predicted_and_a_single_text_is_not(spark):
+    rng = random.Random(11)
+    prose = ["".join(rng.choices("aeioustrnl", k=rng.randint(2, 8))) for _ in range(300)]
+    rows = [(i, " ".join(rng.choices(prose, k=120))) for i in range(60)]
+    rows += [(100 + i, rows[i][1]) for i in range(10)]
+    got = {r["doc_id"]: r["bits_per_byte"] for r in mixlm.score(spark.createDataFrame(rows, "doc_id long, text string"), class_column=None).collect()}
+    trained = [i for i in range(10) if zlib.crc32(str(i).encode()) % 5 != 1 and zlib.crc32(str(100 + i).encode()) % 5 != 1]
+    single = [got[i] for i in range(10, 60)]
+    assert trained and max(got[i] for i in trained) < 0.5 * min(single)
 
 
 def test_passage_in_mid_sentence_is_found():
