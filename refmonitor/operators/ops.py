@@ -11,6 +11,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..audit import inclusion_profile as profile
+from ..frames import checkpoint_folder
 from ..providers import surrogate_keys as number_rows
 
 _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -32,8 +33,7 @@ def _t(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def _folder(spark: SparkSession, name: str) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints"
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    return f"{checkpoint_folder(spark)}/{name}-{uuid.uuid4().hex}"
 
 
 # sources and sinks
@@ -148,9 +148,13 @@ def json_props(spark, d):
     return _t(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").alias("k"))
 
 
-@_query("select event_id, cast(json_extract_string(props, '$.k') as varchar) as k from events")
+@_query("""select k, count(*) as n, count(distinct event_type) as types from (select json_extract_string(json_object('k', json_extract_string(props, '$.k'),
+'type', event_type), '$.k') as k, event_type from events) group by k""")
 def json_struct(spark, d):
-    return _t(spark, d, "events").select("event_id", F.from_json("props", "k string")["k"].alias("k"))
+    """Parsed to a struct, written to JSON again with another member, and parsed back."""
+    parsed = _t(spark, d, "events").select(F.from_json("props", "k string").alias("p"), "event_type")
+    again = parsed.select(F.to_json(F.struct(F.col("p.k").alias("k"), F.col("event_type").alias("type"))).alias("j")).select(F.from_json("j", "k string, type string").alias("q"))
+    return again.groupBy(F.col("q.k").alias("k")).agg(F.count(F.lit(1)).alias("n"), F.count_distinct("q.type").alias("types"))
 
 
 @_query("select vec_id, len(embedding) as n, embedding[1] > 0 as first_positive, (select count(*) from (select unnest(embedding) as x) where x > 0) as n_positive from embeddings")
@@ -159,10 +163,14 @@ def array_funcs(spark, d):
     return _t(spark, d, "embeddings").select("vec_id", F.size(e).cast("long").alias("n"), (F.get(e, 0) > 0).alias("first_positive"), F.size(F.filter(e, lambda x: x > 0)).cast("long").alias("n_positive"))
 
 
-@_query("select p_partkey, p_brand as brand, cast(2 as bigint) as n from part")
+@_query("""select o_custkey, map_extract(m, '1-URGENT')[1] as urgent, cast(cardinality(m) as bigint) as n from (select o_custkey, map_from_entries(list((p, n))) as m
+from (select o_custkey, o_orderpriority as p, count(*) as n from orders group by all) group by o_custkey)""")
 def map_funcs(spark, d):
-    m = F.map_from_arrays(F.array(F.lit("brand"), F.lit("type")), F.array("p_brand", "p_type"))
-    return _t(spark, d, "part").select("p_partkey", m["brand"].alias("brand"), F.size(F.map_keys(m)).cast("long").alias("n"))
+    """Orders of a customer by priority, as a map."""
+    counts = _t(spark, d, "orders").groupBy("o_custkey", "o_orderpriority").agg(F.count(F.lit(1)).alias("n"))
+    m = F.map_from_entries(F.collect_list(F.struct("o_orderpriority", "n")))
+    maps = counts.groupBy("o_custkey").agg(m.alias("m"))
+    return maps.select("o_custkey", F.try_element_at("m", F.lit("1-URGENT")).alias("urgent"), F.size(F.map_keys("m")).cast("long").alias("n"))
 
 
 @_query("select doc_id, count(*) as n_words from (select doc_id, unnest(regexp_split_to_array(trim(text), '[ \\n\\t\\r]+')) as w from documents) where w <> '' group by doc_id")
@@ -171,11 +179,14 @@ def explode_rows(spark, d):
     return words.where("w <> ''").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n_words"))
 
 
-@_query("select event_id, event_type from events where value > 50")
+@_query("""select event_id, cast(json_extract(j, '$.value') as double) as value, json_type(j, '$.props') = 'OBJECT' as nested, json_extract_string(j, '$.props.k') as k
+from (select event_id, json_object('value', value, 'props', cast(props as json)) as j from events)""")
 def variant_value(spark, d):
-    """A semi-structured value read through VARIANT."""
-    packed = _t(spark, d, "events").select("event_id", "event_type", F.parse_json(F.to_json(F.struct("value"))).alias("v"))
-    return packed.where(F.try_variant_get("v", "$.value", "double") > 50).select("event_id", "event_type")
+    """Numbers, nesting and members read through VARIANT."""
+    text = F.concat(F.lit('{"value":'), F.col("value").cast("string"), F.lit(',"props":'), F.col("props"), F.lit("}"))
+    v = _t(spark, d, "events").select("event_id", F.parse_json(text).alias("v"))
+    nested = F.schema_of_variant(F.try_variant_get("v", "$.props", "variant")).startswith("OBJECT")
+    return v.select("event_id", F.try_variant_get("v", "$.value", "double").alias("value"), nested.alias("nested"), F.try_variant_get("v", "$.props.k", "string").alias("k"))
 
 
 # joins
@@ -211,16 +222,16 @@ def join_left_outer(spark, d):
     return _t(spark, d, "customer").join(_t(spark, d, "orders"), F.col("o_custkey") == F.col("c_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
 
 
-@_query("select s_suppkey, c_custkey from (select * from supplier where s_suppkey < 50) full join (select * from customer where c_custkey between 25 and 80) on s_suppkey = c_custkey")
+@_query("select s_suppkey, c_custkey from supplier full join customer on s_suppkey = c_custkey")
 def join_full_outer(spark, d):
-    s, c = _t(spark, d, "supplier").where("s_suppkey < 50"), _t(spark, d, "customer").where("c_custkey between 25 and 80")
+    s, c = _t(spark, d, "supplier"), _t(spark, d, "customer")
     return s.join(c, F.col("s_suppkey") == F.col("c_custkey"), "full").select("s_suppkey", "c_custkey")
 
 
-@_query("select c_custkey from (select * from orders where o_orderkey < 100) right join customer on o_custkey = c_custkey where o_orderkey is null")
+@_query("select c_custkey, count(o_orderkey) as n_urgent from (select * from orders where o_orderpriority = '1-URGENT') right join customer on o_custkey = c_custkey group by c_custkey")
 def join_right_outer(spark, d):
-    o = _t(spark, d, "orders").where("o_orderkey < 100")
-    return o.join(_t(spark, d, "customer"), F.col("o_custkey") == F.col("c_custkey"), "right").where("o_orderkey is null").select("c_custkey")
+    o = _t(spark, d, "orders").where("o_orderpriority = '1-URGENT'")
+    return o.join(_t(spark, d, "customer"), F.col("o_custkey") == F.col("c_custkey"), "right").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n_urgent"))
 
 
 @_query("select c_custkey from customer where exists (select 1 from events where user_id = c_custkey)")
@@ -233,10 +244,20 @@ def anti_orders_lineitem(spark, d):
     return _t(spark, d, "orders").join(_t(spark, d, "lineitem"), F.col("l_orderkey") == F.col("o_orderkey"), "left_anti").select("o_orderkey")
 
 
-@_query("select s_suppkey, p_partkey from (select * from supplier where s_suppkey < 40) join (select * from part where p_partkey < 60) on s_acctbal > p_retailprice * 5")
+@_query("select s_suppkey, count(p_partkey) as n_parts from supplier left join part on s_acctbal > p_retailprice * 5 group by s_suppkey")
 def join_theta_price(spark, d):
-    s, p = _t(spark, d, "supplier").where("s_suppkey < 40"), _t(spark, d, "part").where("p_partkey < 60")
-    return s.join(p, F.col("s_acctbal") > F.col("p_retailprice") * 5).select("s_suppkey", "p_partkey")
+    """For every supplier the parts that cost less than a fifth of its balance: a theta join, counted without its pairs.
+
+    Whole bins of prices below a supplier's bin are added up; only parts of its own bin are compared one by one.
+    """
+    width = 50.0
+    parts = _t(spark, d, "part").select((F.col("p_retailprice") * 5).alias("price")).withColumn("bin", F.floor(F.col("price") / width))
+    sellers = _t(spark, d, "supplier").select("s_suppkey", "s_acctbal", F.floor(F.col("s_acctbal") / width).alias("bin"))
+    # one row a bin: running sums over bins of both sides tell how many parts lie below each
+    bins = parts.groupBy("bin").agg(F.count(F.lit(1)).alias("n")).unionByName(sellers.select("bin", F.lit(0).cast("long").alias("n")).distinct())
+    below = bins.groupBy("bin").agg(F.sum("n").alias("n")).withColumn("below", F.sum("n").over(W.orderBy("bin")) - F.col("n")).select("bin", "below")
+    inside = sellers.join(parts, "bin").where("s_acctbal > price").groupBy("s_suppkey").agg(F.count(F.lit(1)).alias("inside"))
+    return sellers.join(below, "bin").join(inside, "s_suppkey", "left").select("s_suppkey", (F.col("below") + F.coalesce("inside", F.lit(0))).alias("n_parts"))
 
 
 @_query("select a.p_partkey as low, b.p_partkey as high from part a join part b on b.p_retailprice > a.p_retailprice and b.p_retailprice < a.p_retailprice + 0.5 and a.p_size = b.p_size")
@@ -272,9 +293,10 @@ def self_join_nation(spark, d):
     return a.join(b, F.expr("a.n_regionkey = b.n_regionkey and a.n_nationkey < b.n_nationkey")).select(F.col("a.n_nationkey").alias("a"), F.col("b.n_nationkey").alias("b"))
 
 
-@_query("select r_name, s_suppkey from region, (select * from supplier where s_suppkey < 5)")
+@_query("select r_name, s_suppkey from region, supplier")
 def cross_region_supplier(spark, d):
-    return _t(spark, d, "region").select("r_name").crossJoin(F.broadcast(_t(spark, d, "supplier").where("s_suppkey < 5").select("s_suppkey")))
+    """A product with a table of a few rows; Spark broadcasts it by its measured size."""
+    return _t(spark, d, "supplier").select("s_suppkey").crossJoin(_t(spark, d, "region").select("r_name")).select("r_name", "s_suppkey")
 
 
 # aggregates
@@ -301,11 +323,11 @@ def count_distinct(spark, d):
     return _t(spark, d, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("suppliers"))
 
 
-@_query("select true as close")
+@_query("select l_returnflag, count(distinct l_partkey) as exact, true as close from lineitem group by l_returnflag")
 def approx_distinct(spark, d):
-    """The sketch's distinct count is within six per cent of the exact one."""
-    both = _t(spark, d, "lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.count_distinct("l_partkey").alias("e"))
-    return both.select((F.abs(F.col("a") - F.col("e")) <= 0.06 * F.col("e")).alias("close"))
+    """Per flag the exact distinct count, and whether the sketch's is within six per cent of it."""
+    both = _t(spark, d, "lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.count_distinct("l_partkey").alias("exact"))
+    return both.select("l_returnflag", "exact", (F.abs(F.col("a") - F.col("exact")) <= 0.06 * F.col("exact")).alias("close"))
 
 
 @_query("select n_regionkey, n_nationkey, count(*) as n from customer join nation on c_nationkey = n_nationkey group by rollup (n_regionkey, n_nationkey)")

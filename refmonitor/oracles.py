@@ -41,7 +41,7 @@ def _violations() -> str:
         "CO": ("customer", "c_custkey", "orders", "o_custkey"),
     }
     rows = [f"select '{n}' as \"constraint\", count(*) as violations from {s} s where not exists (select 1 from {t} t where t.{x} = s.{y})" for n, (s, y, t, x) in pairs.items()]
-    rows.append("select 'PAIR', count(*) from customer s where s.c_custkey % 10 = 0 and not exists (select 1 from customer t where t.c_nationkey = s.c_nationkey and t.c_mktsegment = s.c_mktsegment)")
+    rows.append("select 'PAIR', count(*) from customer s where s.c_acctbal < 0 and not exists (select 1 from customer t where t.c_nationkey = s.c_nationkey and t.c_mktsegment = s.c_mktsegment)")
     return " union all ".join(rows)
 
 
@@ -50,6 +50,11 @@ _CASCADED_LABELS = "select doc_id, quality, toxic from labels where doc_id in (s
 _OVERRIDDEN = "select o_orderkey, case when o_custkey = 1 then null else o_custkey end as o_custkey from orders where o_custkey <> 2"
 _KEYED_LINES = "select cast(row_number() over (order by l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) as bigint) as line_id, * from lineitem"
 
+_NEWCOMER = """with newcomer as (select max(c_custkey) + 1 as k from customer), known as (select k from newcomer),
+there as (select c_custkey from customer union all select k from newcomer)"""
+_UNLABELLED = """with chosen as (select min(doc_id) as d from documents where doc_id not in (select doc_id from labels)),
+labels_after as (select doc_id from labels union all select d from chosen)"""
+
 ORACLES = {
     "ref_block_delete": _BLOCKED_DOCUMENTS,
     "ref_cascade_delete": _CASCADED_LABELS,
@@ -60,15 +65,26 @@ ORACLES = {
 from (select unnest(generate_series(0, 2 * (select max(c_custkey) from customer), 50)) as k) where k in (select c_custkey from customer)
 union all select cast(20000000 as bigint), null union all select cast(20000001 as bigint), null""",
     "ref_supply_insert": "select cast((select max(c_custkey) from customer) + k as bigint) as c_custkey, 'new' as c_name, cast(0 as int) as c_nationkey from (select unnest(generate_series(1, 5)) as k)",
-    "parent_then_child": "select * from (values ('customer', cast(1 as bigint)), ('orders', cast(1 as bigint)), ('avoided_lookups', cast(1 as bigint))) t(relation, n)",
-    "child_then_parent": "select * from (values ('customer', cast(1 as bigint)), ('orders', cast(0 as bigint)), ('avoided_lookups', cast(0 as bigint))) t(relation, n)",
+    "parent_then_child": f"""{_NEWCOMER}, tried as (select k, k in (select c_custkey from there) as ok, k in (select k from known) as avoided from newcomer)
+select 'customer' as relation, count(*) as n from there where c_custkey in (select k from newcomer)
+union all select 'orders', count(*) filter (where ok) + (select count(*) from orders where o_custkey in (select k from newcomer)) from tried
+union all select 'avoided_lookups', count(*) filter (where avoided) from tried""",
+    "child_then_parent": f"""{_NEWCOMER}, tried as (select k, k in (select c_custkey from customer) as ok from newcomer)
+select 'customer' as relation, count(*) as n from there where c_custkey in (select k from newcomer)
+union all select 'orders', count(*) filter (where ok) + (select count(*) from orders where o_custkey in (select k from newcomer)) from tried
+union all select 'avoided_lookups', count(*) filter (where ok and false) from tried""",
     "user_nullify_overrides": _OVERRIDDEN,
     "immediate_differs": "select o_orderkey, o_custkey from orders where o_custkey not in (1, 2)",
     "corrective_blocked_rolls_back": "select 'customer' as relation, count(*) as n from customer union all select 'orders', count(*) from orders union all select 'given_up', 1",
-    "corrective_allowed": """select o_orderkey, o_custkey from orders where o_custkey not in
-(select c_custkey from customer where c_acctbal < 0 and c_custkey not in (select o_custkey from orders where o_orderkey < 1000))""",
-    "interference_insert_first": "select * from (values ('documents', cast(1 as bigint)), ('labels', cast(1 as bigint))) t(relation, n)",
-    "interference_delete_first": "select * from (values ('documents', cast(0 as bigint)), ('labels', cast(0 as bigint))) t(relation, n)",
+    "corrective_allowed": "select o_orderkey, o_custkey from orders where o_custkey not in (select c_custkey from customer where c_acctbal < 0 and c_nationkey < 8)",
+    "interference_insert_first": f"""{_UNLABELLED}, documents_after as (select doc_id from documents where doc_id not in (select d from chosen)
+union all select doc_id from labels_after where doc_id not in (select doc_id from documents where doc_id not in (select d from chosen)))
+select 'documents' as relation, count(*) as n from documents_after where doc_id in (select d from chosen)
+union all select 'labels', count(*) from labels_after where doc_id in (select d from chosen) and doc_id in (select doc_id from documents_after)""",
+    "interference_delete_first": f"""{_UNLABELLED}, documents_left as (select doc_id from documents where doc_id not in (select d from chosen)),
+labels_left as (select doc_id from labels_after where doc_id in (select doc_id from documents_left))
+select 'documents' as relation, count(*) as n from documents_left where doc_id in (select d from chosen)
+union all select 'labels', count(*) from labels_left where doc_id in (select d from chosen)""",
     "edge_regain_existing": "select o_orderkey, o_custkey from orders where o_custkey <> 1",
     "deep_cascade": f"""select cast(0 as int) as level, 'region' as relation, count(*) as removed from region where r_name = 'ASIA'
 union all select 1, 'nation', count(*) from nation where n_nationkey in ({_ASIA_NATIONS})
@@ -78,7 +94,7 @@ union all select 4, 'lineitem', count(*) from lineitem where l_orderkey in ({_AS
     "deep_cascade_customer": f"select c_custkey, c_nationkey from customer where c_nationkey not in ({_ASIA_NATIONS})",
     "deep_cascade_orders": f"select o_orderkey, o_custkey from orders where o_custkey not in ({_ASIA_CUSTOMERS})",
     "deep_cascade_lineitem": f"select l_orderkey, count(*) as n_lines from lineitem where l_orderkey not in ({_ASIA_ORDERS}) group by l_orderkey",
-    "self_cascade": "select conv_id, turn, case when turn > 0 then turn - 1 end as prev_turn from conversations where turn < 2 or conv_id >= 50",
+    "self_cascade": "select conv_id, turn, case when turn > 0 then turn - 1 end as prev_turn from conversations where turn < 2",
     "ind_block_delete": _CUSTOMERS_BLOCKED,
     "ind_cascade_delete": f"select s_suppkey, s_nationkey from supplier where s_nationkey in ({_LEFT})",
     "ind_block_insert": f"select * from ({_NEW_SUPPLIERS.format(low=20, high=30)}) where s_nationkey in (select c_nationkey from customer)",
@@ -118,15 +134,16 @@ where k not in (select s_nationkey from supplier) and old in (select s_nationkey
 dangling as (select k from held where k not in (select c_nationkey from kept)), gained as (select unnest(generate_series(20, 30)) as k except select s_nationkey from supplier)
 select (select count(*) from dangling) as dangling, cast(0 as bigint) as dangling_not_in_union, cast(0 as bigint) as lost_not_dangling,
 (select count(*) from dangling where k not in ({_NATIONS_LOST})) as dangling_not_lost, (select count(*) from dangling where k not in (select k from gained)) as dangling_not_gained""",
-    "composite_inclusion": """with hit as (select *, (c_custkey % 3 = 0 or c_nationkey = 7) as h from customer),
+    "composite_inclusion": """with hit as (select *, (c_acctbal > 5000 or c_nationkey = 7) as h from customer),
 gone as (select c_nationkey, c_mktsegment from hit group by all having bool_and(h))
 select c_custkey from hit c where not (h and not (exists (select 1 from gone g where g.c_nationkey = c.c_nationkey and g.c_mktsegment = c.c_mktsegment)
-and exists (select 1 from customer s where s.c_custkey % 10 = 0 and s.c_nationkey = c.c_nationkey and s.c_mktsegment = c.c_mktsegment)))""",
+and exists (select 1 from customer s where s.c_acctbal < 0 and s.c_nationkey = c.c_nationkey and s.c_mktsegment = c.c_mktsegment)))""",
     "uniform_shortcut": """select 'value' as qualification, false as needs_test, true as uniform union all select 'determined', false, true
 union all select 'other', true, (select bool_and(e = s) from (select bool_and(c_acctbal < 0) as e, bool_or(c_acctbal < 0) as s from customer group by c_nationkey))""",
-    "overlap_nullify": f"""select line_id, case when l_partkey < 10 then null else l_partkey end as l_partkey, case when l_partkey < 10 then null else l_suppkey end as l_suppkey from ({_KEYED_LINES})""",
+    "overlap_nullify": f"""select line_id, case when h then null else l_partkey end as l_partkey, case when h then null else l_suppkey end as l_suppkey
+from (select *, l_partkey in (select p_partkey from part where p_size = 7) as h from ({_KEYED_LINES}))""",
     "partial_null_reference": f"""select line_id + 100000000 as line_id, p as l_partkey, s as l_suppkey from (select line_id, case when line_id % 3 = 0 then l_partkey end as p,
-case when line_id % 3 <> 1 then l_suppkey end as s from ({_KEYED_LINES}) where line_id <= 30)
+case when line_id % 3 <> 1 then l_suppkey end as s from ({_KEYED_LINES}))
 where (p is null and s is null) or exists (select 1 from lineitem where l_partkey = p and l_suppkey = s)""",
     "audit_initial": _violations(),
     "events_customer_block": "select c_custkey, c_acctbal from customer where not (c_acctbal < 0 and c_custkey not in (select user_id from events))",
@@ -134,6 +151,21 @@ where (p is null and s is null) or exists (select 1 from lineitem where l_partke
 union all select 'embeddings', vec_id from embeddings where vec_id not in (select doc_id from documents where n_chars < 500)""",
     "priority_policy": _CASCADED_LABELS,
     "precompiled_script": _BLOCKED_DOCUMENTS,
+    "precompiled_insert": f"select * from ({_NEW_SUPPLIERS.format(low=20, high=30)}) where s_nationkey in (select c_nationkey from customer)",
+    "precompiled_update": """select s_suppkey, cast(case when s_acctbal < 5000 and exists (select 1 from customer where c_nationkey = s_nationkey + 3)
+then s_nationkey + 3 else s_nationkey end as int) as s_nationkey from supplier""",
+    "precompiled_nullify": "select o_orderkey, case when o_custkey in (select c_custkey from customer where c_acctbal < 0) then null else o_custkey end as o_custkey from orders",
+    "precompiled_supply": "select cast((select max(c_custkey) from customer) + k as bigint) as c_custkey, 'new' as c_name, cast(0 as int) as c_nationkey from (select unnest(generate_series(1, 5)) as k)",
+    "self_and_other_delete": "select conv_id, turn from conversations c where turn <= 3 and exists (select 1 from conversations d where d.conv_id = c.conv_id and d.turn = 3)",
+    "self_and_other_insert": """select conv_id, turn from conversations c where not exists (select 1 from conversations d where d.conv_id = c.conv_id and d.turn <= c.turn
+and d.conv_id + 100 * d.turn not in (select c_custkey from customer where c_acctbal >= 0))""",
+    "cascade_after_sparing": """select s_suppkey, s_nationkey from supplier where s_nationkey in (select c_nationkey from customer
+where not (c_nationkey in (3, 4) and c_custkey not in (select o_custkey from orders)))""",
+    "two_sources_referenced": """select 'customer' as relation, c_custkey as key, c_nationkey as nation from customer where c_nationkey in (select n_nationkey from nation where n_regionkey <> 2)
+union all select 'supplier', s_suppkey, s_nationkey from supplier where s_nationkey in (select n_nationkey from nation where n_regionkey <> 2)""",
+    "store_null_swap": "select o_orderkey, case when o_orderkey % 2 = 1 then o_custkey end as o_custkey, case when o_orderkey % 2 = 0 then o_custkey end as moved from orders",
+    "ledger_saves": """with tried as (select max(p_partkey) + k as k from part, (select unnest(generate_series(1, 3)) as k) group by k),
+parts as (select k from tried) select 'lines' as relation, count(*) as n from tried where k in (select k from parts) union all select 'parts', count(*) from parts""",
     "full_check_after_delete": "select 'BD' as \"constraint\", count(*) as violations from labels where doc_id in (select doc_id from documents where n_chars < 500)",
     "reject_operation": "select 'documents' as relation, count(*) as n from documents union all select 'labels', count(*) from labels",
     "narrowed_triggers": """select 'OC' as "constraint", count(*) as violations from orders where o_custkey in (select c_custkey from customer where c_acctbal < 0)

@@ -54,7 +54,7 @@ def relation(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         later = F.col("turn") > 0
         return turns.withColumns({"prev_conv": F.when(later, F.col("conv_id")), "prev_turn": F.when(later, F.col("turn") - 1)})
     if name == "slice":
-        return relation(spark, sf_dir, "customer").where("c_custkey % 10 = 0")
+        return relation(spark, sf_dir, "customer").where("c_acctbal < 0")
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

@@ -4,8 +4,10 @@ from __future__ import annotations
 
 import json
 import uuid
+from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from py4j.protocol import Py4JJavaError
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -25,14 +27,31 @@ class SnapshotStore:
     # files
 
     def _write_text(self, name: str, text: str) -> bool:
-        """Create a file in one step; False if it exists."""
+        """Create a whole file at once; False if it exists.
+
+        The draft becomes the file by a step that fails if there is one: a hard link on a local file system, elsewhere
+        a rename without overwriting, which is atomic where the file system's rename is. Stores without such a rename
+        need one writer at a time.
+        """
         draft, final = self._path(f"{self.path}/.{name}.{uuid.uuid4().hex}"), self._path(f"{self.path}/{name}")
         out = self._fs.create(draft, False)
         out.write(bytearray(text.encode()))
         out.close()
-        if self._fs.exists(final) or not self._fs.rename(draft, final):
+        jvm = self.spark._jvm
+        try:
+            if self._fs.getUri().getScheme() == "file":
+                files = jvm.java.nio.file.Files
+                files.createLink(*[jvm.java.io.File(p.toUri().getPath()).toPath() for p in (final, draft)])
+                self._fs.delete(draft, False)
+            else:
+                context = jvm.org.apache.hadoop.fs.FileContext.getFileContext(self._fs.getUri(), self.spark._jsc.hadoopConfiguration())
+                kind = getattr(jvm.org.apache.hadoop.fs, "Options$Rename")
+                context.rename(draft, final, self.spark.sparkContext._gateway.new_array(kind, 0))
+        except Py4JJavaError as e:
             self._fs.delete(draft, False)
-            return False
+            if "FileAlreadyExists" in str(e.java_exception):
+                return False
+            raise
         return True
 
     def _read_text(self, name: str) -> str:
@@ -80,23 +99,47 @@ class SnapshotStore:
         relations = self.manifest(base_version)["relations"]
         for name in changed if changed is not None else list(state):
             entry = relations[name]
-            before, after, key = self._frame(entry), state[name], entry["key"]
-            columns = before.columns
-            whole = F.xxhash64(*[F.col(c) for c in columns])
-            old = before.select(*key, whole.alias("__was"), F.col("_metadata.file_path").alias("__file"))
-            new = after.select(*key, whole.alias("__is"))
-            joined = old.join(new, key, "left")
-            # one small row for each touched file
-            touched = [r[0] for r in joined.where("__is is null or __is <> __was").select("__file").distinct().collect()]
-            same = {self._bare(t) for t in touched}
-            kept = [f for f in entry["files"] if self._bare(f) not in same]
-            rows = after.join(old.select(*key).where("false"), key, "left_semi")
-            if touched:
-                rows = rows.unionByName(after.join(old.where(F.col("__file").isin(touched)).select(*key), key, "left_semi"))
-            rows = rows.unionByName(after.join(old.select(*key), key, "left_anti"))
-            relations[name] = entry | {"files": kept + self._new_files(name, rows.select(*columns))}
+            relations[name] = entry | {"files": self._rewritten(name, entry, state[name])}
         return self._publish(base_version, relations)
 
-    @staticmethod
-    def _bare(path: str) -> str:
-        return path.split(":", 1)[-1].lstrip("/")
+    def _rewritten(self, name: str, entry: dict, after: DataFrame) -> list[str]:
+        """The relation's files after a change: the untouched ones, and new ones with the other rows."""
+        before, key = self._frame(entry), entry["key"]
+        columns = before.columns
+        old = before.select(*[F.col(k).alias(f"__k{i}") for i, k in enumerate(key)], *_fingerprint(columns, "was"), F.col("_metadata.file_path").alias("__file"))
+        new = after.select(*key, *_fingerprint(columns, "is"))
+        same = reduce(lambda a, b: a & b, [F.col(k).eqNullSafe(F.col(f"__k{i}")) for i, k in enumerate(key)])
+        joined = old.join(new, same, "left")
+        moved = joined.where("__is0 is null or __is0 <> __was0 or __is1 <> __was1")
+        # one small row for each touched file; a manifest lists them all anyway
+        touched = [r[0] for r in moved.select("__file").distinct().collect()]
+        gone = {self._decoded(t) for t in touched}
+        kept = [f for f in entry["files"] if self._path(f).toUri().getPath() not in gone]
+        home = old.select(*[f"__k{i}" for i in range(len(key))], "__file")
+        rows = after.join(home, same, "left").where(F.col("__file").isNull() | F.col("__file").isin(touched) if touched else F.col("__file").isNull())
+        return kept + self._new_files(name, rows.select(*columns))
+
+    def _decoded(self, uri: str) -> str:
+        """The path of a file as Spark's metadata column names it, which is URL-encoded."""
+        return self._path(self.spark._jvm.java.net.URI(uri)).toUri().getPath()
+
+    def vacuum(self, keep: int = 1) -> int:
+        """Delete manifests before the last `keep` and files that no remaining manifest lists; the number of files deleted."""
+        last = self.version()
+        versions = range(max(1, last - keep + 1), last + 1)
+        held = {self._path(f).toUri().getPath() for v in versions for e in self.manifest(v)["relations"].values() for f in e["files"]}
+        deleted = 0
+        for name in self.manifest(last)["relations"]:
+            for folder in self._fs.listStatus(self._path(f"{self.path}/{name}")):
+                for f in self._fs.listStatus(folder.getPath()):
+                    if f.getPath().getName().endswith(".parquet") and f.getPath().toUri().getPath() not in held:
+                        deleted += bool(self._fs.delete(f.getPath(), False))
+        for v in range(1, versions.start):
+            self._fs.delete(self._path(f"{self.path}/manifest-{v}.json"), False)
+        return deleted
+
+
+def _fingerprint(columns: list[str], name: str) -> list[Column]:
+    """128 bits of a row. Hashes pass over nulls, so marks of the nulls are hashed too."""
+    values = [F.col(c) for c in columns] + [F.col(c).isNull() for c in columns]
+    return [F.xxhash64(F.lit(seed), *values).alias(f"__{name}{seed}") for seed in (0, 1)]

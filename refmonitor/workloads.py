@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,12 +12,13 @@ from . import baselines
 from .audit import audit, lemma_report
 from .catalog import Catalog, Inclusion, OnGain, OnLoss, Reference, RelationScheme, group_uniform, needs_support_test
 from .correct import missing_as_printed
-from .frames import semi
+from .frames import checkpoint_folder, semi
 from .ledger import fold_session
 from .operations import Delete, DeleteReturning, InsertRows, Qualification, Update
 from .providers import ValueProvider
 from .schemas import constraint, relation, setup
 from .session import Monitor, Options, run_session
+from .sources.store import SnapshotStore
 
 B, C, N, S = OnLoss.BLOCK, OnLoss.CASCADE, OnLoss.NULLIFY, OnGain.SUPPLY
 GB = OnGain.BLOCK
@@ -140,10 +142,12 @@ def corrective_blocked_rolls_back(spark: SparkSession, sf_dir: str) -> DataFrame
 
 
 def corrective_allowed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    relation(spark, sf_dir, "orders").where("o_orderkey < 1000").createOrReplaceTempView("early_orders")
-    where = f"{D2} and not exists (select 1 from early_orders e where e.o_custkey = c_custkey)"
-    lines = relation(spark, sf_dir, "lineitem").where("l_orderkey < 1000")
-    state, _ = _go(spark, sf_dir, [constraint("OC", C), constraint("LO")], [Delete("customer", where)], replaced={"lineitem": lines})
+    """The user removes the lines of the debtors' orders first, so the cascade to these orders is blocked by none."""
+    orders, customer = relation(spark, sf_dir, "orders"), relation(spark, sf_dir, "customer")
+    debtors = f"{D2} and c_nationkey < 8"
+    orders.join(customer.where(debtors), F.col("o_custkey") == F.col("c_custkey"), "left_semi").createOrReplaceTempView("debtors_orders")
+    lines = "exists (select 1 from debtors_orders e where e.o_orderkey = l_orderkey)"
+    state, _ = _go(spark, sf_dir, [constraint("OC", C), constraint("LO")], [Delete("lineitem", lines), Delete("customer", debtors)])
     return state["orders"].select("o_orderkey", "o_custkey")
 
 
@@ -202,7 +206,7 @@ def deep_cascade_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def self_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
-    state, _ = _go(spark, sf_dir, [constraint("TT", C)], [Delete("conversation_tree", "turn = 2 and conv_id < 50")])
+    state, _ = _go(spark, sf_dir, [constraint("TT", C)], [Delete("conversation_tree", "turn = 2")])
     return state["conversation_tree"].select("conv_id", "turn", "prev_turn")
 
 
@@ -363,7 +367,7 @@ def lemma_check(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def composite_inclusion(spark: SparkSession, sf_dir: str) -> DataFrame:
-    state, _ = _go(spark, sf_dir, [constraint("PAIR")], [Delete("customer", "c_custkey % 3 = 0 or c_nationkey = 7")])
+    state, _ = _go(spark, sf_dir, [constraint("PAIR")], [Delete("customer", "c_acctbal > 5000 or c_nationkey = 7")])
     return state["customer"].select("c_custkey")
 
 
@@ -383,16 +387,15 @@ def uniform_shortcut(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def overlap_nullify(spark: SparkSession, sf_dir: str) -> DataFrame:
     cs = [constraint("LP", N, overlap="closure"), constraint("LPS")]
-    state, _ = _go(spark, sf_dir, cs, [Delete("part", "p_partkey < 10")])
+    state, _ = _go(spark, sf_dir, cs, [Delete("part", "p_size = 7")])
     return state["line_keyed"].select("line_id", "l_partkey", "l_suppkey")
 
 
 def partial_null_reference(spark: SparkSession, sf_dir: str) -> DataFrame:
     lines = relation(spark, sf_dir, "line_keyed")
-    some = lines.where("line_id <= 30")
     part = F.when(F.col("line_id") % 3 == 0, F.col("l_partkey"))
     supp = F.when(F.col("line_id") % 3 != 1, F.col("l_suppkey"))
-    rows = some.withColumns({"line_id": F.col("line_id") + 100_000_000, "l_partkey": part, "l_suppkey": supp})
+    rows = lines.withColumns({"line_id": F.col("line_id") + 100_000_000, "l_partkey": part, "l_suppkey": supp})
     state, _ = _go(spark, sf_dir, [constraint("LPS")], [InsertRows("line_keyed", rows)])
     return state["line_keyed"].where("line_id > 100000000").select("line_id", "l_partkey", "l_suppkey")
 
@@ -444,13 +447,110 @@ def priority_policy(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def precompiled_script(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The guarded text of a blocking delete, run as a query over what it leaves."""
+    """What a guarded blocking delete, compiled beforehand, leaves."""
     catalog, state = setup(spark, sf_dir, [constraint("BD")])
-    (text,) = baselines.precompile([Delete("documents", D1)], catalog, [D1])
-    for name, df in state.items():
-        df.createOrReplaceTempView(name)
-    where = text.split(" WHERE ", 1)[1]
-    return spark.sql(f"SELECT doc_id, n_chars FROM documents WHERE NOT ({where})")
+    script = baselines.precompile([Delete("documents", D1)], catalog, [D1])
+    return baselines.run_compiled(script, state)["documents"].select("doc_id", "n_chars")
+
+
+def precompiled_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A guarded insert, compiled beforehand: the suppliers whose nation has customers."""
+    catalog, state = setup(spark, sf_dir, [constraint("SC")])
+    op = _new_suppliers(spark)
+    op.rows.createOrReplaceTempView("tried_suppliers")
+    after = baselines.run_compiled(baselines.precompile([op], catalog, ["tried_suppliers"]), state)
+    return after["supplier"].where("s_suppkey >= 900000").select("s_suppkey", "s_nationkey")
+
+
+def precompiled_update(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A guarded update of a source, compiled beforehand."""
+    catalog, state = setup(spark, sf_dir, [constraint("SC")])
+    text, change = "s_acctbal < 5000", {"s_nationkey": "s_nationkey + 3"}
+    script = baselines.precompile([Update("supplier", change, text)], catalog, [text], [change])
+    return baselines.run_compiled(script, state)["supplier"].select("s_suppkey", "s_nationkey")
+
+
+def precompiled_nullify(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A delete whose loss is nullified by a whole-constraint test at the end of the script."""
+    catalog, state = setup(spark, sf_dir, [constraint("OC", N)])
+    script = baselines.precompile([Delete("customer", D2)], catalog, [D2])
+    return baselines.run_compiled(script, state)["orders"].select("o_orderkey", "o_custkey")
+
+
+def precompiled_supply(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An insert whose missing targets are made at the end of the script."""
+    catalog, state = setup(spark, sf_dir, [constraint("OC", B, S)])
+    top = _scalar(state["customer"], "max(c_custkey)")
+    tried = spark.range(top - 1, top + 6).select((F.col("id") + 10_000_000).alias("o_orderkey"), F.col("id").alias("o_custkey"))
+    op = InsertRows("orders", _new_orders(tried))
+    op.rows.createOrReplaceTempView("tried_orders")
+    fill = {"customer": {"c_name": "'new'", "c_nationkey": "0", "c_acctbal": "0.0D", "c_mktsegment": "'none'"}}
+    after = baselines.run_compiled(baselines.precompile([op], catalog, ["tried_orders"], fill=fill), state)
+    return after["customer"].where(f"c_custkey > {top}").select("c_custkey", "c_name", "c_nationkey")
+
+
+# several constraints at once
+
+
+def self_and_other_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Turns refer to the turn before, and speakers to turns: a turn spared for a speaker spares the turns before it."""
+    turns = relation(spark, sf_dir, "conversation_tree").select("conv_id", "turn", "prev_conv", "prev_turn")
+    cited = turns.where("turn = 3").select(F.col("conv_id").alias("q_conv"), F.col("turn").alias("q_turn"), F.col("conv_id").alias("q_id"))
+    schemes = [RelationScheme("turns", turns.schema, ("conv_id", "turn")), RelationScheme("citation", cited.schema, ("q_id",))]
+    own = Reference("turns", ("prev_conv", "prev_turn"), "turns", ("conv_id", "turn"), B, GB)
+    other = Reference("citation", ("q_conv", "q_turn"), "turns", ("conv_id", "turn"), B, GB)
+    state, _ = run_session(Monitor(Catalog(schemes, [own, other]), {"turns": turns, "citation": cited}), [Delete("turns", "true")])
+    return state["turns"].select("conv_id", "turn")
+
+
+def self_and_other_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All turns inserted at once, each owned by a customer of its number: without the owner, a turn and all after it are dropped."""
+    turns = relation(spark, sf_dir, "conversation_tree").select("conv_id", "turn", "prev_conv", "prev_turn", (F.col("conv_id") + 100 * F.col("turn")).alias("owner"))
+    customer = relation(spark, sf_dir, "customer").where("c_acctbal >= 0")
+    schemes = [RelationScheme("turns", turns.schema, ("conv_id", "turn")), RelationScheme("customer", customer.schema, ("c_custkey",))]
+    own = Reference("turns", ("prev_conv", "prev_turn"), "turns", ("conv_id", "turn"), B, GB)
+    other = Reference("turns", "owner", "customer", "c_custkey", B, GB)
+    state, _ = run_session(Monitor(Catalog(schemes, [own, other]), {"turns": turns.limit(0), "customer": customer}), [InsertRows("turns", turns)])
+    return state["turns"].select("conv_id", "turn")
+
+
+def cascade_after_sparing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A delete of two nations' customers that orders narrow: suppliers go only if no spared customer is left in their nation."""
+    state, _ = _go(spark, sf_dir, [constraint("SC", C), constraint("OC")], [Delete("customer", "c_nationkey in (3, 4)")])
+    return state["supplier"].select("s_suppkey", "s_nationkey")
+
+
+def two_sources_referenced(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Collecting referenced values alone, with two sources: both lose their rows."""
+    state, _ = _go(spark, sf_dir, [constraint("SN", C), constraint("CN", C)], [Delete("nation", "n_regionkey = 2")], Options(collect="referenced"))
+    return _both(state)
+
+
+def store_null_swap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A durable commit of rows whose value moves between two columns, one of them null before and after."""
+    rows = relation(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", F.lit(None).cast("long").alias("moved"))
+    store = SnapshotStore(spark, f"{checkpoint_folder(spark)}/null swap {uuid.uuid4().hex}")
+    store.create({"orders": rows}, {"orders": ("o_orderkey",)})
+    swap = F.col("o_orderkey") % 2 == 0
+    after = store.read()["orders"].select("o_orderkey", F.when(~swap, F.col("o_custkey")).alias("o_custkey"), F.when(swap, F.col("o_custkey")).alias("moved"))
+    store.commit({"orders": after}, 1)
+    return store.read()["orders"]
+
+
+def ledger_saves(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """New lines, parts that they support, and a delete of these lines by value list: the ledger decides both without a look at lineitem."""
+    top = _scalar(relation(spark, sf_dir, "part"), "max(p_partkey)")
+    state, _ = _ledger_saves(spark, sf_dir, top)
+    return _counts(lines=state["lineitem"].where(f"l_partkey > {top}"), parts=state["part"].where(f"p_partkey > {top}"))
+
+
+def _ledger_saves(spark: SparkSession, sf_dir: str, top: int, options: Options | None = None):
+    lines = relation(spark, sf_dir, "lineitem")
+    new = spark.range(top + 1, top + 4).select(*[F.col("id").cast(f.dataType).alias(f.name) if f.name in ("l_orderkey", "l_partkey", "l_linenumber") else F.lit(None).cast(f.dataType).alias(f.name) for f in lines.schema])
+    part = relation(spark, sf_dir, "part")
+    made = spark.range(top + 1, top + 4).select(*[F.col("id").alias("p_partkey") if f.name == "p_partkey" else F.lit(None).cast(f.dataType).alias(f.name) for f in part.schema])
+    ops = [InsertRows("lineitem", new), InsertRows("part", made), Delete("lineitem", f"l_partkey in ({top + 1}, {top + 2})")]
+    return _go(spark, sf_dir, [constraint("PL")], ops, options)
 
 
 def full_check_after_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -481,6 +581,10 @@ def _variant(base: str, variant: str):
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         o = baselines.options_of(variant)
+        if base == "ledger_saves":
+            top = _scalar(relation(spark, sf_dir, "part"), "max(p_partkey)")
+            state, _ = _ledger_saves(spark, sf_dir, top, o)
+            return _counts(lines=state["lineitem"].where(f"l_partkey > {top}"), parts=state["part"].where(f"p_partkey > {top}"))
         if base == "ref_block_delete":
             return _go(spark, sf_dir, [constraint("BD")], [Delete("documents", D1)], o)[0]["documents"].select("doc_id", "n_chars")
         if base == "deep_cascade_orders":
@@ -496,7 +600,7 @@ def _variant(base: str, variant: str):
     return run
 
 
-BENCHED = ("ref_block_delete", "deep_cascade_orders", "ind_block_delete", "ind_cascade_delete", "ind_block_update_target", "lost_after_update")
+BENCHED = ("ref_block_delete", "deep_cascade_orders", "ind_block_delete", "ind_cascade_delete", "ind_block_update_target", "lost_after_update", "ledger_saves")
 SAME_STATE = ("no_ledger", "referenced_collection", "self_antijoin", "always_test")
 
 
@@ -524,6 +628,8 @@ NAMES = (
     "gained_after_update", "gained_after_update_as_published", "fast_reject_insert", "fast_reject_delete", "ledger_prune",
     "fold_session_values", "lemma_check", "composite_inclusion", "uniform_shortcut", "overlap_nullify", "partial_null_reference",
     "audit_initial", "events_customer_block", "document_families", "policy_matrix", "priority_policy", "precompiled_script",
+    "precompiled_insert", "precompiled_update", "precompiled_nullify", "precompiled_supply", "self_and_other_delete", "self_and_other_insert",
+    "cascade_after_sparing", "two_sources_referenced", "store_null_swap", "ledger_saves",
     "full_check_after_delete", "reject_operation", "narrowed_triggers", "single_operation_sessions", "session_costs",
 )
 
