@@ -36,7 +36,7 @@ BINS = 2048
 SKETCH_WORDS = 16  # of 64 bits
 #: A pair is confirmed unless its sketches put it so many deviations below the threshold.
 DEVIATIONS = 3.5
-ROUNDS = 3
+ROUNDS = 2
 #: Rows of a bucket that are compared at once; larger buckets are dealt into tiles, compared pair by pair.
 TILE = 1024
 SALTS = 64
@@ -238,9 +238,12 @@ def _bucket_pairs(rows: DataFrame, every: bool, similarity: float) -> DataFrame:
                     best = over.min(axis=axis)
                     better = np.flatnonzero(best < least[mine]) + mine.start
                     least[better] = best[better - mine.start]
-                    partner[better] = ids[theirs][over.argmin(axis=axis)][better - mine.start]
+                    partner[better] = over.argmin(axis=axis)[better - mine.start] + theirs.start
         if not every and (some := np.flatnonzero(least < 0)).size:
-            yield ids[some], partner[some]
+            # in another band that the two share first, the row has named this partner or a better one
+            new = (keys[some] == keys[partner[some]]).argmax(axis=1) == band
+            if new.any():
+                yield ids[some[new]], ids[partner[some[new]]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
