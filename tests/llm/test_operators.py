@@ -10,6 +10,7 @@ from pathlib import Path
 import numpy as np
 from refmonitor import _tokenizer_assets
 import pyarrow as pa
+import pytest
 from pyspark.sql import functions as F
 
 from refmonitor.llm import minhash, mixing, mixlm, packing, pieces, quality, queries, spans, tokenfile
@@ -53,6 +54,48 @@ def test_quality_signals(spark, sf_dir):
         assert r.base_failed == (len(w) < 50 or 100 * len(marked) > 50 * len(w)) and not (r.base_failed and r.kept)
 
 
+def _votes_by_hand(r):
+    """The nine rules on a row's counted signals."""
+    letters = r["word_chars"] - r["n_marks"] - r["n_digits"]
+    n, chars = r["n_words"], r["word_chars"]
+    rules = [
+        (n >= 200, n < 50), (3 * n <= chars <= 10 * n, chars < 2 * n or chars > 16 * n or n == 0), (r["n_symbols"] * 100 <= n, r["n_symbols"] * 10 > n),
+        (False, r["n_dup_lines"] * 100 > 30 * r["n_lines"]), (False, r["n_repeat_words"] * 100 > 20 * n), (r["n_ends"] * 30 >= n, r["n_ends"] * 100 < n),
+        (letters * 100 >= 92 * chars, letters * 100 < 84 * chars), (False, r["n_digits"] * 5 > chars), (False, r["n_capitals"] * 2 > letters),
+    ]
+    return [-1 if bad else 1 if good else 0 for good, bad in rules]
+
+
+def test_verdicts_equal_plain_expectation_maximisation(spark, sf_dir):
+    """Votes row by row, and EM over rows instead of patterns: full posteriors, every vote and abstention counting."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    signals = [(r["doc_id"], r["signals"].asDict()) for r in quality.with_signals(docs).collect()]
+    v = np.array([_votes_by_hand(s) for _, s in signals]) + 1
+    n, k = v.shape
+    start = np.array([[0.03, 0.4], [0.4, 0.4], [0.57, 0.2]])
+    prior, rates = 0.85, np.stack([start] * k)
+    for _ in range(50):
+        like = np.log([prior, 1 - prior]) + sum(np.log(rates[j][v[:, j]]) for j in range(k))
+        p = 1 / (1 + np.exp(like[:, 1] - like[:, 0]))
+        for j in range(k):
+            for vote in range(3):
+                at = v[:, j] == vote
+                rates[j][vote] = ((p[at].sum() + 5 * start[vote, 0]) / (p.sum() + 5), ((1 - p)[at].sum() + 5 * start[vote, 1]) / ((1 - p).sum() + 5))
+        prior = (p.sum() + 1) / (n + 2)
+    like = np.log([prior, 1 - prior]) + sum(np.log(rates[j][v[:, j]]) for j in range(k))
+    p = 1 / (1 + np.exp(like[:, 1] - like[:, 0]))
+    got = queries.op1_quality_rules(spark, sf_dir).toPandas().set_index("doc_id")
+    for (doc_id, _), x in zip(signals, p, strict=True):
+        assert abs(got.posterior[doc_id] - x) < 1e-6
+        assert got.kept[doc_id] == (not got.base_failed[doc_id] and x >= 0.5)
+
+
+def test_mostly_bad_rows_are_said_to_be_bad():
+    rng = random.Random(4)
+    patterns = Counter(tuple((-1 if rng.random() < 0.7 else 0) if i % 10 else (1 if rng.random() < 0.8 else 0) for _ in quality.RULES) for i in range(4000))
+    assert abs(quality.fit_counts(list(patterns.items())).prior - 0.1) < 0.03
+
+
 def test_label_model_separates():
     rng = random.Random(3)
     patterns = Counter()
@@ -224,6 +267,38 @@ def test_targets_and_rounding(spark):
         assert (g.taken <= 3 * g["size"]).all()
 
 
+def test_leaves_draw_apart(spark):
+    """Documents of one size in two sources: copies differ from leaf to leaf, and every document has its chance."""
+    rows = [(i, "w w w w", "ab"[i % 2]) for i in range(4096)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string").cache()
+    taken = np.zeros((12, 4096))
+    for seed in range(12):
+        got = mixing.mix(docs, seed=seed).toPandas().sort_values("doc_id")
+        taken[seed] = got.copies.to_numpy()
+    rate = got.rate.to_numpy()
+    leaf = docs.select(F.pmod(F.xxhash64(F.lit(0), "doc_id", F.lit(4).cast("long")), F.lit(16)).alias("leaf")).toPandas().leaf.to_numpy()
+    patterns = [tuple(taken[0][(leaf == k) & (np.arange(4096) % 2 == 0)][:90].tolist()) for k in range(16)]
+    assert len(set(patterns)) == len(patterns)
+    same = [np.mean(np.array(a) == np.array(b)) for a, b in combinations(patterns, 2)]
+    part = rate[0] - np.floor(rate[0])
+    chance = part**2 + (1 - part) ** 2  # of two independent documents of the source
+    assert abs(np.mean(same) - chance) < 0.05
+    # frequencies: 12 draws a document, 2,048 documents a source
+    for source in (0, 1):
+        up = taken[:, source::2] - np.floor(rate[source])
+        part = rate[source] - np.floor(rate[source])
+        assert abs(up.mean() - part) < 0.01
+        assert abs(up.mean(axis=0).std() - np.sqrt(part * (1 - part) / 12)) < 0.02
+
+
+def test_rows_alike_share_their_copies(spark):
+    rows = [(7, "a b c", "s")] * 900 + [(i, "a b c d", "s" if i % 2 else "t") for i in range(300)]
+    got = mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, source string")).toPandas()
+    alike = got[(got.doc_id == 7) & (got["size"] == 3)]
+    assert len(got) == 1200 and len(alike) == 900 and alike.copies.max() - alike.copies.min() <= 1
+    assert all(abs(g.taken.sum() - g.target.iloc[0]) <= 8 for _, g in got.groupby("source"))
+
+
 def test_rounding_is_unbiased(spark):
     rows = [(i, " ".join(["w"] * (5 + i % 7)), "a" if i % 3 else "b") for i in range(60)]
     df = spark.createDataFrame(rows, "doc_id long, text string, source string").cache()
@@ -305,6 +380,57 @@ def test_packer_takes_the_tightest_compatible_bin():
         bins[number]["sources"][source] += 1
 
 
+def test_packing_query_equals_plain_best_fit(spark, sf_dir):
+    """The whole query: pieces largest first, each to the tightest bin without its cluster and with room for its source."""
+    got = queries.op9_bestfit_packing(spark, sf_dir).toPandas()
+    docs = docs_of(spark, sf_dir)
+    want, cluster_of = {}, dict(zip(got.doc_id, got.cluster))
+    parts = []
+    for doc_id, text, source in docs[["doc_id", "text", "source"]].itertuples(index=False):
+        n = len(BLANK.findall(text)) + 1
+        parts += [(min(packing.CAPACITY, n - at), cluster_of[doc_id], doc_id, at // packing.CAPACITY, source) for at in range(0, n, packing.CAPACITY)]
+    texts = docs.set_index("doc_id").text.str.translate(LOWER)
+    assert all((texts[a] == texts[b]) == (cluster_of[a] == cluster_of[b]) for a, b in combinations(list(cluster_of)[:60], 2))
+    bins = []
+    for size, cluster, doc_id, piece, source in sorted(parts, key=lambda x: (-x[0], x[1], x[2], x[3])):
+        fits = [(packing.CAPACITY - b["fill"], k) for k, b in enumerate(bins) if packing.CAPACITY - b["fill"] >= size and cluster not in b["clusters"] and b["sources"][source] < packing.SOURCE_LIMIT and b["fill"] < packing.CAPACITY]
+        if fits:
+            k = min(fits)[1]
+        else:
+            k = len(bins)
+            bins.append({"fill": 0, "clusters": set(), "sources": Counter()})
+        want[doc_id, piece] = (k, bins[k]["fill"], size)
+        bins[k]["fill"] += size
+        bins[k]["clusters"].add(cluster)
+        bins[k]["sources"][source] += 1
+    assert {(r.doc_id, r.piece): (r.bin_id, r.offset, r.size) for r in got.itertuples()} == want
+    assert all(r.bin_fill == bins[r.bin_id]["fill"] and r.start == r.piece * packing.CAPACITY for r in got.itertuples())
+
+
+def test_piece_count_query_is_the_library(spark, sf_dir):
+    from tokenizers import Tokenizer, models
+
+    found = pieces.read_pieces(_tokenizer_assets.path("piece_bpe_32k.model"))
+    low = min(s for _, s in found)
+    lib = Tokenizer(models.Unigram([("<unk>", low), *found, *[(f"<0x{i:02X}>", low) for i in range(256)]], 0, byte_fallback=True))
+    got = queries.op8_piece_counts(spark, sf_dir).toPandas().set_index("doc_id")
+    for doc_id, text in docs_of(spark, sf_dir)[["doc_id", "text"]].itertuples(index=False):
+        assert got.n_pieces[doc_id] == (len(lib.encode("▁" + text.replace(" ", "▁")).ids) if text else 0)
+    with pytest.raises(ValueError, match="whole"):
+        pieces.PieceCounter([("a", -1.5)])
+
+
+def test_clashing_unit_digests_are_encoded_whole(monkeypatch):
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    enc, lib = tokenfile.TextEncoder(path), Tokenizer.from_file(path)
+    real = tokenfile._digests
+    monkeypatch.setattr(tokenfile, "_digests", lambda *a: real(*a) & np.array([[7, np.uint64(2**64 - 1)]], np.uint64))
+    ids, lengths = enc.column(pa.array(["one two three four", "five six seven"], pa.string()))
+    assert ids.tolist() == [*lib.encode("one two three four").ids, *lib.encode("five six seven").ids] and lengths.sum() == len(ids)
+
+
 def test_shards(spark, sf_dir):
     got = queries.op10_stratified_shards(spark, sf_dir).toPandas()
     docs = docs_of(spark, sf_dir).set_index("doc_id")
@@ -318,6 +444,25 @@ def test_shards(spark, sf_dir):
         assert r.size == len(raw) + 16 and r.text_crc32 == zlib.crc32(raw)
 
 
+def test_every_row_goes_where_its_fractional_rank_says(spark):
+    """Ranks by definition: the seeded hash within a source, then the fractional rank over all rows."""
+    from refmonitor.llm import sharding
+
+    rows = [(i % 2900 if i % 5 else 1, f"t{i % 2900 if i % 5 else 1}", None if i % 7 == 0 and i % 5 else "hot" if i % 5 == 0 else f"s{i % 3}") for i in range(3000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    hashed = df.select("doc_id", "source", F.octet_length("text").alias("n"), F.crc32(F.col("text").cast("binary")).alias("crc"), F.xxhash64(F.lit(17), "doc_id", F.crc32(F.col("text").cast("binary"))).alias("u")).collect()
+    strata = defaultdict(list)
+    for r in hashed:
+        strata[r["source"]].append((r["u"] % 2**64, r["doc_id"], r["crc"]))
+    placed = []
+    for source, members in strata.items():
+        for rank, (u, doc, crc) in enumerate(sorted(members)):
+            placed.append(((rank + 0.5) / len(members), source is None, source or "", u if u < 2**63 else u - 2**64, doc, crc))
+    want = Counter((doc, source or None, k * 4 // 3000) for k, (_, _, source, _, doc, _) in enumerate(sorted(placed)))
+    got = Counter((r["doc_id"], r["stratum"], r["shard"]) for r in sharding.interleave(df, 4).collect())
+    assert got == want
+
+
 def test_shards_match_the_mixture(spark):
     from refmonitor.llm import sharding
 
