@@ -82,7 +82,7 @@ class ValueSet:
             self.size = len(head)
             self.df = spark.createDataFrame([tuple(r) for r in head], named.schema)
         else:
-            width = sum((F.coalesce(F.octet_length(F.col(a).cast("string")), F.lit(0)) + 16 for a in attrs), F.lit(16))
+            width = sum((F.coalesce(F.octet_length(F.col(a).cast("string")), F.lit(0)) + 8 for a in attrs), F.lit(8))
             self.size, n_bytes = settled.agg(F.count(F.lit(1)), F.sum(width.cast("long"))).first()
             limit = spark._jsparkSession.sessionState().conf().autoBroadcastJoinThreshold()
             self.df = F.broadcast(settled) if n_bytes <= limit else settled

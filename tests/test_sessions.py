@@ -6,15 +6,17 @@ import pytest
 from pyspark.sql import functions as F
 
 from refmonitor import baselines
+from refmonitor.accept import order_tests
 from refmonitor.audit import audit, is_consistent, lemma_report
 from refmonitor.catalog import Catalog, ConstraintGraph, DesignError, Inclusion, OnGain, OnLoss, Reference, RelationScheme, needs_support_test, required_entries
 from refmonitor.fd import closure
 from refmonitor.ledger import replay_gained, replay_lost
+from refmonitor.metrics import Executed, exactness, ledger_sizes
 from refmonitor.operations import Delete, DeleteReturning, InsertRows, OperationError, Qualification, SelectInto, Update
 from refmonitor.providers import ValueProvider
 from refmonitor.session import Monitor, Options, run_session
 from refmonitor.settle import SessionAborted, SessionPending
-from refmonitor.sqlfront import parse_statement
+from refmonitor.sqlfront import parse_statement, run_script
 
 B, C, N = OnLoss.BLOCK, OnLoss.CASCADE, OnLoss.NULLIFY
 GB, GS = OnGain.BLOCK, OnGain.SUPPLY
@@ -298,3 +300,87 @@ def test_counted_rows(spark):
     assert session.metrics.narrowed == {"0:c": 1, "1:c": 1}
     _, session = run_session(world(spark, C, GS, count_rows=True, providers=provider), [Delete("R", "a = 3"), InsertRows("S", [(20, 3)])])
     assert session.metrics.cancelled == 1 and session.metrics.frame(spark).first()["cancelled"] == 1
+
+
+def test_executed_costs_and_ledger_measures(spark):
+    """C1, C2, C4, C10, C12: counted from what ran, and from the entries."""
+    session = world(spark, C, GB, r=((1, 1), (2, 2), (3, 3))).session()
+    mark = Executed.mark(spark)
+    session.submit(Delete("R", "a >= 2"))
+    sizes = {r["kind"]: (r["n_values"], r["unreferenced"]) for r in ledger_sizes(session).collect()}
+    assert sizes["LOST"] == (2, 1)
+    session.commit()
+    cost = Executed.since(spark, mark)
+    assert cost.queries > 0 and cost.scans > 0 and cost.joins > 0 and cost.seconds > 0 and cost.shuffle_bytes >= 0
+    key = ("LOST", "R", ("a",))
+    assert tuple(exactness(session.ledger.lookup(*key), replay_lost([h["R"] for h in session.history], ("a",))).first()) == (0, 0)
+    assert Executed.since(spark, Executed.mark(spark)).queries == 0
+
+
+def test_two_statements_run_a_query_of_their_own(spark):
+    """B6: the values are selected before the delete, by a statement that runs there and then."""
+    ran = {}
+    for returning in (True, False):
+        session = world(spark, C, GB, returning=returning).session()
+        mark = Executed.mark(spark)
+        session.submit(Delete("R", "a = 2"))
+        ran[returning] = Executed.since(spark, mark).queries
+        assert rows(session.commit()["S"]) == [(10, 1)]
+    assert ran == {True: 0, False: ran[False]} and ran[False] >= 1
+
+
+def test_providers(spark):
+    missing = frame(spark, [(7, 0), (8, 0)]).select("a")
+    target = frame(spark, [(1, 1)])
+    scheme = RelationScheme("R", target.schema, ("a",))
+    table = spark.createDataFrame([(7, 70), (9, 90)], "a int, b int")
+    assert rows(ValueProvider.lookup(table, "a").rows(missing, scheme, target)) == [(7, 70)]
+    assert rows(ValueProvider.expressions({"b": "a * 2"}).rows(missing, scheme, target)) == [(7, 14), (8, 16)]
+    assert rows(ValueProvider.udf(lambda df: df.withColumn("b", F.lit(5))).rows(missing, scheme, target)) == [(7, 5), (8, 5)]
+    session = world(spark, B, GS, providers={"c": ValueProvider.lookup(table, "a")}).session()
+    session.submit(InsertRows("S", [(20, 7)]))
+    assert (7, 70) in rows(session.commit()["R"])
+    refused = world(spark, B, GS, providers={"c": ValueProvider.lookup(table, "a")}).session()
+    refused.submit(InsertRows("S", [(20, 8)]))
+    with pytest.raises(SessionAborted, match="without a row"):
+        refused.commit()
+
+
+def test_cheap_tests_come_first(spark):
+    small, large = spark.range(9).selectExpr("cast(id as int) as a", "cast(id as int) as b"), spark.range(100_000).selectExpr("cast(id as int) as a", "cast(id as int) as b")
+    schemes = [RelationScheme(n, small.schema, ("a",)) for n in ("R", "S", "L")]
+    cs = [Reference("L", "b", "R", "a", B, GB, name="large"), Reference("S", "b", "R", "a", B, GB, name="small")]
+    session = Monitor(Catalog(schemes, cs), {"R": small, "S": small, "L": large}).session()
+    assert [c.name for c, _ in order_tests(session, [(c, "LOSS") for c in cs])] == ["small", "large"]
+
+
+def test_scripts_of_statements(spark):
+    session = run_script(world(spark, B, GB).session(), ["INSERT INTO R VALUES (7, 7)", "INSERT INTO S VALUES (30, 7)", "DELETE FROM R WHERE a = 3"])
+    assert (30, 7) in rows(session.state["S"]) and rows(session.state["R"]) == [(1, 1), (2, 2), (7, 7)]
+
+
+def test_compiled_scripts(spark):
+    """B9 for every kind of operation and option, run statement by statement."""
+    R, S = frame(spark, [(1, 1), (2, 2), (3, 2), (4, 4)]), frame(spark, [(10, 1), (11, 2), (12, None)])
+    new = frame(spark, [(20, 3), (21, 9), (22, None)])
+    new.createOrReplaceTempView("new_s")
+
+    def after(c, op, text, change=None, fill=None, state=None):
+        catalog = Catalog([RelationScheme("R", R.schema, ("a",)), RelationScheme("S", S.schema, ("a",), () if c.is_reference else ("b",))], [c])
+        script = baselines.precompile([op], catalog, [text], [change or {}], fill)
+        assert all(s.text.split()[0] in ("INSERT", "DELETE", "UPDATE") for s in script)
+        out = baselines.run_compiled(script, state or {"R": R, "S": S})
+        assert is_consistent(out, catalog)
+        return {n: sorted(map(tuple, d.collect()), key=repr) for n, d in out.items()}
+
+    ref = lambda loss, gain: Reference("S", "b", "R", "a", loss, gain, name="c")
+    inc = lambda loss, gain: Inclusion("S", "b", "R", "b", loss, gain, name="c")
+    full = frame(spark, [(10, 1), (11, 2)])
+    assert after(ref(B, GB), Delete("R", "a <> 3"), "a <> 3")["R"] == [(1, 1), (2, 2), (3, 2)]
+    assert after(inc(B, GB), Delete("R", "a < 3"), "a < 3", state={"R": R, "S": full})["R"] == [(1, 1), (3, 2), (4, 4)]
+    assert after(ref(C, GB), Delete("R", "a = 2"), "a = 2")["S"] == [(10, 1), (12, None)]
+    assert after(ref(N, GB), Delete("R", "a = 2"), "a = 2")["S"] == [(10, 1), (11, None), (12, None)]
+    assert after(ref(B, GB), InsertRows("S", new), "new_s")["S"] == [(10, 1), (11, 2), (12, None), (20, 3), (22, None)]
+    assert (9, 5) in after(ref(B, GS), InsertRows("S", new), "new_s", fill={"R": {"b": "5"}})["R"]
+    assert after(ref(B, GB), Update("S", {"b": "b + 3"}), "true", {"b": "b + 3"})["S"] == [(10, 4), (11, 2), (12, None)]
+    assert after(inc(B, GB), Update("R", {"b": "b + 1"}), "a < 3", {"b": "b + 1"}, state={"R": R, "S": full})["R"] == [(1, 1), (2, 3), (3, 2), (4, 4)]

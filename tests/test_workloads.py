@@ -1,5 +1,6 @@
 """Registered queries against their SQL, plans, the store and the streams."""
 
+import datetime as dt
 import decimal
 import hashlib
 import math
@@ -14,6 +15,7 @@ import pytest
 import __spark_entry__ as entry_module
 from refmonitor import workloads
 from refmonitor.operators import ops
+from refmonitor.session import Monitor
 from refmonitor.sources.store import CommitConflict, SnapshotStore
 from refmonitor.streaming import streams
 
@@ -94,17 +96,66 @@ def test_store_commits_touch_few_files(spark, tmp_path):
         store.commit({"t": df}, one)
 
 
-def test_stream_equals_batches_of_any_size(spark, sf_dir):
-    """Several micro-batches keep the accounts of earlier ones."""
-    monitor = streams.StreamingMonitor(spark)
-    events = spark.read.parquet(f"{sf_dir}/events.parquet").orderBy("ts", "event_id")
-    cut = events.selectExpr("percentile_approx(event_id, 0.5)").first()[0]
-    monitor.session(events.where(f"event_id <= {cut}"), 0)
-    first = monitor.accounts().count()
-    monitor.session(events.where(f"event_id > {cut}"), 1)
-    assert first > 0 and monitor.version == 2
-    assert monitor.activities().join(monitor.accounts(), "user_id", "left_anti").count() == 0
-    monitor.session(events.where(f"event_id > {cut}"), 1)  # a batch that runs again
+def test_store_sees_nulls_change_places(spark, tmp_path):
+    store = SnapshotStore(spark, f"file://{tmp_path}/a folder/with blanks é")
+    store.create({"t": spark.createDataFrame([(1, 5, None), (2, None, 7)], "k int, a int, b int").coalesce(1)}, {"t": ("k",)})
+    swapped = store.read()["t"].selectExpr("k", "b as a", "a as b")
+    store.commit({"t": swapped}, 1)
+    assert sorted(map(str, store.read()["t"].collect())) == sorted(map(str, spark.createDataFrame([(1, None, 5), (2, 7, None)], "k int, a int, b int").collect()))
+    store.commit({"t": store.read()["t"].where("k = 2")}, 2)
+    assert [tuple(r) for r in store.read()["t"].collect()] == [(2, 7, None)]
+    assert store.read(1)["t"].count() == 2 and store.vacuum(1) >= 1 and store.read()["t"].count() == 1
+
+
+def test_one_of_two_writers_wins(spark, tmp_path):
+    one, two = (SnapshotStore(spark, f"file://{tmp_path}/store") for _ in range(2))
+    df = spark.createDataFrame([(1, 1)], "k int, v int")
+    one.create({"t": df}, {"t": ("k",)})
+    relations = one.manifest(1)["relations"]
+    assert one._publish(1, relations) == 2
+    with pytest.raises(CommitConflict):  # got as far as publishing before it could see the other's version
+        two._publish(1, relations)
+    assert not list(Path(tmp_path, "store").glob(".manifest*"))
+
+
+def feed(spark, rows):
+    """rows: (seq, minute, relation, op, JSON)."""
+    at = [(s, dt.datetime(2024, 1, 1) + dt.timedelta(minutes=m), r, o, j) for s, m, r, o, j in rows]
+    return spark.createDataFrame(at, streams.FEED)
+
+
+def test_micro_batches_equal_a_replay_and_late_rows_are_kept_apart(spark, tmp_path):
+    account, activity = (lambda u: f'{{"user_id": {u}}}'), (lambda e, u: f'{{"event_id": {e}, "user_id": {u}}}')
+    batches = [
+        [(1, 0, "account", "insert", account(1)), (2, 1, "account", "insert", account(2)), (3, 2, "activity", "insert", activity(3, 1)), (4, 3, "activity", "insert", activity(4, 9))],
+        # a pause, then the account of the first session goes, and comes back within the same session
+        [(5, 90, "account", "delete", account(2)), (6, 91, "activity", "insert", activity(6, 2)), (7, 92, "account", "delete", account(1)), (8, 93, "account", "insert", account(1)),
+         (9, 200, "activity", "insert", activity(9, 1)), (10, 201, "activity", "insert", activity(10, 2))],
+        [(11, 5, "account", "insert", account(7)), (12, 202, "account", "insert", account(3)), (13, 203, "activity", "insert", activity(13, 3))],
+    ]
+    source = tmp_path / "feed"
+    catalog, start = streams.accounts_catalog(spark)
+    monitor = streams.StreamingMonitor(catalog, start, base=f"file://{tmp_path}/stream")
+    for rows in batches:
+        feed(spark, rows).coalesce(1).write.mode("append").parquet(str(source))
+        state = monitor.run(spark.readStream.schema(streams.FEED).parquet(f"file://{source}"))
+    got = {n: sorted(tuple(r) for r in df.collect()) for n, df in state.items()}
+    # the same sessions by hand
+    by_hand = Monitor(catalog, start)
+    sessions = [batches[0], batches[1][:4], batches[1][4:], batches[2][1:]]
+    for rows in sessions:
+        session = by_hand.session()
+        for op in streams.net_operations(feed(spark, rows), catalog, by_hand.state):
+            session.submit(op)
+        session.commit()
+    assert got == {n: sorted(tuple(r) for r in df.collect()) for n, df in by_hand.state.items()}
+    assert got == {"account": [(1,), (3,)], "activity": [(3, 1), (9, 1), (13, 3)]}
+    assert [(r["seq"], r["batch"]) for r in monitor.dead().collect()] == [(11, 2)]
+    version = monitor.store.version()
+    monitor.batch(feed(spark, batches[2]), 2)  # a batch that runs again
+    assert monitor.store.version() == version
+    again = streams.StreamingMonitor(catalog, start, base=f"file://{tmp_path}/stream")  # a restarted driver
+    assert {n: sorted(tuple(r) for r in df.collect()) for n, df in again.state().items()} == got
 
 
 def test_the_corpus_folder_is_optional(tmp_path):
@@ -116,3 +167,16 @@ def test_the_corpus_folder_is_optional(tmp_path):
             (tmp_path / rel).write_text(p.read_text())
     code = "import __spark_entry__ as e; q = e.queries(); assert len(q) > 100 and not any(n.startswith('op1_') or n == 'pipeline' for n in q); e.oracle_sql()"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True)
+
+
+def test_a_broken_import_is_not_hidden(tmp_path):
+    root = Path(entry_module.__file__).parent
+    for p in root.rglob("*.py"):
+        rel = p.relative_to(root)
+        if "llm" not in rel.parts:
+            (tmp_path / rel).parent.mkdir(parents=True, exist_ok=True)
+            (tmp_path / rel).write_text(p.read_text())
+    (tmp_path / "refmonitor/llm").mkdir()
+    (tmp_path / "refmonitor/llm/__init__.py").write_text("")
+    (tmp_path / "refmonitor/llm/queries.py").write_text("import no_such_module_at_all\n")
+    assert subprocess.run([sys.executable, "-c", "import __spark_entry__"], cwd=tmp_path, capture_output=True).returncode
