@@ -41,6 +41,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import materialize
@@ -54,7 +55,8 @@ INPUTS = len(ORDERS) + 2
 BUCKETS, REACH = 33, 8.0
 #: First bytes by which words are dealt into blocks, and bytes up to which the word so far is a context.
 HEAD_BYTES, PREFIX_BYTES = 3, 64
-BLOCK_WORDS, PART_TOKENS, FLUSH_WORDS = 50_000, 1_000_000, 600_000
+BLOCK_BYTES, PART_TOKENS, FLUSH_WORDS = 1 << 24, 1_000_000, 600_000
+BATCH_WORDS, RATE = 4_096, 0.1
 SCALE = 12.0  # stretched predictions are kept as eighths and less of a nat in one byte
 DELTA = 0.25
 _U = np.uint64
@@ -66,10 +68,24 @@ _END = mix64(np.array([0x7F4A7C15F39CC060], _U))[0]  # the empty word
 
 
 def _stretch(own: np.ndarray, rest: np.ndarray) -> np.ndarray:
-    """Log odds of the bit that comes, by counts of it and of the other, as bytes."""
+    """Log odds of the bit that comes, by counts of it and of the other, as bytes; most counts are small and looked up."""
+    n = len(_SMALL)
+    small = (own < n) & (rest < n)
+    if small.all():
+        return _SMALL[own, rest]
+    out = _SMALL[np.where(small, own, 0), np.where(small, rest, 0)]
+    large = np.flatnonzero(~small)
+    out[large] = _log_odds(own[large], rest[large])
+    return out
+
+
+def _log_odds(own: np.ndarray, rest: np.ndarray) -> np.ndarray:
     return np.rint(np.clip(np.log((own + DELTA) / (rest + DELTA)), -REACH, REACH) * SCALE).astype(np.int8)
 
 
+_SMALL = _log_odds(np.arange(256)[:, None], np.arange(256)[None, :])
+
+
 def _squash(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-z))
 
@@ -81,26 +97,27 @@ def _bucket(z: np.ndarray) -> np.ndarray:
 # counts along the bits of a byte
 
 
-def path_stretches(lead: np.ndarray, mass: np.ndarray, own: np.ndarray | int = 1) -> tuple[np.ndarray, np.ndarray]:
-    """Stretched predictions of the eight bits of sorted rows, with all counts and without an own one.
+def path_stretches(lead: np.ndarray, mass: np.ndarray, sides: tuple[int, ...] = (0, 1)) -> list[np.ndarray]:
+    """Stretched predictions of the eight bits of sorted rows, with all counts (side 0) and without an own one (side 1).
 
     lead: how many leading bits a row's byte shares with that of the row before in the same context, -1 in another one.
     mass: counts of the rows. Rows that share a context and the first t bits are neighbours, so their sums are sums of
     segments.
     """
     n = len(mass)
-    out = np.zeros((2, n, 8), np.int8)
+    out = [np.zeros((n, 8), np.int8) for _ in sides]
     if not n:
-        return out[0], out[1]
+        return out
     sums = None
     for t in range(9):
         starts = np.flatnonzero(lead < t)
-        here = np.repeat(np.add.reduceat(mass, starts), np.diff(np.append(starts, n))).astype(np.float32)
+        here = np.repeat(np.add.reduceat(mass, starts), np.diff(np.append(starts, n)))
         if sums is not None:
-            out[0, :, t - 1] = _stretch(here, sums - here)
-            out[1, :, t - 1] = _stretch(np.maximum(here - own, 0), sums - here)
+            rest = sums - here
+            for x, side in zip(out, sides, strict=True):
+                x[:, t - 1] = _stretch(np.maximum(here - 1, 0) if side else here, rest)
         sums = here
-    return out[0], out[1]
+    return out
 
 
 def _leads(context: np.ndarray, byte: np.ndarray) -> np.ndarray:
@@ -126,6 +143,7 @@ class Block:
         self.byte = np.frombuffer(closed.buffers()[2], np.uint8)[: offsets[-1]]
         self.first, self.size = offsets[:-1], np.diff(offsets)
         self.place = np.arange(len(self.byte)) - np.repeat(self.first, self.size)
+        self._shared: list | None = None
 
     def spelling(self) -> list[np.ndarray]:
         """For every byte a hash of the last bytes of the word, one array for each order."""
@@ -148,21 +166,23 @@ class Block:
             h[inside] = mix64(h[inside] * _MIX + self.byte[at[inside] - j].astype(_U) + _U(1))
         return at, mix64(h + self.place[at].astype(_U)).view(np.int64)
 
-    def deep(self, mass: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """path_stretches of the word so far for all bytes from HEAD_BYTES on, up to PREFIX_BYTES; zero elsewhere."""
-        out = np.zeros((2, len(self.byte), 8), np.int8)
+    def deep(self, mass: np.ndarray, side: int) -> np.ndarray:
+        """One side of path_stretches of the word so far for all bytes from HEAD_BYTES on, up to PREFIX_BYTES; zero elsewhere."""
+        out = np.zeros((len(self.byte), 8), np.int8)
         wide = int(min(self.size.max(), PREFIX_BYTES)) if len(self.size) else 0
-        for (j, alive, lead) in self.shared(wide):
-            at = self.first[alive] + j
-            full, less = path_stretches(np.clip(lead - 8 * j, -1, 8).astype(np.int8), mass[alive])
-            out[0, at], out[1, at] = full, less
-        return out[0], out[1]
+        for j, alive, lead in self.shared(wide):
+            (out[self.first[alive] + j],) = path_stretches(np.clip(lead - 8 * j, -1, 8).astype(np.int8), mass[alive], (side,))
+        return out
 
     def shared(self, wide: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
         """(place, words that reach it, leading bits each shares with the one before it of these)."""
         n = len(self.size)
         if n == 0 or wide <= HEAD_BYTES:
             return
+        if self._shared is not None:
+            yield from self._shared
+            return
+        self._shared = []
         square = np.zeros((n, wide), np.uint8)
         kept = np.flatnonzero(self.place < wide)
         square[np.repeat(np.arange(n), np.minimum(self.size, wide)), self.place[kept]] = self.byte[kept]
@@ -176,12 +196,13 @@ class Block:
         for j in range(HEAD_BYTES, wide):
             left = np.flatnonzero(self.size[alive] > j)
             if not len(left):
-                return
+                break
             if len(left) < len(alive):
                 # what lies between two words that are left: the least they all share
                 lead = np.minimum.reduceat(lead[: left[-1] + 1], np.concatenate(([0], left[:-1] + 1)))
                 alive = alive[left]
-            yield j, alive, lead
+            self._shared.append((j, alive, lead))
+        yield from self._shared
 
 
 @dataclass
@@ -202,15 +223,18 @@ class Model:
             z += self.weights[k][gate] * s[k]
         return z * np.float32(1 / SCALE)
 
-    def logs(self, s: np.ndarray, place: np.ndarray, byte: np.ndarray) -> np.ndarray:
-        """Natural log of the probability of every byte."""
+    def logs(self, s: np.ndarray, place: np.ndarray, node: np.ndarray, sign: np.ndarray) -> np.ndarray:
+        """Natural log of the probability of every byte; node and sign are those of its bits."""
         z = self.mix(s, self.gates(s, place))
         p = _squash(z)
         if self.refine is not None:
-            node, sign = _nodes(byte)
-            one = self.refine[node, _bucket(z * sign)]
+            one = self.refine.ravel()[node * BUCKETS + _bucket(z * sign)]
             p = np.float32(0.5) * (p + np.where(sign > 0, one, 1 - one))
-        return np.log(np.clip(p, 1e-6, 1 - 1e-6)).sum(axis=1).astype(np.float64)
+        p = np.clip(p, np.float32(1e-6), np.float32(1 - 1e-6)).astype(np.float64)
+        out = p[:, 0].copy()
+        for t in range(1, 8):
+            out *= p[:, t]
+        return np.log(out)
 
 
 def _nodes(byte: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -241,8 +265,31 @@ def _by_split(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.Recor
             yield int(split[s]), b.slice(s, e - s)
 
 
-def count_words(docs: DataFrame, classes: int) -> DataFrame:
-    """(split, word, counts): training counts by class of the words of every split, zeros for words of held-out texts alone."""
+def _head_code(words: list[bytes] | pa.Array) -> np.ndarray:
+    """A hash of the first HEAD_BYTES bytes of words."""
+    offsets = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1].astype(np.int64)
+    data = np.append(np.frombuffer(words.buffers()[2] or b"", np.uint8), np.zeros(HEAD_BYTES, np.uint8))
+    size = np.diff(offsets)
+    h = np.zeros(len(words), _U)
+    for j in range(HEAD_BYTES):
+        h = h * _U(257) + np.where(size > j, data[offsets[:-1] + j].astype(_U) + _U(1), _U(0))
+    return mix64(h)
+
+
+def _joined(words: pa.Array) -> bytes:
+    """Words end to end, each closed by a line end, which no word holds."""
+    return b"\n".join(words.to_pylist()) + b"\n"
+
+
+def _split_words(blob: bytes) -> pa.Array:
+    data = np.frombuffer(blob, np.uint8)
+    ends = np.flatnonzero(data == 10)
+    offsets = np.concatenate(([0], ends - np.arange(len(ends)))).astype(np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(ends), [None, pa.py_buffer(offsets.tobytes()), pa.py_buffer(data[data != 10].tobytes())])
+
+
+def count_words(docs: DataFrame, classes: int, blocks: int) -> DataFrame:
+    """(block, split, words, counts): the distinct words of every split by block, packed; counts by class of its training texts, zeros for words of held-out texts alone."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         current, parts, held = None, [], 0
@@ -250,8 +297,14 @@ def count_words(docs: DataFrame, classes: int) -> DataFrame:
         def flush() -> Iterator[pa.RecordBatch]:
             if parts:
                 _, counts, words = _merged(parts)
-                flat = pa.FixedSizeListArray.from_arrays(pa.array(counts.ravel()), classes).cast(pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(words), current)), words, flat], names=["split", "word", "counts"])
+                block = (_head_code(words) % _U(blocks)).astype(np.int64)
+                order = np.argsort(block, kind="stable")
+                edges = np.searchsorted(block[order], np.arange(blocks + 1))
+                some = np.flatnonzero(np.diff(edges))
+                words, counts = words.take(pa.array(order)), counts[order].astype("<i8")
+                cuts = [(edges[b], edges[b + 1]) for b in some.tolist()]
+                blobs = [[_joined(words.slice(s, e - s)) for s, e in cuts], [counts[s:e].tobytes() for s, e in cuts]]
+                yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(np.full(len(some), current)), *[pa.array(x, pa.binary()) for x in blobs]], names=["block", "split", "words", "counts"])
 
         for split, b in _by_split(batches):
             if split != current or held > FLUSH_WORDS:
@@ -270,7 +323,7 @@ def count_words(docs: DataFrame, classes: int) -> DataFrame:
                 parts = [_merged(parts)]
         yield from flush()
 
-    return docs.select("split", "cls", "held_out", "text").mapInArrow(run, "split long, word binary, counts array<long>")
+    return docs.select("split", "cls", "held_out", "text").mapInArrow(run, "block long, split long, words binary, counts binary")
 
 
 def _contexts(w: Words, texts: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -307,7 +360,7 @@ def _pair_rows(docs: DataFrame, parts: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(np.full(len(some), current)), *[pa.array(x, pa.binary()) for x in blobs]], names=["part", "split", "context", "key", "n", "held"])
 
         for split, b in _by_split(batches):
-            if split != current or size > 4 * FLUSH_WORDS:
+            if split != current or size > 2 * FLUSH_WORDS:
                 yield from flush()
                 current, held, size = split, [], 0
             out = b.column(1).to_numpy(zero_copy_only=False)
@@ -403,58 +456,76 @@ def follow(docs: DataFrame, tokens: int) -> DataFrame:
 
 # the words' bits
 
+_PACKED = "to long, kind int, block long, a binary, b binary, c binary, d binary, tokens long, known long"
 
-def _asked(words: DataFrame, classes: int) -> DataFrame:
-    """(context, byte, full, less): corpus-wide predictions of the bits in the spelling contexts and at the heads of words, by block."""
 
-    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _packed(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = [pa.int64(), pa.int32(), pa.int64(), *[pa.binary()] * 4, pa.int64(), pa.int64()]
+    return pa.RecordBatch.from_arrays([pa.array(x, kind) for x, kind in zip(zip(*rows, strict=True), kinds, strict=True)], names=["to", "kind", "block", "a", "b", "c", "d", "tokens", "known"])
+
+
+def gather(counted: DataFrame, classes: int, blocks: int) -> DataFrame:
+    """Of every block a row with its words (kind 1: words, counts, splits, splits of each), and rows of what it asks (kind 0: contexts, bytes, counts), dealt by context."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for block, rows in _by_block(batches):
-            x = Block(rows["word"].combine_chunks(), _matrix(rows["counts"], classes))
-            seen = (x.counts.sum(axis=1) > 0).astype(np.int64)
-            asked = [(c, x.byte, np.repeat(seen, x.size)) for c in x.spelling()]
+            words = [_split_words(x) for x in rows["words"].to_pylist()]
+            size = np.array([len(w) for w in words])
+            split = np.repeat(rows["split"].to_numpy(), size)
+            counts = np.concatenate([np.frombuffer(x, "<i8").reshape(-1, classes) for x in rows["counts"].to_pylist()])
+            words = pa.concat_arrays(words)
+            code = _codes(words)
+            order = np.lexsort((split, code))
+            new = np.flatnonzero(np.concatenate(([True], np.diff(code[order]) != 0)))
+            words, counts = words.take(pa.array(order[new])), np.add.reduceat(counts[order], new, axis=0)
+            # a split that was flushed in several pieces names a word several times
+            first = np.zeros(len(order), bool)
+            first[new] = True
+            kept = first | np.concatenate(([True], np.diff(split[order]) != 0))
+            sizes = np.add.reduceat(kept.astype(np.int64), new)
+            total = counts.sum(axis=1)
+            yield _packed([(block, 1, block, _joined(words), counts.astype("<i8").tobytes(), split[order][kept].astype("<i8").tobytes(), sizes.astype("<i8").tobytes(), int(total.sum()), int((total > 0).sum()))])
+            x = Block(words, counts)
+            total = x.counts.sum(axis=1)
+            asked = [(c, x.byte, np.repeat((total > 0).astype(np.int64), x.size)) for c in x.spelling()]
             for k in range(classes + 1):
                 at, context = x.heads(k)
-                mass = x.counts.sum(axis=1) if k == classes else x.counts[:, k]
+                mass = total if k == classes else x.counts[:, k]
                 asked.append((context, x.byte[at], np.repeat(mass, np.minimum(x.size, HEAD_BYTES))))
-            for context, byte, mass in asked:
-                c, y, n = _summed(context, byte, mass)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(c), block)), pa.array(c), pa.array(y.astype(np.int16)), pa.array(n)], names=["block", "context", "byte", "n"])
-
-    def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [np.zeros(0, np.int64)] * 4
-        for b in _ended(batches):
-            context, block, byte, n = held if b is None else (np.concatenate((x, b.column(i).to_numpy())) for i, x in enumerate(held))
-            cut = len(context) if b is None or not len(context) else int(np.searchsorted(context, context[-1]))
-            held = [x[cut:] for x in (context, block, byte, n)]
-            if not cut:
-                continue
-            context, block, byte, n = (x[:cut] for x in (context, block, byte, n))
+            c, y, n = (np.concatenate(z) for z in zip(*[_summed(*a) for a in asked], strict=True))
+            part = (mix64(c.view(_U)) % _U(blocks)).astype(np.int64)
+            order = np.argsort(part, kind="stable")
+            edges = np.searchsorted(part[order], np.arange(blocks + 1))
+            c, y, n = c[order].astype("<i8"), y[order].astype("u1"), n[order].astype("<i8")
+            out = []
+            for to in np.flatnonzero(np.diff(edges)).tolist():
+                s, e = edges[to], edges[to + 1]
+                out.append((to, 0, block, c[s:e].tobytes(), y[s:e].tobytes(), n[s:e].tobytes(), None, None, None))
+            yield _packed(out)
+
+    dealt = counted.repartition("block").sortWithinPartitions("block", "split")
+    return materialize(dealt.mapInArrow(run, _PACKED), "lm-words")
+
+
+def answer(asked: DataFrame) -> DataFrame:
+    """To every block the predictions of the bits in the contexts it asked for, by the counts of all blocks (kind 0: contexts, bytes, predictions)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, rows in _by_block(batches):
+            context, byte, n = (np.concatenate([np.frombuffer(x, t) for x in rows[k].to_pylist()]) for k, t in (("a", "<i8"), ("b", "u1"), ("c", "<i8")))
+            block = np.repeat(rows["block"].to_numpy(), [len(x) for x in rows["b"].to_pylist()])
             order = np.lexsort((byte, context))
-            context, block, byte, n = context[order], block[order], byte[order].astype(np.uint8), n[order]
+            context, byte, block, n = context[order], byte[order], block[order], n[order]
             new = np.concatenate(([True], (np.diff(context) != 0) | (byte[1:] != byte[:-1])))
             at = np.flatnonzero(new)
             full, less = path_stretches(_leads(context[at], byte[at]), np.add.reduceat(n, at))
-            number = np.cumsum(new) - 1
-            both = np.concatenate((full, less), axis=1)[number]
-            packed = pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), len(number), [None, pa.py_buffer(both.tobytes())]).cast(pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array(block), pa.array(context), pa.array(byte.astype(np.int16)), packed], names=["block", "context", "byte", "s"])
-
-    asked = words.repartition("block").sortWithinPartitions("block").mapInArrow(ask, "block long, context long, byte short, n long")
-    asked = asked.select("context", "block", "byte", "n").repartition("context").sortWithinPartitions("context")
-    return asked.mapInArrow(answer, "block long, context long, byte short, s binary")
+            s = np.concatenate((full, less), axis=1)[np.cumsum(new) - 1]
+            order = np.argsort(block, kind="stable")
+            context, byte, block, s = context[order], byte[order], block[order], s[order]
+            edges = [0, *(np.flatnonzero(np.diff(block)) + 1).tolist(), len(block)]
+            yield _packed([(int(block[a]), 0, int(block[a]), context[a:b].tobytes(), byte[a:b].tobytes(), s[a:b].tobytes(), None, None, None) for a, b in zip(edges[:-1], edges[1:], strict=True)])
 
-
-def _ended(batches: Iterator[pa.RecordBatch], rows: int = 500_000) -> Iterator[pa.RecordBatch | None]:
-    """The same rows in fewer batches, and None after the last."""
-    held: list[pa.RecordBatch] = []
-    for b in batches:
-        held.append(b)
-        if sum(x.num_rows for x in held) >= rows:
-            yield pa.concat_batches(held)
-            held = []
-    if held:
-        yield pa.concat_batches(held)
-    yield None
+    return asked.where("kind = 0").repartition("to").sortWithinPartitions("to", "block").mapInArrow(run, _PACKED)
 
 
 def _summed(context: np.ndarray, byte: np.ndarray, mass: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -465,10 +536,6 @@ def _summed(context: np.ndarray, byte: np.ndarray, mass: np.ndarray) -> tuple[np
     return c[new], y[new], np.add.reduceat(mass[order], new)
 
 
-def _matrix(column: pa.ChunkedArray, classes: int) -> np.ndarray:
-    return column.combine_chunks().flatten().to_numpy().reshape(-1, classes)
-
-
 def _by_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.Table]]:
     """The rows of every block in sorted batches whose first column is the block."""
     current, parts = None, []
@@ -482,52 +549,45 @@ def _by_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.Table
         yield current, pa.Table.from_batches(parts).combine_chunks()
 
 
-def _predictors(x: Block, told: tuple[np.ndarray, ...], classes: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """(class, predictions with all counts, without an own one) of all bytes of a block: input by byte by bit."""
+def _predictors(x: Block, told: tuple[np.ndarray, ...], classes: int, side: int) -> Iterator[tuple[int, np.ndarray]]:
+    """(class, predictions of all bytes of a block: input by byte by bit), with all counts (side 0) or without an own one (side 1)."""
     context, byte, s = told
     code = mix64(context + byte.astype(_U) * _NEXT)
     rank = np.argsort(code)
-    code = code[rank]
+    code, s = code[rank], s[rank, 8 * side : 8 * side + 8]
 
     def look(c: np.ndarray, y: np.ndarray) -> np.ndarray:
-        return s[rank[np.searchsorted(code, mix64(c.view(_U) + y.astype(_U) * _NEXT))]]
+        return s[np.searchsorted(code, mix64(c.view(_U) + y.astype(_U) * _NEXT))]
 
-    both = np.zeros((2, INPUTS, len(x.byte), 8), np.int8)
+    out = np.zeros((INPUTS, len(x.byte), 8), np.int8)
     for k, c in enumerate(x.spelling()):
-        found = look(c, x.byte)
-        both[0, k], both[1, k] = found[:, :8], found[:, 8:]
+        out[k] = look(c, x.byte)
     for k in (classes, *range(classes)):
         slot = len(ORDERS) + (k < classes)
-        both[0, slot], both[1, slot] = x.deep(x.counts.sum(axis=1) if k == classes else x.counts[:, k])
+        mass = x.counts.sum(axis=1) if k == classes or not x.counts[:, k].any() else x.counts[:, k]
+        out[slot] = x.deep(mass, side)
         at, c = x.heads(k)
-        found = look(c, x.byte[at])
-        both[0, slot, at], both[1, slot, at] = found[:, :8], found[:, 8:]
+        out[slot, at] = look(c, x.byte[at])
         if k < classes:
-            yield k, both[0], both[1]
+            yield k, out
 
 
 _BLOBS = ("context", "byte", "s", "words", "counts", "splits", "sizes")
 
 
-def _feed(words: DataFrame, classes: int) -> DataFrame:
+def _feed(asked: DataFrame) -> DataFrame:
     """One row for each block: the answers it got, its words, their counts, and the splits that have them."""
-    told = _asked(words.select("block", "word", "counts"), classes).select("block", F.lit(0).alias("kind"), "context", "byte", "s")
-    own = words.select("block", F.lit(1).alias("kind"), "word", "counts", "splits")
 
-    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for block, rows in _by_block(batches):
             kind = rows["kind"].to_numpy()
-            told, own = rows.filter(pa.array(kind == 0)), rows.filter(pa.array(kind == 1))
-            splits = own["splits"].combine_chunks()
-            blobs = (
-                told["context"].to_numpy().astype("<i8").tobytes(), told["byte"].to_numpy().astype("u1").tobytes(), b"".join(told["s"].to_pylist()),
-                b"\n".join(own["word"].to_pylist()), _matrix(own["counts"], classes).astype("<i8").tobytes(),
-                splits.flatten().to_numpy().astype("<i8").tobytes(), np.diff(splits.offsets.to_numpy()).astype("<i8").tobytes(),
-            )
+            told = [b"".join(x for x, k in zip(rows[c].to_pylist(), kind, strict=True) if k == 0) for c in "abc"]
+            own = rows.slice(int((kind == 0).sum()), 1)
+            blobs = (*told, *[own[c][0].as_py() for c in "abcd"])
             yield pa.RecordBatch.from_arrays([pa.array([block]), *[pa.array([x], pa.binary()) for x in blobs]], names=["block", *_BLOBS])
 
-    dealt = told.unionByName(own, allowMissingColumns=True).repartition("block").sortWithinPartitions("block", "kind")
-    return materialize(dealt.mapInArrow(pack, "block long, " + ", ".join(f"{c} binary" for c in _BLOBS)), "lm-blocks")
+    dealt = answer(asked).unionByName(asked.where("kind = 1")).repartition("to").sortWithinPartitions("to", "kind")
+    return materialize(dealt.mapInArrow(run, "block long, " + ", ".join(f"{c} binary" for c in _BLOBS)), "lm-blocks")
 
 
 def _blocks(batches: Iterator[pa.RecordBatch], classes: int) -> Iterator[tuple[Block, tuple, tuple]]:
@@ -536,45 +596,52 @@ def _blocks(batches: Iterator[pa.RecordBatch], classes: int) -> Iterator[tuple[B
         for i in range(b.num_rows):
             context, byte, s, words, counts, splits, sizes = (b.column(j + 1)[i].as_py() for j in range(len(_BLOBS)))
             told = (np.frombuffer(context, "<u8"), np.frombuffer(byte, "u1"), np.frombuffer(s, np.int8).reshape(-1, 16))
-            given = pa.array(words.split(b"\n"), pa.binary())
+            given = _split_words(words)
             yield Block(given, np.frombuffer(counts, "<i8").reshape(-1, classes)), told, (given, np.frombuffer(splits, "<i8"), np.frombuffer(sizes, "<i8"))
 
 
 def train(spark, feed: DataFrame, classes: int) -> Model:
     """Weights by online gradient steps over the tokens of all training words, and the refining map of what they give.
 
-    A word stands for its tokens in a class, each predicted without itself. Tasks learn apart; weights are averaged by
-    tokens, maps are added. A task returns one row of fixed size.
+    A word stands for its tokens in a class, each predicted without itself. Steps are scaled by the gradients so far, and
+    later weights count more in a task's mean. Tasks learn apart; weights are averaged by tokens, maps are added. A task returns one row of fixed size.
     """
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model, steps, seen = Model(), 0, 0.0
+        model, seen, steps = Model(), 0.0, 0
+        past, mean = np.full((INPUTS, GATES), 1e-6), np.zeros((INPUTS, GATES))
         tally = np.zeros((2, 256 * BUCKETS))
         for x, told, _ in _blocks(batches, classes):
-            for k, _, s in _predictors(x, told, classes):
+            # the tokens of all classes, in an order that has nothing to do with the alphabet
+            examples = []
+            for k, s in _predictors(x, told, classes, 1):
                 some = np.flatnonzero(x.counts[:, k])
-                for lo in range(0, len(some), 2_048):
-                    words = some[lo : lo + 2_048]
-                    at = np.repeat(x.first[words], x.size[words]) + _ramp(x.size[words])
-                    mass = np.repeat(x.counts[words, k], x.size[words]).astype(np.float64)[:, None]
-                    part = s[:, at]
-                    gate = model.gates(part, x.place[at])
-                    z = model.mix(part, gate)
-                    p = _squash(z)
-                    node, sign = _nodes(x.byte[at])
-                    cell = (node * BUCKETS + _bucket(z * sign)).ravel()
-                    weight = np.broadcast_to(mass, z.shape).ravel()
-                    tally[0] += np.bincount(cell, weights=weight, minlength=tally.shape[1])
-                    tally[1] += np.bincount(cell, weights=weight * (sign > 0).ravel(), minlength=tally.shape[1])
-                    steps += 1
-                    flat, total = gate.ravel(), np.bincount(gate.ravel(), weights=weight, minlength=GATES) + 1
-                    pull = (1 - p) * mass
-                    for i in range(INPUTS):
-                        move = np.bincount(flat, weights=(pull * part[i]).ravel(), minlength=GATES) / (SCALE * total)
-                        model.weights[i] += (0.5 / math.sqrt(1 + steps / 20) * move).astype(np.float32)
-                    seen += float(mass.sum())
+                at = np.repeat(x.first[some], x.size[some]) + _ramp(x.size[some])
+                examples.append((s[:, at], x.place[at], x.byte[at], x.size[some], x.counts[some, k]))
+            part, place, byte, size, mass = (np.concatenate(y, axis=y[0].ndim - 2 if y[0].ndim == 3 else 0) for y in zip(*examples, strict=True))
+            first = np.cumsum(size) - size
+            order = np.random.default_rng(len(size)).permutation(len(size))
+            for lo in range(0, len(order), BATCH_WORDS):
+                words = order[lo : lo + BATCH_WORDS]
+                at = np.repeat(first[words], size[words]) + _ramp(size[words])
+                here, weight = part[:, at], np.repeat(mass[words], size[words]).astype(np.float64)[:, None]
+                gate = model.gates(here, place[at])
+                z = model.mix(here, gate)
+                node, sign = _nodes(byte[at])
+                cell, each = (node * BUCKETS + _bucket(z * sign)).ravel(), np.broadcast_to(weight, z.shape).ravel()
+                tally[0] += np.bincount(cell, weights=each, minlength=tally.shape[1])
+                tally[1] += np.bincount(cell, weights=each * (sign > 0).ravel(), minlength=tally.shape[1])
+                flat, pull = gate.ravel(), (1 - _squash(z)) * weight
+                total = weight.sum()
+                for i in range(INPUTS):
+                    move = np.bincount(flat, weights=(pull * here[i]).ravel(), minlength=GATES) / (SCALE * total)
+                    past[i] += move * move
+                    model.weights[i] += (RATE * move / np.sqrt(past[i])).astype(np.float32)
+                seen += float(weight.sum())
+                steps += 1
+                mean += (model.weights - mean) * min(1.0, 2 / (steps + 1))
         if seen:
-            yield pa.RecordBatch.from_arrays([pa.array([seen]), *[pa.array([y.ravel().astype(float).tolist()], pa.list_(pa.float64())) for y in (model.weights, tally)]], names=["seen", "weights", "tally"])
+            yield pa.RecordBatch.from_arrays([pa.array([seen]), *[pa.array([y.ravel().astype(float).tolist()], pa.list_(pa.float64())) for y in (mean, tally)]], names=["seen", "weights", "tally"])
 
     found = sorted((r["seen"], r["weights"], r["tally"]) for r in feed.mapInArrow(learn, "seen double, weights array<double>, tally array<double>").collect())
     model = Model()
@@ -599,11 +666,12 @@ def predict(spark, feed: DataFrame, model: Model, classes: int) -> DataFrame:
         m = shared.value
         for x, told, (given, split, size) in _blocks(batches, classes):
             logs = np.zeros((len(x.size), classes), np.float16)
-            for k, s, _ in _predictors(x, told, classes):
+            node, sign = _nodes(x.byte)
+            for k, s in _predictors(x, told, classes, 0):
                 for lo in range(0, len(x.size), 8_192):
                     hi = min(lo + 8_192, len(x.size))
                     a, b = x.first[lo], x.first[hi - 1] + x.size[hi - 1]
-                    each = m.logs(s[:, a:b], x.place[a:b], x.byte[a:b])
+                    each = m.logs(s[:, a:b], x.place[a:b], node[a:b], sign[a:b])
                     logs[lo:hi, k] = np.add.reduceat(each, x.first[lo:hi] - a)
             back = np.empty(len(x.order), np.int64)
             back[x.order] = np.arange(len(x.order))
@@ -632,19 +700,21 @@ def _codes(words: pa.Array) -> np.ndarray:
     return out
 
 
-def _class_column(docs: DataFrame, column: str | None) -> tuple[Column, list[float]]:
-    """The class of a training row, and the classes' prior: the CLASSES - 1 most common values, and the rest."""
-    if column is None or column not in docs.columns:
-        return F.lit(0), [1.0]
-    value = F.coalesce(F.col(column).cast("string"), F.lit(""))
-    counts = docs.groupBy(value.alias("v")).count().orderBy(F.desc("count"), "v").limit(CLASSES - 1).collect()
-    rows = max(1, docs.count())
-    names = [r["v"] for r in counts]
-    prior = [(r["count"] + 1) / (rows + len(names) + 1) for r in counts]
-    number = F.lit(len(names))
+def _classes(docs: DataFrame, column: str | None) -> tuple[Column, list[float], int]:
+    """(class of a training row, the classes' prior, bytes of all texts); docs has held_out. The CLASSES - 1 most common values are classes, and the rest if there are more."""
+    value = F.lit("") if column is None or column not in docs.columns else F.coalesce(F.col(column).cast("string"), F.lit(""))
+    counts = docs.groupBy(value.alias("v")).agg(F.count_if(~F.col("held_out")).alias("n"), F.sum(F.octet_length("text")).alias("bytes"))
+    counts = counts.withColumn("place", F.row_number().over(W.orderBy(F.desc("n"), "v")))
+    # one row a class; the rest is one row
+    few = counts.groupBy(F.least("place", F.lit(CLASSES)).alias("place")).agg(F.min("v").alias("v"), F.sum("n").alias("n"), F.sum("bytes").alias("bytes")).orderBy("place").collect()
+    names = [r["v"] for r in few if r["place"] < CLASSES and r["n"]] or [""]
+    sizes = [r["n"] for r in few if r["place"] < CLASSES and r["n"]] or [0]
+    rest = sum(r["n"] for r in few) - sum(sizes)
+    sizes.append(rest)  # the last class is that of any text: of the rest, and of none
+    number = F.lit(len(sizes) - 1)
     for k, name in enumerate(names):
         number = F.when(value == name, F.lit(k)).otherwise(number)
-    return number, [*prior, max(1e-9, 1 - sum(prior))]
+    return number, [(n + 1) / (sum(sizes) + len(sizes)) for n in sizes], sum(r["bytes"] or 0 for r in few)
 
 
 def _split_column() -> Column:
@@ -707,21 +777,16 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
     """
     spark = docs.sparkSession
     held_out = F.coalesce(F.crc32(F.col("doc_id").cast("long").cast("string").cast("binary")) % fold == held, F.lit(False))
-    number, prior = _class_column(docs.where(~held_out), class_column)
-    classes = len(prior)
+    marked = docs.withColumn("held_out", held_out)
+    number, prior, size = _classes(marked, class_column)
+    classes, blocks = len(prior), max(1, math.ceil(size / BLOCK_BYTES))
     cut = docs.select(F.col("doc_id").cast("long").alias("doc_id"), number.cast("int").alias("cls"), F.col("text").cast("string").alias("text"))
     cut = cut.withColumn("split", _split_column()).withColumn("held_out", held_out).withColumn("text", F.coalesce("text", F.lit("")))
 
-    each = [F.sum(F.get("counts", F.lit(k))).alias(f"c{k}") for k in range(classes)]
-    words = count_words(cut, classes).groupBy("word").agg(*each, F.collect_set("split").alias("splits"))
-    words = words.select("word", F.array(*[f"c{k}" for k in range(classes)]).alias("counts"), "splits")
-    words = materialize(words, "lm-words")
-    every = F.aggregate("counts", F.lit(0).cast("long"), lambda a, x: a + x)
-    n, v, distinct = words.agg(F.sum(every), F.count_if(every > 0), F.count(F.lit(1))).first()
+    asked = gather(count_words(cut, classes, blocks), classes, blocks)
+    n, v = asked.agg(F.sum("tokens"), F.sum("known")).first()
     n, v = n or 0, v or 0
-
-    block = F.pmod(F.xxhash64(F.substring("word", 1, HEAD_BYTES)), F.lit(max(1, math.ceil(distinct / BLOCK_WORDS))))
-    feed = _feed(words.withColumn("block", block), classes)
+    feed = _feed(asked)
     model = train(spark, feed, classes)
     vocabulary = predict(spark, feed, model, classes)
 

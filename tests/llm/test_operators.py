@@ -492,7 +492,7 @@ def test_bit_predictions_are_counts_along_the_word():
     ordered = [words[i] + b" " for i in x.order.tolist()]
     assert bytes(x.byte) == b"".join(ordered)
     mass = x.counts[:, 0]
-    full, less = x.deep(mass)
+    full, less = x.deep(mass, 0), x.deep(mass, 1)
     for at, (w, first) in enumerate(zip(ordered, x.first.tolist(), strict=True)):
         for place in range(len(w)):
             if place < mixlm.HEAD_BYTES:
@@ -505,23 +505,36 @@ def test_bit_predictions_are_counts_along_the_word():
                 assert full[first + place, t] == _stretched(own, rest) and less[first + place, t] == _stretched(max(own - 1, 0), rest)
 
 
-def test_contexts_over_blocks_are_those_of_the_corpus(spark, monkeypatch):
-    """Dealt into many blocks, words get the predictions that one block gives them."""
+def test_contexts_over_blocks_are_those_of_the_corpus(spark):
+    """Dealt into many blocks and counted in many splits, words get the predictions that one block gives them."""
     rng = random.Random(9)
-    words = sorted({"".join(rng.choices("abcd", k=rng.randint(0, 7))).encode() for _ in range(400)})
-    rows = [(w, [rng.randint(0, 3), rng.randint(0, 2)], [1, 2]) for w in words]
-    table = spark.createDataFrame(rows, "word binary, counts array<long>, splits array<long>")
+    words = ["".join(rng.choices("abcd", k=rng.randint(1, 7))) for _ in range(400)]
+    texts = [(i % 3, i % 2, i % 4 == 1, " ".join(rng.choices(words, k=40))) for i in range(60)]
+    docs = spark.createDataFrame(texts, "split long, cls int, held_out boolean, text string")
+    counts, held = Counter(), defaultdict(set)
+    for split, cls, away, text in texts:
+        for w in [*text.split(), ""]:
+            counts[w.encode() + b" ", cls] += not away
+            held[w.encode() + b" "].add(split)
     seen = []
     for blocks in (1, 7):
-        feed = mixlm._feed(table.withColumn("block", F.pmod(F.xxhash64(F.substring("word", 1, mixlm.HEAD_BYTES)), F.lit(blocks))), 2)
-        got = {}
-        for batch in feed.toArrow().to_batches():
-            for x, told, _ in mixlm._blocks(iter([batch]), 2):
-                for k, full, less in mixlm._predictors(x, told, 2):
-                    for first, size in zip(x.first.tolist(), x.size.tolist(), strict=True):
-                        got[bytes(x.byte[first : first + size]), k] = (full[:, first : first + size].tobytes(), less[:, first : first + size].tobytes())
+        asked = mixlm.gather(mixlm.count_words(docs, 2, blocks), 2, blocks)
+        total, known = asked.agg(F.sum("tokens"), F.sum("known")).first()
+        assert total == sum(counts.values()) and known == len({w for (w, _), c in counts.items() if c})
+        got, splits = {}, {}
+        for batch in mixlm._feed(asked).toArrow().to_batches():
+            for x, told, (given, split, sizes) in mixlm._blocks(iter([batch]), 2):
+                ends = np.cumsum(sizes)
+                splits |= {w.as_py() + b" ": set(split[e - n : e].tolist()) for w, n, e in zip(given, sizes.tolist(), ends.tolist(), strict=True)}
+                for side in (0, 1):
+                    for k, s in mixlm._predictors(x, told, 2, side):
+                        for i, (first, size) in enumerate(zip(x.first.tolist(), x.size.tolist(), strict=True)):
+                            w = bytes(x.byte[first : first + size])
+                            assert x.counts[i, k] == counts[w, k]
+                            got[w, k, side] = s[:, first : first + size].tobytes()
+        assert splits == dict(held)
         seen.append(got)
-    assert seen[0] == seen[1] and len(seen[0]) == 2 * len(words)
+    assert seen[0] == seen[1] and len(seen[0]) == 4 * len(held)
 
 
 def test_what_followed_two_words_before(spark):
