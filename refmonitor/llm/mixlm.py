@@ -38,6 +38,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pyarrow.compute
 from pyspark.sql import Column, DataFrame
@@ -55,7 +56,7 @@ INPUTS = len(ORDERS) + 2
 BUCKETS, REACH = 33, 8.0
 #: First bytes by which words are dealt into blocks, and bytes up to which the word so far is a context.
 HEAD_BYTES, PREFIX_BYTES = 3, 64
-BLOCK_BYTES, PART_TOKENS, FLUSH_WORDS = 1 << 24, 1_000_000, 600_000
+BLOCK_BYTES, PART_TOKENS, FLUSH_WORDS = 1 << 23, 500_000, 500_000
 BATCH_WORDS, RATE = 4_096, 0.1
 SCALE = 12.0  # stretched predictions are kept as eighths and less of a nat in one byte
 DELTA = 0.25
@@ -256,6 +257,14 @@ def _merged(parts: list[tuple[np.ndarray, ...]]) -> tuple[np.ndarray, ...]:
     return (key[first], np.add.reduceat(counts[order], new, axis=0), *[x[first] if isinstance(x, np.ndarray) else x.take(pa.array(first)) for x in rest])
 
 
+def _distinct(key: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(distinct keys, where each is first, number of its distinct key for every key), by a hash table."""
+    number, code = pd.factorize(key)
+    at = np.empty(len(code), np.int64)
+    at[number[::-1]] = np.arange(len(key) - 1, -1, -1)
+    return code, at, number
+
+
 def _by_split(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.RecordBatch]]:
     """Neighbouring rows of one split; the split is the first column."""
     for b in batches:
@@ -313,7 +322,7 @@ def count_words(docs: DataFrame, classes: int, blocks: int) -> DataFrame:
             cls = np.where(b.column(2).to_numpy(zero_copy_only=False), classes, b.column(1).to_numpy())
             for lo, hi, data, offsets in chunks(b.column(3)):
                 w = Words(data, offsets)
-                code, at, number = np.unique(w.hash, return_index=True, return_inverse=True)
+                code, at, number = _distinct(w.hash)
                 table = np.bincount(number * (classes + 1) + cls[lo:hi][w.text], minlength=len(code) * (classes + 1))
                 table = table.reshape(-1, classes + 1)[:, :classes].astype(np.int64)
                 ends = np.bincount(cls[lo:hi], minlength=classes + 1)[None, :classes].astype(np.int64)
@@ -360,13 +369,13 @@ def _pair_rows(docs: DataFrame, parts: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(np.full(len(some), current)), *[pa.array(x, pa.binary()) for x in blobs]], names=["part", "split", "context", "key", "n", "held"])
 
         for split, b in _by_split(batches):
-            if split != current or size > 2 * FLUSH_WORDS:
+            if split != current or size > FLUSH_WORDS:
                 yield from flush()
                 current, held, size = split, [], 0
             out = b.column(1).to_numpy(zero_copy_only=False)
             for lo, hi, data, offsets in chunks(b.column(2)):
                 _, context, key, text = _contexts(Words(data, offsets), hi - lo)
-                code, at, number = np.unique(key, return_index=True, return_inverse=True)
+                code, at, number = _distinct(key)
                 away = out[lo:hi][text]
                 n = np.stack((np.bincount(number[~away], minlength=len(code)), np.bincount(number[away], minlength=len(code))), axis=1)
                 held.append((code, n, context[at]))
@@ -564,8 +573,7 @@ def _predictors(x: Block, told: tuple[np.ndarray, ...], classes: int, side: int)
         out[k] = look(c, x.byte)
     for k in (classes, *range(classes)):
         slot = len(ORDERS) + (k < classes)
-        mass = x.counts.sum(axis=1) if k == classes or not x.counts[:, k].any() else x.counts[:, k]
-        out[slot] = x.deep(mass, side)
+        out[slot] = x.deep(x.counts.sum(axis=1) if k == classes else x.counts[:, k], side)
         at, c = x.heads(k)
         out[slot, at] = look(c, x.byte[at])
         if k < classes:
@@ -710,7 +718,7 @@ def _classes(docs: DataFrame, column: str | None) -> tuple[Column, list[float],
     names = [r["v"] for r in few if r["place"] < CLASSES and r["n"]] or [""]
     sizes = [r["n"] for r in few if r["place"] < CLASSES and r["n"]] or [0]
     rest = sum(r["n"] for r in few) - sum(sizes)
-    sizes.append(rest)  # the last class is that of any text: of the rest, and of none
+    sizes += [rest] if rest else []
     number = F.lit(len(sizes) - 1)
     for k, name in enumerate(names):
         number = F.when(value == name, F.lit(k)).otherwise(number)
@@ -734,28 +742,22 @@ class Reader:
 
     def settle(self) -> None:
         code, c, logs = (np.concatenate(x) for x in zip(*self.words, strict=True))
-        order = np.argsort(code)
-        self.code, self.known, self.logs = code[order], c[order] > 0, logs[order].astype(np.float32)
-        self.base = np.log10(c[order] + 0.5) - self.per_token
-        if self.pairs:
-            key, gate, share, gate_less, share_less = (np.concatenate(x) for x in zip(*self.pairs, strict=True))
-            order = np.argsort(key)
-            self.key = key[order]
-            self.after = [(gate[order], share[order]), (gate_less[order], share_less[order])]
-        else:
-            self.key = np.zeros(0, _U)
+        self.code, self.known, self.logs = pd.Index(code), c > 0, logs.astype(np.float32)
+        self.base = np.log10(c + 0.5) - self.per_token
+        key, gate, share, gate_less, share_less = (np.concatenate(x) for x in zip(*self.pairs, strict=True)) if self.pairs else [np.zeros(0, _U)] * 5
+        self.key, self.after = pd.Index(key), [(gate, share), (gate_less, share_less)]
         self.words, self.pairs, self.ready = [], [], True
 
     def score(self, data: np.ndarray, offsets: np.ndarray, away: np.ndarray) -> list[np.ndarray]:
         """(tokens, known tokens, base score, natural log of the probability) of texts."""
         texts = len(away)
         token, _, key, text = _contexts(Words(data, offsets), texts)
-        at = np.searchsorted(self.code, token)
+        at = self.code.get_indexer(token)
         first = np.searchsorted(text, np.arange(texts))
         logs = self.logs[at]
         if len(self.key):
-            found = np.minimum(np.searchsorted(self.key, key), len(self.key) - 1)
-            hit = self.key[found] == key
+            found = self.key.get_indexer(key)
+            hit = found >= 0
             for mine, (gate, share) in ((away[text], self.after[0]), (~away[text], self.after[1])):
                 some = np.flatnonzero(hit & mine)
                 some = some[gate[found[some]] != 255]
