@@ -744,8 +744,10 @@ class Reader:
         code, c, logs = (np.concatenate(x) for x in zip(*self.words, strict=True))
         self.code, self.known, self.logs = pd.Index(code), c > 0, logs.astype(np.float32)
         self.base = np.log10(c + 0.5) - self.per_token
-        key, gate, share, gate_less, share_less = (np.concatenate(x) for x in zip(*self.pairs, strict=True)) if self.pairs else [np.zeros(0, _U)] * 5
-        self.key, self.after = pd.Index(key), [(gate, share), (gate_less, share_less)]
+        key, gate, share, gate_less, share_less = (np.concatenate(x) for x in zip(*self.pairs, strict=True)) if self.pairs else [np.zeros(0, _U), *[np.zeros(0, np.uint8)] * 4]
+        # a split that was flushed in several pieces is answered for each
+        key, at, _ = _distinct(key)
+        self.key, self.after = pd.Index(key), [(gate[at], share[at]), (gate_less[at], share_less[at])]
         self.words, self.pairs, self.ready = [], [], True
 
     def score(self, data: np.ndarray, offsets: np.ndarray, away: np.ndarray) -> list[np.ndarray]:
