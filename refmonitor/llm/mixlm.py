@@ -45,7 +45,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import discard, materialize
 from .wordarrays import Words, chunks, mix64
 
 ORDERS = (2, 3, 4)
@@ -56,7 +56,7 @@ INPUTS = len(ORDERS) + 2
 BUCKETS, REACH = 33, 8.0
 #: First bytes by which words are dealt into blocks, and bytes up to which the word so far is a context.
 HEAD_BYTES, PREFIX_BYTES = 3, 64
-BLOCK_BYTES, PART_TOKENS, FLUSH_WORDS = 1 << 23, 500_000, 500_000
+BLOCK_BYTES, PART_TOKENS, FLUSH_WORDS, FLUSH_TOKENS = 1 << 23, 1_000_000, 500_000, 4_000_000
 BATCH_WORDS, RATE = 4_096, 0.1
 SCALE = 12.0  # stretched predictions are kept as eighths and less of a nat in one byte
 DELTA = 0.25
@@ -328,15 +328,15 @@ def count_words(docs: DataFrame, classes: int, blocks: int) -> DataFrame:
                 ends = np.bincount(cls[lo:hi], minlength=classes + 1)[None, :classes].astype(np.int64)
                 parts.append((np.append(code, _END), np.concatenate((table, ends)), pa.concat_arrays([w.spelled(at), pa.array([b""], pa.binary())])))
                 held += len(code)
-            if len(parts) > 8:
+            if len(parts) > 24:
                 parts = [_merged(parts)]
         yield from flush()
 
     return docs.select("split", "cls", "held_out", "text").mapInArrow(run, "block long, split long, words binary, counts binary")
 
 
-def _contexts(w: Words, texts: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(token hash, hash of the two tokens before, hash of all three, text) of all tokens, each text closed by its end."""
+def _tokens(w: Words, texts: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(token hash, hash of the two tokens before, text) of all tokens, each text closed by its end."""
     n = np.bincount(w.text, minlength=texts)
     last = np.cumsum(n + 1) - 1
     token = np.full(len(w.hash) + texts, _END)
@@ -347,44 +347,68 @@ def _contexts(w: Words, texts: int) -> tuple[np.ndarray, np.ndarray, np.ndarray,
     place = np.arange(len(token)) - np.repeat(last - n, n + 1)
     one = np.where(place >= 1, np.roll(token, 1), _U(1))
     two = np.where(place >= 2, np.roll(token, 2), _U(2))
-    context = mix64(one * _MIX + mix64(two + _STEP))
-    return token, context, mix64(context + token * _NEXT), text
+    return token, mix64(one * _MIX + mix64(two + _STEP)), text
 
 
-def _pair_rows(docs: DataFrame, parts: int) -> DataFrame:
-    """(part, split, context, key, n): distinct pairs of a context and its next word in a split, packed; n is the training count, its sign bit tells of held-out texts."""
+def context_bits(tokens: int) -> int:
+    """Bits of a pair's 64 that are its context's: enough for a corpus of so many tokens, the rest are the next word's."""
+    return min(48, max(40, math.ceil(math.log2(max(tokens, 1))) + 8))
+
+
+def _pairs(context: np.ndarray, token: np.ndarray, bits: int) -> np.ndarray:
+    """A context and the word that follows it as one number; pairs of a context are neighbours in order."""
+    rest = _U(64 - bits)
+    return ((context >> rest) << rest) | (mix64(token * _NEXT + _STEP) >> _U(bits))
+
+
+def _runs(pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values of sorted pairs, and how often each occurs."""
+    at = np.flatnonzero(np.concatenate(([True], pairs[1:] != pairs[:-1]))) if len(pairs) else np.zeros(0, np.int64)
+    return pairs[at], np.diff(np.append(at, len(pairs)))
+
+
+def _pair_rows(docs: DataFrame, parts: int, bits: int) -> DataFrame:
+    """(part, split, pairs, often, away): the distinct pairs of a split by part of the range of contexts, packed.
+
+    pairs: those of training texts in order, 8 bytes each. often: place and count of those that occur more than once.
+    away: the pairs of held-out texts.
+    """
+    # a part is a range of the context's leading bits
+    edges = np.array([(k << 32) // parts for k in range(1, parts)], _U) << _U(32)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         current, held, size = None, [], 0
 
         def flush() -> Iterator[pa.RecordBatch]:
-            if held:
-                key, n, context = _merged(held)
-                part = (context % _U(parts)).astype(np.int64)
-                order = np.argsort(part, kind="stable")
-                edges = np.searchsorted(part[order], np.arange(parts + 1))
-                some = np.flatnonzero(np.diff(edges))
-                cut = [order[edges[p] : edges[p + 1]] for p in some.tolist()]
-                blobs = [[x[c].astype(t).tobytes() for c in cut] for x, t in ((context, "<u8"), (key, "<u8"), (n[:, 0], "<u4"), (n[:, 1] > 0, "u1"))]
-                yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(np.full(len(some), current)), *[pa.array(x, pa.binary()) for x in blobs]], names=["part", "split", "context", "key", "n", "held"])
+            if not held:
+                return
+            own, away = (np.sort(np.concatenate(x)) for x in zip(*held, strict=True))
+            own, n = _runs(own)
+            away, _ = _runs(away)
+            a = np.concatenate(([0], np.searchsorted(own, edges), [len(own)]))
+            b = np.concatenate(([0], np.searchsorted(away, edges), [len(away)]))
+            out: list[list] = [[], [], [], [], []]
+            for k in np.flatnonzero((np.diff(a) > 0) | (np.diff(b) > 0)).tolist():
+                part, count = own[a[k] : a[k + 1]], n[a[k] : a[k + 1]]
+                many = np.flatnonzero(count > 1)
+                often = np.stack((many, count[many]), axis=1).astype("<u4")
+                for column, x in zip(out, (k, current, part.tobytes(), often.tobytes(), away[b[k] : b[k + 1]].tobytes()), strict=True):
+                    column.append(x)
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, (pa.int64(), pa.int64(), *[pa.binary()] * 3), strict=True)], names=["part", "split", "pairs", "often", "away"])
 
         for split, b in _by_split(batches):
-            if split != current or size > FLUSH_WORDS:
+            if split != current or size > FLUSH_TOKENS:
                 yield from flush()
                 current, held, size = split, [], 0
             out = b.column(1).to_numpy(zero_copy_only=False)
             for lo, hi, data, offsets in chunks(b.column(2)):
-                _, context, key, text = _contexts(Words(data, offsets), hi - lo)
-                code, at, number = _distinct(key)
-                away = out[lo:hi][text]
-                n = np.stack((np.bincount(number[~away], minlength=len(code)), np.bincount(number[away], minlength=len(code))), axis=1)
-                held.append((code, n, context[at]))
-                size += len(code)
-            if len(held) > 8:
-                held = [_merged(held)]
+                token, context, text = _tokens(Words(data, offsets), hi - lo)
+                pair, away = _pairs(context, token, bits), out[lo:hi][text]
+                held.append((pair[~away], pair[away]))
+                size += len(pair)
         yield from flush()
 
-    return docs.select("split", "held_out", "text").mapInArrow(run, "part long, split long, context binary, key binary, n binary, held binary")
+    return docs.select("split", "held_out", "text").mapInArrow(run, "part long, split long, pairs binary, often binary, away binary")
 
 
 CONTEXT_GATES = 24
@@ -396,71 +420,80 @@ def _escape_gate(total: np.ndarray, kinds: np.ndarray) -> np.ndarray:
     return level * 3 + np.minimum(np.maximum(kinds, 1), 3) - 1
 
 
+def _share_code(own: np.ndarray, total: np.ndarray) -> np.ndarray:
+    """own / total as a byte, in sixteenths of a bit; 255 for nothing."""
+    with np.errstate(divide="ignore"):
+        code = np.rint(-16 * np.log2(own / np.maximum(total, 1)))
+    return np.where(own > 0, np.minimum(code, 254), 255).astype(np.uint8)
+
+
+_SHARES = np.append(2.0 ** (-np.arange(255) / 16), 0.0)
+
+
 def follow(docs: DataFrame, tokens: int) -> DataFrame:
     """What followed the two words before, elsewhere: per split packed answers, and per part the counts that teach the escape bit.
 
-    (split, keys, gates, shares, gates_less, shares_less, hits, trials): for every pair of a split whose context was seen,
-    the escape gate and the share of the next word among all that followed; _less is without one occurrence.
+    (split, pairs, gates, hits, trials): for every pair of a split whose context was seen elsewhere four bytes of gates:
+    the escape gate and the share of the next word among all that followed, then the same without one occurrence (gate
+    255: nothing is left). hits and trials are of the split -1.
     """
-    rows = _pair_rows(docs, max(1, math.ceil(tokens / PART_TOKENS)))
+    bits = context_bits(tokens)
+    rows = _pair_rows(docs, max(1, min(1 << 31, math.ceil(tokens / PART_TOKENS))), bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         current, held = None, []
 
         def solve() -> Iterator[pa.RecordBatch]:
-            split = np.concatenate([np.full(len(x[1]), x[0]) for x in held])
-            context, key, n, away = (np.concatenate([x[i] for x in held]) for i in (1, 2, 3, 4))
-            order = np.lexsort((key, context))
-            split, context, key, n, away = split[order], context[order], key[order], n[order].astype(np.int64), away[order] > 0
-            new_key = np.concatenate(([True], np.diff(key) != 0))
-            new_context = np.concatenate(([True], np.diff(context) != 0))
-            new_key |= new_context
-            at_key, at_context = np.flatnonzero(new_key), np.flatnonzero(new_context)
-            own = np.add.reduceat(n, at_key)
-            number = np.cumsum(new_key) - 1
-            group = np.cumsum(new_context) - 1
-            total = np.add.reduceat(n, at_context)
-            kinds = np.bincount(group[at_key], weights=own > 0, minlength=len(total)).astype(np.int64)
-            t, d = total[group[at_key]], kinds[group[at_key]]
+            pair = np.concatenate([x for _, own, _, away in held for x in (own, away)])
+            n = np.concatenate([x for _, own, count, away in held for x in (count, np.zeros(len(away), np.int64))])
+            out = np.concatenate([np.full(len(x), k, np.int32) for k, (_, own, _, away) in enumerate(held) for x in (own, away)])
+            away = np.concatenate([np.full(len(x), f) for _, own, _, away in held for x, f in ((own, False), (away, True))])
+            order = np.argsort(pair)
+            pair, n, out, away = pair[order], n[order], out[order], away[order]
+            context = pair >> _U(64 - bits)
+            new_pair = np.concatenate(([True], pair[1:] != pair[:-1]))
+            new_context = np.concatenate(([True], context[1:] != context[:-1]))
+            at = np.flatnonzero(new_pair)
+            own = np.add.reduceat(n, at)
+            group = (np.cumsum(new_context) - 1)[at]
+            total = np.add.reduceat(n, np.flatnonzero(new_context))
+            kinds = np.bincount(group, weights=own > 0, minlength=len(total)).astype(np.int64)
+            t, d = total[group], kinds[group]
             # without one occurrence of the pair
             t_less, own_less, d_less = t - 1, np.maximum(own - 1, 0), d - (own == 1)
-            gate, gate_less = _escape_gate(t, d), _escape_gate(t_less, d_less)
-            share = np.where(t > 0, own / np.maximum(t, 1), 0)
-            share_less = np.where(t_less > 0, own_less / np.maximum(t_less, 1), 0)
+            gate_less = np.where(t_less > 0, _escape_gate(t_less, d_less), 255)
+            cells = np.stack((_escape_gate(t, d), _share_code(own, t), gate_less, _share_code(own_less, t_less)), axis=1).astype(np.uint8)
             taught = (own > 0) & (t_less > 0)
             trials = np.bincount(gate_less[taught], weights=own[taught], minlength=CONTEXT_GATES)
             hits = np.bincount(gate_less[taught], weights=(own * (own > 1))[taught], minlength=CONTEXT_GATES)
-            asked = (t[number] > 1) | (away & (t[number] > 0))
-            split, number = split[asked], number[asked]
-            order = np.argsort(split, kind="stable")
-            split, number = split[order], number[order]
-            edges = [0, *(np.flatnonzero(np.diff(split)) + 1).tolist(), len(split)] if len(split) else [0]
-            names = ["split", "keys", "gates", "shares", "gates_less", "shares_less", "hits", "trials"]
-            kinds_of = [pa.int64(), *[pa.binary()] * 5, *[pa.list_(pa.float64())] * 2]
-            # a context of which nothing is left says so by gate 255
-            gate_less = np.where(t_less > 0, gate_less, 255)
-            out = [[-1], [None], [None], [None], [None], [None], [hits.tolist()], [trials.tolist()]]
-            for s, e in zip(edges[:-1], edges[1:], strict=True):
-                k = number[s:e]
-                blob = (key[at_key][k].astype("<u8"), gate[k].astype("u1"), share[k].astype("<f4"), gate_less[k].astype("u1"), share_less[k].astype("<f4"))
-                for column, x in zip(out, (int(split[s]), *[y.tobytes() for y in blob], None, None), strict=True):
-                    column.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(x, kind) for x, kind in zip(out, kinds_of, strict=True)], names=names)
+            number = np.cumsum(new_pair) - 1
+            asked = np.flatnonzero((t[number] > 1) | (away & (t[number] > 0)))
+            asked = asked[np.argsort(out[asked], kind="stable")]
+            edges = np.searchsorted(out[asked], np.arange(len(held) + 1))
+            result: list[list] = [[-1], [None], [None], [hits.tolist()], [trials.tolist()]]
+            for k, (split, *_) in enumerate(held):
+                some = asked[edges[k] : edges[k + 1]]
+                if len(some):
+                    for column, x in zip(result, (split, pair[some].tobytes(), cells[number[some]].tobytes(), None, None), strict=True):
+                        column.append(x)
+            kinds_of = [pa.int64(), pa.binary(), pa.binary(), *[pa.list_(pa.float64())] * 2]
+            yield pa.RecordBatch.from_arrays([pa.array(x, kind) for x, kind in zip(result, kinds_of, strict=True)], names=["split", "pairs", "gates", "hits", "trials"])
 
         for b in batches:
             for i in range(b.num_rows):
-                part = b.column(0)[i].as_py()
+                part, split, own, often, away = (b.column(j)[i].as_py() for j in range(5))
                 if held and part != current:
                     yield from solve()
                     held = []
-                current = part
-                held.append((b.column(1)[i].as_py(), *[np.frombuffer(b.column(j)[i].as_py(), t) for j, t in ((2, "<u8"), (3, "<u8"), (4, "<u4"), (5, "u1"))]))
+                current, own = part, np.frombuffer(own, "<u8")
+                count, many = np.ones(len(own), np.int64), np.frombuffer(often, "<u4").reshape(-1, 2)
+                count[many[:, 0]] = many[:, 1]
+                held.append((split, own, count, np.frombuffer(away, "<u8")))
         if held:
             yield from solve()
 
     dealt = rows.repartition("part").sortWithinPartitions("part", "split")
-    packed = dealt.mapInArrow(run, "split long, keys binary, gates binary, shares binary, gates_less binary, shares_less binary, hits array<double>, trials array<double>")
-    return materialize(packed, "lm-follow")
+    return materialize(dealt.mapInArrow(run, "split long, pairs binary, gates binary, hits array<double>, trials array<double>"), "lm-follow")
 
 
 # the words' bits
@@ -691,7 +724,7 @@ def predict(spark, feed: DataFrame, model: Model, classes: int) -> DataFrame:
             out: list[list] = [[], [], [], []]
             for s, e in zip(edges[:-1], edges[1:], strict=True):
                 w = word[s:e]
-                for column, y in zip(out, (int(split[s]), code[w].astype("<u8").tobytes(), c[w].astype("<i8").tobytes(), logs[back[w]].astype("<f2").tobytes()), strict=True):
+                for column, y in zip(out, (int(split[s]), code[w].astype("<u8").tobytes(), c[w].astype("<f4").tobytes(), logs[back[w]].astype("<f2").tobytes()), strict=True):
                     column.append(y)
             yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), *[pa.array(y, pa.binary()) for y in out[1:]]], names=["split", "codes", "counts", "logs"])
 
@@ -734,8 +767,8 @@ def _split_column() -> Column:
 class Reader:
     """Scores the texts of one split by the answers that came ahead of them."""
 
-    def __init__(self, prior: np.ndarray, escape: np.ndarray, per_token: float) -> None:
-        self.prior, self.escape, self.per_token = prior, escape, per_token
+    def __init__(self, prior: np.ndarray, escape: np.ndarray, per_token: float, bits: int) -> None:
+        self.prior, self.escape, self.per_token, self.bits = prior, escape, per_token, bits
         self.words: list[tuple] = []
         self.pairs: list[tuple] = []
         self.ready = False
@@ -743,29 +776,28 @@ class Reader:
     def settle(self) -> None:
         code, c, logs = (np.concatenate(x) for x in zip(*self.words, strict=True))
         self.code, self.known, self.logs = pd.Index(code), c > 0, logs.astype(np.float32)
-        self.base = np.log10(c + 0.5) - self.per_token
-        key, gate, share, gate_less, share_less = (np.concatenate(x) for x in zip(*self.pairs, strict=True)) if self.pairs else [np.zeros(0, _U), *[np.zeros(0, np.uint8)] * 4]
+        self.base = np.log10(c.astype(np.float64) + 0.5) - self.per_token
+        pair, cells = (np.concatenate(x) for x in zip(*self.pairs, strict=True)) if self.pairs else (np.zeros(0, _U), np.zeros((0, 4), np.uint8))
         # a split that was flushed in several pieces is answered for each
-        key, at, _ = _distinct(key)
-        self.key, self.after = pd.Index(key), [(gate[at], share[at]), (gate_less[at], share_less[at])]
+        pair, at, _ = _distinct(pair)
+        self.pair, self.cells = pd.Index(pair), cells[at]
         self.words, self.pairs, self.ready = [], [], True
 
     def score(self, data: np.ndarray, offsets: np.ndarray, away: np.ndarray) -> list[np.ndarray]:
         """(tokens, known tokens, base score, natural log of the probability) of texts."""
         texts = len(away)
-        token, _, key, text = _contexts(Words(data, offsets), texts)
+        token, context, text = _tokens(Words(data, offsets), texts)
         at = self.code.get_indexer(token)
         first = np.searchsorted(text, np.arange(texts))
         logs = self.logs[at]
-        if len(self.key):
-            found = self.key.get_indexer(key)
-            hit = found >= 0
-            for mine, (gate, share) in ((away[text], self.after[0]), (~away[text], self.after[1])):
-                some = np.flatnonzero(hit & mine)
-                some = some[gate[found[some]] != 255]
-                g, r = gate[found[some]], share[found[some]]
-                e = self.escape[g][:, None]
-                logs[some] = np.log((1 - e) * r[:, None] + e * np.exp(logs[some].astype(np.float64)))
+        if len(self.pair):
+            found = self.pair.get_indexer(_pairs(context, token, self.bits))
+            some = np.flatnonzero(found >= 0)
+            # of held-out texts with all occurrences, of training texts without the one at hand
+            cells = np.where(away[text[some]][:, None], self.cells[found[some], :2], self.cells[found[some], 2:])
+            some, cells = some[cells[:, 0] != 255], cells[cells[:, 0] != 255]
+            e, r = self.escape[cells[:, 0]][:, None], _SHARES[cells[:, 1]][:, None]
+            logs[some] = np.log((1 - e) * r + e * np.exp(logs[some].astype(np.float64)))
         under = self.prior + np.add.reduceat(logs.astype(np.float64), first, axis=0)
         top = under.max(axis=1)
         total = top + np.log(np.exp(under - top[:, None]).sum(axis=1))
@@ -791,11 +823,12 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
     n, v = asked.agg(F.sum("tokens"), F.sum("known")).first()
     n, v = n or 0, v or 0
     feed = _feed(asked)
+    discard(asked)
     model = train(spark, feed, classes)
     vocabulary = predict(spark, feed, model, classes)
 
     answers = follow(cut, n)
-    taught = answers.where("split = -1")
+    taught = answers.where("hits is not null")
     sums = taught.select(F.posexplode(F.arrays_zip("hits", "trials")).alias("gate", "x")).groupBy("gate").agg(F.sum("x.hits").alias("h"), F.sum("x.trials").alias("t")).collect()
     escape = np.full(CONTEXT_GATES, 0.5)
     for r in sums:
@@ -805,23 +838,24 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
 
     texts = cut.select("split", F.lit(1).alias("kind"), "doc_id", "held_out", "text")
     told = vocabulary.select("split", F.lit(0).alias("kind"), "codes", "counts", "logs")
-    followed = answers.where("split <> -1 or keys is not null").select("split", F.lit(0).alias("kind"), "keys", "gates", "shares", "gates_less", "shares_less")
-    blobs = ["codes", "counts", "logs", "keys", "gates", "shares", "gates_less", "shares_less"]
-    kinds_of = ["<u8", "<i8", "<f2", "<u8", "u1", "<f4", "u1", "<f4"]
+    followed = answers.where("pairs is not null").select("split", F.lit(0).alias("kind"), "pairs", "gates")
+    blobs = ["codes", "counts", "logs", "pairs", "gates"]
+    kinds_of = ["<u8", "<f4", "<f2", "<u8", "u1"]
+    bits = context_bits(n)
     rows = texts.unionByName(told, allowMissingColumns=True).unionByName(followed, allowMissingColumns=True).select("split", "kind", "doc_id", "held_out", "text", *blobs)
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         current, reader = None, None
         for split, b in _by_split(batches):
             if split != current:
-                current, reader = split, Reader(weight, escape, per_token)
+                current, reader = split, Reader(weight, escape, per_token, bits)
             kind = b.column(1).to_numpy()
             for i in np.flatnonzero(kind == 0).tolist():
                 got = [None if (x := b.column(5 + j)[i].as_py()) is None else np.frombuffer(x, t) for j, t in enumerate(kinds_of)]
                 if got[0] is not None:
                     reader.words.append((got[0], got[1], got[2].reshape(-1, classes)))
                 else:
-                    reader.pairs.append(tuple(got[3:]))
+                    reader.pairs.append((got[3], got[4].reshape(-1, 4)))
             own = b.slice(int((kind == 0).sum()))
             if not own.num_rows:
                 continue

@@ -537,34 +537,42 @@ def test_contexts_over_blocks_are_those_of_the_corpus(spark):
     assert seen[0] == seen[1] and len(seen[0]) == 4 * len(held)
 
 
-def test_what_followed_two_words_before(spark):
-    """Shares and gates of every pair, with all occurrences and without one, against plain counting."""
+def test_what_followed_two_words_before(spark, monkeypatch):
+    """Shares and gates of every pair, with all occurrences and without one, against plain counting; over several parts and flushes."""
+    monkeypatch.setattr(mixlm, "PART_TOKENS", 100)
+    monkeypatch.setattr(mixlm, "FLUSH_TOKENS", 50)
     rng = random.Random(10)
     texts = [" ".join(rng.choices("abc", k=rng.randint(0, 30))) for _ in range(40)]
     held = [i % 4 == 1 for i in range(40)]
     docs = spark.createDataFrame([(i % 3, h, t) for i, (t, h) in enumerate(zip(texts, held, strict=True))], "split long, held_out boolean, text string")
-    counts, names = defaultdict(Counter), {}
-    for t, h in zip(texts, held, strict=True):
+    counts, names, n_tokens = defaultdict(Counter), {}, 0
+    bits = mixlm.context_bits(1000)
+    for i, (t, h) in enumerate(zip(texts, held, strict=True)):
         raw = t.encode()
-        _, _, key, _ = mixlm._contexts(mixlm.Words(np.frombuffer(raw, np.uint8), np.array([0, len(raw)])), 1)
-        tokens = [None, None, *t.split(), "end"]
-        for i, k in enumerate(key.tolist()):
-            context = tuple(tokens[i : i + 2]) if i else (None, None)
-            names[k] = (context, tokens[i + 2])
-            counts[context][tokens[i + 2]] += not h
-    rows = mixlm.follow(docs, 100).collect()
-    found = {}
-    for r in rows:
-        if r["keys"] is not None:
-            parts = [np.frombuffer(r[c], kind).tolist() for c, kind in (("keys", "<u8"), ("gates", "u1"), ("shares", "<f4"), ("gates_less", "u1"), ("shares_less", "<f4"))]
-            found |= {k: rest for k, *rest in zip(*parts, strict=True)}
-    for k, (context, word) in names.items():
-        total, own, kinds = sum(counts[context].values()), counts[context][word], sum(c > 0 for c in counts[context].values())
-        if total > 1:
-            gate, share, gate_less, share_less = found[k]
-            assert gate == mixlm._escape_gate(np.array([total]), np.array([kinds]))[0] and abs(share - own / total) < 1e-6
-            less = max(own - 1, 0)
-            assert gate_less == mixlm._escape_gate(np.array([total - 1]), np.array([kinds - (own == 1)]))[0] and abs(share_less - less / (total - 1)) < 1e-6
+        token, context, _ = mixlm._tokens(mixlm.Words(np.frombuffer(raw, np.uint8), np.array([0, len(raw)])), 1)
+        words = [None, None, *t.split(), "end"]
+        for k, pair in enumerate(mixlm._pairs(context, token, bits).tolist()):
+            before = tuple(words[k : k + 2])
+            names[pair] = names.get(pair, (before, words[k + 2], set()))
+            names[pair][2].add((i % 3, h))
+            counts[before][words[k + 2]] += not h
+    rows = mixlm.follow(docs, 1000).collect()
+    found = {(r["split"], p): c for r in rows if r["pairs"] is not None for p, c in zip(np.frombuffer(r["pairs"], "<u8").tolist(), np.frombuffer(r["gates"], "u1").reshape(-1, 4).tolist(), strict=True)}
+    trials = hits = 0
+    for pair, (before, word, asked) in names.items():
+        total, own, kinds = sum(counts[before].values()), counts[before][word], sum(c > 0 for c in counts[before].values())
+        for split, away in asked:
+            if total > 1 or (away and total > 0):
+                gate, share, gate_less, share_less = found[split, pair]
+                assert gate == mixlm._escape_gate(np.array([total]), np.array([kinds]))[0] and abs(mixlm._SHARES[share] - own / total) < 0.03
+                if total > 1:
+                    less = max(own - 1, 0)
+                    assert gate_less == mixlm._escape_gate(np.array([total - 1]), np.array([kinds - (own == 1)]))[0]
+                    assert abs(mixlm._SHARES[share_less] - less / (total - 1)) < 0.03
+        if total > 1 and own:
+            trials += own
+            hits += own * (own > 1)
+    assert sum(sum(r["trials"]) for r in rows if r["trials"]) == trials and sum(sum(r["hits"]) for r in rows if r["hits"]) == hits
 
 
 def test_a_copy_is_predicted_and_a_single_text_is_not(spark):
