@@ -28,6 +28,9 @@ def main() -> None:
             queries[name](spark, SF_DIR).write.format("noop").mode("overwrite").save()
             took[name] = round(time.time() - began, 3)
             spark.catalog.clearCache()
+        began = time.time()
+        workloads.with_full_check(spark, SF_DIR, base).write.format("noop").mode("overwrite").save()
+        took[f"{base}__full_check"] = round(time.time() - began, 3)
     print(json.dumps({"metric": "monitored sessions", "value": round(sum(took[b] for b in workloads.BENCHED), 3), "unit": "sec", "queries": took, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1]}))
     spark.stop()
 

@@ -171,12 +171,21 @@ parts as (select k from tried) select 'lines' as relation, count(*) as n from tr
     "narrowed_triggers": """select 'OC' as "constraint", count(*) as violations from orders where o_custkey in (select c_custkey from customer where c_acctbal < 0)
 and o_orderkey in (select l_orderkey from lineitem)""",
     "single_operation_sessions": "select o_orderkey, o_custkey from orders where o_custkey <> 1 and o_custkey <> 2",
-    "policy_matrix": """select * from (values ('reference block block', cast(4 as bigint), cast(2 as bigint), cast(0 as bigint))) t(options, rows_r, rows_s, dangling)""",
+    # deduced by hand from the four rows of R and the three of S
+    "policy_matrix": """select options, cast(r as bigint) as rows_r, cast(s as bigint) as rows_s, cast(0 as bigint) as dangling from (values
+('reference block block', 5, 2), ('reference block supply', 6, 3), ('reference cascade block', 4, 1), ('reference cascade supply', 5, 2),
+('reference nullify block', 4, 2), ('reference nullify supply', 5, 3), ('inclusion block block', 5, 2), ('inclusion block supply', 7, 3),
+('inclusion cascade block', 4, 0), ('inclusion cascade supply', 6, 2)) t(options, r, s)""",
+    # blocking: the insert's lookup is avoided where the ledger knows the new customer, the delete is tested; propagating: customers made, suppliers removed
+    "session_costs": f"""with variants as (select unnest(['default', 'no_ledger', 'referenced_collection', 'self_antijoin', 'always_test', 'two_statements']) as variant),
+gone as (select count(*) as n from supplier where s_nationkey not in ({_LEFT}) and s_nationkey not between 20 and 30)
+select 'blocking' as session, variant, cast(1 + (variant = 'no_ledger')::int as bigint) as tests_run, cast((variant <> 'no_ledger')::int as bigint) as tests_avoided,
+cast(0 as bigint) as fired, cast(0 as bigint) as propagated_rows from variants
+union all select 'propagating', variant, 0, 0, 1 + (n > 0)::int, n from variants, gone""",
 }
 
 
 def oracle_sql() -> dict[str, str]:
     from .workloads import BENCHED, SAME_STATE
 
-    found = {k: v for k, v in ORACLES.items() if k != "policy_matrix"}
-    return found | {f"{base}__{variant}": ORACLES[base] for base in BENCHED for variant in SAME_STATE}
+    return ORACLES | {f"{base}__{variant}": ORACLES[base] for base in BENCHED for variant in SAME_STATE}

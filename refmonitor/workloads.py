@@ -14,6 +14,7 @@ from .catalog import Catalog, Inclusion, OnGain, OnLoss, Reference, RelationSche
 from .correct import missing_as_printed
 from .frames import checkpoint_folder, semi
 from .ledger import fold_session
+from .metrics import Executed
 from .operations import Delete, DeleteReturning, InsertRows, Qualification, Update
 from .providers import ValueProvider
 from .schemas import constraint, relation, setup
@@ -544,13 +545,16 @@ def ledger_saves(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _counts(lines=state["lineitem"].where(f"l_partkey > {top}"), parts=state["part"].where(f"p_partkey > {top}"))
 
 
+def _ledger_saves_ops(spark: SparkSession, sf_dir: str, top: int) -> list:
+    lines, part = relation(spark, sf_dir, "lineitem"), relation(spark, sf_dir, "part")
+    own = ("l_orderkey", "l_partkey", "l_linenumber")
+    new = spark.range(top + 1, top + 4).select(*[(F.col("id") if f.name in own else F.lit(None)).cast(f.dataType).alias(f.name) for f in lines.schema])
+    made = spark.range(top + 1, top + 4).select(*[(F.col("id") if f.name == "p_partkey" else F.lit(None)).cast(f.dataType).alias(f.name) for f in part.schema])
+    return [InsertRows("lineitem", new), InsertRows("part", made), Delete("lineitem", f"l_partkey in ({top + 1}, {top + 2})")]
+
+
 def _ledger_saves(spark: SparkSession, sf_dir: str, top: int, options: Options | None = None):
-    lines = relation(spark, sf_dir, "lineitem")
-    new = spark.range(top + 1, top + 4).select(*[F.col("id").cast(f.dataType).alias(f.name) if f.name in ("l_orderkey", "l_partkey", "l_linenumber") else F.lit(None).cast(f.dataType).alias(f.name) for f in lines.schema])
-    part = relation(spark, sf_dir, "part")
-    made = spark.range(top + 1, top + 4).select(*[F.col("id").alias("p_partkey") if f.name == "p_partkey" else F.lit(None).cast(f.dataType).alias(f.name) for f in part.schema])
-    ops = [InsertRows("lineitem", new), InsertRows("part", made), Delete("lineitem", f"l_partkey in ({top + 1}, {top + 2})")]
-    return _go(spark, sf_dir, [constraint("PL")], ops, options)
+    return _go(spark, sf_dir, [constraint("PL")], _ledger_saves_ops(spark, sf_dir, top), options)
 
 
 def full_check_after_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -576,47 +580,79 @@ def single_operation_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out["orders"].select("o_orderkey", "o_custkey")
 
 
+def _case(spark: SparkSession, sf_dir: str, base: str) -> tuple[list[Inclusion], list, str, tuple[str, ...]]:
+    """(constraints, operations, relation to look at, its columns) of a benched workload."""
+    if base == "ledger_saves":
+        return [constraint("PL")], _ledger_saves_ops(spark, sf_dir, _scalar(relation(spark, sf_dir, "part"), "max(p_partkey)")), "lineitem", ("l_partkey",)
+    return {
+        "ref_block_delete": ([constraint("BD")], [Delete("documents", D1)], "documents", ("doc_id", "n_chars")),
+        "deep_cascade_orders": ([constraint(n, C) for n in ("NR", "CN", "OC", "LO")], [Delete("region", "r_name = 'ASIA'")], "orders", ("o_orderkey", "o_custkey")),
+        "ind_block_delete": ([constraint("SC")], [Delete("customer", D4)], "customer", ("c_custkey", "c_nationkey")),
+        "ind_cascade_delete": ([constraint("SC", C)], [Delete("customer", D4)], "supplier", ("s_suppkey", "s_nationkey")),
+        "ind_block_update_target": ([constraint("SC")], [Update("customer", _SHIFT, U2)], "customer", ("c_custkey", "c_nationkey")),
+        "lost_after_update": ([constraint("SC", C)], [Update("customer", _SHIFT, "c_nationkey between 3 and 5")], "customer", ("c_nationkey",)),
+    }[base]
+
+
 def _variant(base: str, variant: str):
     """A workload under one of the alternatives; the final state must be the same."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         o = baselines.options_of(variant)
+        cs, ops, name, columns = _case(spark, sf_dir, base)
+        if base == "lost_after_update":
+            return _open(spark, sf_dir, cs, ops, o).ledger.lookup(*_LOST)
+        state = _go(spark, sf_dir, cs, ops, o)[0]
         if base == "ledger_saves":
             top = _scalar(relation(spark, sf_dir, "part"), "max(p_partkey)")
-            state, _ = _ledger_saves(spark, sf_dir, top, o)
             return _counts(lines=state["lineitem"].where(f"l_partkey > {top}"), parts=state["part"].where(f"p_partkey > {top}"))
-        if base == "ref_block_delete":
-            return _go(spark, sf_dir, [constraint("BD")], [Delete("documents", D1)], o)[0]["documents"].select("doc_id", "n_chars")
-        if base == "deep_cascade_orders":
-            return _go(spark, sf_dir, [constraint(n, C) for n in ("NR", "CN", "OC", "LO")], [Delete("region", "r_name = 'ASIA'")], o)[0]["orders"].select("o_orderkey", "o_custkey")
-        if base == "ind_block_delete":
-            return _go(spark, sf_dir, [constraint("SC")], [Delete("customer", D4)], o)[0]["customer"].select("c_custkey", "c_nationkey")
-        if base == "ind_cascade_delete":
-            return _go(spark, sf_dir, [constraint("SC", C)], [Delete("customer", D4)], o)[0]["supplier"].select("s_suppkey", "s_nationkey")
-        if base == "ind_block_update_target":
-            return _go(spark, sf_dir, [constraint("SC")], [Update("customer", _SHIFT, U2)], o)[0]["customer"].select("c_custkey", "c_nationkey")
-        return _open(spark, sf_dir, [constraint("SC", C)], [Update("customer", _SHIFT, "c_nationkey between 3 and 5")], o).ledger.lookup(*_LOST)
+        return state[name].select(*columns)
 
     return run
 
 
+def with_full_check(spark: SparkSession, sf_dir: str, base: str) -> DataFrame:
+    """B1 on a benched workload: apply the operations, test the whole state, keep it or not."""
+    cs, ops, name, columns = _case(spark, sf_dir, base)
+    catalog, state = setup(spark, sf_dir, cs)
+    return baselines.run_with_full_check(Monitor(catalog, state), ops)[name].select(*columns)
+
+
 BENCHED = ("ref_block_delete", "deep_cascade_orders", "ind_block_delete", "ind_cascade_delete", "ind_block_update_target", "lost_after_update", "ledger_saves")
 SAME_STATE = ("no_ledger", "referenced_collection", "self_antijoin", "always_test")
 
 
-def session_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The counters of a blocking and of a propagating session under every alternative that ends in the same state."""
+def _cost_sessions(spark: SparkSession) -> dict:
     order = _new_orders(spark.range(1).select(F.lit(10_000_000).cast("long").alias("o_orderkey"), F.lit(9_000_000).cast("long").alias("o_custkey")))
     blocked = [InsertRows("customer", _customer_row(9_000_000)), InsertRows("orders", order), Delete("customer", D2)]
-    sessions = {"blocking": ([constraint("OC")], blocked), "propagating": ([constraint("SC", C, S)], [Delete("customer", D4), _new_suppliers(spark)])}
+    return {"blocking": ([constraint("OC")], blocked), "propagating": ([constraint("SC", C, S)], [Delete("customer", D4), _new_suppliers(spark)])}
+
+
+def session_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tests run and avoided, and corrective operations, of a blocking and of a propagating session under every alternative that ends in the same state."""
     rows = []
     for variant in ("default", *SAME_STATE, "two_statements"):
-        for name, (cs, ops) in sessions.items():
+        for name, (cs, ops) in _cost_sessions(spark).items():
             _, session = _go(spark, sf_dir, cs, ops, baselines.options_of(variant, _keyed()))
-            rows.append(session.metrics.frame(spark).drop("seconds").select(F.lit(name).alias("session"), F.lit(variant).alias("variant"), "*"))
+            counted = session.metrics.frame(spark).select("tests_run", "tests_avoided", "fired", "propagated_rows")
+            rows.append(counted.select(F.lit(name).alias("session"), F.lit(variant).alias("variant"), *[F.col(c).cast("long").alias(c) for c in counted.columns]))
     return reduce(DataFrame.unionByName, rows)
 
 
+def executed_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same sessions by what Spark ran for them: queries, scans, joins, exchanges, bytes shuffled and seconds, with every relation's final state counted."""
+    rows = []
+    for variant in ("default", *SAME_STATE, "two_statements"):
+        for name, (cs, ops) in _cost_sessions(spark).items():
+            mark = Executed.mark(spark)
+            state, _ = _go(spark, sf_dir, cs, ops, baselines.options_of(variant, _keyed()))
+            for df in state.values():
+                df.count()
+            cost = Executed.since(spark, mark)
+            rows.append((name, variant, cost.queries, cost.scans, cost.file_scans, cost.joins, cost.exchanges, cost.shuffle_bytes, cost.seconds))
+    return spark.createDataFrame(rows, "session string, variant string, queries long, scans long, file_scans long, joins long, exchanges long, shuffle_bytes long, seconds double")
+
+
 NAMES = (
     "ref_block_delete", "ref_cascade_delete", "delete_returning_values", "collect_referenced", "ref_nullify_delete", "ref_block_insert",
     "ref_supply_insert", "parent_then_child", "child_then_parent", "user_nullify_overrides", "immediate_differs",
@@ -630,7 +666,7 @@ NAMES = (
     "audit_initial", "events_customer_block", "document_families", "policy_matrix", "priority_policy", "precompiled_script",
     "precompiled_insert", "precompiled_update", "precompiled_nullify", "precompiled_supply", "self_and_other_delete", "self_and_other_insert",
     "cascade_after_sparing", "two_sources_referenced", "store_null_swap", "ledger_saves",
-    "full_check_after_delete", "reject_operation", "narrowed_triggers", "single_operation_sessions", "session_costs",
+    "full_check_after_delete", "reject_operation", "narrowed_triggers", "single_operation_sessions", "session_costs", "executed_costs",
 )
 
 

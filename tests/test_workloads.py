@@ -39,7 +39,7 @@ def plain(v):
     return int(v) if isinstance(v, int) else str(v)
 
 
-FAST = [n for n in workloads.NAMES if n not in ("policy_matrix", "session_costs")]
+FAST = [n for n in workloads.NAMES if n != "executed_costs"]
 CASES = FAST[::2] + list(ops.oracle_sql())[::3] + list(streams.ORACLES)
 
 
@@ -74,6 +74,26 @@ def test_plans_stay_in_the_engine(name, spark, sf_dir):
     assert "CartesianProduct" not in text and "BatchEvalPython" not in text and "ArrowEvalPython" not in text
 
 
+def test_a_cascade_does_not_shuffle_the_large_relation(spark):
+    """Some thousands of settled keys are broadcast by their measured size, below a threshold that the relation's estimate is above."""
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "400k")
+    try:
+        state, _ = workloads._deep(spark, "/root/testdata/sf0.01")
+        text = plan(state["lineitem"].select("l_orderkey", "l_quantity"))
+        assert "BroadcastHashJoin" in text and "SortMergeJoin" not in text and "Exchange hashpartitioning" not in text
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def test_executed_costs(spark, sf_dir):
+    rows = {(r["session"], r["variant"]): r for r in workloads.executed_costs(spark, sf_dir).collect()}
+    assert len(rows) == 12 and all(r["scans"] > 0 and r["queries"] > 0 for r in rows.values())
+    # collecting referenced values alone costs a join; a self anti-join reads the relation once more
+    assert rows["propagating", "referenced_collection"]["joins"] > rows["propagating", "default"]["joins"]
+    assert rows["propagating", "two_statements"]["queries"] > rows["propagating", "default"]["queries"]
+
+
 def test_scans_are_pruned(spark, sf_dir):
     text = plan(workloads.lost_after_delete(spark, sf_dir))
     assert "c_name" not in text and "c_mktsegment" not in text
