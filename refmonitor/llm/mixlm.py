@@ -145,6 +145,7 @@ class Block:
         self.first, self.size = offsets[:-1], np.diff(offsets)
         self.place = np.arange(len(self.byte)) - np.repeat(self.first, self.size)
         self._shared: list | None = None
+        self._lead: np.ndarray | None = None
 
     def spelling(self) -> list[np.ndarray]:
         """For every byte a hash of the last bytes of the word, one array for each order."""
@@ -167,43 +168,49 @@ class Block:
             h[inside] = mix64(h[inside] * _MIX + self.byte[at[inside] - j].astype(_U) + _U(1))
         return at, mix64(h + self.place[at].astype(_U)).view(np.int64)
 
-    def deep(self, mass: np.ndarray, side: int) -> np.ndarray:
-        """One side of path_stretches of the word so far for all bytes from HEAD_BYTES on, up to PREFIX_BYTES; zero elsewhere."""
+    def deep(self, mass: np.ndarray, side: int, some: np.ndarray | None = None) -> np.ndarray:
+        """One side of path_stretches of the word so far for all bytes from HEAD_BYTES on, up to PREFIX_BYTES; zero elsewhere.
+
+        some: the words that it is wanted for, if no other has mass.
+        """
         out = np.zeros((len(self.byte), 8), np.int8)
-        wide = int(min(self.size.max(), PREFIX_BYTES)) if len(self.size) else 0
-        for j, alive, lead in self.shared(wide):
+        for j, alive, lead in self.shared(some):
             (out[self.first[alive] + j],) = path_stretches(np.clip(lead - 8 * j, -1, 8).astype(np.int8), mass[alive], (side,))
         return out
 
-    def shared(self, wide: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-        """(place, words that reach it, leading bits each shares with the one before it of these)."""
-        n = len(self.size)
-        if n == 0 or wide <= HEAD_BYTES:
+    def shared(self, some: np.ndarray | None = None) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(place, words that reach it, leading bits each shares with the one before it of these), of some words."""
+        if some is not None:
+            yield from self._levels(some)
             return
-        if self._shared is not None:
-            yield from self._shared
+        if self._shared is None:
+            self._shared = list(self._levels(np.arange(len(self.size))))
+        yield from self._shared
+
+    def _levels(self, alive: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        wide = int(min(self.size.max(), PREFIX_BYTES)) if len(alive) else 0
+        if wide <= HEAD_BYTES:
             return
-        self._shared = []
-        square = np.zeros((n, wide), np.uint8)
-        kept = np.flatnonzero(self.place < wide)
-        square[np.repeat(np.arange(n), np.minimum(self.size, wide)), self.place[kept]] = self.byte[kept]
-        other = square[1:] != square[:-1]
-        where = np.where(other.any(axis=1), other.argmax(axis=1), wide)
-        last = np.minimum(where, wide - 1)
-        rows = np.arange(n - 1)
-        bits = np.where(where < wide, 8 * where + _LEAD[square[1:][rows, last] ^ square[:-1][rows, last]], 8 * wide)
-        lead = np.concatenate(([-1], bits)).astype(np.int64)
-        alive = np.arange(n)
+        if self._lead is None:
+            n = len(self.size)
+            square = np.zeros((n, wide), np.uint8)
+            kept = np.flatnonzero(self.place < wide)
+            square[np.repeat(np.arange(n), np.minimum(self.size, wide)), self.place[kept]] = self.byte[kept]
+            other = square[1:] != square[:-1]
+            where = np.where(other.any(axis=1), other.argmax(axis=1), wide)
+            last, rows = np.minimum(where, wide - 1), np.arange(n - 1)
+            bits = np.where(where < wide, 8 * where + _LEAD[square[1:][rows, last] ^ square[:-1][rows, last]], 8 * wide)
+            self._lead = np.concatenate(([-1], bits)).astype(np.int64)
+        # what lies between two words of the selection: the least they all share
+        lead = np.minimum.reduceat(self._lead[: alive[-1] + 1], np.concatenate(([0], alive[:-1] + 1)))
         for j in range(HEAD_BYTES, wide):
             left = np.flatnonzero(self.size[alive] > j)
             if not len(left):
-                break
+                return
             if len(left) < len(alive):
-                # what lies between two words that are left: the least they all share
                 lead = np.minimum.reduceat(lead[: left[-1] + 1], np.concatenate(([0], left[:-1] + 1)))
                 alive = alive[left]
-            self._shared.append((j, alive, lead))
-        yield from self._shared
+            yield j, alive, lead
 
 
 @dataclass
@@ -231,11 +238,10 @@ class Model:
         if self.refine is not None:
             one = self.refine.ravel()[node * BUCKETS + _bucket(z * sign)]
             p = np.float32(0.5) * (p + np.where(sign > 0, one, 1 - one))
-        p = np.clip(p, np.float32(1e-6), np.float32(1 - 1e-6)).astype(np.float64)
-        out = p[:, 0].copy()
-        for t in range(1, 8):
-            out *= p[:, t]
-        return np.log(out)
+        p = np.clip(p, np.float32(1e-6), np.float32(1 - 1e-6))
+        # four factors stay well above the smallest number
+        pairs = p[:, ::2] * p[:, 1::2]
+        return np.log(pairs[:, 0] * pairs[:, 1]).astype(np.float64) + np.log(pairs[:, 2] * pairs[:, 3])
 
 
 def _nodes(byte: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -361,6 +367,25 @@ def _pairs(context: np.ndarray, token: np.ndarray, bits: int) -> np.ndarray:
     return ((context >> rest) << rest) | (mix64(token * _NEXT + _STEP) >> _U(bits))
 
 
+KEY_BYTES = 5
+
+
+def _code(pairs: np.ndarray) -> np.ndarray:
+    """What a split looks its pairs up by: KEY_BYTES bytes of a hash."""
+    return mix64(pairs) >> _U(64 - 8 * KEY_BYTES)
+
+
+def _short(pairs: np.ndarray) -> bytes:
+    return np.ascontiguousarray(_code(pairs).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :KEY_BYTES]).tobytes()
+
+
+def _long(blob: bytes) -> np.ndarray:
+    """The inverse of _short, up to the hash."""
+    out = np.zeros((len(blob) // KEY_BYTES, 8), np.uint8)
+    out[:, :KEY_BYTES] = np.frombuffer(blob, np.uint8).reshape(-1, KEY_BYTES)
+    return out.view("<u8").ravel().astype(_U)
+
+
 def _runs(pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Distinct values of sorted pairs, and how often each occurs."""
     at = np.flatnonzero(np.concatenate(([True], pairs[1:] != pairs[:-1]))) if len(pairs) else np.zeros(0, np.int64)
@@ -433,7 +458,8 @@ _SHARES = np.append(2.0 ** (-np.arange(255) / 16), 0.0)
 def follow(docs: DataFrame, tokens: int) -> DataFrame:
     """What followed the two words before, elsewhere: per split packed answers, and per part the counts that teach the escape bit.
 
-    (split, pairs, gates, hits, trials): for every pair of a split whose context was seen elsewhere four bytes of gates:
+    (split, pairs, gates, hits, trials): for every pair of a split whose context was seen elsewhere its short code and four
+    bytes of gates:
     the escape gate and the share of the next word among all that followed, then the same without one occurrence (gate
     255: nothing is left). hits and trials are of the split -1.
     """
@@ -474,7 +500,7 @@ def follow(docs: DataFrame, tokens: int) -> DataFrame:
             for k, (split, *_) in enumerate(held):
                 some = asked[edges[k] : edges[k + 1]]
                 if len(some):
-                    for column, x in zip(result, (split, pair[some].tobytes(), cells[number[some]].tobytes(), None, None), strict=True):
+                    for column, x in zip(result, (split, _short(pair[some]), cells[number[some]].tobytes(), None, None), strict=True):
                         column.append(x)
             kinds_of = [pa.int64(), pa.binary(), pa.binary(), *[pa.list_(pa.float64())] * 2]
             yield pa.RecordBatch.from_arrays([pa.array(x, kind) for x, kind in zip(result, kinds_of, strict=True)], names=["split", "pairs", "gates", "hits", "trials"])
@@ -594,19 +620,19 @@ def _by_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.Table
 def _predictors(x: Block, told: tuple[np.ndarray, ...], classes: int, side: int) -> Iterator[tuple[int, np.ndarray]]:
     """(class, predictions of all bytes of a block: input by byte by bit), with all counts (side 0) or without an own one (side 1)."""
     context, byte, s = told
-    code = mix64(context + byte.astype(_U) * _NEXT)
-    rank = np.argsort(code)
-    code, s = code[rank], s[rank, 8 * side : 8 * side + 8]
+    code, s = pd.Index(mix64(context + byte.astype(_U) * _NEXT)), np.ascontiguousarray(s[:, 8 * side : 8 * side + 8])
 
     def look(c: np.ndarray, y: np.ndarray) -> np.ndarray:
-        return s[np.searchsorted(code, mix64(c.view(_U) + y.astype(_U) * _NEXT))]
+        return s[code.get_indexer(mix64(c.view(_U) + y.astype(_U) * _NEXT))]
 
     out = np.zeros((INPUTS, len(x.byte), 8), np.int8)
     for k, c in enumerate(x.spelling()):
         out[k] = look(c, x.byte)
     for k in (classes, *range(classes)):
         slot = len(ORDERS) + (k < classes)
-        out[slot] = x.deep(x.counts.sum(axis=1) if k == classes else x.counts[:, k], side)
+        # without an own one, only words that have one are looked at
+        mass = x.counts.sum(axis=1) if k == classes else x.counts[:, k]
+        out[slot] = x.deep(mass, side, np.flatnonzero(mass) if side else None)
         at, c = x.heads(k)
         out[slot, at] = look(c, x.byte[at])
         if k < classes:
@@ -672,7 +698,7 @@ def train(spark, feed: DataFrame, classes: int) -> Model:
                 cell, each = (node * BUCKETS + _bucket(z * sign)).ravel(), np.broadcast_to(weight, z.shape).ravel()
                 tally[0] += np.bincount(cell, weights=each, minlength=tally.shape[1])
                 tally[1] += np.bincount(cell, weights=each * (sign > 0).ravel(), minlength=tally.shape[1])
-                flat, pull = gate.ravel(), (1 - _squash(z)) * weight
+                flat, pull = gate.ravel(), (1 - _squash(z)) * weight.astype(np.float32)
                 total = weight.sum()
                 for i in range(INPUTS):
                     move = np.bincount(flat, weights=(pull * here[i]).ravel(), minlength=GATES) / (SCALE * total)
@@ -791,7 +817,7 @@ class Reader:
         first = np.searchsorted(text, np.arange(texts))
         logs = self.logs[at]
         if len(self.pair):
-            found = self.pair.get_indexer(_pairs(context, token, self.bits))
+            found = self.pair.get_indexer(_code(_pairs(context, token, self.bits)))
             some = np.flatnonzero(found >= 0)
             # of held-out texts with all occurrences, of training texts without the one at hand
             cells = np.where(away[text[some]][:, None], self.cells[found[some], :2], self.cells[found[some], 2:])
@@ -828,6 +854,7 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
     vocabulary = predict(spark, feed, model, classes)
 
     answers = follow(cut, n)
+    spark._jvm.System.gc()  # the driver forgets the shuffles of the steps above, so that executors delete them
     taught = answers.where("hits is not null")
     sums = taught.select(F.posexplode(F.arrays_zip("hits", "trials")).alias("gate", "x")).groupBy("gate").agg(F.sum("x.hits").alias("h"), F.sum("x.trials").alias("t")).collect()
     escape = np.full(CONTEXT_GATES, 0.5)
@@ -840,7 +867,6 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
     told = vocabulary.select("split", F.lit(0).alias("kind"), "codes", "counts", "logs")
     followed = answers.where("pairs is not null").select("split", F.lit(0).alias("kind"), "pairs", "gates")
     blobs = ["codes", "counts", "logs", "pairs", "gates"]
-    kinds_of = ["<u8", "<f4", "<f2", "<u8", "u1"]
     bits = context_bits(n)
     rows = texts.unionByName(told, allowMissingColumns=True).unionByName(followed, allowMissingColumns=True).select("split", "kind", "doc_id", "held_out", "text", *blobs)
 
@@ -851,11 +877,11 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
                 current, reader = split, Reader(weight, escape, per_token, bits)
             kind = b.column(1).to_numpy()
             for i in np.flatnonzero(kind == 0).tolist():
-                got = [None if (x := b.column(5 + j)[i].as_py()) is None else np.frombuffer(x, t) for j, t in enumerate(kinds_of)]
-                if got[0] is not None:
-                    reader.words.append((got[0], got[1], got[2].reshape(-1, classes)))
+                codes, counts, logs, pairs, gates = (b.column(5 + j)[i].as_py() for j in range(5))
+                if codes is not None:
+                    reader.words.append((np.frombuffer(codes, "<u8"), np.frombuffer(counts, "<f4"), np.frombuffer(logs, "<f2").reshape(-1, classes)))
                 else:
-                    reader.pairs.append((got[3], got[4].reshape(-1, 4)))
+                    reader.pairs.append((_long(pairs), np.frombuffer(gates, "u1").reshape(-1, 4)))
             own = b.slice(int((kind == 0).sum()))
             if not own.num_rows:
                 continue

@@ -493,6 +493,9 @@ def test_bit_predictions_are_counts_along_the_word():
     assert bytes(x.byte) == b"".join(ordered)
     mass = x.counts[:, 0]
     full, less = x.deep(mass, 0), x.deep(mass, 1)
+    own = np.flatnonzero(mass)
+    at = np.concatenate([np.arange(x.first[i], x.first[i] + x.size[i]) for i in own])
+    assert (x.deep(mass, 1, own)[at] == less[at]).all()
     for at, (w, first) in enumerate(zip(ordered, x.first.tolist(), strict=True)):
         for place in range(len(w)):
             if place < mixlm.HEAD_BYTES:
@@ -531,10 +534,12 @@ def test_contexts_over_blocks_are_those_of_the_corpus(spark):
                         for i, (first, size) in enumerate(zip(x.first.tolist(), x.size.tolist(), strict=True)):
                             w = bytes(x.byte[first : first + size])
                             assert x.counts[i, k] == counts[w, k]
-                            got[w, k, side] = s[:, first : first + size].tobytes()
+                            # without an own token, only what a class has is looked at
+                            if not side or x.counts[i, k]:
+                                got[w, k, side] = s[:, first : first + size].tobytes()
         assert splits == dict(held)
         seen.append(got)
-    assert seen[0] == seen[1] and len(seen[0]) == 4 * len(held)
+    assert seen[0] == seen[1] and len(seen[0]) == 2 * len(held) + sum(c > 0 for c in counts.values())
 
 
 def test_what_followed_two_words_before(spark, monkeypatch):
@@ -557,13 +562,13 @@ def test_what_followed_two_words_before(spark, monkeypatch):
             names[pair][2].add((i % 3, h))
             counts[before][words[k + 2]] += not h
     rows = mixlm.follow(docs, 1000).collect()
-    found = {(r["split"], p): c for r in rows if r["pairs"] is not None for p, c in zip(np.frombuffer(r["pairs"], "<u8").tolist(), np.frombuffer(r["gates"], "u1").reshape(-1, 4).tolist(), strict=True)}
+    found = {(r["split"], p): c for r in rows if r["pairs"] is not None for p, c in zip(mixlm._long(r["pairs"]).tolist(), np.frombuffer(r["gates"], "u1").reshape(-1, 4).tolist(), strict=True)}
     trials = hits = 0
     for pair, (before, word, asked) in names.items():
         total, own, kinds = sum(counts[before].values()), counts[before][word], sum(c > 0 for c in counts[before].values())
         for split, away in asked:
             if total > 1 or (away and total > 0):
-                gate, share, gate_less, share_less = found[split, pair]
+                gate, share, gate_less, share_less = found[split, int(mixlm._code(np.array([pair], np.uint64))[0])]
                 assert gate == mixlm._escape_gate(np.array([total]), np.array([kinds]))[0] and abs(mixlm._SHARES[share] - own / total) < 0.03
                 if total > 1:
                     less = max(own - 1, 0)
