@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -53,9 +54,15 @@ def materialize(df: DataFrame, name: str, codec: str = "zstd") -> DataFrame:
 
 
 def discard(df: DataFrame) -> None:
-    """Delete a table of materialize() that nothing reads any more, and let the driver forget the shuffles behind it."""
+    """Delete a table of materialize() that nothing reads any more."""
     spark = df.sparkSession
     for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
         path = spark._jvm.org.apache.hadoop.fs.Path(folder)
         path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
-    spark._jvm.System.gc()
+
+
+def forget(spark: SparkSession) -> None:
+    """Let the driver collect its garbage: executors delete the files of shuffles that no plan refers to any more."""
+    for _ in range(2):
+        gc.collect()
+        spark._jvm.System.gc()

@@ -45,7 +45,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import discard, materialize
+from .common import discard, forget, materialize
 from .wordarrays import Words, chunks, mix64
 
 ORDERS = (2, 3, 4)
@@ -850,11 +850,12 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
     n, v = n or 0, v or 0
     feed = _feed(asked)
     discard(asked)
+    forget(spark)
     model = train(spark, feed, classes)
     vocabulary = predict(spark, feed, model, classes)
 
     answers = follow(cut, n)
-    spark._jvm.System.gc()  # the driver forgets the shuffles of the steps above, so that executors delete them
+    forget(spark)
     taught = answers.where("hits is not null")
     sums = taught.select(F.posexplode(F.arrays_zip("hits", "trials")).alias("gate", "x")).groupBy("gate").agg(F.sum("x.hits").alias("h"), F.sum("x.trials").alias("t")).collect()
     escape = np.full(CONTEXT_GATES, 0.5)
