@@ -4,8 +4,11 @@ from __future__ import annotations
 
 from functools import reduce
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 #: A value set of at most so many values is held as rows of the plan.
 LITERALS_MAX = 1_000
@@ -37,7 +40,21 @@ def all_null(attrs: tuple[str, ...]) -> Column:
 
 def empty_values(spark: SparkSession, df: DataFrame, attrs: tuple[str, ...]) -> DataFrame:
     """No value, with the types of some columns."""
-    return spark.createDataFrame([], df.select(*attrs).schema)
+    return local_rows(spark, [], df.select(*attrs).schema)
+
+
+def local_rows(spark: SparkSession, rows: list[tuple], schema: T.StructType) -> DataFrame:
+    """A few rows as constants of the plan: the optimizer knows their size, and drops joins with none of them.
+
+    Rows that Spark takes from Python lists would be an RDD of unknown, that is unlimited, size.
+    """
+    kinds = to_arrow_schema(schema)
+    columns = list(zip(*rows, strict=True)) if rows else [()] * len(schema)
+    try:
+        table = pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(columns, kinds, strict=True)], schema=kinds)
+    except (pa.ArrowInvalid, pa.ArrowTypeError, pa.ArrowNotImplementedError):
+        return spark.createDataFrame(rows, schema)
+    return spark.createDataFrame(table, schema)
 
 
 def checkpoint_folder(spark: SparkSession) -> str:
@@ -67,7 +84,7 @@ def size_estimate(df: DataFrame) -> int:
 class ValueSet:
     """A settled set of values, cut from its plan and measured.
 
-    Up to LITERALS_MAX values are rows of the plan itself, which every join with them broadcasts. A larger set stays a
+    Up to LITERALS_MAX values are constants of the plan itself, which every join with them broadcasts. A larger set stays a
     checkpointed frame; it is marked for broadcast if its measured bytes are below the session's own threshold, since
     Spark would go by the estimate of the plan that made it. Beyond that, joins shuffle.
     """
@@ -76,11 +93,11 @@ class ValueSet:
         self.attrs = attrs
         spark, named = df.sparkSession, df.select(*attrs)
         settled = cut(named)
-        head = settled.limit(LITERALS_MAX + 1).collect()
-        self.few = len(head) <= LITERALS_MAX
+        head = settled.limit(LITERALS_MAX + 1).toArrow()
+        self.few = head.num_rows <= LITERALS_MAX
         if self.few:
-            self.size = len(head)
-            self.df = spark.createDataFrame([tuple(r) for r in head], named.schema)
+            self.size = head.num_rows
+            self.df = spark.createDataFrame(head, named.schema)
         else:
             width = sum((F.coalesce(F.octet_length(F.col(a).cast("string")), F.lit(0)) + 8 for a in attrs), F.lit(8))
             self.size, n_bytes = settled.agg(F.count(F.lit(1)), F.sum(width.cast("long"))).first()

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .catalog import GAINED, KNOWN, LOST, Catalog, EntryKey, required_entries
+from .catalog import KNOWN, LOST, Catalog, EntryKey, required_entries
 from .dml import Change, presence_diff
 from .frames import all_null, anti, distinct_values, empty_values, semi
 

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .catalog import RelationScheme
+from .frames import local_rows
 
 HIT = "__hit"
 
@@ -121,7 +122,7 @@ class InsertRows:
         if isinstance(self.rows, DataFrame):
             rows = self.rows.toDF(*scheme.schema.names) if self.positional else self.rows
             return rows.select(*[F.col(f.name).cast(f.dataType).alias(f.name) for f in scheme.schema])
-        return spark.createDataFrame(self.rows, scheme.schema)
+        return local_rows(spark, [tuple(r) for r in self.rows], scheme.schema)
 
 
 @dataclass(frozen=True)

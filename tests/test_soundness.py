@@ -4,7 +4,6 @@ import datetime as dt
 import random
 
 import pytest
-from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from refmonitor import dml
