@@ -800,25 +800,29 @@ class Reader:
         self.ready = False
 
     def settle(self) -> None:
+        """Sorted arrays instead of hash tables: a split's answers are the largest thing in a task's memory."""
         code, c, logs = (np.concatenate(x) for x in zip(*self.words, strict=True))
-        self.code, self.known, self.logs = pd.Index(code), c > 0, logs.astype(np.float32)
-        self.base = np.log10(c.astype(np.float64) + 0.5) - self.per_token
+        self.words = []
+        order = np.argsort(code)
+        self.code, self.logs, c = code[order], logs[order], c[order]
+        self.known, self.base = c > 0, np.log10(c.astype(np.float64) + 0.5) - self.per_token
         pair, cells = (np.concatenate(x) for x in zip(*self.pairs, strict=True)) if self.pairs else (np.zeros(0, _U), np.zeros((0, 4), np.uint8))
+        self.pairs = []
         # a split that was flushed in several pieces is answered for each
-        pair, at, _ = _distinct(pair)
-        self.pair, self.cells = pd.Index(pair), cells[at]
-        self.words, self.pairs, self.ready = [], [], True
+        self.pair, at = np.unique(pair, return_index=True)
+        self.cells, self.ready = cells[at], True
 
     def score(self, data: np.ndarray, offsets: np.ndarray, away: np.ndarray) -> list[np.ndarray]:
         """(tokens, known tokens, base score, natural log of the probability) of texts."""
         texts = len(away)
         token, context, text = _tokens(Words(data, offsets), texts)
-        at = self.code.get_indexer(token)
+        at = np.searchsorted(self.code, token)
         first = np.searchsorted(text, np.arange(texts))
-        logs = self.logs[at]
+        logs = self.logs[at].astype(np.float32)
         if len(self.pair):
-            found = self.pair.get_indexer(_code(_pairs(context, token, self.bits)))
-            some = np.flatnonzero(found >= 0)
+            asked = _code(_pairs(context, token, self.bits))
+            found = np.minimum(np.searchsorted(self.pair, asked), len(self.pair) - 1)
+            some = np.flatnonzero(self.pair[found] == asked)
             # of held-out texts with all occurrences, of training texts without the one at hand
             cells = np.where(away[text[some]][:, None], self.cells[found[some], :2], self.cells[found[some], 2:])
             some, cells = some[cells[:, 0] != 255], cells[cells[:, 0] != 255]

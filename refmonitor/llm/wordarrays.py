@@ -10,7 +10,7 @@ import pyarrow as pa
 _U = np.uint64
 BASE = _U(0x9E3779B97F4A7C15 | 1)
 #: Texts are laid out together up to so many bytes; a longer text is laid out alone.
-CHUNK = 1 << 20
+CHUNK = 1 << 19
 _table = np.ones(1, _U)
 
 
