@@ -800,11 +800,9 @@ class Reader:
         self.ready = False
 
     def settle(self) -> None:
-        """Sorted arrays instead of hash tables: a split's answers are the largest thing in a task's memory."""
-        code, c, logs = (np.concatenate(x) for x in zip(*self.words, strict=True))
-        self.words = []
-        order = np.argsort(code)
-        self.code, self.logs, c = code[order], logs[order], c[order]
+        """A hash table for words and a sorted array for the many pairs, which are the largest thing in a task's memory."""
+        code, c, self.logs = (np.concatenate(x) for x in zip(*self.words, strict=True))
+        self.words, self.code = [], pd.Index(code)
         self.known, self.base = c > 0, np.log10(c.astype(np.float64) + 0.5) - self.per_token
         pair, cells = (np.concatenate(x) for x in zip(*self.pairs, strict=True)) if self.pairs else (np.zeros(0, _U), np.zeros((0, 4), np.uint8))
         self.pairs = []
@@ -816,15 +814,19 @@ class Reader:
         """(tokens, known tokens, base score, natural log of the probability) of texts."""
         texts = len(away)
         token, context, text = _tokens(Words(data, offsets), texts)
-        at = np.searchsorted(self.code, token)
+        at = self.code.get_indexer(token)
         first = np.searchsorted(text, np.arange(texts))
         logs = self.logs[at].astype(np.float32)
         if len(self.pair):
+            # looked up in order: neighbours are near each other in memory
             asked = _code(_pairs(context, token, self.bits))
+            order = np.argsort(asked)
+            asked = asked[order]
             found = np.minimum(np.searchsorted(self.pair, asked), len(self.pair) - 1)
-            some = np.flatnonzero(self.pair[found] == asked)
+            hit = self.pair[found] == asked
+            some, found = order[hit], found[hit]
             # of held-out texts with all occurrences, of training texts without the one at hand
-            cells = np.where(away[text[some]][:, None], self.cells[found[some], :2], self.cells[found[some], 2:])
+            cells = np.where(away[text[some]][:, None], self.cells[found, :2], self.cells[found, 2:])
             some, cells = some[cells[:, 0] != 255], cells[cells[:, 0] != 255]
             e, r = self.escape[cells[:, 0]][:, None], _SHARES[cells[:, 1]][:, None]
             logs[some] = np.log((1 - e) * r + e * np.exp(logs[some].astype(np.float64)))
@@ -898,6 +900,8 @@ def score(docs: DataFrame, fold: int = 5, held: int = 1, class_column: str | Non
                 columns = [own.column(2).slice(lo, hi - lo), own.column(3).slice(lo, hi - lo), *[pa.array(x) for x in (size, known, base, total / math.log(10), np.diff(offsets))]]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "n_bytes"])
 
-    scored = rows.repartition("split").sortWithinPartitions("split", "kind").mapInArrow(read, "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, n_bytes long")
+    # a split is one task's work: more partitions than splits keep most of them apart
+    splits = cut.select("split").distinct().count()
+    scored = rows.repartition(max(1, 2 * splits), "split").sortWithinPartitions("split", "kind").mapInArrow(read, "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, n_bytes long")
     per_byte = -F.col("score") * math.log2(10) / F.greatest(F.col("n_bytes"), F.lit(1))
     return scored.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score", per_byte.alias("bits_per_byte"))
