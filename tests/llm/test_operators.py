@@ -542,6 +542,34 @@ def test_contexts_over_blocks_are_those_of_the_corpus(spark):
     assert seen[0] == seen[1] and len(seen[0]) == 2 * len(held) + sum(c > 0 for c in counts.values())
 
 
+def test_a_heavy_beginning_is_cut_without_losing_contexts(spark):
+    """Words with a common beginning outweigh a block: it is cut into pieces of bounded size, which give the predictions of the whole."""
+    rng = random.Random(12)
+    words = sorted({"and" + "".join(rng.choices("abc", k=rng.randint(0, 6))) for _ in range(500)} | {"an", "b", "w" * 90, "w" * 91})
+    docs = spark.createDataFrame([(i % 3, i % 2, i % 4 == 1, " ".join(rng.choices(words, k=60))) for i in range(60)], "split long, cls int, held_out boolean, text string")
+    seen, most = [], 400
+    for limit in (1 << 30, most):
+        asked = mixlm.gather(mixlm.count_words(docs, 2, 1), 2, 1, limit)
+        got, pieces = {}, []
+        for batch in mixlm._feed(asked).toArrow().to_batches():
+            for x, told, (given, _, sizes) in mixlm._blocks(iter([batch]), 2):
+                pieces.append(int(x.size.sum() + sizes.sum()))
+                for side in (0, 1):
+                    for k, s in mixlm._predictors(x, told, 2, side):
+                        for i, (first, size) in enumerate(zip(x.first.tolist(), x.size.tolist(), strict=True)):
+                            if not side or x.counts[i, k]:
+                                got[bytes(x.byte[first : first + size]), k, side] = s[:, first : first + size].tobytes()
+        seen.append(got)
+    assert seen[0] == seen[1] and len(pieces) > 5 and max(pieces) <= 2 * most
+
+
+def test_splits_are_runs_of_rows_however_files_are_cut(spark, sf_dir):
+    """The splits of a table, and so what a reader holds, do not grow with Spark's file partitions."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    rows = docs.select(mixlm._split_column(docs, 30, 64).alias("split")).groupBy("split").count().collect()
+    assert sum(r["count"] for r in rows) == docs.count() and len(rows) == -(-docs.count() // 30) and max(r["count"] for r in rows) <= 30
+
+
 def test_what_followed_two_words_before(spark, monkeypatch):
     """Shares and gates of every pair, with all occurrences and without one, against plain counting; over several parts and flushes."""
     monkeypatch.setattr(mixlm, "PART_TOKENS", 100)
