@@ -59,6 +59,17 @@ def test_policy_matrix_is_consistent(spark, sf_dir):
     assert len(rows) == 10 and all(r["dangling"] == 0 for r in rows)
 
 
+@pytest.mark.parametrize("where", ["sf0.001", "sf0.01"])
+def test_policy_matrix_reads_tables(spark, where):
+    df = workloads.policy_matrix(spark, f"/root/testdata/{where}")
+    assert {"customer.parquet", "orders.parquet", "supplier.parquet"} <= {f.rsplit("/", 1)[1] for f in df.inputFiles()}
+    con = duckdb.connect()
+    for t in ("customer", "orders", "supplier"):
+        con.sql(f"create view {t} as select * from read_parquet('/root/testdata/{where}/{t}.parquet')")
+    want = con.sql(entry_module.oracle_sql()["policy_matrix"]).fetchall()
+    assert sorted(map(tuple, df.collect())) == sorted(want) and len(set(want)) == 10
+
+
 def test_entry(spark):
     rows = entry_module.entry(spark).collect()
     assert [r["relation"] for r in sorted(rows)] == ["region", "nation", "customer", "orders", "lineitem"]
