@@ -563,6 +563,13 @@ def test_a_heavy_beginning_is_cut_without_losing_contexts(spark):
     assert seen[0] == seen[1] and len(pieces) > 5 and max(pieces) <= 2 * most
 
 
+def test_rows_of_a_block_are_taken_by_slices():
+    rows = pa.RecordBatch.from_arrays([pa.array([0] * 9), pa.array(range(9)), pa.array([b"w"] * 9, pa.binary()), pa.array([b"x" * n for n in (5, 5, 30, 1, 1, 1, 0, 9, 9)], pa.binary())], names=["block", "split", "words", "counts"])
+    got = list(mixlm._sliced([rows, rows.slice(9)], 10))
+    assert len(got) > 4 and [x for b in got for x in b.column(1).to_pylist()] == list(range(9))
+    assert all(sum(map(len, b.column(3).to_pylist()[1:])) < 10 for b in got)
+
+
 def test_splits_are_runs_of_rows_however_files_are_cut(spark, sf_dir):
     """The splits of a table, and so what a reader holds, do not grow with Spark's file partitions."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
